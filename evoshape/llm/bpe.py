@@ -284,13 +284,46 @@ def id_memo(path: str) -> Memo:
     return Memo(encoder(path), lambda ids: np.asarray(ids, "<u4").tobytes())
 
 
+@functools.lru_cache(maxsize=2)
+def _rank_encoding(path: str):
+    """The byte-level vocabulary for tiktoken: there a token's id is its rank."""
+    import tiktoken
+    from tokenizers import Tokenizer
+
+    with open(path, encoding="utf-8") as f:
+        spec = json.load(f)
+    back = {c: i for i, c in enumerate(byte_alphabet())}
+    special = {t["content"]: t["id"] for t in spec["added_tokens"]}
+    ranks = {bytes(back[c] for c in t): i for t, i in spec["model"]["vocab"].items() if t not in special}
+    # Fixed value: the published split pattern of this vocabulary.
+    pattern = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
+    library = Tokenizer.from_file(path)
+    library.no_truncation()
+    library.no_padding()
+    return tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=ranks, special_tokens=special), library
+
+
+def ordinary_ids(path: str, texts: list[str]):
+    """Ids of whole texts as the tokenizers library gives them, as little-endian 32-bit bytes, for a byte-level vocabulary.
+
+    Texts below U+0180 go through tiktoken, which has the same merges and is several times faster; any other text
+    goes through the library itself.
+    """
+    fast, library = _rank_encoding(path)
+    for t in texts:
+        if _LATIN_ONLY.search(t) is None:
+            yield fast.encode_to_numpy(t, allowed_special="all").astype("<u4").tobytes()
+        else:
+            yield np.asarray(library.encode(t, add_special_tokens=False).ids, "<u4").tobytes()
+
+
 @functools.lru_cache(maxsize=2)
 def _digest_memo(path: str) -> Memo:
     e = encoder(path)
     return Memo(e, lambda ids: (" ".join(map(str, ids)), " ".join([e.token_of[i] for i in ids])))
 
 
-def _in_blocks(batch: pa.RecordBatch, column: str, most: int = 4_000_000):
+def text_blocks(batch: pa.RecordBatch, column: str, most: int = 4_000_000):
     """Row ranges of a batch with their texts, some MB at a time: bounds the trie and the pieces held."""
     texts = null_safe_texts(batch.column(batch.schema.get_field_index(column)))
     start = size = 0
@@ -312,7 +345,7 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
 
     def run(batches):
         for b in batches:
-            for at, texts in _in_blocks(b, "text"):
+            for at, texts in text_blocks(b, "text"):
                 ids = [np.frombuffer(b"".join(f), "<u4") for f in id_memo(path).forms(texts)]
                 off = np.concatenate([[0], np.cumsum([len(x) for x in ids])]).astype("int32")
                 flat = np.concatenate(ids).astype("int32") if ids else np.zeros(0, "int32")
@@ -353,7 +386,7 @@ def token_digests(docs: DataFrame, path: str, id_col: str = "doc_id", text_col:
         memo = _digest_memo(path)
         sha = hashlib.sha256
         for b in batches:
-            for at, texts in _in_blocks(b, "text"):
+            for at, texts in text_blocks(b, "text"):
                 n, a, d = [], [], []
                 for forms in memo.forms(texts):
                     if forms:

@@ -23,8 +23,41 @@ def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_digests(_read(spark, sf_dir, "documents"), _vocab("word_bpe_49k.json"))
 
 
+def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from evoshape.llm.sharding import shard_rows
+
+    return shard_rows(_read(spark, sf_dir, "documents"), n_shards=24)
+
+
+def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from evoshape.llm.packing import pack_documents
+
+    return pack_documents(_read(spark, sf_dir, "documents"), _vocab("byte_bpe_50k.json"))
+
+
+def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from evoshape.llm.exact_dedup import duplicate_groups
+
+    return duplicate_groups(_read(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_bpe": op1_bpe,
+    "op4_sharding": op4_sharding,
+    "op5_packing": op5_packing,
+    "op8_exact_dedup": op8_exact_dedup,
 }
 
-ORACLE: dict[str, str] = {}
+_LOWERED = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+
+ORACLE: dict[str, str] = {
+    "op8_exact_dedup": f"""
+SELECT doc_id,
+       max(doc_id) OVER g AS keep_id,
+       count(*) OVER g AS group_size,
+       doc_id = max(doc_id) OVER g AS kept,
+       sha256({_LOWERED}) AS text_sha256
+FROM documents
+WINDOW g AS (PARTITION BY {_LOWERED})
+""",
+}
