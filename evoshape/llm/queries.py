@@ -41,10 +41,24 @@ def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return duplicate_groups(_read(spark, sf_dir, "documents"))
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from evoshape.llm.quality import score_documents
+
+    return score_documents(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"), threshold=0.3)
+
+
+def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from evoshape.llm.pii import find_spans
+
+    return find_spans(_read(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_bpe": op1_bpe,
+    "op3_quality": op3_quality,
     "op4_sharding": op4_sharding,
     "op5_packing": op5_packing,
+    "op7_pii": op7_pii,
     "op8_exact_dedup": op8_exact_dedup,
 }
 
