@@ -41,6 +41,12 @@ def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return duplicate_groups(_read(spark, sf_dir, "documents"))
 
 
+def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from evoshape.llm.substring_dedup import removed_windows
+
+    return removed_windows(_read(spark, sf_dir, "documents"), k=20).drop("kept")
+
+
 def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     from evoshape.llm.quality import score_documents
 
@@ -61,6 +67,7 @@ def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_bpe": op1_bpe,
+    "op2_substring_dedup": op2_substring_dedup,
     "op3_quality": op3_quality,
     "op4_sharding": op4_sharding,
     "op5_packing": op5_packing,
