@@ -6,6 +6,8 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from evoshape.llm import url_filter
+
 
 def _read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -53,6 +55,16 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_documents(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"), threshold=0.3)
 
 
+# The contract's rules: host, path, verdict.
+URL_RULES = [("com", "/en/", "block"), ("example.com", "/en/7", "allow"), ("net", "/de/", "allow"), ("example.net", "/de/8", "block"), ("org", "/es/", "block")]
+
+
+def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from evoshape.llm.url_filter import judge
+
+    return judge(_read(spark, sf_dir, "pages"), URL_RULES)
+
+
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     from evoshape.llm.pii import find_spans
 
@@ -77,6 +89,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_quality": op3_quality,
     "op4_sharding": op4_sharding,
     "op5_packing": op5_packing,
+    "op6_url_filter": op6_url_filter,
     "op7_pii": op7_pii,
     "op8_exact_dedup": op8_exact_dedup,
     "op9_jaccard_join": op9_jaccard_join,
@@ -86,6 +99,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 _LOWERED = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
 ORACLE: dict[str, str] = {
+    "op6_url_filter": url_filter.oracle(URL_RULES),
     "op8_exact_dedup": f"""
 SELECT doc_id,
        max(doc_id) OVER g AS keep_id,
