@@ -100,7 +100,7 @@ def _by_bucket(rows: DataFrame, made, schema: str) -> DataFrame:
         held, blobs = None, []
         for b in batches:
             for bucket, blob in zip(b.column(0).to_pylist(), b.column(1)):
-                if bucket != held:
+                if bucket != held or bucket == -1:
                     if blobs:
                         yield from made(held, blobs)
                     held, blobs = bucket, []
@@ -108,7 +108,8 @@ def _by_bucket(rows: DataFrame, made, schema: str) -> DataFrame:
         if blobs:
             yield from made(held, blobs)
 
-    return rows.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(run, schema)
+    spread = F.when(F.col("bucket") < 0, F.xxhash64("packed")).otherwise(F.col("bucket"))
+    return rows.repartition(spread).sortWithinPartitions("bucket").mapInArrow(run, schema)
 
 
 def _anchor_table(docs: DataFrame, k: int, buckets: int) -> np.ndarray:
@@ -173,7 +174,7 @@ def _window_pass(docs: DataFrame, k: int, buckets: int, table: np.ndarray) -> Da
             ids = b.column(0).fill_null(-(1 << 63)).to_numpy()
             tags = b.column(2).to_numpy()
             raw, off = utf8(b.column(1))
-            for i, j in blocks(off, 8_000_000):
+            for i, j in blocks(off):
                 w = Windows(raw[off[i] : off[j]], off[i : j + 1] - off[i], k)
                 slot = (w.anchor >> _U(64 - TABLE_LOG)).astype(np.int64)
                 chosen = np.flatnonzero((bits[slot >> 3] >> (slot & 7).astype(np.uint8)) & 1) if len(slot) else np.zeros(0, np.int64)
@@ -224,9 +225,12 @@ def _later_windows(docs: DataFrame, k: int) -> DataFrame:
     """LATER rows: every window that starts earlier too, with an earlier occurrence, as runs."""
     buckets = _buckets(docs.sparkSession)
     table = _anchor_table(docs, k, buckets)
-    packed = settle(_window_pass(docs, k, buckets, table))
 
     def made(bucket, blobs):
+        if bucket == -1:
+            x = np.frombuffer(b"".join(blobs), np.int64).reshape(-1, 7)
+            yield pa.RecordBatch.from_arrays([pa.array(x[:, c]) for c in range(7)], [c.split()[0] for c in LATER.split(", ")])
+            return
         value, doc, tag, at = _unpack(blobs)
         order, lead, new = _firsts(value, doc, tag, at)
         x, y = order[~new], lead[~new]
@@ -235,13 +239,7 @@ def _later_windows(docs: DataFrame, k: int) -> DataFrame:
         if len(x):
             yield _later(doc[x], tag[x], at[x], doc[y], tag[y], at[y])
 
-    def local(batches):
-        for b in batches:
-            x = np.frombuffer(b"".join(b.column(0).to_pylist()), np.int64).reshape(-1, 7)
-            yield pa.RecordBatch.from_arrays([pa.array(x[:, c]) for c in range(7)], [c.split()[0] for c in LATER.split(", ")])
-
-    across = _by_bucket(packed.filter("bucket >= 0"), made, LATER)
-    return across.unionByName(packed.filter("bucket = -1").select("packed").mapInArrow(local, LATER))
+    return _by_bucket(_window_pass(docs, k, buckets, table), made, LATER)
 
 
 def _confirmed(late: DataFrame, docs: DataFrame, k: int) -> DataFrame:

@@ -43,7 +43,7 @@ def powers(base: int, n: int) -> np.ndarray:
         have = np.full(max(n, 1 << 16), _U(base))
         have[0] = 1
         np.multiply.accumulate(have, out=have)
-        if len(have) <= 1 << 22:
+        if len(have) <= 1 << 21:
             _powers[base] = have
     return have[:n]
 
@@ -65,7 +65,7 @@ def utf8(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw, off - off[0]
 
 
-def blocks(offsets: np.ndarray, most: int = 4_000_000):
+def blocks(offsets: np.ndarray, most: int = 2_000_000):
     """Row ranges of at most some MB of text each; one longer text is a range of its own."""
     n, start = len(offsets) - 1, 0
     while start < n:
