@@ -17,6 +17,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from evoshape.llm.shared import settle
+
 Rule = tuple[str, str, str]  # (host, path, allow or block)
 DEPTH = 4
 MANY, SHARE = 50, 0.02
@@ -48,7 +50,7 @@ def segments(path: Column) -> Column:
 def template_tree(pages: DataFrame) -> DataFrame:
     """From (host, segs, bad: 1, 0 or null): one row for each host and segments, with its template, n, labelled and bad."""
     tree = pages.groupBy("host", "segs").agg(F.count(F.lit(1)).alias("n"), F.count("bad").alias("labelled"), F.coalesce(F.sum("bad"), F.lit(0)).alias("bad"))
-    tree = tree.withColumn("template", F.expr("cast(array() as array<string>)"))
+    tree = settle(tree.withColumn("template", F.expr("cast(array() as array<string>)")))
     for d in range(1, DEPTH + 1):
         seg = F.get(F.col("segs"), F.lit(d - 1))
         kids = tree.filter(seg.isNotNull()).groupBy("host", "template", seg.alias("seg")).agg(F.sum("n").alias("kid_n"))
@@ -56,7 +58,7 @@ def template_tree(pages: DataFrame) -> DataFrame:
         variable = kids.join(parents, ["host", "template"]).filter((F.col("kinds") > MANY) & (F.col("kid_n") < SHARE * F.col("all_n"))).select("host", "template", "seg", F.lit(True).alias("variable"))
         tree = tree.withColumn("seg", seg).join(variable, ["host", "template", "seg"], "left")
         step = F.when(F.col("seg").isNull(), F.col("template")).otherwise(F.concat("template", F.array(F.when(F.col("variable"), F.lit("*")).otherwise(F.col("seg")))))
-        tree = tree.select("host", "segs", "n", "labelled", "bad", step.alias("template"))
+        tree = settle(tree.select("host", "segs", "n", "labelled", "bad", step.alias("template")))  # keeps plans short
     return tree
 
 
