@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from evoshape.functions import geometry as G
 from evoshape.operators.zones import FIELD, lca_level
@@ -16,12 +17,12 @@ def _points(ring) -> list:
     return [(p["x"], p["y"]) for p in ring]
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def ring_distance(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([G.ring_distance(_points(p), _points(q)) for p, q in zip(a, b)], dtype=float)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def ring_hausdorff(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([G.hausdorff(_points(p), _points(q)) for p, q in zip(a, b)], dtype=float)
 

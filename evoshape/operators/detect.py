@@ -6,6 +6,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from evoshape.functions import geometry as G
 from evoshape.functions import outline as O
@@ -57,7 +58,7 @@ def detect_shapes(epoch_readings: DataFrame, sensors: DataFrame, queries: DataFr
 # -- what lies inside ------------------------------------------------------------------------------
 
 
-@F.pandas_udf("boolean")
+@F.pandas_udf(T.BooleanType())
 def ring_contains(ring: pd.Series, x: pd.Series, y: pd.Series) -> pd.Series:
     return pd.Series([G.contains([(p["x"], p["y"]) for p in r], (a, b)) for r, a, b in zip(ring, x, y)])
 

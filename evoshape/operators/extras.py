@@ -5,12 +5,13 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from evoshape.functions import geometry as G
 from evoshape.operators.cooccur import gap2
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def relate(a: pd.Series, b: pd.Series) -> pd.Series:
     """disjoint, touch, overlap, contain or inside."""
     pts = lambda r: [(p["x"], p["y"]) for p in r]

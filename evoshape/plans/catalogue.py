@@ -110,7 +110,7 @@ hulls AS (
 
 CHI_SQL = f"""
 tri AS (
-  SELECT row_number() OVER () AS tid, * FROM (
+  SELECT i * 1000000 + j * 1000 + k AS tid, * FROM (
     SELECT query_id, epoch, cluster_id, a.sensor_id AS i, CASE WHEN o > 0 THEN j ELSE k END AS j, CASE WHEN o > 0 THEN k ELSE j END AS k, ax, ay,
            CASE WHEN o > 0 THEN bx ELSE cx END AS bx, CASE WHEN o > 0 THEN by_ ELSE cy END AS by_, CASE WHEN o > 0 THEN cx ELSE bx END AS cx, CASE WHEN o > 0 THEN cy ELSE by_ END AS cy
     FROM (
@@ -126,18 +126,18 @@ tri AS (
       + ((ax - p.x) * (ax - p.x) + (ay - p.y) * (ay - p.y)) * ((bx - p.x) * (cy - p.y) - (by_ - p.y) * (cx - p.x)) > 0)
 ),
 sides AS (
-  SELECT query_id, epoch, cluster_id, tid, least(u, v) AS lo, greatest(u, v) AS hi, opp, len FROM (
-    SELECT query_id, epoch, cluster_id, tid, i AS u, j AS v, k AS opp, (ax - bx) * (ax - bx) + (ay - by_) * (ay - by_) AS len FROM tri
-    UNION ALL SELECT query_id, epoch, cluster_id, tid, j, k, i, (bx - cx) * (bx - cx) + (by_ - cy) * (by_ - cy) FROM tri
-    UNION ALL SELECT query_id, epoch, cluster_id, tid, k, i, j, (cx - ax) * (cx - ax) + (cy - ay) * (cy - ay) FROM tri)
+  SELECT query_id, epoch, cluster_id, tid, least(u, v) AS lo, greatest(u, v) AS hi, opp, len, least(p, q) AS p, greatest(p, q) AS q FROM (
+    SELECT query_id, epoch, cluster_id, tid, i AS u, j AS v, k AS opp, (ax - bx) * (ax - bx) + (ay - by_) * (ay - by_) AS len, struct_pack(x := ax, y := ay) AS p, struct_pack(x := bx, y := by_) AS q FROM tri
+    UNION ALL SELECT query_id, epoch, cluster_id, tid, j, k, i, (bx - cx) * (bx - cx) + (by_ - cy) * (by_ - cy), struct_pack(x := bx, y := by_), struct_pack(x := cx, y := cy) FROM tri
+    UNION ALL SELECT query_id, epoch, cluster_id, tid, k, i, j, (cx - ax) * (cx - ax) + (cy - ay) * (cy - ay), struct_pack(x := cx, y := cy), struct_pack(x := ax, y := ay) FROM tri)
 ),
 peel AS (
   SELECT DISTINCT query_id, epoch, cluster_id, []::BIGINT[] AS gone, 0 AS n FROM tri
   UNION ALL
   SELECT query_id, epoch, cluster_id, list_append(gone, tid), n + 1 FROM (
-    SELECT *, row_number() OVER (PARTITION BY query_id, epoch, cluster_id ORDER BY len DESC, lo, hi) AS k FROM (
+    SELECT *, row_number() OVER (PARTITION BY query_id, epoch, cluster_id ORDER BY len DESC, p, q) AS k FROM (
       SELECT *, list(CASE WHEN times_ = 1 THEN lo END) OVER (PARTITION BY query_id, epoch, cluster_id) AS los, list(CASE WHEN times_ = 1 THEN hi END) OVER (PARTITION BY query_id, epoch, cluster_id) AS his FROM (
-        SELECT p.query_id, p.epoch, p.cluster_id, gone, n, tid, lo, hi, opp, len, count(*) OVER (PARTITION BY p.query_id, p.epoch, p.cluster_id, lo, hi) AS times_
+        SELECT p.query_id, p.epoch, p.cluster_id, gone, n, tid, lo, hi, opp, len, s.p, s.q, count(*) OVER (PARTITION BY p.query_id, p.epoch, p.cluster_id, lo, hi) AS times_
         FROM peel p JOIN sides s ON s.query_id = p.query_id AND s.epoch = p.epoch AND s.cluster_id = p.cluster_id WHERE NOT list_contains(gone, tid)))
     WHERE times_ = 1 AND len > {EPS}::DOUBLE * {EPS}::DOUBLE AND NOT list_contains(los, opp) AND NOT list_contains(his, opp))
   WHERE k = 1
@@ -261,6 +261,29 @@ def clusters_density3(spark, sf_dir):
     return _member(clustering.cluster(_run(spark, sf_dir, [1]).hits, EPS, min_pts=3, mode="kernel"))
 
 
+_users = """
+users AS (SELECT user_id AS sensor_id, ((user_id % g) + ((user_id * 7919 + 13) % 1009) / 1009.0::DOUBLE) * 1000.0::DOUBLE / g AS x, ((user_id // g) + ((user_id * 104729 + 29) % 1013) / 1013.0::DOUBLE) * 1000.0::DOUBLE / g AS y, 1.5::DOUBLE * 1000.0 / g AS eps
+  FROM (SELECT DISTINCT user_id FROM events), (SELECT ceil(sqrt(max(user_id) + 1))::BIGINT AS g FROM events)),
+hits AS (SELECT 1 AS query_id, 0::BIGINT AS field_id, epoch, sensor_id, x, y, value, eps FROM last_of JOIN users USING (sensor_id) WHERE value >= 80)"""
+
+
+@query(with_(EVENT_SQL, _users, cluster_sql().replace("60.0::DOUBLE", "a.eps"), then="SELECT epoch, sensor_id, cluster_id FROM clusters"))
+def clusters_events(spark, sf_dir):
+    r, s, eps = W.events_run(spark, sf_dir)
+    return clustering.cluster(epochs.hits(r, s, model.shape_queries(spark, [1])), eps, mode="kernel").select("epoch", "sensor_id", "cluster_id")
+
+
+@query(with_(
+    "hits AS (SELECT 1 AS query_id, 0::BIGINT AS field_id, 0::BIGINT AS epoch, vec_id AS sensor_id, least(greatest(500.0::DOUBLE + 1250.0::DOUBLE * embedding[1]::DOUBLE, 0.0), 1000.0) AS x, least(greatest(500.0::DOUBLE + 1250.0::DOUBLE * embedding[2]::DOUBLE, 0.0), 1000.0) AS y, 100.0::DOUBLE AS value FROM embeddings WHERE label < 3)",
+    cluster_sql(40.0), then="SELECT sensor_id, cluster_id FROM clusters"))
+def clusters_embeddings(spark, sf_dir):
+    """Non-uniform deployment: sensors of three labels are hot."""
+    hot = tables.read(spark, sf_dir, "embeddings").filter("label < 3").select(F.col("vec_id").alias("sensor_id"))
+    at = tables.skewed_sensors(spark, sf_dir).join(hot, "sensor_id", "left_semi")
+    hits = at.select(F.lit(1).alias("query_id"), "field_id", F.lit(0).cast("long").alias("epoch"), "sensor_id", "x", "y", F.lit(100.0).alias("value"))
+    return clustering.cluster(hits, 40.0, mode="kernel").select("sensor_id", "cluster_id")
+
+
 # -- outlines --------------------------------------------------------------------------------------
 
 
