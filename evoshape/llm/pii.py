@@ -261,8 +261,16 @@ def _stretches(text: str) -> list[list[tuple[int, int]]]:
 
 
 def _plausible(kind: str, s: str) -> bool:
-    d = len(_digits(s))
-    return {"email": "@" in s, "ip": s.count(".") >= 3 and d >= 4, "card": 12 <= d <= 19, "phone": 7 <= d <= 15}[kind]
+    """What a span must satisfy whatever the field says: four parts of at most 255, a right check digit, enough digits."""
+    d = _digits(s)
+    if kind == "email":
+        return bool(re.fullmatch(r"[^@]+@[^@]+\.[^@]+", s))
+    if kind == "ip":
+        m = _IP.fullmatch(s)
+        return bool(m) and all(len(p.lstrip("0")) < 4 and int(p) <= 255 for p in s.split("."))
+    if kind == "card":
+        return 13 <= len(d) <= 19 and luhn(d)
+    return 8 <= len(d) <= 15 and len(d) < len(s)
 
 
 def added_batch(items: list[tuple[str, list[tuple[str, int, int]]]], field: ChainField) -> list[list[tuple[str, int, int]]]:

@@ -1,0 +1,377 @@
+"""Operators against brute force, the libraries and edge cases on small tables."""
+
+import hashlib
+import re
+import zlib
+from collections import defaultdict
+
+import numpy as np
+import pyarrow as pa
+import pytest
+
+from evoshape.llm import bpe, exact_dedup, jaccard_join, nearest, packing, pii, quality, sharding, substring_dedup, suffix_automaton, url_filter
+from evoshape.llm.textops import utf8
+
+_tokenizer_assets = pytest.importorskip("evoshape._tokenizer_assets")
+WORDS, BYTES = _tokenizer_assets.path("word_bpe_49k.json"), _tokenizer_assets.path("byte_bpe_50k.json")
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+ODD = [
+    None, "", " \t\n", "Hello, hello world!  It's 3 x² ½", "<|endoftext|>tail <|startoftext|> There", "naïve ΣΊΣΥΦΟΣ 漢字 kanji ２３ é", "lead\n\n\ttabs  \r\n x1234 I'LL we've", "İstanbul \x1c\x1d \x85 \xa0 👩‍👩‍👧",
+    "a" * 3000, "HELLO, hello world!  it's 3 X² ½", "word " * 60, "word " * 60 + "tail",
+]
+
+
+def docs(spark, texts, **more):
+    """Extra columns clash with names that operators use."""
+    rows = [(k, t, "en", "x", 5, "clash", 1, "clash") for k, t in enumerate(texts)]
+    return spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars int, bucket string, node int, row string")
+
+
+def prose(n, seed=0, vocab=60):
+    r = np.random.default_rng(seed)
+    return [" ".join(f"w{x}" for x in r.integers(0, vocab, int(r.integers(0, 90)))) for _ in range(n)]
+
+
+EMPTY = "doc_id long, text string, lang string, source string, n_chars int"
+
+
+# -- 1 and 5: tokens -------------------------------------------------------------------------------
+
+
+def test_bpe_equals_library(spark):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(WORDS)
+    texts = ODD + prose(20)
+    got = {r["doc_id"]: r for r in bpe.token_digests(docs(spark, texts), WORDS).collect()}
+    for k, text in enumerate(texts):
+        ids = t.encode(text or "", add_special_tokens=False).ids
+        assert got[k]["n_tokens"] == len(ids)
+        assert got[k]["ids_sha256"] == hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
+        assert got[k]["decoded_sha256"] == hashlib.sha256(t.decode(ids, skip_special_tokens=False).encode()).hexdigest()
+
+
+@pytest.mark.parametrize("path", [WORDS, BYTES])
+def test_encode_and_decode(spark, path):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(path)
+    enc = bpe.encode_documents(docs(spark, ODD), path)
+    rows = {r["doc_id"]: r["ids"] for r in enc.collect()}
+    assert all(rows[k] == t.encode(x or "", add_special_tokens=False).ids for k, x in enumerate(ODD))
+    back = {r["doc_id"]: r["text"] for r in bpe.decode_ids(enc, path).collect()}
+    assert all(back[k] == t.decode(rows[k], skip_special_tokens=False) for k in rows)
+    if path == BYTES:
+        assert all(back[k] == (x or "") for k, x in enumerate(ODD))
+
+
+def test_packing(spark):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(BYTES)
+    texts = ODD + prose(60, 1) + ["long " * 5000]
+    rows = packing.pack_documents(docs(spark, texts), BYTES).collect()
+    by_doc, by_seq = defaultdict(list), defaultdict(list)
+    for r in rows:
+        by_doc[r["doc_id"]].append(r)
+        by_seq[r["sequence_id"]].append(r)
+    for k, text in enumerate(texts):
+        ids = t.encode(text or "", add_special_tokens=False).ids + [0]
+        at = 0
+        for r in sorted(by_doc[k], key=lambda r: r["start"]):
+            assert r["start"] == at and r["doc_tokens"] == len(ids)
+            assert r["ids_crc32"] == zlib.crc32(np.array(ids[at : at + r["length"]], "<u4").tobytes())
+            at += r["length"]
+        assert at == len(ids)
+    total = used = 0
+    for seq in by_seq.values():
+        at = 0
+        for r in sorted(seq, key=lambda r: r["offset"]):
+            assert r["offset"] == at
+            at += r["length"]
+        assert at <= 1024
+        used += at
+        total += at if at & (at - 1) == 0 else 1024
+    assert used / total > 0.9
+    out = packing.sequences(docs(spark, texts), BYTES).collect()
+    assert all(len(r["ids"]) == 1024 or r["n_tokens"] & (r["n_tokens"] - 1) == 0 for r in out) and sum(r["n_tokens"] for r in out) == used
+    assert packing.pack_documents(spark.createDataFrame([], EMPTY), BYTES).count() == 0
+
+
+def test_differencing_is_even():
+    r = np.random.default_rng(0)
+    sizes = r.integers(1, 257, 800)
+    w = packing.pack(sizes)
+    sums = np.bincount(w, sizes)
+    assert sums.max() <= 1024 and sizes.sum() / (len(sums) * 1024) > 0.97
+    assert packing.pack(np.array([1024, 1024, 1])).tolist() in ([0, 1, 2], [1, 0, 2], [2, 1, 0], [0, 2, 1], [1, 2, 0], [2, 0, 1])
+
+
+# -- 2: repeated passages --------------------------------------------------------------------------
+
+
+def brute_windows(texts, k=20):
+    seen, out = set(), {}
+    for i, t in enumerate(texts):
+        w = (t or "").encode().split()
+        gone = [False] * len(w)
+        for s in range(len(w) - k + 1):
+            key = tuple(w[s : s + k])
+            if key in seen:
+                gone[s : s + k] = [True] * k
+            seen.add(key)
+        out[i] = (len(w), sum(gone), hashlib.sha256(b" ".join(x for x, g in zip(w, gone) if not g)).hexdigest())
+    return out
+
+
+def test_substring_dedup(spark):
+    r = np.random.default_rng(2)
+    base = prose(40, 3, vocab=5000)
+    shared = [" ".join(f"s{p}_{x}" for x in range(30 + 7 * p)) for p in range(4)]
+    texts = [f"{a} {shared[int(r.integers(0, 4))]} {b}" for a, b in zip(base, prose(40, 4, vocab=5000))] + ODD + [base[5], base[5], "x " * 50]
+    got = {x["doc_id"]: (x["n_words"], x["n_removed"], x["kept_sha256"]) for x in substring_dedup.removed_windows(docs(spark, texts)).collect()}
+    assert got == brute_windows(texts)
+    assert substring_dedup.removed_windows(spark.createDataFrame([], EMPTY)).count() == 0
+
+
+def test_automaton():
+    r = np.random.default_rng(1)
+    for _ in range(20):
+        refs = [r.integers(0, 3, int(r.integers(1, 20))).tolist() for _ in range(3)]
+        a = suffix_automaton.SuffixAutomaton()
+        for s in refs:
+            a.add(s)
+        text = r.integers(0, 3, 25).tolist()
+        held = {tuple(s[i:j]) for s in refs for i in range(len(s)) for j in range(i + 1, len(s) + 1)}
+        want = [max(n for n in range(e + 2) if n == 0 or tuple(text[e + 1 - n : e + 1]) in held) for e in range(len(text))]
+        assert a.matching(text) == want
+
+
+def test_reference_spans(spark):
+    passage = " ".join(f"p{k}" for k in range(25))
+    ref = spark.createDataFrame([(1, passage), (2, None)], "item_id long, text string")
+    rows = suffix_automaton.remove_reference_spans(docs(spark, [f"a b {passage} c", passage[:40], None]), ref, at_least=20).collect()
+    assert rows[0]["text"] == "a b c" and [tuple(s) for s in rows[0]["spans"]] == [(2, 27)]
+    assert rows[1]["spans"] == [] and rows[2]["n_words"] == 0
+    with pytest.raises(ValueError):
+        suffix_automaton.remove_reference_spans(docs(spark, ["a"]), ref, shard_words=5, most_shards=1)
+
+
+# -- 3: quality ------------------------------------------------------------------------------------
+
+
+def test_quality(spark):
+    good = [f"The {' '.join(f'w{x}' for x in np.random.default_rng(k).integers(0, 900, 60))}." for k in range(160)]
+    bad = [("spam " * 60) if k % 2 else " ".join(f"W{x}!!" for x in range(60)) for k in range(160)]
+    texts = good + bad + [None, ""]
+    labels = spark.createDataFrame([(k, int(k < 160), 0) for k in range(320)] + [(None, 1, 0), (5, None, 0)], "doc_id long, quality int, toxic int")
+    d = docs(spark, texts)
+    rows = quality.score_documents(d, labels).collect()
+    assert len(rows) == len(texts) and all(0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.3) for r in rows)
+    out = [r for r in rows if r["held_out"] and r["doc_id"] < 320]
+    assert all(r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0) for r in rows)
+    assert np.mean([(r["score"] >= 0.5) == (r["doc_id"] < 160) for r in out]) > 0.95
+    kept = quality.keep_good(d, labels)
+    assert kept.columns == d.columns and {r["doc_id"] for r in kept.collect()} == {r["doc_id"] for r in rows if r["predicted"]}
+    none = quality.score_documents(d, labels.limit(0)).collect()
+    assert len({r["score"] for r in none}) == 1
+    assert quality.score_documents(d.limit(0), labels).count() == 0
+
+
+# -- 4: shards -------------------------------------------------------------------------------------
+
+
+def test_sharding(spark):
+    texts = prose(200, 5) + ODD + ["same copy"] * 40
+    rows = sharding.shard_rows(docs(spark, texts), 6).collect()
+    assert len(rows) == len(texts)
+    place, load, slots = {}, defaultdict(int), defaultdict(list)
+    for r in rows:
+        t = texts[r["doc_id"]] or ""
+        assert r["size"] == len(t.encode()) + 8 and r["text_crc32"] == zlib.crc32(t.encode())
+        assert place.setdefault(t, r["shard"]) == r["shard"]
+        load[r["shard"]] += r["size"]
+        slots[r["shard"]].append(r["slot"])
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    assert max(load.values()) <= 1.1 * min(load.values()) and len(load) == 6
+    assert sharding.shard_rows(spark.createDataFrame([], EMPTY), 6).count() == 0
+
+
+def test_longest_first():
+    placed = sharding.longest_first([(7, 1), (6, 2), (5, 3), (4, 4), (2, 5)], 2)
+    assert placed == {1: 0, 2: 1, 3: 1, 4: 0, 5: 0}
+
+
+# -- 6: urls ---------------------------------------------------------------------------------------
+
+
+def test_urls(spark):
+    urls = [None, "", "nothing", "http://EXAMPLE.com/en/5", "https://a.example.com/en/71?x", "http://b.net/de/8", "http://x.example.net/de/81#y", "http://notcom/en/", "ftp://h.org?/es/", "http://H.ORG/es/1", "a://b://c"]
+    urls += [f"http://site.test/bad/{k}" for k in range(30)] + [f"http://site.test/good/{k}" for k in range(30)] + ["http://site.test/bad/x9", "http://site.test/good/x9"]
+    pages = spark.createDataFrame([(k, u, None) for k, u in enumerate(urls)], "page_id long, url string, host string")
+    rules = [("com", "/en/", "block"), ("example.com", "/en/7", "allow"), ("net", "/de/", "allow"), ("example.net", "/de/8", "block"), ("org", "/es/", "block")]
+    r = {x["page_id"]: x for x in url_filter.judge(pages, rules).collect()}
+    assert [(r[k]["host"], r[k]["path"], r[k]["rule"], r[k]["verdict"]) for k in range(11)] == [
+        ("", "", None, "allow"), ("", "", None, "allow"), ("", "", None, "allow"), ("example.com", "/en/5", "com/en/", "block"), ("a.example.com", "/en/71", "example.com/en/7", "allow"),
+        ("b.net", "/de/8", "net/de/", "allow"), ("x.example.net", "/de/81", "example.net/de/8", "block"), ("notcom", "/en/", None, "allow"), ("h.org", "", None, "allow"), ("h.org", "/es/1", "org/es/", "block"), ("b:", "//c", None, "allow"),
+    ]
+    labels = spark.createDataFrame([(k, int(k < 41)) for k in range(11, 71)], "page_id long, bad int")
+    got = {x["page_id"]: x["verdict"] for x in url_filter.judge(pages, [], labels).collect()}
+    assert got[11] == "block" and got[45] == "allow"
+    assert url_filter.judge(pages.limit(0), rules).count() == 0
+
+
+# -- 7: personal data ------------------------------------------------------------------------------
+
+
+def brute_base(t):
+    t = t or ""
+    out = [("email", m.start(), m.end()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)]
+    out += [("ip", m.start(), m.end()) for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", t) if all(int(p) <= 255 for p in m[0].split("."))]
+    digits = lambda s: [int(c) for c in s if c.isdigit()]
+    for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", t):
+        d = digits(m[0])
+        if 16 <= len(d) <= 19 and sum(x if k % 2 == 0 else sum(divmod(2 * x, 10)) for k, x in enumerate(reversed(d))) % 10 == 0:
+            out.append(("card", m.start(), m.end()))
+    return out + [("phone", m.start(), m.end()) for m in re.finditer(r"\+[0-9][\x20().0-9-]+[0-9]", t) if 8 <= len(digits(m[0])) <= 15]
+
+
+def test_pii(spark):
+    r = np.random.default_rng(9)
+    alphabet = list("ab@..--+%_ 0123456789()é\n")
+    texts = ODD + ["".join(r.choice(alphabet, 120)) for _ in range(200)]
+    texts += ["mail bob.1@mail2.example.com or 10.0.0.256 and 10.0.0.25.", "card 4111 1111 1111 1111, call +1 (555) 010-9999 now", "call (555) 123-4567 today", "+1 (269) 555-3296 4524132264652876 on"]
+    rows = {x["doc_id"]: x for x in pii.find_spans(docs(spark, texts)).collect()}
+    for k, t in enumerate(texts):
+        base = brute_base(t)
+        assert rows[k]["base_sha256"] == hashlib.sha256(",".join(f"{a}:{b}:{c}" for a, b, c in base).encode()).hexdigest()
+        assert [rows[k][f"n_{x}"] for x in pii.KINDS] == [sum(b[0] == x for b in base) for x in pii.KINDS]
+        assert {f"{a}:{b}:{c}" for a, b, c in base} <= set(rows[k]["spans"].split(","))
+    assert "phone:5:19" in rows[len(texts) - 2]["spans"] and "phone:0:17,card:18:34" not in rows[len(texts) - 2]["spans"]
+    hidden = {x["doc_id"]: x["text"] for x in pii.mask(docs(spark, texts)).collect()}
+    assert hidden[0] is None and hidden[len(texts) - 4] == "mail <email> or 10.0.0.256 and <ip>." and "<card>" in hidden[len(texts) - 3] and "<phone>" in hidden[len(texts) - 3]
+
+
+def test_chain_field_held_out():
+    table = pii.training_table(150, seed=1234)
+    got = pii.default_field().decode([w for w, _ in table])
+    right = [pii.LABELS[a] == b for y, (_, want) in zip(got, table) for a, b in zip(y, want)]
+    assert np.mean(right) > 0.98
+
+
+# -- 8: exact copies -------------------------------------------------------------------------------
+
+
+def test_exact_dedup(spark):
+    texts = ODD + ["Copy A", "copy a", "COPY A ", "copy a"] + ["É", "é"]
+    rows = {x["doc_id"]: x for x in exact_dedup.duplicate_groups(docs(spark, texts)).collect()}
+    groups = defaultdict(list)
+    for k, t in enumerate(texts):
+        groups[(t or "").translate(LOWER)].append(k)
+    for t, ids in groups.items():
+        for k in ids:
+            assert (rows[k]["keep_id"], rows[k]["group_size"], rows[k]["kept"]) == (max(ids), len(ids), k == max(ids))
+            assert rows[k]["text_sha256"] == hashlib.sha256(t.encode()).hexdigest()
+    d = docs(spark, texts)
+    kept = exact_dedup.deduplicate(d.union(d))
+    assert kept.columns == d.columns and sorted(r["doc_id"] for r in kept.collect()) == sorted(max(g) for g in groups.values())
+    assert exact_dedup.duplicate_groups(spark.createDataFrame([], EMPTY)).count() == 0
+
+
+def test_fingerprints_combine():
+    text = bytes(np.random.default_rng(0).integers(0, 256, 20_000, dtype=np.uint8))
+    raw = np.frombuffer(text, np.uint8)
+    whole = int(exact_dedup.fingerprints(raw, np.array([0, len(raw)]))[0])
+    for r, base in enumerate(exact_dedup.BASES):
+        h = (0, 0)
+        for s in range(0, len(text), 777):
+            part = text[s : s + 777]
+            h = exact_dedup.combine(h, (sum((b + 1) * pow(base, k, exact_dedup.PRIME) for k, b in enumerate(part)) % exact_dedup.PRIME, len(part)), base)
+        assert (whole >> 31 if r == 0 else whole & ((1 << 31) - 1)) == h[0]
+    many = utf8(pa.array([None, "", "a", "b" * 9000, "a"]))
+    f = exact_dedup.fingerprints(*many)
+    assert f[0] == f[1] and f[2] == f[4] != f[3]
+
+
+# -- 9: near copies --------------------------------------------------------------------------------
+
+
+def brute_components(texts, k=5):
+    sets = []
+    for t in texts:
+        w = WORD.findall((t or "").translate(LOWER))
+        sets.append({tuple(w[i : i + k]) for i in range(len(w) - k + 1)} if len(w) >= k else {tuple(w)} if w else set())
+    up = list(range(len(texts)))
+
+    def find(a):
+        while up[a] != a:
+            a = up[a]
+        return a
+
+    for a in range(len(texts)):
+        for b in range(a):
+            i = len(sets[a] & sets[b])
+            if i and 100 * i >= 75 * (len(sets[a]) + len(sets[b]) - i):
+                x, y = find(a), find(b)
+                up[max(x, y)] = min(x, y)
+    return {k: (len(s), find(k)) for k, s in enumerate(sets)}
+
+
+def test_jaccard_join(spark):
+    r = np.random.default_rng(7)
+    texts = list(ODD)
+    for n in (6, 30, 120, 700):
+        for _ in range(5):
+            base = [f"b{x}" for x in r.integers(0, 100_000, n)]
+            for edits in (0, 1, max(1, n // 60), max(1, n // 35), n // 12):
+                w = list(base)
+                for at in r.integers(0, n, edits):
+                    w[at] = f"e{r.integers(0, 100_000)}"
+                texts.append(" ".join(w))
+    texts += ["One two three", "one TWO three", "one two"]
+    line = " ".join(f"line{k}" for k in range(12))
+    texts += [f"{line} {' '.join(f'u{x}' for x in r.integers(0, 10**6, 9))}" for _ in range(30)]
+    got = {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in jaccard_join.link_components(docs(spark, texts)).collect()}
+    assert got == brute_components(texts)
+    d = docs(spark, texts)
+    kept = jaccard_join.keep_first(d)
+    assert kept.columns == d.columns and {x["doc_id"] for x in kept.collect()} == {k for k, (_, c) in got.items() if k == c}
+    assert jaccard_join.link_components(spark.createDataFrame([], EMPTY)).count() == 0
+
+
+def test_parity_is_a_lower_bound():
+    r = np.random.default_rng(3)
+    texts = [" ".join(f"w{x}" for x in r.integers(0, 400, int(r.integers(5, 900)))) for _ in range(20)]
+    s = jaccard_join.Sets(*utf8(pa.array(texts)), 5)
+    sets = [set(s.value[s.first[t] : s.first[t + 1]].tolist()) for t in range(20)]
+    sketch = [np.frombuffer(x, np.uint64) for x in s.parity()]
+    assert all(jaccard_join.least_difference(sketch[a], sketch[b]) <= len(sets[a] ^ sets[b]) for a in range(20) for b in range(20))
+
+
+# -- 10: neighbours --------------------------------------------------------------------------------
+
+
+def test_nearest(spark):
+    r = np.random.default_rng(5)
+    x = r.normal(size=(700, 16))
+    x[300:330] = x[299]  # ties
+    rows = [(k, v.tolist(), 0) for k, v in enumerate(x)] + [(700, None, 0), (800, [0.0] * 16, 0), (900, [float("nan")] + [1.0] * 15, 0), (1000, [None] + [1.0] * 15, 0), (1100, [float("inf")] + [1.0] * 15, 0), (1200, [], 0)]
+    got = nearest.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<double>, rank int"), every=100).collect()
+    want = {}
+    for q in range(0, 700, 100):
+        d = np.sqrt(((x - x[q]) ** 2).sum(1))
+        order = [k for k in np.lexsort((np.arange(700), d)) if k != q][:10]
+        want |= {(q, n + 1): (k, d[k]) for n, k in enumerate(order)}
+    assert {(g["query_id"], g["rank"]): (g["vec_id"], g["score"]) for g in got} == want
+    few = nearest.nearest(spark.createDataFrame(rows[:3], "vec_id long, embedding array<double>, rank int"), every=100).collect()
+    assert len(few) == 2
+    assert nearest.nearest(spark.createDataFrame([], "vec_id long, embedding array<double>, rank int")).count() == 0
+
+
+def test_hilbert_curve_is_one_path():
+    n, bits = 2, 4
+    cells = np.array([(a, b) for a in range(16) for b in range(16)])
+    keys = nearest.hilbert_keys(cells, bits)
+    path = cells[np.argsort(keys)]
+    assert sorted(keys.tolist()) == list(range(256)) and (np.abs(np.diff(path, axis=0)).sum(1) == 1).all() and n == 2
