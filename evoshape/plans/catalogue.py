@@ -744,3 +744,106 @@ def stream_windows(spark, sf_dir):
     from evoshape.streaming import continuous as C
 
     return C.drain(C.epoch_values(C.event_stream(spark, sf_dir)), "epochs_" + uuid.uuid4().hex)
+
+
+# -- more of the surrounding operators -------------------------------------------------------------
+
+
+@query(with_(sim_sql([1, 5]), then="SELECT a.epoch AS a_epoch, b.epoch AS b_epoch, a.sensor_id, count(*) AS n FROM hits a JOIN hits b ON a.query_id = 1 AND b.query_id = 5 AND a.sensor_id = b.sensor_id AND abs(a.epoch - b.epoch) <= 1 GROUP BY ALL"))
+def op_interval_join(spark, sf_dir):
+    """Interval join in time: hits of two thresholds of one sensor at most an epoch apart, through blocks of epochs."""
+    h = _run(spark, sf_dir, [1, 5]).hits
+    a = h.filter("query_id = 1").select("sensor_id", F.col("epoch").alias("a_epoch"), F.floor(F.col("epoch") / 2).alias("t"))
+    b = h.filter("query_id = 5").select("sensor_id", F.col("epoch").alias("b_epoch"))
+    block = F.floor(F.col("b_epoch") / 2)
+    b = b.withColumn("t", F.explode(F.array(block - 1, block, block + 1)))
+    return a.join(b, ["sensor_id", "t"]).filter(F.abs(F.col("a_epoch") - F.col("b_epoch")) <= 1).groupBy("a_epoch", "b_epoch", "sensor_id").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(with_(sim_sql([1]), then="SELECT s.sensor_id FROM sensors s WHERE EXISTS (SELECT 1 FROM hits h WHERE (h.x - s.x) * (h.x - s.x) + (h.y - s.y) * (h.y - s.y) <= 3600.0::DOUBLE)"))
+def op_semi_covers(spark, sf_dir):
+    r = _run(spark, sf_dir, [1])
+    return r.sensors.join(detect.covers(r.sensors, r.hits, EPS), "sensor_id", "left_semi").select("sensor_id")
+
+
+@query(with_(sim_sql([1]), then="SELECT sensor_id FROM sensors WHERE sensor_id NOT IN (SELECT sensor_id FROM hits)"))
+def op_anti_never_hot(spark, sf_dir):
+    r = _run(spark, sf_dir, [1])
+    return r.sensors.join(r.hits, "sensor_id", "left_anti").select("sensor_id")
+
+
+@query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT query_id, zx, zy, count(*) AS n FROM hits JOIN place USING (sensor_id) GROUP BY GROUPING SETS ((query_id), (zx, zy), ())"))
+def op_grouping_sets(spark, sf_dir):
+    r = _run(spark, sf_dir, [1, 5])
+    r.hits.select("query_id", "sensor_id").join(r.place, "sensor_id").createOrReplaceTempView("placed_hits")
+    return spark.sql("SELECT query_id, zx, zy, count(*) AS n FROM placed_hits GROUP BY GROUPING SETS ((query_id), (zx, zy), ())")
+
+
+@query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT query_id, sum(to_sink)::BIGINT AS central, sum(to_principal)::BIGINT AS zone FROM hits JOIN place USING (sensor_id) GROUP BY ALL"))
+def op_pivot_scheme(spark, sf_dir):
+    r = _run(spark, sf_dir, [1, 5])
+    sense = cost.distributed(r.hits, r.place, EPS, 4).filter("phase = 'sense'").withColumn("scheme", F.lit("zone"))
+    return cost.central(r.hits, r.place).unionByName(sense).groupBy("query_id").pivot("scheme", ["central", "zone"]).agg(F.sum("hops"))
+
+
+@query("SELECT sensor_id, min(ts)::DATE::VARCHAR AS first_day, count(*) AS readings FROM (SELECT *, sum(new) OVER (PARTITION BY sensor_id ORDER BY ts, event_id) AS s FROM (SELECT user_id AS sensor_id, ts, event_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 1 DAY THEN 0 ELSE 1 END AS new FROM events WHERE value >= 80)) GROUP BY sensor_id, s")
+def op_session_hot(spark, sf_dir):
+    """Hot episodes: session windows with gaps below a day."""
+    ev = tables.event_readings(spark, sf_dir).filter("value >= 80")
+    s = ev.groupBy(F.session_window("ts", "1 day"), "sensor_id").agg(F.min("ts").alias("first"), F.count(F.lit(1)).alias("readings"))
+    return s.select("sensor_id", F.to_date("first").cast("string").alias("first_day"), "readings")
+
+
+@query("SELECT w AS slot, round(max(value), 6) AS top FROM (SELECT value, unnest(range(3 + epoch(ts)::BIGINT // 21600 - 3 - 3, epoch(ts)::BIGINT // 21600 + 1)) AS w FROM events) GROUP BY ALL")
+def op_sliding_max(spark, sf_dir):
+    """Sliding windows of a day every six hours; the slot is the window's start in steps of six hours."""
+    ev = tables.event_readings(spark, sf_dir)
+    s = ev.groupBy(F.window("ts", "1 day", "6 hours")).agg(F.round(F.max("value"), 6).alias("top"))
+    return s.select(F.floor(F.unix_seconds("window.start") / 21600).alias("slot"), "top")
+
+
+@query(with_(sim_sql([1, 5]), then="SELECT epoch, coalesce(max(CASE WHEN query_id = 1 THEN n END), 0)::BIGINT AS n1, coalesce(max(CASE WHEN query_id = 5 THEN n END), 0)::BIGINT AS n5 FROM (SELECT query_id, epoch, count(*) AS n FROM hits GROUP BY ALL) GROUP BY ALL"))
+def op_map_cost(spark, sf_dir):
+    """Counts by request as a map for each epoch."""
+    c = _run(spark, sf_dir, [1, 5]).hits.groupBy("epoch", "query_id").agg(F.count(F.lit(1)).alias("n"))
+    m = c.groupBy("epoch").agg(F.map_from_entries(F.collect_list(F.struct("query_id", "n"))).alias("m"))
+    return m.select("epoch", F.coalesce(F.try_element_at("m", F.lit(1)), F.lit(0).cast("long")).alias("n1"), F.coalesce(F.try_element_at("m", F.lit(5)), F.lit(0).cast("long")).alias("n5"))
+
+
+@query(with_(sim_sql([1]), then="SELECT a.sensor_id, b.sensor_id AS other, k FROM (SELECT a.sensor_id, b.sensor_id AS o, row_number() OVER (PARTITION BY a.sensor_id ORDER BY (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y), b.sensor_id) AS k FROM sensors a JOIN sensors b ON a.sensor_id <> b.sensor_id WHERE (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= 3600.0::DOUBLE) a JOIN sensors b ON b.sensor_id = a.o WHERE k <= 2"))
+def op_nearest_sensors(spark, sf_dir):
+    """The two nearest sensors of each sensor within eps."""
+    s = tables.lattice_sensors(spark, sf_dir, fields=[0])
+    p = clustering.range_join(s, s, EPS, ["field_id"]).filter("l.sensor_id <> r.sensor_id")
+    dx, dy = F.col("l.x") - F.col("r.x"), F.col("l.y") - F.col("r.y")
+    w = Window.partitionBy("sensor_id").orderBy("d2", "other")
+    return p.select(F.col("l.sensor_id").alias("sensor_id"), F.col("r.sensor_id").alias("other"), (dx * dx + dy * dy).alias("d2")).withColumn("k", F.row_number().over(w)).filter("k <= 2").drop("d2")
+
+
+@query(with_(sim_sql([1]), then="SELECT epoch, round(avg(m) FILTER (WHERE true), 6) AS smooth FROM (SELECT epoch, avg(value) OVER (PARTITION BY sensor_id ORDER BY epoch ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS m FROM sim) GROUP BY ALL"))
+def op_moving_average(spark, sf_dir):
+    """Smoothing: moving average over three epochs."""
+    w = Window.partitionBy("sensor_id").orderBy("epoch").rowsBetween(-2, 0)
+    return _run(spark, sf_dir, [1]).readings.withColumn("m", F.avg("value").over(w)).groupBy("epoch").agg(F.round(F.avg("m"), 6).alias("smooth"))
+
+
+@query()
+def outline_accuracy(spark, sf_dir):
+    """Overlap of outlines with a fine raster of the simulated field."""
+    r = _run(spark, sf_dir, [5], t=24)
+    raster = tables.simulate(cost.raster(spark, 25.0), tables.keyframes(spark, sf_dir), 24, P)
+    return cost.raster_iou(r.shapes(), raster, cost.raster(spark, 25.0), r.queries)
+
+
+@query()
+def hops_by_routing(spark, sf_dir):
+    """Hop counts to the sink by model: straight, breadth-first, greedy."""
+    s = tables.lattice_sensors(spark, sf_dir, fields=[0])
+    return cost.routing(s, 100.0).groupBy("model").agg(F.count(F.lit(1)).alias("sensors"), F.sum("hops").alias("hops"), F.count_if("stuck").alias("stuck"))
+
+
+@query()
+def clusters_agree(spark, sf_dir):
+    """Pair counting of the repaired and the re-clustered memberships."""
+    r = _run(spark, sf_dir, [1])
+    return cost.cluster_agreement(r.membership, repair.run(r.flips, EPS, T))

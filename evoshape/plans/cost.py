@@ -206,3 +206,62 @@ def misses(found: DataFrame, exact: DataFrame, key: list[str]) -> DataFrame:
     """Rows of ``exact`` that were not found, and rows found that are not exact."""
     missed = exact.select(*key).join(found.select(*key), key, "left_anti").agg(F.count(F.lit(1)).alias("missed"))
     return missed.crossJoin(found.select(*key).join(exact.select(*key), key, "left_anti").agg(F.count(F.lit(1)).alias("false")))
+
+
+def raster(spark, step: float, size: float = zones.FIELD) -> DataFrame:
+    """Cell centres as sensors of field 0."""
+    n = int(size / step)
+    i = spark.range(n * n)
+    return i.select(F.lit(0).cast("bigint").alias("field_id"), F.col("id").alias("sensor_id"), ((F.floor(F.col("id") / n) + 0.5) * step).alias("x"), ((F.pmod(F.col("id"), F.lit(n)) + 0.5) * step).alias("y"))
+
+
+def raster_iou(shape_rows: DataFrame, raster_readings: DataFrame, cells: DataFrame, queries: DataFrame) -> DataFrame:
+    """By request and epoch: cells that are hot, inside a qualifying outline, both, and intersection over union."""
+    from evoshape.operators.detect import _enclosed
+
+    key = ["query_id", "field_id", "epoch"]
+    inside = _enclosed(shape_rows.filter("holds"), cells, circle=False).select(*key, "sensor_id").distinct().withColumn("inside", F.lit(1))
+    hot = raster_readings.crossJoin(F.broadcast(queries.select("query_id", "gamma"))).filter("value >= gamma").select(*key, "sensor_id", F.lit(1).alias("hot"))
+    j = hot.join(inside, [*key, "sensor_id"], "full_outer")
+    agg = j.groupBy(*key).agg(F.count("hot").alias("hot"), F.count("inside").alias("inside"), F.count_if(F.col("hot").isNotNull() & F.col("inside").isNotNull()).alias("both"), F.count(F.lit(1)).alias("either"))
+    return agg.withColumn("iou", F.round(F.col("both") / F.col("either"), 6))
+
+
+def routing(sensors: DataFrame, radio: float) -> DataFrame:
+    """(field_id, sensor_id, model, hops, stuck) of routes to the sink: ``ceil`` straight, ``bfs`` through the disk graph, ``greedy`` always to the neighbour nearest the sink (``stuck`` where none is nearer). One call holds a field's sensors."""
+    import numpy as np
+    import pandas as pd
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("sensor_id")
+        x, y = pdf["x"].to_numpy(), pdf["y"].to_numpy()
+        n = len(x)
+        sink = int(np.lexsort((pdf["sensor_id"].to_numpy(), (x - zones.FIELD / 2) ** 2 + (y - zones.FIELD / 2) ** 2))[0])
+        i, j = clustering.eps_graph(x, y, radio)
+        near: list[list[int]] = [[] for _ in range(n)]
+        for a, b in zip(i.tolist(), j.tolist()):
+            near[a].append(b)
+            near[b].append(a)
+        far = np.hypot(x - x[sink], y - y[sink])
+        straight = np.where(far == 0, 0, np.maximum(1, np.ceil(far / radio)))
+        hop = np.full(n, -1)
+        hop[sink], todo = 0, [sink]
+        for a in todo:
+            for b in near[a]:
+                if hop[b] < 0:
+                    hop[b] = hop[a] + 1
+                    todo.append(b)
+        greedy, stuck = np.zeros(n, int), np.zeros(n, bool)
+        for k in range(n):
+            at = k
+            while at != sink:
+                nxt = min(near[at], key=lambda b: (far[b], b), default=at)
+                if far[nxt] >= far[at]:
+                    stuck[k] = True
+                    break
+                at = nxt
+                greedy[k] += 1
+        base = pdf[["field_id", "sensor_id"]]
+        return pd.concat([base.assign(model=m, hops=h, stuck=s) for m, h, s in (("ceil", straight.astype(int), False), ("bfs", hop, hop < 0), ("greedy", greedy, stuck))])
+
+    return sensors.groupBy("field_id").applyInPandas(run, "field_id bigint, sensor_id bigint, model string, hops bigint, stuck boolean")

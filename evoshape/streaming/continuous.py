@@ -93,3 +93,22 @@ def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     finally:
         q.stop()
     return spark.table(name)
+
+
+def without_repeats(stream: DataFrame, late: str = "1 hour") -> DataFrame:
+    """Readings without repeats of (sensor, time) inside the watermark."""
+    return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["field_id", "sensor_id", "ts"])
+
+
+def within(left: DataFrame, right: DataFrame, delta: str, late: str = "1 hour") -> DataFrame:
+    """Interval join of two streams (field_id, ts, id): pairs at most ``delta`` apart. History is kept as long as the watermark and delta need it."""
+    l = left.withWatermark("ts", late).select("field_id", F.col("ts").alias("l_ts"), F.col("id").alias("l_id"))
+    r = right.withWatermark("ts", late).select(F.col("field_id").alias("r_field"), F.col("ts").alias("r_ts"), F.col("id").alias("r_id"))
+    near = F.expr(f"field_id = r_field AND r_ts BETWEEN l_ts - INTERVAL {delta} AND l_ts + INTERVAL {delta}")
+    return l.join(r, near).drop("r_field")
+
+
+def heartbeat(spark: SparkSession, rows_per_second: int = 10) -> DataFrame:
+    """A rate stream shaped like readings, for soak tests."""
+    r = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+    return r.select(F.lit(0).cast("bigint").alias("field_id"), F.pmod(F.col("value"), F.lit(100)).alias("sensor_id"), F.col("timestamp").alias("ts"), (F.pmod(F.hash("value"), F.lit(10_000)) / 100.0).alias("value"))
