@@ -19,8 +19,9 @@ def components(edges: DataFrame, keys: list[str] | None = None) -> DataFrame:
         least = large.groupBy(*keys, "b").agg(F.min("a").alias("m"))
         ends = large.join(least, [*keys, "b"]).select(*keys, F.col("m").alias("lo"), F.explode(F.array("a", "b")).alias("hi"))
         small = settle(ends.filter("lo <> hi").select(*keys, F.col("lo").alias("a"), F.col("hi").alias("b")).distinct())
-        if small.exceptAll(e).isEmpty() and e.exceptAll(small).isEmpty():
-            break
+        same = small.join(e, [*keys, "a", "b"], "left_anti").isEmpty() and e.join(small, [*keys, "a", "b"], "left_anti").isEmpty()
         e = small
+        if same:
+            break
     member = e.groupBy(*keys, "b").agg(F.min("a").alias("component")).select(*keys, F.col("b").alias("node"), "component")
     return member.unionByName(e.select(*keys, F.col("a").alias("node"), F.col("a").alias("component")).distinct())

@@ -45,10 +45,10 @@ def test_windows_and_sessions(spark):
 
 def test_interval_join(spark):
     s = C.event_stream(spark, SF).withColumnRenamed("sensor_id", "id")
-    hot, cold = s.filter("value >= 200"), s.filter("value < 1")
+    hot, cold = s.filter("value >= 120"), s.filter("value < 8")
     got = C.drain(C.within(hot, cold, "2 HOURS"), name()).count()
     b = spark.read.parquet(f"{SF}/events.parquet")
-    a, c = b.filter("value >= 200").select(F.col("ts").alias("l")), b.filter("value < 1").select(F.col("ts").alias("r"))
+    a, c = b.filter("value >= 120").select(F.col("ts").alias("l")), b.filter("value < 8").select(F.col("ts").alias("r"))
     assert got == a.join(c, F.expr("r BETWEEN l - INTERVAL 2 HOURS AND l + INTERVAL 2 HOURS")).count() > 0
 
 
