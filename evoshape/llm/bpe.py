@@ -24,8 +24,8 @@ from pyspark.sql import DataFrame
 
 from evoshape.llm.textops import null_safe_texts
 
-#: Words that a worker remembers before it starts afresh; bounds memory, never changes results.
-MEMO_WORDS = 400_000
+#: Words that a worker remembers; beyond that only those of the current batch stay. Bounds memory, never changes results.
+MEMO_WORDS = 500_000
 
 _LATIN_ONLY = re.compile("[^\x00-ſ]")
 _LETTER = "A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-ſ"
@@ -233,21 +233,27 @@ class Memo(dict):
 
     def learn(self, cut: list[tuple[list, bool]]) -> None:
         """Encodes the pieces of a batch that are new."""
-        plain = {p for ps, done in cut if not done for p in ps}.difference(self.keys())
-        ready = {p for ps, done in cut if done for p in ps}.difference(self.raw.keys())
-        if len(self) + len(self.raw) + len(plain) + len(ready) > MEMO_WORDS:
+        seen: set = set()
+        ready: set = set()
+        for ps, done in cut:
+            (ready if done else seen).update(ps)
+        plain, fresh = seen - self.keys(), ready - self.raw.keys()
+        if len(self) + len(self.raw) + len(plain) + len(fresh) > MEMO_WORDS:
+            # what this batch uses stays: the words that come again and again
+            kept, kept_raw = {p: self[p] for p in seen - plain}, {p: self.raw[p] for p in ready - fresh}
             self.clear()
             self.raw.clear()
+            self.update(kept)
+            self.raw.update(kept_raw)
             for content, i in self.encoder.special.items():
                 self.keep_special(content, i)
-            plain = {p for ps, done in cut if not done for p in ps}
-            ready = {p for ps, done in cut if done for p in ps}
+        plain -= self.keys()
         shown = {p: self.encoder.stand_in(p) for p in plain if isinstance(p, str)}
-        ids = self.encoder.encode_words({*shown.values(), *ready})
+        ids = self.encoder.encode_words({*shown.values(), *fresh})
         form = self.form
         for p, s in shown.items():
             self[p] = form(ids[s])
-        for s in ready:
+        for s in fresh:
             self.raw[s] = form(ids[s])
 
     def forms(self, texts: list[str]) -> list[list]:
