@@ -103,7 +103,8 @@ def duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     """
     rows = settle(digests(docs, id_col, text_col))
     key = ["fingerprint", "n_bytes", "chunk_digests"]
-    groups = rows.groupBy(*key).agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size")).filter("group_size > 1")
+    # written, so that the join's both sides are plain exchanges and a hot group's rows can be split
+    groups = settle(rows.groupBy(*key).agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size")).filter("group_size > 1"))
     return rows.join(groups, key, "left").select(
         "doc_id",
         F.when(F.col("group_size").isNull(), F.col("doc_id")).otherwise(F.col("keep_id")).alias("keep_id"),
@@ -119,9 +120,11 @@ def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     Rows that share both id and text are one document; which of their other columns stay is decided by their order.
     Rows that share an id but not the text are told apart by the text's SHA-256.
     """
-    kept = duplicate_groups(docs, id_col, text_col).filter("kept").select(F.col("doc_id").alias("__id"), F.col("text_sha256").alias("__sha")).distinct()
+    kept = settle(duplicate_groups(docs, id_col, text_col).filter("kept").groupBy(F.col("doc_id").alias("__id"), F.col("text_sha256").alias("__sha")).agg(F.count(F.lit(1)).alias("__rows")))
     lowered = F.translate(F.coalesce(docs[text_col].cast("string"), F.lit("")), "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
     marked = docs.withColumn("__sha", F.sha2(lowered.cast("binary"), 256)).withColumn("__id", F.col(id_col).cast("long"))
     joined = marked.alias("d").join(kept.alias("k"), F.col("d.__id").eqNullSafe(F.col("k.__id")) & (F.col("d.__sha") == F.col("k.__sha")), "left_semi")
+    if kept.filter("__rows > 1").isEmpty():
+        return joined.drop("__id", "__sha")
     first = Window.partitionBy("__id", "__sha").orderBy(*[F.col(c) for c, t in docs.dtypes if c != text_col and not t.startswith("map")] or [F.lit(1)])
     return joined.withColumn("__n", F.row_number().over(first)).filter("__n = 1").drop("__n", "__id", "__sha")
