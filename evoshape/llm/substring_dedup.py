@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from evoshape.llm.shared import settle
 from evoshape.llm.suffix_automaton import SuffixAutomaton, covered
-from evoshape.llm.textops import Words, blocks, utf8, window_hashes
+from evoshape.llm.textops import Words, blocks, released, utf8, window_hashes
 
 _U = np.uint64
 #: Bits of the anchor table.
@@ -90,7 +90,7 @@ def _anchor_pass(docs: DataFrame, k: int, buckets: int) -> DataFrame:
                 at = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]]))
                 yield pa.RecordBatch.from_arrays([pa.array(bucket[at]), pa.array([x.tobytes() for x in np.split(values, at[1:])], pa.binary())], ["bucket", "packed"])
 
-    return docs.select("text").mapInArrow(run, "bucket long, packed binary")
+    return docs.select("text").mapInArrow(lambda b: released(run(b)), "bucket long, packed binary")
 
 
 def _by_bucket(rows: DataFrame, made, schema: str) -> DataFrame:
@@ -109,7 +109,7 @@ def _by_bucket(rows: DataFrame, made, schema: str) -> DataFrame:
             yield from made(held, blobs)
 
     spread = F.when(F.col("bucket") < 0, F.xxhash64("packed")).otherwise(F.col("bucket"))
-    return rows.repartition(spread).sortWithinPartitions("bucket").mapInArrow(run, schema)
+    return rows.repartition(spread).sortWithinPartitions("bucket").mapInArrow(lambda b: released(run(b)), schema)
 
 
 def _anchor_table(docs: DataFrame, k: int, buckets: int) -> np.ndarray:
@@ -205,7 +205,7 @@ def _window_pass(docs: DataFrame, k: int, buckets: int, table: np.ndarray) -> Da
                     out_blob.append(np.array([len(first), len(p)], np.int64).tobytes() + head.tobytes() + value[p].tobytes())
                 yield pa.RecordBatch.from_arrays([pa.array(out_bucket, pa.int64()), pa.array(out_blob, pa.binary())], ["bucket", "packed"])
 
-    return docs.mapInArrow(run, "bucket long, packed binary")
+    return docs.mapInArrow(lambda b: released(run(b)), "bucket long, packed binary")
 
 
 def _unpack(blobs: list[bytes]):
@@ -260,7 +260,7 @@ def _confirmed(late: DataFrame, docs: DataFrame, k: int) -> DataFrame:
             ok = (table[bit >> 3] >> (bit & 7).astype(np.uint8)) & 1
             yield pa.RecordBatch.from_arrays(b.columns[:3], ["doc_id", "tag", "text"]).filter(pa.array(ok.astype(bool)))
 
-    few = docs.select("doc_id", "tag", "text", F.pmod(F.col("tag"), F.lit(ROW_BITS)).alias("bit")).mapInArrow(thin, "doc_id long, tag long, text string")
+    few = docs.select("doc_id", "tag", "text", F.pmod(F.col("tag"), F.lit(ROW_BITS)).alias("bit")).mapInArrow(lambda b: released(thin(b)), "doc_id long, tag long, text string")
     few = few.withColumn("doc_id", F.coalesce("doc_id", F.lit(-(1 << 63)))).dropDuplicates(["doc_id", "tag"])
 
     def spans(batches):
@@ -275,7 +275,7 @@ def _confirmed(late: DataFrame, docs: DataFrame, k: int) -> DataFrame:
             cols = list(zip(*out)) or [()] * 6
             yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in cols[:1]), pa.array(cols[1], pa.int32()), *(pa.array(c, pa.int64()) for c in cols[2:5]), pa.array(cols[5], pa.binary())], ["shard", "role", "doc_id", "tag", "start", "words"])
 
-    cut = few.join(wanted, ["doc_id", "tag"]).select("doc_id", "tag", "text", "shard", "role", "runs").mapInArrow(spans, "shard long, role int, doc_id long, tag long, start long, words binary")
+    cut = few.join(wanted, ["doc_id", "tag"]).select("doc_id", "tag", "text", "shard", "role", "runs").mapInArrow(lambda b: released(spans(b)), "shard long, role int, doc_id long, tag long, start long, words binary")
     # a popular reference goes to every slice of its shard, a later span to one of them
     dealt = cut.join(slices, "shard").withColumn("slice", F.explode(F.when(F.col("role") == 0, F.sequence(F.lit(0), F.col("slices") - 1)).otherwise(F.array(F.pmod(F.xxhash64("doc_id", "tag", "start"), F.col("slices")).cast("int")))))
 
@@ -295,7 +295,7 @@ def _confirmed(late: DataFrame, docs: DataFrame, k: int) -> DataFrame:
             cols = list(zip(*out)) or [()] * 4
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], ["doc_id", "tag", "start", "length"])
 
-    return dealt.select("shard", "slice", "role", "doc_id", "tag", "start", "words").repartition("shard", "slice").sortWithinPartitions("shard", "slice", "role").mapInArrow(run, "doc_id long, tag long, start long, length long")
+    return dealt.select("shard", "slice", "role", "doc_id", "tag", "start", "words").repartition("shard", "slice").sortWithinPartitions("shard", "slice", "role").mapInArrow(lambda b: released(run(b)), "doc_id long, tag long, start long, length long")
 
 
 def _merged(start: np.ndarray, end: np.ndarray) -> list[tuple[int, int]]:
@@ -355,4 +355,4 @@ def removed_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 kept.append(joined)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(digest), pa.array(kept, pa.binary()).cast(pa.string())], ["doc_id", "n_words", "n_removed", "kept_sha256", "kept"])
 
-    return joined.mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string, kept string")
+    return joined.mapInArrow(lambda b: released(run(b)), "doc_id long, n_words long, n_removed long, kept_sha256 string, kept string")
