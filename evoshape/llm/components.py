@@ -1,31 +1,5 @@
-"""Connected components of an edge table, distributed: labels fall to the smallest id by alternating stars."""
+"""Connected components of link tables; the engine's own operator."""
 
-from __future__ import annotations
+from evoshape.operators.graph import components
 
-from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
-
-from evoshape.llm.shared import settle
-
-
-def components(edges: DataFrame) -> DataFrame:
-    """(node, component) for each node of ``edges`` (columns a, b); component is the smallest node reachable.
-
-    Each round links every node's larger neighbours to its smallest one, then every node's smaller neighbours to
-    the smallest of them; the edge count never grows and rounds grow with the logarithm of the longest path.
-    An empty edge table gives an empty result.
-    """
-    e = settle(edges.filter("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-    while True:
-        both = e.select("a", "b").union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
-        # large star: larger neighbours of a node go to its minimum
-        large = both.join(low, "a").filter("b > a").select(F.col("m").alias("a"), "b").filter("a <> b").distinct()
-        # small star: smaller neighbours (and the node) go to the minimum of them
-        least = large.groupBy("b").agg(F.min("a").alias("m"))
-        small = settle(large.join(least, "b").select(F.col("m").alias("lo"), "a", "b").select("lo", F.explode(F.array("a", "b")).alias("hi")).filter("lo <> hi").select(F.col("lo").alias("a"), F.col("hi").alias("b")).distinct())
-        changed = small.join(e, ["a", "b"], "left_anti").limit(1).count() + e.join(small, ["a", "b"], "left_anti").limit(1).count()
-        e = small
-        if not changed:
-            break
-    return e.groupBy("b").agg(F.min("a").alias("component")).select(F.col("b").alias("node"), "component").union(e.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct())
+__all__ = ["components"]

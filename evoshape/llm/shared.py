@@ -1,32 +1,5 @@
-"""The folder that driver and executors share."""
+"""The folder that driver and executors share; the engine's own helpers."""
 
-from __future__ import annotations
+from evoshape.storage import settle, shared_folder
 
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` as the session has it; a temporary folder only where it is unset, as in tests."""
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        folder = getattr(spark, "_evoshape_shared", None)
-        if not folder:
-            folder = spark._evoshape_shared = "file://" + tempfile.mkdtemp(prefix="evoshape-")
-    return folder.rstrip("/")
-
-
-def settle(df: DataFrame) -> DataFrame:
-    """Writes a result as Parquet into the shared folder and reads it back: cuts lineage, survives lost executors.
-
-    The files go when the session's file system closes.
-    """
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/evoshape/{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    jvm = spark.sparkContext._jvm
-    p = jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(p)
-    return spark.read.schema(df.schema).parquet(path)
+__all__ = ["settle", "shared_folder"]

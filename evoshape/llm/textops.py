@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 
@@ -36,6 +38,18 @@ LOWER[65:91] += 32
 _powers: dict[int, np.ndarray] = {}
 
 
+def released(batches):
+    """The batches of a pass; at its end the worker, which later passes use again, gives freed memory back to the system."""
+    try:
+        yield from batches
+    finally:
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (AttributeError, OSError):  # another C library: memory stays with the worker
+            pass
+
+
 def powers(base: int, n: int) -> np.ndarray:
     """base**0 .. base**(n-1) modulo 2**64."""
     have = _powers.get(base)
