@@ -11,7 +11,7 @@ union, so they differ in at most T = floor((a + b) / 7) shingles and b <= 4a/3 (
 2. Join.  Words travel in packed blocks, one row for each bucket and block of documents.  Copies of a set are one
    node, and within a block a word's nodes are linked to one of them before shuffling, so a word that a third of
    all rows hold sends one record a block.
-3. Filter and verify.  A 1,024-bit parity sketch bounds the difference of a pair from below; pairs within the bound
+3. Filter and verify.  A parity sketch of some bits for each shingle bounds the difference of a pair from below; pairs within the bound
    are verified on their whole sets.
 4. Completion.  Where a word's nodes did not all link into one component, the pairs across components are
    filtered and verified too: no link is lost, and no pairs are made within a component.
@@ -26,16 +26,20 @@ from pyspark.sql import functions as F
 
 from evoshape.llm.components import components
 from evoshape.llm.shared import settle
-from evoshape.llm.textops import Words, blocks, mix, utf8, window_hashes
+from evoshape.llm.textops import Words, blocks, mix, released, utf8, window_hashes
 
 _U = np.uint64
-BITS = 1024
-#: A shingle is very common if it is in this share of a block's documents, and in 8 at least.
-COMMON = 0.01
+#: A shingle is common if, summed over the blocks that hold it twice, more than one in COMMON documents has it.
+#: There are at most COMMON times as many common shingles as a mean document has, at any input size.
+COMMON = 8000
+#: Shingles that are counted together; one that occurs once in as many is not seen as common.
+COUNTED = 2_000_000
 #: Records that one bucket of words should hold.
-BUCKET_RECORDS = 1_500_000
+BUCKET_RECORDS = 500_000
 #: Bits of the fixed table that thins out the documents before sets are fetched.
 TABLE_BITS = 1 << 25
+#: Pairs of one set that one task verifies, on average.
+SLICE_PAIRS = 2000
 
 
 class Sets:
@@ -74,16 +78,27 @@ class Sets:
         out[self.size == 0] = 0
         return out.view(np.int64)
 
-    def parity(self) -> np.ndarray:
-        """The parity sketch of each set, BITS / 8 bytes."""
-        n = len(self.size)
-        out = np.zeros((n, BITS // 8), np.uint8)
-        for a in range(0, n, 512):
-            b = min(n, a + 512)
-            s = slice(self.first[a], self.first[b])
-            bits = np.bincount((self.row[s] - a) * BITS + (self.value[s] & _U(BITS - 1)).astype(np.int64), minlength=(b - a) * BITS)
-            out[a:b] = np.packbits((bits & 1).astype(np.uint8).reshape(b - a, BITS), axis=1)
-        return out
+    def parity(self) -> list[bytes]:
+        """The parity sketch of each set: four to eight bits a shingle, a power of two between 256 and 65,536."""
+        bits = np.clip(1 << np.frexp(np.maximum(4 * self.size, 1).astype(float))[1].astype(np.int64), 256, 1 << 16)
+        at = np.concatenate([[0], np.cumsum(bits)])
+        slot = at[self.row] + (self.value & (bits[self.row] - 1).astype(_U)).astype(np.int64)
+        packed = np.packbits((np.bincount(slot, minlength=int(at[-1])) & 1).astype(np.uint8))
+        return [packed[i:j].tobytes() for i, j in zip((at[:-1] // 8).tolist(), (at[1:] // 8).tolist())]
+
+
+def fold(sketch: np.ndarray, length: int) -> np.ndarray:
+    """A parity sketch at fewer bits: halves add up modulo two."""
+    while sketch.shape[-1] > length:
+        half = sketch.shape[-1] // 2
+        sketch = sketch[..., :half] ^ sketch[..., half:]
+    return sketch
+
+
+def least_difference(x: np.ndarray, y: np.ndarray) -> int:
+    """Hamming distance of two parity sketches: a lower bound for the symmetric difference of their sets."""
+    m = min(len(x), len(y))
+    return int(np.bitwise_count(fold(x, m) ^ fold(y, m)).sum())
 
 
 def band_of(size: np.ndarray) -> np.ndarray:
@@ -164,29 +179,55 @@ def _stars(word: np.ndarray, node: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def _node_pass(docs: DataFrame, k: int) -> DataFrame:
-    """doc_id, node, n, parity, and on the first row of a block the shingles that are common there with the block's number of documents."""
+    """doc_id, node, n, parity; on first rows of blocks the number of sets new to a count, and at times the shingles that the count saw twice, with how often."""
 
     def run(batches):
+        waiting, seen, held = None, set(), []  # a block, the sets and the shingles that are counted together
+
+        def counted() -> bytes:
+            values = np.sort(np.concatenate(held)) if held else np.zeros(0, _U)
+            at, count = _runs(values)
+            twice = count > 1
+            seen.clear()
+            held.clear()
+            return np.stack([values[at[twice]].view(np.int64), count[twice]]).tobytes()
+
+        def block(columns, once, common):
+            n = len(columns[0])
+            lists = pa.array([common] + [None] * (n - 1), pa.binary())
+            return pa.RecordBatch.from_arrays([*columns, lists, pa.array([once] + [0] * (n - 1), pa.int64())], ["doc_id", "node", "n", "parity", "common", "block_docs"])
+
         for b in batches:
             raw, off = utf8(b.column(1))
             for i, j in blocks(off):
                 s = Sets(raw[off[i] : off[j]], off[i : j + 1] - off[i], k)
                 node = s.node()
-                n = j - i
-                _, once = np.unique(node, return_index=True)
-                is_once = np.zeros(n, bool)
-                is_once[once] = True
-                values = np.sort(s.value[is_once[s.row]])
-                at, count = _runs(values)
-                common = values[at[count >= max(8, COMMON * len(once))]].view(np.int64)
-                lists = pa.array([common.tolist()] + [None] * (n - 1), pa.list_(pa.int64()))
-                sketch = s.parity()
-                yield pa.RecordBatch.from_arrays(
-                    [b.column(0).slice(i, n), pa.array(node), pa.array(s.size.astype(np.int64)), pa.array([x.tobytes() for x in sketch], pa.binary()), lists, pa.array(np.where(np.arange(n) == 0, len(once), 0))],
-                    ["doc_id", "node", "n", "parity", "common", "block_docs"],
-                )
-
-    return docs.mapInArrow(run, "doc_id long, node long, n long, parity binary, common array<long>, block_docs long")
+                if waiting is not None:
+                    yield block(*waiting, counted() if sum(map(len, held)) >= COUNTED else None)
+                fresh = np.zeros(j - i, bool)
+                for t, x in enumerate(node.tolist()):
+                    if x not in seen:
+                        seen.add(x)
+                        fresh[t] = True
+                held.append(s.value[fresh[s.row]])
+                waiting = ([b.column(0).slice(i, j - i), pa.array(node), pa.array(s.size.astype(np.int64)), pa.array(s.parity(), pa.binary())], int(fresh.sum()))
+        if waiting is not None:
+            yield block(*waiting, counted())
+
+    return docs.mapInArrow(lambda b: released(run(b)), "doc_id long, node long, n long, parity binary, common binary, block_docs long")
+
+
+def _common_shingles(marked: DataFrame, all_docs: int) -> np.ndarray:
+    """Common shingles, sorted. Counts cover all documents; the list only sets the order of parts."""
+
+    def run(batches):
+        for b in batches:
+            for x in b.column(0).drop_null().to_pylist():
+                value, count = np.frombuffer(x, np.int64).reshape(2, -1)
+                yield pa.RecordBatch.from_arrays([pa.array(value), pa.array(count)], ["value", "docs"])
+
+    counted = marked.filter("common is not null").select("common").mapInArrow(lambda b: released(run(b)), "value long, docs long").groupBy("value").agg(F.sum("docs").alias("docs"))
+    return np.sort(counted.filter(F.col("docs") > max(16, all_docs // COMMON)).select("value").toArrow().column("value").to_numpy().view(_U))
 
 
 def _word_pass(docs: DataFrame, k: int, common: np.ndarray, seed: int, buckets: int, num: int, den: int) -> DataFrame:
@@ -195,7 +236,7 @@ def _word_pass(docs: DataFrame, k: int, common: np.ndarray, seed: int, buckets:
     def run(batches):
         for b in batches:
             raw, off = utf8(b.column(0))
-            for i, j in blocks(off, 8_000_000):
+            for i, j in blocks(off):
                 s = Sets(raw[off[i] : off[j]], off[i : j + 1] - off[i], k)
                 row, word, lacking = prefix_words(s, common, seed, num, den)
                 lead_word, lead_node, w, a, m = _stars(word, s.node()[row])
@@ -213,14 +254,16 @@ def _word_pass(docs: DataFrame, k: int, common: np.ndarray, seed: int, buckets:
                     blobs.append(b"")
                 yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(blobs, pa.binary())], ["bucket", "packed"])
 
-    return docs.select("text").mapInArrow(run, "bucket long, packed binary")
+    return docs.select("text").mapInArrow(lambda b: released(run(b)), "bucket long, packed binary")
 
 
 def _link_pass(records: DataFrame) -> DataFrame:
-    """Links (word, a, b) of the packed records, bucket by bucket."""
+    """Links (word, a, b) of the packed records, bucket by bucket. A row of zeros says that a set lacked parts."""
     names = ["word", "a", "b"]
 
     def links(bucket: int, blobs: list[bytes]):
+        if bucket == -2:
+            return pa.RecordBatch.from_arrays([pa.array([0], pa.int64())] * 3, names)
         if bucket == -1:
             x = np.frombuffer(b"".join(blobs), np.int64).reshape(-1, 3)
             return pa.RecordBatch.from_arrays([pa.array(x[:, c]) for c in range(3)], names)
@@ -241,8 +284,8 @@ def _link_pass(records: DataFrame) -> DataFrame:
             yield links(held, blobs)
 
     # links made within blocks are spread; they are not grouped again
-    spread = F.when(F.col("bucket") == -1, F.xxhash64(F.col("packed"))).otherwise(F.col("bucket"))
-    return records.filter("bucket > -2").repartition(spread).sortWithinPartitions("bucket").mapInArrow(run, "word long, a long, b long")
+    spread = F.when(F.col("bucket") < 0, F.xxhash64(F.col("packed"))).otherwise(F.col("bucket"))
+    return records.repartition(spread).sortWithinPartitions("bucket").mapInArrow(lambda b: released(run(b)), "word long, a long, b long")
 
 
 def _bit_table(ids: DataFrame, column: str) -> np.ndarray:
@@ -258,17 +301,15 @@ def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, num:
     """The pairs (a, b) that link: parity sketches first, then the whole sets of one document for each node."""
     left = nodes.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("parity").alias("pa"))
     right = nodes.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("parity").alias("pb"))
-    popcount = np.array([bin(x).count("1") for x in range(256)], np.uint16)
 
     def near(batches):
         for t in batches:
-            a, b = (np.frombuffer(b"".join(t.column(c).to_pylist()), np.uint8).reshape(-1, BITS // 8) for c in ("pa", "pb"))
             na, nb = t.column("na").to_numpy(), t.column("nb").to_numpy()
-            low = popcount[a ^ b].sum(1)
+            low = np.array([least_difference(np.frombuffer(x.as_buffer(), _U), np.frombuffer(y.as_buffer(), _U)) for x, y in zip(t.column("pa"), t.column("pb"))], np.int64)
             ok = (low * (den + num) <= (den - num) * (na + nb)) & (np.minimum(na, nb) * den >= np.maximum(na, nb) * num)
             yield pa.RecordBatch.from_arrays([t.column("a"), t.column("b")], ["a", "b"]).filter(pa.array(ok))
 
-    close = settle(pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "pa", "pb").mapInArrow(near, "a long, b long"))
+    close = settle(pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "pa", "pb").mapInArrow(lambda b: released(near(b)), "a long, b long"))
     wanted = close.select(F.explode(F.array("a", "b")).alias("node")).distinct()
     chosen = settle(nodes.join(wanted, "node").select("node", "doc_id"))
     table = _bit_table(chosen, "doc_id")
@@ -286,29 +327,63 @@ def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, num:
                 s = Sets(raw[off[i] : off[j]], off[i : j + 1] - off[i], k)
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array([s.value[s.first[t] : s.first[t + 1]].tobytes() for t in range(j - i)], pa.binary())], ["node", "members"])
 
-    few = docs.select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(TABLE_BITS)).alias("bit")).mapInArrow(thin, "doc_id long, text string")
-    sets = settle(few.join(chosen, "doc_id").dropDuplicates(["node"]).select("node", "text").mapInArrow(to_sets, "node long, members binary"))
+    few = docs.select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(TABLE_BITS)).alias("bit")).mapInArrow(lambda b: released(thin(b)), "doc_id long, text string")
+    sets = settle(few.join(chosen, "doc_id").dropDuplicates(["node"]).select("node", "text").mapInArrow(lambda b: released(to_sets(b)), "node long, members binary"))
+
+    # b's set travels once for each pair, a's once for each slice of its pairs; a popular a is dealt to several slices
+    slices = close.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / F.lit(SLICE_PAIRS)).cast("int").alias("slices"))
+    part = F.pmod(F.xxhash64("b"), F.col("slices")).cast("int")
+    asked = close.join(slices, "a").select("a", "b", part.alias("slice")).join(sets.select(F.col("node").alias("b"), "members"), "b").select("a", "slice", F.lit(1).alias("role"), "b", "members")
+    held = sets.join(slices.withColumnRenamed("a", "node"), "node").select(F.col("node").alias("a"), F.explode(F.sequence(F.lit(0), F.col("slices") - 1)).alias("slice"), F.lit(0).alias("role"), F.col("node").alias("b"), "members")
 
     def exact(batches):
+        own = np.zeros(0, _U)
         for t in batches:
             keep = []
-            for x, y in zip(t.column("x"), t.column("y")):
-                a, b = np.frombuffer(x.as_buffer(), _U), np.frombuffer(y.as_buffer(), _U)
-                both = np.concatenate([a, b])
+            for role, x in zip(t.column("role").to_pylist(), t.column("members")):
+                members = np.frombuffer(x.as_buffer(), _U)
+                if role == 0:
+                    own = members
+                    keep.append(False)
+                    continue
+                both = np.concatenate([own, members])
                 both.sort(kind="stable")
                 common = int((both[1:] == both[:-1]).sum())
-                keep.append(den * common >= num * (len(a) + len(b) - common))
+                keep.append(den * common >= num * (len(own) + len(members) - common))
             yield pa.RecordBatch.from_arrays([t.column("a"), t.column("b")], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return close.join(sets.select(F.col("node").alias("a"), F.col("members").alias("x")), "a").join(sets.select(F.col("node").alias("b"), F.col("members").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(exact, "a long, b long")
+    rows = held.unionByName(asked).repartition("a", "slice").sortWithinPartitions("a", "slice", "role")
+    return rows.mapInArrow(lambda b: released(exact(b)), "a long, b long")
+
+
+def _apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The pairs whose nodes are in different components."""
+    here = labels.select(F.col("node").alias("a"), F.col("component").alias("ca"))
+    there = labels.select(F.col("node").alias("b"), F.col("component").alias("cb"))
+    return pairs.join(here, "a", "left").join(there, "b", "left").filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
 
 
-def _across(links: DataFrame, failed: DataFrame, labels: DataFrame, nodes: DataFrame, tried: DataFrame, num: int, den: int) -> DataFrame:
-    """New pairs to verify: within a word some of whose links failed, those of different components that the parity sketches allow."""
+def _open_words(links: DataFrame, failed: DataFrame) -> DataFrame:
+    """(word, node, nodes) for the words some of whose links failed. A word of two nodes is settled by its link; of words that hold the same nodes one stays."""
     words = links.join(failed, ["a", "b"], "left_semi").select("word").distinct()
     members = links.join(words, "word", "left_semi").select("word", F.explode(F.array("a", "b")).alias("node")).distinct()
-    full = members.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node")).join(nodes.select("node", "n", "parity"), "node")
-    popcount = np.array([bin(x).count("1") for x in range(256)], np.uint16)
+    held = members.groupBy("word").agg(F.count(F.lit(1)).alias("nodes"), F.bit_xor(F.xxhash64("node")).alias("sum"), F.min("node").alias("low"))
+    one = held.filter("nodes > 2").groupBy("nodes", "sum", "low").agg(F.min("word").alias("word")).select("word", "nodes")
+    return members.join(one, "word")
+
+
+def _across(members: DataFrame, labels: DataFrame, nodes: DataFrame, tried: DataFrame, num: int, den: int, nearest: bool) -> DataFrame:
+    """New pairs to verify: nodes of one word and different components that the parity sketches allow.
+
+    ``nearest``: each node looks in its fullest word only, and names its nearest partner there.
+    """
+    named = members.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    mixed = named.groupBy("word").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).filter("c0 <> c1").select("word")
+    left = named.join(mixed, "word", "left_semi")
+    if nearest:
+        chosen = left.groupBy("node").agg(F.max_by("word", F.struct("nodes", "word")).alias("word"))
+        left = left.join(chosen, ["node", "word"], "left_semi")
+    full = left.join(nodes.select("node", "n", "parity"), "node")
 
     def pairs(batches):
         held: list = []
@@ -318,15 +393,20 @@ def _across(links: DataFrame, failed: DataFrame, labels: DataFrame, nodes: DataF
             node = np.array([r[1] for r in rows], np.int64)
             comp = np.array([r[2] for r in rows], np.int64)
             n = np.array([r[3] for r in rows], np.int64)
-            bits = np.frombuffer(b"".join(r[4] for r in rows), np.uint8).reshape(-1, BITS // 8)
+            sketch = [np.frombuffer(r[4], _U) for r in rows]
+            folded: dict[int, np.ndarray] = {}
             for i in range(len(rows) - 1):
                 # sorted by size: partners are a run
                 end = int(np.searchsorted(n, n[i] * den // num, "right"))
                 if end <= i + 1:
                     continue
-                c = slice(i + 1, end)
-                low = popcount[bits[c] ^ bits[i]].sum(1)
+                c, m = slice(i + 1, end), len(sketch[i])
+                if m not in folded:  # sketches grow with the size, so all partners have this length at least
+                    folded = {m: np.stack([fold(x, m) if len(x) >= m else np.zeros(m, _U) for x in sketch])}
+                low = np.bitwise_count(folded[m][c] ^ sketch[i]).sum(1, dtype=np.int64)
                 ok = np.flatnonzero((comp[c] != comp[i]) & (low * (den + num) <= (den - num) * (n[c] + n[i]))) + i + 1
+                if nearest and len(ok):
+                    ok = ok[[int((low[ok - i - 1] / (n[ok] + n[i])).argmin())]]
                 if len(ok):
                     yield pa.RecordBatch.from_arrays([pa.array(np.minimum(node[i], node[ok])), pa.array(np.maximum(node[i], node[ok]))], ["a", "b"])
 
@@ -340,7 +420,7 @@ def _across(links: DataFrame, failed: DataFrame, labels: DataFrame, nodes: DataF
         if len({x[2] for x in held}) > 1:
             yield from made(held)
 
-    found = full.select("word", "node", "component", "n", "parity").repartition("word").sortWithinPartitions("word", "n", "node").mapInArrow(pairs, "a long, b long")
+    found = full.select("word", "node", "component", "n", "parity").repartition("word").sortWithinPartitions("word", "n", "node").mapInArrow(lambda b: released(pairs(b)), "a long, b long")
     return found.distinct().join(tried, ["a", "b"], "left_anti")
 
 
@@ -356,32 +436,33 @@ def link_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     marked = settle(_node_pass(src, k))
     seen = marked.agg(F.sum("n").alias("records"), F.sum("block_docs").alias("docs")).first()
     all_docs, records = seen["docs"] or 0, seen["records"] or 0
-    # a shingle common in a block counts for that block's documents; those common overall are bounded by mean size / share
-    weighed = marked.filter("block_docs > 0").select("block_docs", F.explode("common").alias("value")).groupBy("value").agg(F.sum("block_docs").alias("docs"))
-    common = np.sort(weighed.filter(F.col("docs") >= 0.25 * all_docs).select("value").toArrow().column("value").to_numpy().view(_U))
+    common = _common_shingles(marked, all_docs)
     nodes = marked.filter("n > 0").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("parity").alias("parity"))
     nodes = settle(nodes)
     buckets = max(1, int(records * 0.4) // BUCKET_RECORDS + 1)
     for seed in range(8):
-        words = settle(_word_pass(src, k, common, seed, buckets, num, den))
-        if not words.filter("bucket = -2").limit(1).count():
+        links = settle(_link_pass(_word_pass(src, k, common, seed, buckets, num, den)))
+        if not links.filter("a = 0 AND b = 0").limit(1).count():
             break
     else:
         raise RuntimeError("no seed fills the parts of every set")
-    links = settle(_link_pass(words))
-    pairs = settle(links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-    good = settle(_verified(pairs, nodes, src, k, num, den))
+    pairs = settle(links.groupBy("a", "b").agg(F.count(F.lit(1)).alias("shared")))  # a < b: a word's leader is its least node
+    # first each node with the leader it shares most words with, then what is still apart, then within words across components
+    first = settle(pairs.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a")).select("a", "b"))
+    good = settle(_verified(first, nodes, src, k, num, den))
     labels = settle(components(good))
-    # words whose links failed between components that are still apart
-    here = labels.select(F.col("node").alias("a"), F.col("component").alias("ca"))
-    there = labels.select(F.col("node").alias("b"), F.col("component").alias("cb"))
-    apart = pairs.join(good, ["a", "b"], "left_anti").join(here, "a", "left").join(there, "b", "left")
-    failed = settle(apart.filter(~F.coalesce("ca", "a").eqNullSafe(F.coalesce("cb", "b"))).select("a", "b"))
-    flat = links.select("word", F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    more = settle(_across(flat, failed, labels, nodes, pairs, num, den))
-    if more.limit(1).count():
-        extra = _verified(more, nodes, src, k, num, den)
-        labels = settle(components(good.unionByName(extra)))
+    rest = settle(_apart(pairs.select("a", "b").join(first, ["a", "b"], "left_anti"), labels))
+    good = settle(good.unionByName(_verified(rest, nodes, src, k, num, den)))
+    labels = settle(components(good))
+    failed = settle(_apart(pairs.select("a", "b"), labels))
+    members = settle(_open_words(links, failed))
+    tried = pairs.select("a", "b")
+    for nearest in (True, False):  # nearest partners first join most components; then all that is left
+        more = settle(_across(members, labels, nodes, tried, num, den, nearest))
+        if more.limit(1).count():
+            good = settle(good.unionByName(_verified(more, nodes, src, k, num, den)))
+            labels = settle(components(good))
+            tried = tried.unionByName(more)
     # names: the smallest id of each component
     named = nodes.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
     names = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))
