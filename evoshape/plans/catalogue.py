@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from contextvars import ContextVar
+from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -20,11 +22,33 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE: dict[str, str] = {}
 
 
+#: Fields of the run that is being built. SQL of field 0 has a query of the same field; all others read every field.
+FIELDS: ContextVar[list[int] | None] = ContextVar("FIELDS", default=[0])
+FIELD_0 = "c_custkey // 800 = 0"
+
+
+def _every_field(f: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
+    @wraps(f)
+    def run(spark, sf_dir):
+        before = FIELDS.set(None)
+        try:
+            return f(spark, sf_dir)
+        finally:
+            FIELDS.reset(before)
+
+    return run
+
+
 def query(sql: str | None = None, name: str | None = None):
+    """Registers a query with its SQL. Where the SQL is of field 0, ``<name>_all`` is the query over every field."""
+
     def add(f):
-        QUERIES[name or f.__name__] = f
+        n = name or f.__name__
+        QUERIES[n] = _every_field(f) if sql is None else f
         if sql is not None:
-            ORACLE[name or f.__name__] = sql
+            ORACLE[n] = sql
+            if FIELD_0 in sql:
+                QUERIES[f"{n}_all"] = _every_field(f)
         return f
 
     return add
@@ -157,10 +181,17 @@ def with_(*parts: str, then: str) -> str:
 
 
 def _run(spark, sf_dir, ids, t=T, **k) -> W.Run:
-    return W.Run(spark, sf_dir, ids, epochs_=t, **k)
+    return W.Run(spark, sf_dir, ids, epochs_=t, fields=FIELDS.get(), **k)
 
 
 KEY = ["query_id", "field_id", "epoch"]
+
+
+def _costs(df: DataFrame, *names: str) -> DataFrame:
+    """Rows of a field each: the field is named where there are several."""
+    return df.select(*names) if FIELDS.get() == [0] else df.select("field_id", *names)
+
+
 _members = "SELECT query_id, field_id, epoch, sensor_id, cluster_id FROM clusters"
 
 
@@ -173,7 +204,7 @@ def _member(df: DataFrame) -> DataFrame:
 
 @query(with_(sim_sql([1]), then="SELECT field_id, sensor_id, x, y FROM sensors"))
 def sim_sensors(spark, sf_dir):
-    return tables.lattice_sensors(spark, sf_dir, fields=[0])
+    return tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get())
 
 
 @query(with_(sim_sql([1]), then="SELECT field_id, epoch, sensor_id, round(value, 6) AS value FROM sim"))
@@ -183,7 +214,7 @@ def sim_field(spark, sf_dir):
 
 @query(with_(sim_sql([1]), then="SELECT field_id, floor(x * 4 / 1000.0::DOUBLE)::INTEGER AS zx, floor(y * 4 / 1000.0::DOUBLE)::INTEGER AS zy, count(*) AS sensors, min(struct_pack(d := ((x - (floor(x * 4 / 1000.0::DOUBLE) + 0.5) * 250.0::DOUBLE) ** 2 + (y - (floor(y * 4 / 1000.0::DOUBLE) + 0.5) * 250.0::DOUBLE) ** 2), s := sensor_id)).s AS principal FROM sensors GROUP BY ALL"))
 def sim_zones(spark, sf_dir):
-    return zones.principals(tables.lattice_sensors(spark, sf_dir, fields=[0]), 4).select("field_id", "zx", "zy", "sensors", "principal")
+    return zones.principals(tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get()), 4).select("field_id", "zx", "zy", "sensors", "principal")
 
 
 @query(with_(sim_sql([1, 2, 3, 4, 5]), then="SELECT query_id, count(*) AS n, count(DISTINCT sensor_id) AS sensors FROM hits GROUP BY ALL"))
@@ -326,12 +357,14 @@ def _outline(kind: str):
     return lambda spark, sf_dir: _run(spark, sf_dir, [1]).shapes(kind).select("query_id", "epoch", "cluster_id", F.round("area", 3).alias("area"))
 
 
-QUERIES |= {f"outline_{k}": _outline(k) for k in ("rotated", "circle", "alpha")}
-ORACLE["outline_rotated"] = with_(
+for _kind in ("circle", "alpha"):
+    query(name=f"outline_{_kind}")(_outline(_kind))
+_rotated_sql = with_(
     *_sim1, HULL_SQL,
     "boxes AS (SELECT r.query_id, r.epoch, r.cluster_id, s, t, (max(u) - min(u)) * (max(v) - min(v)) AS area FROM (SELECT rim.query_id, rim.epoch, rim.cluster_id, s, t, ((x1 - x0) * p.x + (y1 - y0) * p.y) / sqrt((x1 - x0) ** 2 + (y1 - y0) ** 2) AS u, ((x1 - x0) * p.y - (y1 - y0) * p.x) / sqrt((x1 - x0) ** 2 + (y1 - y0) ** 2) AS v FROM rim JOIN pts p USING (query_id, epoch, cluster_id)) r GROUP BY ALL)",
     then="SELECT h.query_id, h.epoch, h.cluster_id, CASE WHEN n_points < 3 THEN 0.0 ELSE round(min(b.area), 3) END AS area FROM hulls h LEFT JOIN boxes b USING (query_id, epoch, cluster_id) GROUP BY h.query_id, h.epoch, h.cluster_id, n_points",
 )
+query(_rotated_sql, "outline_rotated")(_outline("rotated"))
 
 
 @query()
@@ -377,7 +410,7 @@ def tracked_clusters(spark, sf_dir):
 
 @query()
 def zones_kd(spark, sf_dir):
-    return zones.kd(tables.lattice_sensors(spark, sf_dir, fields=[0]), 60).groupBy("field_id", "zone").agg(F.count(F.lit(1)).alias("sensors"))
+    return zones.kd(tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get()), 60).groupBy("field_id", "zone").agg(F.count(F.lit(1)).alias("sensors"))
 
 
 @query()
@@ -437,7 +470,7 @@ def toggle_ratio_gamma(spark, sf_dir):
 
 @query(" UNION ALL ".join(f"SELECT {p} AS period, * FROM ({_gain_sql(0, 96, p, (1,))})" for p in (6, 24, 96)))
 def toggle_ratio_period(spark, sf_dir):
-    return W.toggle_by_period(spark, sf_dir, (6, 24, 96)).withColumn("ratio", F.round("ratio", 6))
+    return W.toggle_by_period(spark, sf_dir, (6, 24, 96), fields=FIELDS.get()).withColumn("ratio", F.round("ratio", 6))
 
 
 @query()
@@ -447,7 +480,7 @@ def toggle_mean_of_runs(spark, sf_dir):
 
 @query(with_(*_sim15, then=_members))
 def repair_membership(spark, sf_dir):
-    return _member(W.repaired(spark, sf_dir, [1, 5]))
+    return _member(W.repaired(spark, sf_dir, [1, 5], fields=FIELDS.get()))
 
 
 @query(with_(*_sim1, then=_members))
@@ -458,7 +491,7 @@ def repair_chunked(spark, sf_dir):
 
 @query()
 def repair_outcomes(spark, sf_dir):
-    return W.repaired(spark, sf_dir, [1, 5], emit="log").groupBy("query_id", "op", "outcome").agg(F.count(F.lit(1)).alias("n"))
+    return W.repaired(spark, sf_dir, [1, 5], fields=FIELDS.get(), emit="log").groupBy("query_id", "op", "outcome").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query(with_(*_sim1, then="SELECT a.epoch, a.cluster_id, b.cluster_id AS next_id, count(*) AS shared FROM clusters a JOIN clusters b ON a.sensor_id = b.sensor_id AND b.epoch = a.epoch + 1 WHERE a.cluster_id IS NOT NULL AND b.cluster_id IS NOT NULL GROUP BY ALL"))
@@ -587,25 +620,25 @@ def shape_topology(spark, sf_dir):
 @query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT query_id, epoch, count(*) AS n_msgs, sum(to_sink)::BIGINT AS hops FROM hits JOIN place USING (sensor_id) GROUP BY ALL"))
 def hops_central(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return cost.central(r.hits, r.place).select("query_id", "epoch", "n_msgs", "hops")
+    return _costs(cost.central(r.hits, r.place), "query_id", "epoch", "n_msgs", "hops")
 
 
 @query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT 'sense' AS phase, query_id, epoch, count(*) AS n_msgs, sum(to_principal)::BIGINT AS hops FROM hits JOIN place USING (sensor_id) GROUP BY ALL UNION ALL SELECT 'outline', query_id, epoch, count(*), sum(h)::BIGINT FROM (SELECT DISTINCT query_id, epoch, zx, zy, principal_to_sink AS h FROM hits JOIN place USING (sensor_id)) GROUP BY ALL"))
 def hops_periodic(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return cost.periodic(r.hits, r.place).select("phase", "query_id", "epoch", "n_msgs", "hops")
+    return _costs(cost.periodic(r.hits, r.place), "phase", "query_id", "epoch", "n_msgs", "hops")
 
 
 @query()
 def hops_distributed(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return cost.distributed(r.hits, r.place, EPS, 4, shape_rows=r.shapes("hull")).select("phase", "query_id", "epoch", "n_msgs", "hops")
+    return _costs(cost.distributed(r.hits, r.place, EPS, 4, shape_rows=r.shapes("hull")), "phase", "query_id", "epoch", "n_msgs", "hops")
 
 
 @query()
 def hops_toggle(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return cost.distributed(r.hits, r.place, EPS, 4, flips=r.flips, shape_rows=r.shapes("hull")).select("phase", "query_id", "epoch", "n_msgs", "hops")
+    return _costs(cost.distributed(r.hits, r.place, EPS, 4, flips=r.flips, shape_rows=r.shapes("hull")), "phase", "query_id", "epoch", "n_msgs", "hops")
 
 
 @query()
@@ -625,7 +658,7 @@ def hops_cooccur(spark, sf_dir):
 
 @query()
 def hops_dissemination(spark, sf_dir):
-    s = tables.lattice_sensors(spark, sf_dir, fields=[0])
+    s = tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get())
     q = model.shape_queries(spark, [1])
     return cost.disseminate(q, s, 4, 100.0).unionByName(cost.flood(q, s))
 
@@ -633,7 +666,7 @@ def hops_dissemination(spark, sf_dir):
 @query(with_(sim_sql([1]), then="SELECT coalesce(f.epoch, h.epoch) AS epoch, coalesce(toggle_msgs, 0) AS toggle_msgs, coalesce(regular_msgs, 0) AS regular_msgs FROM (SELECT epoch, count(*) AS toggle_msgs FROM flips GROUP BY ALL) f FULL JOIN (SELECT epoch, count(*) AS regular_msgs FROM hits GROUP BY ALL) h ON f.epoch = h.epoch"))
 def message_transition(spark, sf_dir):
     r = _run(spark, sf_dir, [1])
-    return cost.transition(r.flips, r.hits).select("epoch", "toggle_msgs", "regular_msgs")
+    return _costs(cost.transition(r.flips, r.hits), "epoch", "toggle_msgs", "regular_msgs")
 
 
 @query()
@@ -710,7 +743,7 @@ def op_rollup_region(spark, sf_dir):
 
 @query(with_(sim_sql([1]), then="SELECT sensor_id, " + " + ".join(f"((floor(x * 65536 / 1000.0::DOUBLE)::BIGINT >> {b}) & 1) * {1 << (2 * b)} + ((floor(y * 65536 / 1000.0::DOUBLE)::BIGINT >> {b}) & 1) * {2 << (2 * b)}" for b in range(16)) + " AS z FROM sensors"))
 def op_zkey(spark, sf_dir):
-    return tables.lattice_sensors(spark, sf_dir, fields=[0]).select("sensor_id", extras.zkey(F.col("x"), F.col("y")).alias("z"))
+    return tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get()).select("sensor_id", extras.zkey(F.col("x"), F.col("y")).alias("z"))
 
 
 @query(with_(*_sim1, HULL_SQL, then="SELECT epoch, cluster_id, round(area, 3) AS area FROM hulls WHERE n_points > 2"))
@@ -813,7 +846,7 @@ def op_map_cost(spark, sf_dir):
 @query(with_(sim_sql([1]), then="SELECT a.sensor_id, b.sensor_id AS other, k FROM (SELECT a.sensor_id, b.sensor_id AS o, row_number() OVER (PARTITION BY a.sensor_id ORDER BY (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y), b.sensor_id) AS k FROM sensors a JOIN sensors b ON a.sensor_id <> b.sensor_id WHERE (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= 3600.0::DOUBLE) a JOIN sensors b ON b.sensor_id = a.o WHERE k <= 2"))
 def op_nearest_sensors(spark, sf_dir):
     """The two nearest sensors of each sensor within eps."""
-    s = tables.lattice_sensors(spark, sf_dir, fields=[0])
+    s = tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get())
     p = clustering.range_join(s, s, EPS, ["field_id"]).filter("l.sensor_id <> r.sensor_id")
     dx, dy = F.col("l.x") - F.col("r.x"), F.col("l.y") - F.col("r.y")
     w = Window.partitionBy("sensor_id").orderBy("d2", "other")
@@ -831,14 +864,15 @@ def op_moving_average(spark, sf_dir):
 def outline_accuracy(spark, sf_dir):
     """Overlap of outlines with a fine raster of the simulated field."""
     r = _run(spark, sf_dir, [5], t=24)
-    raster = tables.simulate(cost.raster(spark, 25.0), tables.keyframes(spark, sf_dir), 24, P)
-    return cost.raster_iou(r.shapes(), raster, cost.raster(spark, 25.0), r.queries)
+    cells = cost.raster(spark, 25.0).drop("field_id").crossJoin(F.broadcast(r.sensors.select("field_id").distinct())).select("field_id", "sensor_id", "x", "y")
+    raster = tables.simulate(cells, tables.keyframes(spark, sf_dir), 24, P, 0, r.n_frames)
+    return cost.raster_iou(r.shapes(), raster, cells, r.queries)
 
 
 @query()
 def hops_by_routing(spark, sf_dir):
     """Hop counts to the sink by model: straight, breadth-first, greedy."""
-    s = tables.lattice_sensors(spark, sf_dir, fields=[0])
+    s = tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get())
     return cost.routing(s, 100.0).groupBy("model").agg(F.count(F.lit(1)).alias("sensors"), F.sum("hops").alias("hops"), F.count_if("stuck").alias("stuck"))
 
 

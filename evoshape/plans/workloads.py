@@ -16,12 +16,13 @@ EPS, RADIO, GRID, PERIOD = 60.0, 100.0, 4, 24
 
 
 class Run:
-    """A simulated run: sensors, epoch readings and what follows from them."""
+    """A simulated run: sensors, epoch readings and what follows from them. All fields of the customers, or those asked for."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, gammas: list[int], epochs_: int = 48, period: int = PERIOD, start_frame: int = 0, n: int = GRID, fields: list[int] | None = [0], eps: float = EPS, per_field: int = 800, n_frames: int | None = None):  # noqa: B006
+    def __init__(self, spark: SparkSession, sf_dir: str, gammas: list[int], epochs_: int = 48, period: int = PERIOD, start_frame: int = 0, n: int = GRID, fields: list[int] | None = None, eps: float = EPS, per_field: int = 800):
         self.spark, self.epochs, self.n, self.eps = spark, epochs_, n, eps
         self.sensors = tables.lattice_sensors(spark, sf_dir, per_field=per_field, fields=fields)
-        self.readings = tables.simulate(self.sensors, tables.keyframes(spark, sf_dir), epochs_, period, start_frame, n_frames)
+        self.n_frames = tables.whole_frames(spark, sf_dir)
+        self.readings = tables.simulate(self.sensors, tables.keyframes(spark, sf_dir), epochs_, period, start_frame, self.n_frames)
         self.queries = model.shape_queries(spark, gammas)
 
     @property
@@ -81,11 +82,11 @@ def mean_of_runs(each: DataFrame, by: list[str]) -> DataFrame:
     return each.groupBy(*by).agg(F.count(F.lit(1)).alias("runs"), F.avg("regular_hops").alias("regular_hops"), F.avg("toggle_hops").alias("toggle_hops"), F.round(F.avg("ratio"), 6).alias("ratio"))
 
 
-def toggle_by_period(spark: SparkSession, sf_dir: str, periods: tuple[int, ...] = (6, 12, 24, 48, 96), epochs_: int = 96) -> DataFrame:
+def toggle_by_period(spark: SparkSession, sf_dir: str, periods: tuple[int, ...] = (6, 12, 24, 48, 96), epochs_: int = 96, fields: list[int] | None = None) -> DataFrame:
     """Regular against toggle hops by morph period, threshold 80."""
     parts = []
     for p in periods:
-        r = Run(spark, sf_dir, [1], epochs_=epochs_, period=p)
+        r = Run(spark, sf_dir, [1], epochs_=epochs_, period=p, fields=fields)
         parts.append(cost.toggle_gain(r.flags, r.place, ["query_id"]).withColumn("period", F.lit(p)))
     return reduce(DataFrame.unionByName, parts)
 
@@ -142,8 +143,7 @@ def merge_ablation(spark: SparkSession, sf_dir: str, epochs_: int = 48) -> DataF
 
 def scale(spark: SparkSession, sf_dir: str, epochs_: int = 200) -> DataFrame:
     """All fields of the customers, four thresholds: shapes by threshold."""
-    frames = (spark.read.parquet(f"{sf_dir}/orders.parquet").count()) // 64
-    r = Run(spark, sf_dir, [1, 2, 3, 5], epochs_=epochs_, fields=None, n_frames=max(2, frames - 1))
+    r = Run(spark, sf_dir, [1, 2, 3, 5], epochs_=epochs_)
     return r.shapes("hull").groupBy("query_id").agg(F.count(F.lit(1)).alias("clusters"), F.count_if("holds").alias("shapes"), F.round(F.sum("area"), 3).alias("area"))
 
 
@@ -153,6 +153,6 @@ def events_run(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame,
     return epochs.bucketize(tables.event_readings(spark, sf_dir)), sensors, eps
 
 
-def repaired(spark: SparkSession, sf_dir: str, gammas: list[int], epochs_: int = 48, **options) -> DataFrame:
-    r = Run(spark, sf_dir, gammas, epochs_=epochs_)
+def repaired(spark: SparkSession, sf_dir: str, gammas: list[int], epochs_: int = 48, fields: list[int] | None = None, **options) -> DataFrame:
+    r = Run(spark, sf_dir, gammas, epochs_=epochs_, fields=fields)
     return repair.run(r.flips, r.eps, epochs_, **options)

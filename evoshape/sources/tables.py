@@ -52,6 +52,12 @@ def keyframes(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def whole_frames(spark: SparkSession, sf_dir: str) -> int:
+    """Number of whole key frames; fields that start later go on from the first one."""
+    whole = keyframes(spark, sf_dir).groupBy("frame").count().filter("count = 64")
+    return (whole.agg(F.max("frame")).first()[0] or 0) + 1
+
+
 def frame_arrays(frames: DataFrame, last_frame: int) -> DataFrame:
     """(frame, cells): 64 values each. Only whole frames below ``last_frame`` count; that many rows at most."""
     cell = F.col("gx") * 8 + F.col("gy")
