@@ -473,6 +473,12 @@ def toggle_ratio_period(spark, sf_dir):
     return W.toggle_by_period(spark, sf_dir, (6, 24, 96), fields=FIELDS.get()).withColumn("ratio", F.round("ratio", 6))
 
 
+@query()
+def toggle_ratio_every_period(spark, sf_dir):
+    """All periods of the workload; the SQL of ``toggle_ratio_period`` has three of them."""
+    return W.toggle_by_period(spark, sf_dir, fields=FIELDS.get()).withColumn("ratio", F.round("ratio", 6))
+
+
 @query()
 def toggle_mean_of_runs(spark, sf_dir):
     return W.toggle_by_gamma(spark, sf_dir)
@@ -601,12 +607,12 @@ def safe_zones(spark, sf_dir):
 
 @query()
 def hierarchy_ablation(spark, sf_dir):
-    return W.ablations(spark, sf_dir, 48)
+    return W.ablations(spark, sf_dir)
 
 
 @query()
 def merge_ablation(spark, sf_dir):
-    return W.merge_ablation(spark, sf_dir, 24)
+    return W.merge_ablation(spark, sf_dir)
 
 
 @query()
@@ -653,7 +659,7 @@ def hops_central_vs_distributed(spark, sf_dir):
 
 @query()
 def hops_cooccur(spark, sf_dir):
-    return W.cooccur_costs(spark, sf_dir, 96)
+    return W.cooccur_costs(spark, sf_dir)
 
 
 @query()
@@ -671,7 +677,7 @@ def message_transition(spark, sf_dir):
 
 @query()
 def scale_fields(spark, sf_dir):
-    return W.scale(spark, sf_dir, 48)
+    return W.scale(spark, sf_dir)
 
 
 # -- surrounding operators -------------------------------------------------------------------------

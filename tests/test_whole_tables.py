@@ -58,3 +58,29 @@ def test_clusters_of_every_field_equal_brute_force(spark):
 def test_queries_of_sql_keep_its_field(spark):
     assert {n for n, sql in C.ORACLE.items() if C.FIELD_0 in sql} == {n[:-4] for n in C.QUERIES if n.endswith("_all") and n[:-4] in C.ORACLE}
     assert C.QUERIES["sim_sensors"](spark, SF).count() == 800
+
+
+@pytest.mark.parametrize(
+    ("name", "workload", "want"),
+    [
+        ("scale_fields", "scale", {"epochs_": 200}),
+        ("hops_cooccur", "cooccur_costs", {"epochs_": 200}),
+        ("hierarchy_ablation", "ablations", {"epochs_": 96}),
+        ("merge_ablation", "merge_ablation", {"epochs_": 48}),
+        ("toggle_ratio_every_period", "toggle_by_period", {"epochs_": 96, "periods": (6, 12, 24, 48, 96)}),
+    ],
+)
+def test_workloads_are_registered_whole(spark, monkeypatch, name, workload, want):
+    import inspect
+
+    asked, sig = {}, inspect.signature(getattr(C.W, workload))
+
+    def seen(*args, **kwargs):
+        call = sig.bind(*args, **kwargs)
+        call.apply_defaults()
+        asked.update(call.arguments)
+        return spark.range(0).withColumnRenamed("id", "ratio")
+
+    monkeypatch.setattr(C.W, workload, seen)
+    C.QUERIES[name](spark, SF)
+    assert {k: asked[k] for k in want} == want and asked.get("fields") is None
