@@ -13,15 +13,14 @@ from evoshape.functions import outline as O
 from evoshape.model import KEY, SHAPES
 from evoshape.operators import clustering, epochs
 
-#: Points of one cluster beyond which the outline is taken from a thinned set, marked ``approx``.
-MAX_OUTLINE = 200_000
 CELL = 125.0
 
 
-def shapes(membership: DataFrame, queries: DataFrame, max_edge: float, boundary: str | None = None, max_points: int = MAX_OUTLINE) -> DataFrame:
+def shapes(membership: DataFrame, queries: DataFrame, max_edge: float, boundary: str | None = None, max_points: int | None = None) -> DataFrame:
     """One row for each cluster, qualified or not: outline, area, perimeter, diameter, box, least reading.
 
-    The boundary kind is the request's, or ``boundary`` for all. Requests are a short literal list.
+    The boundary kind is the request's, or ``boundary`` for all. Requests are a short literal list. Outlines are
+    exact at every size; only a caller who gives ``max_points`` has larger clusters thinned first, marked ``approx``.
     """
     kinds = {r["query_id"]: boundary or r["boundary"] or "chi" for r in queries.select("query_id", "boundary").collect()}
     names = [c.split()[0] for c in "query_id field_id epoch cluster_id n_points ring area perimeter diameter bbox min_value approx".split()]
@@ -30,7 +29,7 @@ def shapes(membership: DataFrame, queries: DataFrame, max_edge: float, boundary:
         rows = []
         for (q, f, e, c), g in pdf.groupby(["query_id", "field_id", "epoch", "cluster_id"], sort=True):
             pts = list(zip(g["x"].tolist(), g["y"].tolist()))
-            used = O.thin(pts, max_edge) if len(pts) > max_points else pts
+            used = O.thin(pts, max_edge) if max_points is not None and len(pts) > max_points else pts
             ring, a = O.by_name(used, kinds.get(q, "chi"), max_edge)
             x, y = g["x"], g["y"]
             rows.append((q, f, e, c, len(pts), [{"x": p, "y": s} for p, s in ring], a, G.perimeter(ring), G.diameter(used), {"x0": x.min(), "y0": y.min(), "x1": x.max(), "y1": y.max()}, g["value"].min(), len(used) < len(pts)))

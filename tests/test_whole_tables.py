@@ -84,3 +84,17 @@ def test_workloads_are_registered_whole(spark, monkeypatch, name, workload, want
     monkeypatch.setattr(C.W, workload, seen)
     C.QUERIES[name](spark, SF)
     assert {k: asked[k] for k in want} == want and asked.get("fields") is None
+
+
+def test_outline_of_a_large_cluster_is_exact(spark):
+    """A block of 451 x 451 points, more than were once outlined without thinning."""
+    from pyspark.sql import functions as F
+
+    from evoshape import model
+    from evoshape.operators import detect
+
+    n = 451
+    at = spark.range(n * n, numPartitions=2)
+    m = at.select(F.lit(1).alias("query_id"), F.lit(0).cast("long").alias("field_id"), F.lit(0).cast("long").alias("epoch"), F.col("id").alias("sensor_id"), F.floor(F.col("id") / n).cast("double").alias("x"), F.pmod("id", F.lit(n)).cast("double").alias("y"), F.lit(90.0).alias("value"), F.lit(0).cast("long").alias("cluster_id"))
+    r = detect.shapes(m, model.shape_queries(spark, [1]), 2.0, "hull").collect()
+    assert [(x["n_points"], x["area"], x["approx"]) for x in r] == [(n * n, 450.0 * 450.0, False)]
