@@ -289,7 +289,7 @@ def _link_pass(records: DataFrame) -> DataFrame:
 
 
 def _bit_table(ids: DataFrame, column: str) -> np.ndarray:
-    """A table of TABLE_BITS bits with the hash of each id set: a fixed size, however many ids."""
+    """A table of TABLE_BITS bits with the hash of each id set, null as a value of its own: a fixed size, however many ids."""
     bit = F.pmod(F.xxhash64(column), F.lit(TABLE_BITS))
     rows = ids.select(bit.alias("bit")).groupBy((F.col("bit") / 32).cast("long").alias("at")).agg(F.expr("bit_or(shiftleft(1L, cast(bit % 32 AS int)))").alias("bits")).toArrow()
     out = np.zeros(TABLE_BITS // 32, np.uint32)
@@ -298,7 +298,10 @@ def _bit_table(ids: DataFrame, column: str) -> np.ndarray:
 
 
 def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
-    """The pairs (a, b) that link: parity sketches first, then the whole sets of one document for each node."""
+    """The pairs (a, b) that link: parity sketches first, then the whole sets.
+
+    Ids only thin out the documents: a text belongs to the node that is made of it, not to the one that names its id.
+    """
     left = nodes.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("parity").alias("pa"))
     right = nodes.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("parity").alias("pb"))
 
@@ -325,10 +328,10 @@ def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, num:
             raw, off = utf8(b.column(1))
             for i, j in blocks(off):
                 s = Sets(raw[off[i] : off[j]], off[i : j + 1] - off[i], k)
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array([s.value[s.first[t] : s.first[t + 1]].tobytes() for t in range(j - i)], pa.binary())], ["node", "members"])
+                yield pa.RecordBatch.from_arrays([pa.array(s.node()), pa.array([s.value[s.first[t] : s.first[t + 1]].tobytes() for t in range(j - i)], pa.binary())], ["node", "members"])
 
     few = docs.select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(TABLE_BITS)).alias("bit")).mapInArrow(lambda b: released(thin(b)), "doc_id long, text string")
-    sets = settle(few.join(chosen, "doc_id").dropDuplicates(["node"]).select("node", "text").mapInArrow(lambda b: released(to_sets(b)), "node long, members binary"))
+    sets = settle(few.mapInArrow(lambda b: released(to_sets(b)), "node long, members binary").dropDuplicates(["node"]).join(chosen.select("node"), "node", "left_semi"))
 
     # b's set travels once for each pair, a's once for each slice of its pairs; a popular a is dealt to several slices
     slices = close.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / F.lit(SLICE_PAIRS)).cast("int").alias("slices"))

@@ -38,3 +38,11 @@ def test_defined_results(odd):
     assert sorted(slots) == list(range(7))
     pieces = packing.pack_documents(odd, BYTES)
     assert pieces.filter("doc_id = 5").first()["doc_tokens"] == 1 and pieces.filter("doc_id = 3").count() == 2
+
+
+def test_near_copies_among_null_and_repeated_ids(spark):
+    """Each node's set is that of its own text: links hold with null ids, and with one id on two texts."""
+    text = lambda w, last: " ".join(f"{w}{k}" for k in range(80)) + f" {last}"
+    rows = [(None, text("a", "one")), (7, text("a", "two")), (None, text("b", "one")), (None, text("b", "two")), (1, text("c", "one")), (1, text("d", "one")), (2, text("c", "two")), (3, text("d", "two")), (4, text("e", "one"))]
+    out = jaccard_join.link_components(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(((r["doc_id"] or -1, r["component_id"] or -1) for r in out.collect())) == [(-1, -1), (-1, -1), (-1, 7), (1, 1), (1, 1), (2, 1), (3, 1), (4, 4), (7, 7)]
