@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from evoshape.llm.shared import settle
 
 Rule = tuple[str, str, str]  # (host, path, allow or block)
-DEPTH = 4
+DEPTH = 4  # levels that the SQL spells out; the tree itself has as many as it needs
 MANY, SHARE = 50, 0.02
 SMOOTH, REJECT = 5.0, 0.6
 
@@ -42,16 +42,22 @@ def decide(host: Column, path: Column, rules: list[Rule]) -> Column:
 
 
 def segments(path: Column) -> Column:
-    """The first DEPTH segments, digits as wildcards."""
+    """All segments, digits as wildcards."""
     kept = F.filter(F.split(path, "/"), lambda s: s != "")
-    return F.slice(F.transform(kept, lambda s: F.regexp_replace(s, "[0-9]+", "*")), 1, DEPTH)
+    return F.transform(kept, lambda s: F.regexp_replace(s, "[0-9]+", "*"))
 
 
 def template_tree(pages: DataFrame) -> DataFrame:
-    """From (host, segs, bad: 1, 0 or null): one row for each host and segments, with its template, n, labelled and bad."""
+    """From (host, segs, bad: 1, 0 or null): one row for each host and segments, with its template, n, labelled and bad.
+
+    Levels go on while some branch has more than MANY longer paths; below, no segment can become a wildcard, so the
+    rest of each path joins its template as it is.
+    """
     tree = pages.groupBy("host", "segs").agg(F.count(F.lit(1)).alias("n"), F.count("bad").alias("labelled"), F.coalesce(F.sum("bad"), F.lit(0)).alias("bad"))
     tree = settle(tree.withColumn("template", F.expr("cast(array() as array<string>)")))
-    for d in range(1, DEPTH + 1):
+    d = 0
+    while tree.filter(F.size("segs") > d).groupBy("host", "template").count().filter(F.col("count") > MANY).limit(1).count():
+        d += 1
         seg = F.get(F.col("segs"), F.lit(d - 1))
         kids = tree.filter(seg.isNotNull()).groupBy("host", "template", seg.alias("seg")).agg(F.sum("n").alias("kid_n"))
         parents = kids.groupBy("host", "template").agg(F.sum("kid_n").alias("all_n"), F.count(F.lit(1)).alias("kinds"))
@@ -59,7 +65,8 @@ def template_tree(pages: DataFrame) -> DataFrame:
         tree = tree.withColumn("seg", seg).join(variable, ["host", "template", "seg"], "left")
         step = F.when(F.col("seg").isNull(), F.col("template")).otherwise(F.concat("template", F.array(F.when(F.col("variable"), F.lit("*")).otherwise(F.col("seg")))))
         tree = settle(tree.select("host", "segs", "n", "labelled", "bad", step.alias("template")))  # keeps plans short
-    return tree
+    rest = F.slice("segs", F.lit(d + 1), F.greatest(F.size("segs") - d, F.lit(0)))
+    return tree.withColumn("template", F.concat("template", rest))
 
 
 def rejected_templates(tree: DataFrame) -> DataFrame:

@@ -2,7 +2,7 @@
 
 import pytest
 
-from evoshape.llm import bpe, exact_dedup, jaccard_join, packing, pii, quality, sharding, substring_dedup
+from evoshape.llm import bpe, exact_dedup, jaccard_join, packing, pii, quality, sharding, substring_dedup, url_filter
 
 _tokenizer_assets = pytest.importorskip("evoshape._tokenizer_assets")
 WORDS, BYTES = _tokenizer_assets.path("word_bpe_49k.json"), _tokenizer_assets.path("byte_bpe_50k.json")
@@ -46,3 +46,13 @@ def test_near_copies_among_null_and_repeated_ids(spark):
     rows = [(None, text("a", "one")), (7, text("a", "two")), (None, text("b", "one")), (None, text("b", "two")), (1, text("c", "one")), (1, text("d", "one")), (2, text("c", "two")), (3, text("d", "two")), (4, text("e", "one"))]
     out = jaccard_join.link_components(spark.createDataFrame(rows, "doc_id long, text string"))
     assert sorted(((r["doc_id"] or -1, r["component_id"] or -1) for r in out.collect())) == [(-1, -1), (-1, -1), (-1, 7), (1, 1), (1, 1), (2, 1), (3, 1), (4, 4), (7, 7)]
+
+
+def test_url_templates_differ_beyond_the_fourth_segment(spark):
+    """Six segments, two branches at the fifth; the sixth varies, so it becomes a wildcard in both."""
+    name = lambda k: "".join(chr(97 + int(c)) for c in str(k))
+    rows = [(2 * k + bad, f"http://h.example/a/b/c/d/{'spam' if bad else 'ham'}/{name(k)}") for k in range(120) for bad in (0, 1)]
+    pages = spark.createDataFrame(rows, "page_id long, url string")
+    labels = pages.filter("page_id < 160").selectExpr("page_id", "cast(page_id % 2 as int) AS bad")
+    got = {r["page_id"]: r["verdict"] for r in url_filter.judge(pages, [], labels).collect()}
+    assert got == {i: "block" if i % 2 else "allow" for i, _ in rows}
