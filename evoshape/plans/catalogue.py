@@ -778,11 +778,12 @@ def stream_flips(spark, sf_dir):
 
 @query()
 def stream_windows(spark, sf_dir):
+    """Daily values of the event stream, drained over what is there: windows that are still open count too."""
     import uuid
 
     from evoshape.streaming import continuous as C
 
-    return C.drain(C.epoch_values(C.event_stream(spark, sf_dir)), "epochs_" + uuid.uuid4().hex)
+    return C.drain(C.epoch_values(C.event_stream(spark, sf_dir)), "epochs_" + uuid.uuid4().hex, "complete")
 
 
 # -- more of the surrounding operators -------------------------------------------------------------

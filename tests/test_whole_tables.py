@@ -98,3 +98,10 @@ def test_outline_of_a_large_cluster_is_exact(spark):
     m = at.select(F.lit(1).alias("query_id"), F.lit(0).cast("long").alias("field_id"), F.lit(0).cast("long").alias("epoch"), F.col("id").alias("sensor_id"), F.floor(F.col("id") / n).cast("double").alias("x"), F.pmod("id", F.lit(n)).cast("double").alias("y"), F.lit(90.0).alias("value"), F.lit(0).cast("long").alias("cluster_id"))
     r = detect.shapes(m, model.shape_queries(spark, [1]), 2.0, "hull").collect()
     assert [(x["n_points"], x["area"], x["approx"]) for x in r] == [(n * n, 450.0 * 450.0, False)]
+
+
+def test_streamed_windows_are_all_there(spark):
+    """The last day's windows too, which no later row closes."""
+    got = {(r["sensor_id"], str(r["start"])[:10]) for r in C.QUERIES["stream_windows"](spark, SF).collect()}
+    ev = pd.read_parquet(f"{SF}/events.parquet", columns=["user_id", "ts"])
+    assert got == set(zip(ev["user_id"].tolist(), ev["ts"].astype(str).str[:10].tolist()))
