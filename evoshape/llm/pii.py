@@ -79,9 +79,9 @@ BUCKETS = 1 << 14
 
 
 def shape(word: str) -> str:
-    """Classes of characters, runs shortened to two: ``(555) -> (dd)``."""
+    """Classes of characters of the whole word, runs shortened to two: ``(555) -> (dd)``."""
     out = []
-    for c in word[:64]:
+    for c in word:
         k = "d" if "0" <= c <= "9" else "x" if c.islower() else "X" if c.isupper() else "x" if c.isalpha() else c
         if len(out) < 2 or out[-1] != k or out[-2] != k:
             out.append(k)

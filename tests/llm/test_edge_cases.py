@@ -56,3 +56,9 @@ def test_url_templates_differ_beyond_the_fourth_segment(spark):
     labels = pages.filter("page_id < 160").selectExpr("page_id", "cast(page_id % 2 as int) AS bad")
     got = {r["page_id"]: r["verdict"] for r in url_filter.judge(pages, [], labels).collect()}
     assert got == {i: "block" if i % 2 else "allow" for i, _ in rows}
+
+
+def test_shape_of_a_long_word_has_its_end():
+    """The shape beyond 64 characters, so the end feature comes from the word's end."""
+    assert pii.shape("key=" + "a" * 100 + "4111-1111") == "xx=xxdd-dd"
+    assert pii._features("key=" + "a" * 100 + "4111-1111")[4] == pii._features("4111-1111")[4] != pii._features("key=" + "a" * 100)[4]
