@@ -279,6 +279,39 @@ def test_exact_dedup(spark):
     assert exact_dedup.duplicate_groups(spark.createDataFrame([], EMPTY)).count() == 0
 
 
+@pytest.mark.parametrize("bits", [0, 1])
+def test_equal_fingerprints_are_compared(spark, bits):
+    """Fingerprints of one value or two: the comparison of chunks alone tells texts of one length apart."""
+    long = "x" * 150_000
+    texts = [None, "", "ab", "AB", "ba", "bb", "ab", long + "a", long + "b", "a" + long, long + "A"] * 2
+
+    def weak(raw, off):
+        return np.array([int(raw[a]) & bits if b > a else 0 for a, b in zip(off[:-1], off[1:])], np.int64)
+
+    rows = {x["doc_id"]: x for x in exact_dedup.duplicate_groups(docs(spark, texts), fingerprint=weak).collect()}
+    groups = defaultdict(list)
+    for k, t in enumerate(texts):
+        groups[(t or "").translate(LOWER)].append(k)
+    assert {k: (r["keep_id"], r["group_size"]) for k, r in rows.items()} == {k: (max(g), len(g)) for g in groups.values() for k in g}
+
+
+def test_fingerprint_of_a_huge_text_needs_little_memory():
+    import tracemalloc
+
+    raw = np.full(30_000_000, 97, np.uint8)
+    tracemalloc.start()
+    exact_dedup.fingerprints(raw, np.array([0, len(raw)]))
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < len(raw) * 3
+
+
+def test_deduplicate_keeps_clashing_columns(spark):
+    d = spark.createDataFrame([(1, "a", 5, {"k": 1}), (1, "a", 4, {"k": 2}), (2, "B", 6, {}), (None, None, 7, None)], "doc_id long, text string, id int, sha map<string,int>").withColumnRenamed("id", "copies")
+    out = exact_dedup.deduplicate(d)
+    assert out.columns == d.columns and sorted((r["doc_id"] or 0, r["copies"]) for r in out.collect()) == [(0, 7), (1, 4), (2, 6)]
+
+
 def test_fingerprints_combine():
     text = bytes(np.random.default_rng(0).integers(0, 256, 20_000, dtype=np.uint8))
     raw = np.frombuffer(text, np.uint8)
@@ -340,6 +373,62 @@ def test_jaccard_join(spark):
     assert jaccard_join.link_components(spark.createDataFrame([], EMPTY)).count() == 0
 
 
+def _set_block(sets):
+    """A Sets of given shingle values."""
+    s = object.__new__(jaccard_join.Sets)
+    s.size = np.array([len(x) for x in sets])
+    s.first = np.concatenate([[0], np.cumsum(s.size)])
+    s.row = np.repeat(np.arange(len(sets)), s.size)
+    s.value = np.concatenate([np.sort(x) for x in sets])
+    return s
+
+
+def test_prefixes_never_refuse():
+    """Four million sets of three shingles: none lacks a word, and each has a word for its difference of one."""
+    r = np.random.default_rng(12)
+    n = 4_000_000
+    s = object.__new__(jaccard_join.Sets)
+    s.size, s.first, s.row = np.full(n, 3), np.arange(n + 1) * 3, np.repeat(np.arange(n), 3)
+    s.value = jaccard_join.mix(r.integers(0, 1 << 63, 3 * n).astype(np.uint64))
+    row, _ = jaccard_join.prefix_words(s, np.zeros(0, np.uint32), 75, 100)
+    assert (np.bincount(row, minlength=n) >= 2).all()
+
+
+@pytest.mark.parametrize("parts", [jaccard_join.parts_of, lambda band: np.full(len(band), 4)])
+def test_prefixes_hold_a_common_word(parts):
+    """Linked sets share a word, also where there are far too few parts."""
+    r = np.random.default_rng(13)
+    sets = []
+    for n in (1, 2, 3, 5, 9, 40, 63, 64, 200, 700):
+        base = jaccard_join.mix(r.integers(0, 1 << 62, n).astype(np.uint64))
+        sets += [base, *(np.unique(np.concatenate([base[cut:], jaccard_join.mix(r.integers(0, 1 << 62, add).astype(np.uint64))])) for cut, add in ((0, 0), (n // 9, n // 9), (0, n // 4), (n // 5, 0), (n // 7, 0)))]
+    s = _set_block(sets)
+    row, word = jaccard_join.prefix_words(s, np.zeros(0, np.uint32), 75, 100, parts)
+    words = defaultdict(set)
+    for k, w in zip(row.tolist(), word.tolist()):
+        words[k].add(w)
+    values = [set(x.tolist()) for x in sets]
+    linked = [(a, b) for a in range(len(sets)) for b in range(a) if 100 * len(values[a] & values[b]) >= 75 * len(values[a] | values[b])]
+    assert len(linked) > 60 and all(words[a] & words[b] for a, b in linked)
+
+
+def test_jaccard_join_in_tiles(spark, monkeypatch):
+    """Words of many nodes are cut into tiles: nothing is lost."""
+    monkeypatch.setattr(jaccard_join, "TILE", 3)
+    r = np.random.default_rng(17)
+    line = [f"line{k}" for k in range(40)]
+    texts = []
+    for _ in range(12):
+        base = line + [f"b{x}" for x in r.integers(0, 10**6, 30)]
+        for edits in (0, 1, 3, 5):
+            w = list(base)
+            for at in r.integers(40, 70, edits):
+                w[at] = f"e{r.integers(0, 10**6)}"
+            texts.append(" ".join(w))
+    got = {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in jaccard_join.link_components(docs(spark, texts)).collect()}
+    assert got == brute_components(texts)
+
+
 def test_parity_is_a_lower_bound():
     r = np.random.default_rng(3)
     texts = [" ".join(f"w{x}" for x in r.integers(0, 400, int(r.integers(5, 900)))) for _ in range(20)]
