@@ -203,6 +203,50 @@ def test_longest_first():
     assert placed == {1: 0, 2: 1, 3: 1, 4: 0, 5: 0}
 
 
+def test_schedule_is_longest_first():
+    """The histogram gives the loads of the plain heap, also where one size has very many groups."""
+    r = np.random.default_rng(21)
+    for n_shards in (1, 3, 24):
+        sizes = np.concatenate([r.integers(1, 50, 300), r.integers(1, 10**6, 40), np.full(1234, 17), np.full(200, 8)]).tolist()
+        placed = sharding.longest_first([(x, k) for k, x in enumerate(sizes)], n_shards)
+        want = defaultdict(int)
+        for k, s in placed.items():
+            want[s, sizes[k]] += 1
+        hist = defaultdict(int)
+        for x in sizes:
+            hist[x] += 1
+        got = {(s, x): c for x, shares in sharding.schedule(list(hist.items()), n_shards).items() for s, c in shares}
+        assert got == want
+
+
+def test_shards_are_those_of_the_schedule(spark):
+    texts = prose(150, 6) + ["of one size"] * 30 + [f"of size {k:02d}" for k in range(60)] + ["big " * 900]
+    rows = sharding.shard_rows(docs(spark, texts), 5).collect()
+    size, load = defaultdict(int), defaultdict(int)
+    for t in texts:
+        size[t] += len(t) + 8
+    for r in rows:
+        load[r["shard"]] += r["size"]
+    want = defaultdict(int)
+    keys = sorted(size)
+    for k, s in sharding.longest_first([(size[t], k) for k, t in enumerate(keys)], 5).items():
+        want[s] += size[keys[k]]
+    assert load == want
+
+
+def test_write_shards(spark, tmp_path):
+    """Columns named shard and slot, repeated rows, null ids and texts."""
+    rows = [(1, "a", 7, "s"), (1, "a", 7, "s"), (1, "a", 8, "s"), (None, None, 1, "t"), (2, "", 2, None), (3, "x" * 50, 3, "u")]
+    d = spark.createDataFrame(rows, "doc_id long, text string, shard int, slot string")
+    sharding.write_shards(d, f"file://{tmp_path}/out", 2)
+    got = spark.read.parquet(f"file://{tmp_path}/out").collect()
+    key = lambda r: tuple((x is None, str(x)) for x in r)
+    assert sorted(((r["doc_id"], r["text"], r["docs_shard"], r["docs_slot"]) for r in got), key=key) == sorted(rows, key=key)
+    for s in {r["shard"] for r in got}:
+        slots = sorted(r["slot"] for r in got if r["shard"] == s)
+        assert slots == list(range(len(slots)))
+
+
 # -- 6: urls ---------------------------------------------------------------------------------------
 
 
