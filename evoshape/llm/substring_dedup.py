@@ -6,13 +6,16 @@ corpus is removed.
 1. Anchors.  In every window the smallest hash of its ``k // 2 - 2``-word grams is the window's anchor, so equal
    windows have equal anchors.  Anchors travel as packed blocks; those that occur twice set a bit in a table of
    fixed size.  The table only thins out: any bit set in vain costs work, not results.
-2. Windows.  Those with a set anchor travel as packed runs of 64-bit window hashes, after each block of documents
-   has kept only its own first occurrence of a window; so a passage that a third of all rows hold sends one record
-   for each block.  Each bucket finds the first occurrences.
-3. Reference shards.  Every later occurrence then names the document of its first one.  The words of first
-   occurrences make up the reference shards; a suffix automaton of each is built once for each slice of later
-   occurrences, these are streamed through it, and the matching statistics decide which words go.  Popular
-   references are dealt to as many slices as they need.
+2. Stretches.  Consecutive windows with one set anchor are a stretch, and its words travel.  Before, each block of
+   documents keeps only its own first occurrence of a window, so a passage that a third of all rows hold sends one
+   record for each block.
+3. Reference shards.  The corpus is its own reference, which no broadcast holds; so stretches are dealt to shards by
+   anchor, and the shard's suffix automaton grows while they stream through it in the order of the corpus.  A word's
+   matching statistic comes with the step that adds it: the longest suffix that the automaton held before.  Each state
+   knows where its factors occur first, so every window of a match that does not start at its first place goes.  A
+   shard ends, at a border of anchors, when its automaton has some number of states.
+
+The general operator with broadcast automata of a bounded reference is ``suffix_automaton.remove_reference_spans``.
 """
 
 from __future__ import annotations
@@ -25,17 +28,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from evoshape.llm.shared import settle
-from evoshape.llm.suffix_automaton import SuffixAutomaton, covered
+from evoshape.llm.suffix_automaton import FirstOccurrences
 from evoshape.llm.textops import Words, blocks, released, utf8, window_hashes
 
 _U = np.uint64
 #: Bits of the anchor table.
 TABLE_LOG = 26
-#: Bits of the table of documents that hold a reference or a later window.
-ROW_BITS = 1 << 25
-#: Words of reference that one automaton takes in at most, and words that are streamed through one slice, on average.
-SHARD_WORDS = 50_000
-SLICE_WORDS = 500_000
+#: States of an automaton at which its shard ends.
+SHARD_STATES = 100_000
 
 
 def _buckets(spark: SparkSession) -> int:
@@ -131,8 +131,12 @@ def _anchor_table(docs: DataFrame, k: int, buckets: int) -> np.ndarray:
     return table
 
 
+PASSED = "anchor long, doc_id long, tag long, start long, length long, words binary"
+_PASSED = pa.schema([("anchor", pa.int64()), ("doc_id", pa.int64()), ("tag", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("words", pa.binary())])
+
+
 def _runs_of(doc: np.ndarray, tag: np.ndarray, at: np.ndarray, *more: np.ndarray):
-    """Runs of consecutive positions of one document: indices of their first records, and lengths. more: columns that have to stay equal or step along."""
+    """Runs of consecutive positions of one document: indices of their first records, and lengths. more: columns that have to stay equal."""
     if not len(at):
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     new = np.ones(len(at), bool)
@@ -143,29 +147,11 @@ def _runs_of(doc: np.ndarray, tag: np.ndarray, at: np.ndarray, *more: np.ndarray
     return first, np.diff(np.append(first, len(at)))
 
 
-LATER = "doc_id long, tag long, start long, length long, ref_doc long, ref_tag long, ref_start long"
-
-
-def _later(doc, tag, at, rd, rt, ra) -> pa.RecordBatch:
-    """Windows with their first occurrences, as runs that step along together."""
-    order = np.lexsort((at, tag, doc))
-    doc, tag, at, rd, rt, ra = (x[order] for x in (doc, tag, at, rd, rt, ra))
-    first, length = _runs_of(doc, tag, at, rd, rt, ra - at)
-    return pa.RecordBatch.from_arrays([pa.array(x) for x in (doc[first], tag[first], at[first], length, rd[first], rt[first], ra[first])], [c.split()[0] for c in LATER.split(", ")])
-
-
-def _firsts(value: np.ndarray, doc: np.ndarray, tag: np.ndarray, at: np.ndarray):
-    """Sorted order, and for each record in it the index of the first with its value."""
-    order = np.lexsort((at, tag, doc, value))
-    v = value[order]
-    new = np.ones(len(v), bool)
-    new[1:] = v[1:] != v[:-1]
-    start = np.flatnonzero(new)
-    return order, np.repeat(order[start], np.diff(np.append(start, len(v)))), new
-
+def _stretch_pass(docs: DataFrame, k: int, table: np.ndarray) -> DataFrame:
+    """PASSED rows: the stretches of windows of one anchor, and with a null anchor the words that repeat the same block.
 
-def _window_pass(docs: DataFrame, k: int, buckets: int, table: np.ndarray) -> DataFrame:
-    """Packed first-in-block windows by bucket; bucket -1: later windows within a block, as packed LATER rows."""
+    Of windows that a block holds more than once only the first goes on; the others are compared with it, word by word.
+    """
     wide = docs.sparkSession.sparkContext.broadcast(table)  # a table of fixed size
 
     def run(batches):
@@ -174,161 +160,83 @@ def _window_pass(docs: DataFrame, k: int, buckets: int, table: np.ndarray) -> Da
             ids = b.column(0).fill_null(-(1 << 63)).to_numpy()
             tags = b.column(2).to_numpy()
             raw, off = utf8(b.column(1))
-            for i, j in blocks(off):
-                w = Windows(raw[off[i] : off[j]], off[i : j + 1] - off[i], k)
+            for i, j in blocks(off, 2_000_000):
+                part = raw[off[i] : off[j]]
+                w = Windows(part, off[i : j + 1] - off[i], k)
                 slot = (w.anchor >> _U(64 - TABLE_LOG)).astype(np.int64)
                 chosen = np.flatnonzero((bits[slot >> 3] >> (slot & 7).astype(np.uint8)) & 1) if len(slot) else np.zeros(0, np.int64)
                 if not len(chosen):
                     continue
-                value, row = w.hash(chosen), w.row[chosen]
-                doc, tag, at = ids[i:j][row], tags[i:j][row], w.at[chosen] - w.words.first[row]
-                order, lead, new = _firsts(value, doc, tag, at)
-                out_bucket, out_blob = [], []
-                x = order[~new]
-                y = lead[~new]
-                apart = (doc[x] != doc[y]) | (at[x] != at[y])
-                x, y = x[apart], y[apart]
-                if len(x):
-                    late = _later(doc[x], tag[x], at[x], doc[y], tag[y], at[y])
-                    out_bucket.append(-1)
-                    out_blob.append(np.stack([c.to_numpy() for c in late.columns], 1).tobytes())
-                x = order[new]
-                bucket = (w.anchor[chosen][x] % _U(buckets)).astype(np.int64)
-                x = x[np.lexsort((at[x], tag[x], doc[x], bucket))]
-                bucket = (w.anchor[chosen][x] % _U(buckets)).astype(np.int64)
-                cut = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]]))
-                for s, e in zip(cut, np.append(cut[1:], len(x))):
-                    p = x[s:e]
-                    first, length = _runs_of(doc[p], tag[p], at[p])
-                    head = np.stack([doc[p][first], tag[p][first], at[p][first], length], 1)
-                    out_bucket.append(int(bucket[s]))
-                    out_blob.append(np.array([len(first), len(p)], np.int64).tobytes() + head.tobytes() + value[p].tobytes())
-                yield pa.RecordBatch.from_arrays([pa.array(out_bucket, pa.int64()), pa.array(out_blob, pa.binary())], ["bucket", "packed"])
-
-    return docs.mapInArrow(lambda b: released(run(b)), "bucket long, packed binary")
-
-
-def _unpack(blobs: list[bytes]):
-    value, doc, tag, at = [], [], [], []
-    for x in blobs:
-        runs, n = np.frombuffer(x, np.int64, 2)
-        head = np.frombuffer(x, np.int64, 4 * runs, 16).reshape(-1, 4)
-        value.append(np.frombuffer(x, _U, n, 16 + 32 * runs))
-        length = head[:, 3]
-        doc.append(np.repeat(head[:, 0], length))
-        tag.append(np.repeat(head[:, 1], length))
-        at.append(np.repeat(head[:, 2], length) + np.arange(n) - np.repeat(np.cumsum(length) - length, length))
-    return tuple(np.concatenate(x) for x in (value, doc, tag, at))
-
-
-def _later_windows(docs: DataFrame, k: int) -> DataFrame:
-    """LATER rows: every window that starts earlier too, with an earlier occurrence, as runs."""
-    buckets = _buckets(docs.sparkSession)
-    table = _anchor_table(docs, k, buckets)
-
-    def made(bucket, blobs):
-        if bucket == -1:
-            x = np.frombuffer(b"".join(blobs), np.int64).reshape(-1, 7)
-            yield pa.RecordBatch.from_arrays([pa.array(x[:, c]) for c in range(7)], [c.split()[0] for c in LATER.split(", ")])
-            return
-        value, doc, tag, at = _unpack(blobs)
-        order, lead, new = _firsts(value, doc, tag, at)
-        x, y = order[~new], lead[~new]
-        apart = (doc[x] != doc[y]) | (at[x] != at[y])
-        x, y = x[apart], y[apart]
-        if len(x):
-            yield _later(doc[x], tag[x], at[x], doc[y], tag[y], at[y])
-
-    return _by_bucket(_window_pass(docs, k, buckets, table), made, LATER)
-
-
-def _confirmed(late: DataFrame, docs: DataFrame, k: int) -> DataFrame:
-    """(doc_id, tag, start, length): runs of words of later windows that an automaton of the reference shard holds."""
-    total = late.agg(F.sum(F.col("length") + (k - 1))).first()[0] or 0
-    shards = max(1, -(-total // SHARD_WORDS))
-    marked = late.withColumn("shard", F.pmod(F.xxhash64("ref_doc", "ref_tag"), F.lit(shards)))
-    slices = settle(marked.groupBy("shard").agg(F.ceil(F.sum(F.col("length") + (k - 1)) / F.lit(SLICE_WORDS)).cast("int").alias("slices")))
-    later = marked.select("doc_id", "tag", "start", F.col("length"), "shard", F.lit(1).alias("role"))
-    first = marked.groupBy(F.col("ref_doc").alias("doc_id"), F.col("ref_tag").alias("tag"), F.col("ref_start").alias("start"), "length", "shard").agg(F.lit(0).alias("role"))
-    asks = later.unionByName(first.select(*later.columns))
-    wanted = settle(asks.groupBy("doc_id", "tag", "shard", "role").agg(F.collect_list(F.struct("start", "length")).alias("runs")))  # of one document
-    table = _bit_table(wanted)
-
-    def thin(batches):
-        for b in batches:
-            bit = b.column(3).to_numpy()
-            ok = (table[bit >> 3] >> (bit & 7).astype(np.uint8)) & 1
-            yield pa.RecordBatch.from_arrays(b.columns[:3], ["doc_id", "tag", "text"]).filter(pa.array(ok.astype(bool)))
-
-    few = docs.select("doc_id", "tag", "text", F.pmod(F.col("tag"), F.lit(ROW_BITS)).alias("bit")).mapInArrow(lambda b: released(thin(b)), "doc_id long, tag long, text string")
-    few = few.withColumn("doc_id", F.coalesce("doc_id", F.lit(-(1 << 63)))).dropDuplicates(["doc_id", "tag"])
-
-    def spans(batches):
-        for b in batches:
-            out: list[tuple] = []
-            for doc, tag, text, shard, role, runs in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), b.column(3).to_pylist(), b.column(4).to_pylist(), b.column(5)):
-                words = text.as_buffer().to_pybytes().split()
-                start = runs.values.field("start").to_numpy()
-                end = start + runs.values.field("length").to_numpy() + k - 1
-                for s, e in _merged(start, end):
-                    out.append((shard, role, doc, tag, s, b" ".join(words[s:e])))
-            cols = list(zip(*out)) or [()] * 6
-            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in cols[:1]), pa.array(cols[1], pa.int32()), *(pa.array(c, pa.int64()) for c in cols[2:5]), pa.array(cols[5], pa.binary())], ["shard", "role", "doc_id", "tag", "start", "words"])
-
-    cut = few.join(wanted, ["doc_id", "tag"]).select("doc_id", "tag", "text", "shard", "role", "runs").mapInArrow(lambda b: released(spans(b)), "shard long, role int, doc_id long, tag long, start long, words binary")
-    # a popular reference goes to every slice of its shard, a later span to one of them
-    dealt = cut.join(slices, "shard").withColumn("slice", F.explode(F.when(F.col("role") == 0, F.sequence(F.lit(0), F.col("slices") - 1)).otherwise(F.array(F.pmod(F.xxhash64("doc_id", "tag", "start"), F.col("slices")).cast("int")))))
+                row, place = w.row[chosen], w.at[chosen]
+                doc, tag, at = ids[i:j][row], tags[i:j][row], place - w.words.first[row]
+                value = w.hash(chosen)
+                order = np.lexsort((at, tag, doc, value))
+                new = np.ones(len(order), bool)
+                new[1:] = value[order][1:] != value[order][:-1]
+                start = np.flatnonzero(new)
+                x, y = order[~new], np.repeat(order[start], np.diff(np.append(start, len(order))))[~new]
+                same = np.ones(len(x), bool)
+                for n in range(k):
+                    same &= w.words.hash[place[x] + n] == w.words.hash[place[y] + n]
+                again = same & ((doc[x] != doc[y]) | (tag[x] != tag[y]) | (at[x] != at[y]))  # else it is the same place of a repeated row
+                late = x[again][np.lexsort((at[x][again], tag[x][again], doc[x][again]))]
+                first, length = _runs_of(doc[late], tag[late], at[late])
+                none = pa.nulls(len(first), pa.int64())
+                yield pa.RecordBatch.from_arrays([none, *(pa.array(c[late][first]) for c in (doc, tag, at)), pa.array(length + (k - 1)), pa.nulls(len(first), pa.binary())], schema=_PASSED)
+                sent = np.sort(np.concatenate([order[new], x[~same]]))  # in the order of the block
+                anchor = w.anchor[chosen][sent].view(np.int64)
+                first, length = _runs_of(row[sent], anchor, place[sent])
+                lead, data = sent[first], part.tobytes()
+                begin, end = w.words.start[place[lead]], w.words.end[place[lead] + length + k - 2]
+                words = pa.array([data[s:e] for s, e in zip(begin.tolist(), end.tolist())], pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(anchor[first]), *(pa.array(c[lead]) for c in (doc, tag, at)), pa.array(length + (k - 1)), words], schema=_PASSED)
+
+    return docs.mapInArrow(lambda b: released(run(b)), PASSED)
+
+
+def _repeated(stretches: DataFrame, k: int) -> DataFrame:
+    """(doc_id, tag, start, length): runs of words in windows that start earlier too, as the automata of the reference shards find them."""
 
     def run(batches):
-        held, automaton = None, None
+        automaton, anchor, doc, number = FirstOccurrences(), None, None, 0
         for b in batches:
             out: list[tuple] = []
-            shard, part, role, doc, tag, start = (b.column(c).to_pylist() for c in range(6))
-            for r, words in enumerate(b.column(6)):
-                if (shard[r], part[r]) != held:
-                    held, automaton = (shard[r], part[r]), SuffixAutomaton()
-                seq = words.as_buffer().to_pybytes().split()
-                if role[r] == 0:
-                    automaton.add(seq)
-                else:
-                    out += [(doc[r], tag[r], start[r] + s, e - s) for s, e in covered(automaton.matching(seq), k)]
-            cols = list(zip(*out)) or [()] * 4
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], ["doc_id", "tag", "start", "length"])
-
-    return dealt.select("shard", "slice", "role", "doc_id", "tag", "start", "words").repartition("shard", "slice").sortWithinPartitions("shard", "slice", "role").mapInArrow(lambda b: released(run(b)), "doc_id long, tag long, start long, length long")
-
-
-def _merged(start: np.ndarray, end: np.ndarray) -> list[tuple[int, int]]:
-    """Union of intervals; those that only touch stay apart."""
-    out: list[list[int]] = []
-    for k in np.lexsort((end, start)).tolist():
-        s, e = int(start[k]), int(end[k])
-        if out and s < out[-1][1]:
-            out[-1][1] = max(out[-1][1], e)
-        else:
-            out.append([s, e])
-    return [(s, e) for s, e in out]
-
-
-def _bit_table(rows: DataFrame) -> np.ndarray:
-    """A table of ROW_BITS bits with each row's tag set: a fixed size, however many rows."""
-    bit = rows.select(F.pmod(F.col("tag"), F.lit(ROW_BITS)).alias("bit"))
-    words = bit.groupBy(F.floor(F.col("bit") / 32).cast("long").alias("at")).agg(F.expr("bit_or(shiftleft(1L, cast(bit % 32 AS int)))").alias("bits")).toArrow()
-    out = np.zeros(ROW_BITS // 32, np.uint32)
-    out[words.column("at").to_numpy()] = words.column("bits").to_numpy().astype(np.uint32)
-    return out.view(np.uint8)
+            for a, i, tag, start, length, words in zip(*(b.column(c).to_pylist() for c in range(5)), b.column(5)):
+                if a is None:
+                    out.append((i, tag, start, length))
+                    continue
+                if a != anchor:
+                    anchor, doc = a, None
+                    if len(automaton.length) > SHARD_STATES:  # the next shard begins at a border of anchors
+                        automaton, number = FirstOccurrences(), 0
+                if (i, tag) != doc:
+                    doc, number = (i, tag), number + 1
+                run_start = run_end = -1
+                for e in automaton.scan(words.as_buffer().to_pybytes().split(), number, start, k):
+                    if e - k < run_end:
+                        run_end = e
+                        continue
+                    if run_end > 0:
+                        out.append((i, tag, start + run_start, run_end - run_start))
+                    run_start, run_end = e - k, e
+                if run_end > 0:
+                    out.append((i, tag, start + run_start, run_end - run_start))
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in list(zip(*out)) or [()] * 4], ["doc_id", "tag", "start", "length"])
+
+    spread = F.coalesce("anchor", F.xxhash64("doc_id", "tag", "start"))
+    return stretches.repartition(spread).sortWithinPartitions("anchor", "doc_id", "tag", "start").mapInArrow(lambda b: released(run(b)), "doc_id long, tag long, start long, length long")
 
 
 def removed_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 20) -> DataFrame:
     """Per row: doc_id, n_words, n_removed, kept_sha256, and kept (the words that stay, joined by one space).
 
     Words are runs of other than white space, unchanged. Null texts have no words and the digest of the empty string.
-    A null id counts as smaller than any other. Rows with the same id are one document to the order: windows that
-    start at the same place of it do not remove each other. An empty table gives no rows.
+    A null id counts as smaller than any other. Rows that repeat id and text are one document, which does not repeat
+    itself; rows that share an id but not the text are documents in the order of their text's hash. An empty table
+    gives no rows.
     """
     src = docs.select(docs[id_col].cast("long").alias("doc_id"), F.coalesce(docs[text_col].cast("string"), F.lit("")).alias("text")).withColumn("tag", F.xxhash64("text"))
-    late = settle(_later_windows(src, k))
-    gone = _confirmed(late, src, k)
+    gone = _repeated(_stretch_pass(src, k, _anchor_table(src, k, _buckets(src.sparkSession))), k)
     spans = gone.groupBy("doc_id", "tag").agg(F.collect_list(F.struct("start", "length")).alias("runs"))  # of one document: bounded by its own length
     keyed = src.withColumn("__id", F.coalesce("doc_id", F.lit(-(1 << 63))))
     joined = keyed.join(spans.select(F.col("doc_id").alias("__id"), "tag", "runs"), ["__id", "tag"], "left").select("doc_id", "text", "runs")

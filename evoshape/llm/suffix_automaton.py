@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 
-from evoshape.llm.textops import null_safe_texts
+from evoshape.llm.textops import null_safe_texts, released
 
 #: Words of one reference shard; an automaton has at most twice as many states.
 SHARD_WORDS = 200_000
@@ -63,6 +63,46 @@ class SuffixAutomaton:
         return out
 
 
+class FirstOccurrences(SuffixAutomaton):
+    """An automaton whose states know where their factors end first; sequences come in the order of their places."""
+
+    def __init__(self):
+        super().__init__()
+        self.first = [0]
+
+    def _split(self, p: int, q: int, w) -> int:
+        self.first.append(self.first[q])
+        return super()._split(p, q, w)
+
+    def scan(self, words: list, doc: int, start: int, k: int) -> list[int]:
+        """Adds a sequence that starts at a place of a document; the ends of its windows of k words that occur first at another place."""
+        nxt, link, length, first = self.next, self.link, self.length, self.first
+        out, last, place = [], 0, (doc << 40) + start
+        for e, w in enumerate(words, 1):
+            q = nxt[last].get(w)
+            if q is not None:  # the sequence so far is known
+                last = s = q if length[q] == e else self._split(last, q, w)
+            else:
+                new, p = len(length), last
+                nxt.append({})
+                length.append(e)
+                link.append(0)
+                first.append(place + e)
+                while p >= 0 and w not in nxt[p]:
+                    nxt[p][w] = new
+                    p = link[p]
+                if p >= 0:
+                    q = nxt[p][w]
+                    link[new] = q if length[q] == length[p] + 1 else self._split(p, q, w)
+                last, s = new, link[new]
+            if length[s] >= k:
+                while length[link[s]] >= k:  # to the state of the window itself
+                    s = link[s]
+                if first[s] != place + e:
+                    out.append(e)
+        return out
+
+
 def covered(statistics: list[int], at_least: int) -> list[tuple[int, int]]:
     """Maximal spans [start, end) of words that lie in a match of the length or longer."""
     out: list[list[int]] = []
@@ -98,7 +138,9 @@ def remove_reference_spans(docs: DataFrame, reference: DataFrame, at_least: int
 
     Every word inside a run of ``at_least`` or more words that some reference text holds is removed. The reference is
     read to the driver shard by shard and each shard's automaton is broadcast; a reference of more than
-    ``shard_words * most_shards`` words is refused, as it has to be of bounded size. Null texts have no words.
+    ``shard_words * most_shards`` words is refused, as it has to be of bounded size. Null texts, of documents and of
+    the reference, have no words; an empty reference removes nothing; repeated rows repeat; an empty table gives no
+    rows; other columns of ``docs`` stay behind, so none can clash.
     """
     spark = docs.sparkSession
     words = (bytes(r[0] or "", "utf-8").split() for r in reference.select(reference[ref_col].cast("string")).toLocalIterator())
@@ -129,4 +171,4 @@ def remove_reference_spans(docs: DataFrame, reference: DataFrame, at_least: int
             kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(spans, kind), pa.array(kept, pa.string())], ["doc_id", "n_words", "spans", "text"])
 
-    return docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text")).mapInArrow(run, "doc_id long, n_words long, spans array<struct<start:long,end:long>>, text string")
+    return docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text")).mapInArrow(lambda b: released(run(b)), "doc_id long, n_words long, spans array<struct<start:long,end:long>>, text string")

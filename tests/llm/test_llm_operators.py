@@ -148,6 +148,29 @@ def test_automaton():
         assert a.matching(text) == want
 
 
+@pytest.mark.parametrize("k", [1, 3, 4])
+def test_first_occurrences(k):
+    """The growing automaton alone finds every window that starts earlier, over documents and within one."""
+    r = np.random.default_rng(8)
+    for _ in range(30):
+        seqs = [r.integers(0, 3, int(r.integers(1, 30))).tolist() for _ in range(5)]
+        a, seen = suffix_automaton.FirstOccurrences(), {}
+        for doc, s in enumerate(seqs):
+            got = a.scan(s, doc, 0, k)
+            want = [e for e in range(k, len(s) + 1) if seen.setdefault(tuple(s[e - k : e]), (doc, e)) != (doc, e)]
+            assert got == want
+        again = suffix_automaton.FirstOccurrences()
+        assert again.scan(seqs[0], 0, 0, k) == again.scan(seqs[0], 0, 0, k)  # a repeated row does not repeat itself
+
+
+def test_substring_dedup_across_blocks(spark):
+    """One document for each partition: no block sees two, so all comes from the shards' automata."""
+    passage = " ".join(f"p{x}" for x in range(50))
+    texts = [f"{' '.join(f'a{k}_{x}' for x in range(30))} {passage} tail{k}" for k in range(8)]
+    rows = substring_dedup.removed_windows(docs(spark, texts).repartition(8, "doc_id")).collect()
+    assert {x["doc_id"]: (x["n_words"], x["n_removed"], x["kept_sha256"]) for x in rows} == brute_windows(texts)
+
+
 def test_reference_spans(spark):
     passage = " ".join(f"p{k}" for k in range(25))
     ref = spark.createDataFrame([(1, passage), (2, None)], "item_id long, text string")
