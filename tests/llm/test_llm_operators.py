@@ -525,6 +525,49 @@ def test_nearest(spark):
     assert nearest.nearest(spark.createDataFrame([], "vec_id long, embedding array<double>, rank int")).count() == 0
 
 
+def brute_nearest(ids, x, every=100, k=10):
+    out = {}
+    for q in sorted({i for i in ids if i % every == 0}):
+        own = min((x[n].tobytes(), n) for n, i in enumerate(ids) if i == q)[1]
+        d = np.sqrt(((x - x[own]) ** 2).sum(1))
+        best = {}
+        for n, i in enumerate(ids):
+            if i != q:
+                best[i] = min(best.get(i, np.inf), d[n])
+        out |= {(q, r + 1): (i, s) for r, (s, i) in enumerate(sorted((s, i) for i, s in best.items())[:k])}
+    return out
+
+
+def test_nearest_with_common_vectors_and_repeated_ids(spark):
+    """A vector that most rows share, ids on two vectors, and whole repeated rows."""
+    r = np.random.default_rng(15)
+    ids = list(range(700)) + [100, 100, 333, 334, 334]
+    x = r.normal(size=(len(ids), 8))
+    x[50:500] = x[50]
+    x[-1] = x[-2]
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in zip(ids, x)], "vec_id long, embedding array<double>").repartition(5)
+    got = {(g["query_id"], g["rank"]): (g["vec_id"], g["score"]) for g in nearest.nearest(table).collect()}
+    assert got == brute_nearest(ids, x)
+
+
+@pytest.mark.parametrize("clusters", [0, 60])
+def test_windows_of_the_curves_reach_the_recall(spark, monkeypatch, clusters):
+    """Narrow windows suffice where vectors lie in clusters; where they fill the space, windows widen."""
+    monkeypatch.setattr(nearest, "LEAST_REACH", 16)
+    r = np.random.default_rng(16)
+    n = 3000
+    x = r.normal(size=(n, 32))
+    if clusters:
+        x = r.normal(size=(clusters, 32))[r.integers(0, clusters, n)] + 0.01 * x
+    fitted = []
+    monkeypatch.setattr(nearest, "fit_reach", lambda *a, f=nearest.fit_reach: fitted.append(f(*a)) or fitted[-1])
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {(g["query_id"], g["vec_id"], g["score"]) for g in nearest.nearest(table, every=20).collect()}
+    want = {(q, i, s) for (q, _), (i, s) in brute_nearest(list(range(n)), x, every=20).items()}
+    assert len(got & want) >= 0.9 * len(want)
+    assert fitted[0][0] * fitted[0][1] < (400 if clusters else n)
+
+
 def test_hilbert_curve_is_one_path():
     n, bits = 2, 4
     cells = np.array([(a, b) for a in range(16) for b in range(16)])
