@@ -1,9 +1,11 @@
 """Personal data: exact base patterns, and a linear-chain conditional random field that adds spans.
 
 Base patterns decide by rule.  The field labels words by their shape and their neighbours' shapes, is trained
-here from a small labelled table (``TRAINING``, or the caller's), and is decoded by Viterbi over padded numpy
-batches.  Only stretches near a word with a digit or an ``@`` are decoded: everywhere else each word's only
-admissible label is O, by construction of the label set (all four kinds hold a digit or an @).
+here from a small labelled table (``training_table``, or the caller's), and is decoded by Viterbi over padded numpy
+batches.  It adds spans of the base kinds that the patterns leave out (local phone numbers, card numbers with a wrong
+check digit, ...) and a kind of its own, ``secret`` (keys, tokens, passwords).  Only stretches near a word with a
+digit or an ``@`` are decoded: everywhere else each word's only admissible label is O, by construction of the label
+set (all kinds hold a digit or an @).
 """
 
 from __future__ import annotations
@@ -17,7 +19,7 @@ import pyarrow as pa
 import pyarrow.compute
 from pyspark.sql import DataFrame
 
-from evoshape.llm.textops import blocks, utf8
+from evoshape.llm.textops import blocks, released, utf8
 
 KINDS = ("email", "ip", "card", "phone")
 
@@ -70,7 +72,9 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
 
 # -- the field -------------------------------------------------------------------------------------
 
-LABELS = ("O", *KINDS)
+#: What the field may find: the base kinds and secrets.
+FOUND = (*KINDS, "secret")
+LABELS = ("O", *FOUND)
 #: Words decoded on each side of a word with a digit or an @.
 REACH = 3
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -88,7 +92,7 @@ def shape(word: str) -> str:
     return "".join(out)
 
 
-@functools.lru_cache(maxsize=200_000)
+@functools.lru_cache(maxsize=50_000)
 def _features(word: str) -> tuple[int, ...]:
     s = shape(word)
     n = sum("0" <= c <= "9" for c in word)
@@ -113,14 +117,25 @@ def training_table(n: int = 1200, seed: int = 7) -> list[tuple[list[str], list[s
     r = np.random.default_rng(seed)
     digits = lambda k: "".join(map(str, r.integers(0, 10, k)))
     letters = lambda k: "".join(r.choice(list("abcdefghiklmnoprstuvw"), k))
+    hexes = lambda k: "".join(r.choice(list("0123456789abcdef"), k))
     plain = lambda: letters(int(r.integers(2, 11)))
 
     def card() -> str:
-        body = str(r.integers(3, 7)) + digits(14)
-        return next(body + str(c) for c in range(10) if luhn(body + str(c)))
+        body = digits(15)
+        return body + digits(1) if r.random() < 0.5 else next(body + str(c) for c in range(10) if luhn(body + str(c)))  # mistyped ones count too
+
+    def secret() -> str:
+        value = hexes(int(r.choice([32, 40, 64]))) if r.random() < 0.5 else letters(4) + digits(4) + letters(6).upper() + digits(2) + letters(4)
+        name = str(r.choice(["token", "password", "secret", "api_key", "apikey", "passwd", "access_key"]))
+        name = name.upper() if r.random() < 0.2 else name
+        if r.random() < 0.2:
+            return f"AKIA{letters(4).upper()}{digits(2)}{letters(6).upper()}{digits(4)}"
+        return str(r.choice([f'{name} = "{value}"', f"{name} = {value}", f'{name}="{value}"', f"{name}={value}", f"{name}: {value}"]))
 
     def private() -> tuple[str, str]:
-        k = int(r.integers(0, 4))
+        k = int(r.integers(0, 5))
+        if k == 4:
+            return "secret", secret()
         if k == 0:
             return "email", f"{letters(4)}.{digits(2)}@{letters(5)}{digits(1)}.example.com"
         if k == 1:
@@ -134,8 +149,8 @@ def training_table(n: int = 1200, seed: int = 7) -> list[tuple[list[str], list[s
     def harmless() -> str:
         k = int(r.integers(0, 9))
         return [
-            digits(int(r.integers(1, 8))), f"{digits(2)}.{digits(2)}", f"{digits(4)}-{digits(2)}-{digits(2)}", f"{digits(1)}.{digits(1)}.{digits(1)}", f"{letters(3)}{digits(3)}",
-            f"AKIA{letters(4).upper()}{digits(2)}{letters(6).upper()}", f"password={letters(3)}{digits(3)}{letters(2)}", f"{digits(1)},{digits(3)}", f"@{letters(6)}",
+            digits(int(r.integers(1, 14))), f"{digits(2)}.{digits(2)}", f"{digits(4)}-{digits(2)}-{digits(2)}", f"{digits(1)}.{digits(1)}.{digits(1)}", f"{letters(3)}{digits(3)}",
+            f"commit {hexes(40)}", f"count = {digits(2)}", f"{digits(1)},{digits(3)}", f"@{letters(6)}",
         ][k]
 
     out = []
@@ -146,13 +161,14 @@ def training_table(n: int = 1200, seed: int = 7) -> list[tuple[list[str], list[s
             if x < 0.45:
                 kind, s = private()
                 new = s.split(" ")
-                if r.random() < 0.15:
-                    new[-1] += str(r.choice([".", ","]))
+                if r.random() < 0.2:
+                    new[-1] += str(r.choice(list(".,;!?#*%"))) * int(r.integers(1, 4))
                 words += new
-                labels += [kind] * len(new)
+                labels += [kind] * len(new) if kind != "secret" else ["O"] * (len(new) - 1) + [kind]
             elif x < 0.8:
-                words.append(harmless())
-                labels.append("O")
+                new = harmless().split(" ")
+                words += new
+                labels += ["O"] * len(new)
             for _ in range(int(r.integers(1, 5))):
                 w = plain()
                 words.append(w.capitalize() if r.random() < 0.2 else w)
@@ -234,7 +250,7 @@ def default_field() -> ChainField:
     return ChainField().fit(training_table())
 
 
-_EDGE = ".,;:!?\"'"
+_EDGE = ".,;:!?\"'#*%&$|"
 
 
 def added_spans(text: str, base: list[tuple[str, int, int]], field: ChainField) -> list[tuple[str, int, int]]:
@@ -261,7 +277,7 @@ def _stretches(text: str) -> list[list[tuple[int, int]]]:
 
 
 def _plausible(kind: str, s: str) -> bool:
-    """What a span must satisfy whatever the field says: four parts of at most 255, a right check digit, enough digits."""
+    """What a span must satisfy whatever the field says: four parts of at most 255, enough digits and nothing else in a card, a long enough secret."""
     d = _digits(s)
     if kind == "email":
         return bool(re.fullmatch(r"[^@]+@[^@]+\.[^@]+", s))
@@ -269,7 +285,9 @@ def _plausible(kind: str, s: str) -> bool:
         m = _IP.fullmatch(s)
         return bool(m) and all(len(p.lstrip("0")) < 4 and int(p) <= 255 for p in s.split("."))
     if kind == "card":
-        return 13 <= len(d) <= 19 and luhn(d)
+        return len(d) + s.count(" ") + s.count("-") == len(s) and (13 <= len(d) <= 19 and luhn(d) or 16 <= len(d) <= 19)
+    if kind == "secret":
+        return len(s) >= 8 and bool(d)
     return 8 <= len(d) <= 15 and len(d) < len(s)
 
 
@@ -314,14 +332,15 @@ def _spans_of(raw: np.ndarray, off: np.ndarray, field: ChainField):
         base[k] = base_spans(texts[k])
     more = added_batch([(texts[k], base[k]) for k in found.tolist()], field)
     for k, extra in zip(found.tolist(), more):
-        every[k] = sorted({*base[k], *extra}, key=lambda x: (KINDS.index(x[0]), x[1], x[2]))
+        every[k] = sorted({*base[k], *extra}, key=lambda x: (FOUND.index(x[0]), x[1], x[2]))
     return base, every, texts
 
 
 def find_spans(docs: DataFrame, field: ChainField | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Per row: doc_id, counts of base spans by kind, base_sha256, and all spans. One pass, no shuffle.
+    """Per row: doc_id, counts of base spans by kind, base_sha256, all spans of the base kinds, secrets, n_spans. One pass, no shuffle.
 
-    Null and empty texts have no spans: counts 0, digest of the empty string, spans ''. Repeated rows repeat.
+    secrets: the spans of that kind, which only the field finds; n_spans: all spans, secrets too. Null and empty texts
+    have no spans: counts 0, digest of the empty string, spans ''. Repeated rows repeat; an empty table gives no rows.
     """
     field = field or default_field()
     sha = hashlib.sha256
@@ -332,18 +351,22 @@ def find_spans(docs: DataFrame, field: ChainField | None = None, id_col: str = "
             for i, j in blocks(off):
                 base, every, _ = _spans_of(raw[off[i] : off[j]], off[i : j + 1] - off[i], field)
                 counts = [pa.array([sum(s[0] == kind for s in x) for x in base], pa.int64()) for kind in KINDS]
-                yield pa.RecordBatch.from_arrays(
-                    [b.column(0).slice(i, j - i), *counts, pa.array([sha(_joined(x).encode()).hexdigest() for x in base]), pa.array([_joined(x) for x in every])],
-                    ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256", "spans"],
-                )
+                of_base = [[x for x in spans if x[0] in KINDS] for spans in every]
+                secrets = [[x for x in spans if x[0] not in KINDS] for spans in every]
+                texts = [pa.array([sha(_joined(x).encode()).hexdigest() for x in base], pa.string()), *(pa.array([_joined(x) for x in y], pa.string()) for y in (of_base, secrets))]
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), *counts, *texts, pa.array([len(x) for x in every], pa.int64())], ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256", "spans", "secrets", "n_spans"])
 
     return docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text")).mapInArrow(
-        run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
+        lambda b: released(run(b)), "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, secrets string, n_spans long"
     )
 
 
 def mask(docs: DataFrame, field: ChainField | None = None, text_col: str = "text") -> DataFrame:
-    """``docs`` with every span of the text replaced by its kind in angle brackets; all other columns and rows as they are. A null text stays null."""
+    """``docs`` with every span of the text replaced by its kind in angle brackets; all other columns and rows as they are.
+
+    Of spans that overlap, the first to start hides its whole stretch, then what sticks out of the next one goes too,
+    without a mark of its own. A null text stays null; repeated rows repeat; an empty table gives no rows.
+    """
     field = field or default_field()
     at = docs.columns.index(text_col)
 
@@ -352,8 +375,6 @@ def mask(docs: DataFrame, field: ChainField | None = None, text_col: str = "text
         for kind, s, e in sorted(spans, key=lambda x: (x[1], -x[2])):
             if s >= end:
                 out += [text[end:s], f"<{kind}>"]
-            elif e > end:  # overlaps the span before
-                pass
             end = max(end, e)
         return "".join([*out, text[end:]])
 
@@ -372,4 +393,4 @@ def mask(docs: DataFrame, field: ChainField | None = None, text_col: str = "text
                 b = b.set_column(at, b.schema.field(at), col)
             yield b
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lambda b: released(run(b)), docs.schema)

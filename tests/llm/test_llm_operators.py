@@ -327,6 +327,52 @@ def test_chain_field_held_out():
     assert np.mean(right) > 0.98
 
 
+def test_decoding_equals_exhaustive_search():
+    """Viterbi against all label sequences of short runs, for a field with random weights."""
+    from itertools import product
+
+    r = np.random.default_rng(4)
+    field = pii.ChainField()
+    field.unary, field.trans = r.normal(size=field.unary.shape), r.normal(size=field.trans.shape)
+    runs = [["a1", "b@c"], ["x", "12", "y"], ["9", "8", "7", "word"], ["+1"]]
+    for run, y in zip(runs, field.decode(runs)):
+        score = field.unary[pii._position_features(run)].sum(1)
+        allowed = [range(len(pii.LABELS)) if any(c.isdigit() or c == "@" for c in w) else [0] for w in run]
+        value = lambda seq: sum(score[t, a] for t, a in enumerate(seq)) + sum(field.trans[a, b] for a, b in zip(seq, seq[1:]))
+        assert tuple(y) == max(product(*allowed), key=value)
+
+
+def test_added_spans_held_out():
+    """Precision and recall of whole spans that no base pattern finds, on held-out lines."""
+    right = found = there = 0
+    for words, labels in pii.training_table(800, seed=4321):
+        text = " ".join(words)
+        starts = np.cumsum([0] + [len(w) + 1 for w in words])
+        base = pii.base_spans(text)
+        want, k = [], 0
+        while k < len(words):
+            n = k
+            while n + 1 < len(words) and labels[n + 1] == labels[k]:
+                n += 1
+            if labels[k] != "O":
+                want.append((labels[k], int(starts[k]), int(starts[n] + len(words[n]))))
+            k = n + 1
+        want = [x for x in want if not any(x[1] < b[2] and b[1] < x[2] for b in base)]
+        got = pii.added_spans(text, base, pii.default_field())
+        right += sum(any(g[0] == x[0] and x[1] <= g[1] and g[2] <= x[2] for x in want) for g in got)
+        found, there = found + len(got), there + len(want)
+    assert there > 200 and right / found > 0.97 and right / there > 0.9
+
+
+def test_secrets_and_mistyped_cards(spark):
+    texts = ['set token = "04dbebab91ab85687d33eeaaf9ac699e1188f962" there', "number 9807915762804491 was his", "commit 04dbebab91ab85687d33eeaaf9ac699e1188f962 fixed it", "in 2024 there were 31,415 of 27 kinds"]
+    rows = {x["doc_id"]: x for x in pii.find_spans(docs(spark, texts)).collect()}
+    assert rows[0]["secrets"] == "secret:13:53" and rows[0]["n_spans"] == 1 and rows[1]["spans"] == "card:7:23"
+    assert rows[2]["n_spans"] == rows[3]["n_spans"] == 0
+    hidden = {x["doc_id"]: x["text"] for x in pii.mask(docs(spark, texts)).collect()}
+    assert hidden[0] == 'set token = "<secret>" there' and hidden[1] == "number <card> was his" and hidden[3] == texts[3]
+
+
 # -- 8: exact copies -------------------------------------------------------------------------------
 
 
