@@ -289,6 +289,18 @@ def test_urls(spark):
     assert url_filter.judge(pages.limit(0), rules).count() == 0
 
 
+def test_labels_reach_unlabelled_templates(spark):
+    """By rules alone: an unlabelled branch goes by its similar siblings, one beside a contradicting sibling by the host, and a host without labels stays."""
+    urls = [f"http://a.org/es/{k}" for k in range(40)] + ["http://a.org/fr/7", "http://a.org/", "http://b.test/es/7"]
+    urls += [f"http://c.org/es/{k}" for k in range(20)] + [f"http://c.org/ok/{k}" for k in range(60)] + ["http://c.org/fr/7", "http://c.org/es7"]
+    pages = spark.createDataFrame([(k, u) for k, u in enumerate(urls)], "page_id long, url string")
+    rules = [("org", "/es/", "block"), ("org", "/ok/", "allow")]
+    got = {urls[r["page_id"]]: (r["rule"], r["verdict"]) for r in url_filter.judge(pages, rules).collect()}
+    assert got["http://a.org/fr/7"] == got["http://a.org/"] == (None, "block")
+    assert got["http://b.test/es/7"] == got["http://c.org/fr/7"] == got["http://c.org/es7"] == (None, "allow")
+    assert got["http://c.org/es/3"] == ("org/es/", "block")
+
+
 # -- 7: personal data ------------------------------------------------------------------------------
 
 
