@@ -1,8 +1,8 @@
 """Packing by multiway differencing.
 
 Every document's ids, with the separator behind them, are cut into full windows and a tail; the tail is cut into
-pieces of at most ``PIECE`` ids.  Full pieces are sequences by themselves.  The others are dealt by hash into
-blocks, and in each block a Karmarkar-Karp differencing over W windows merges the two partial partitions of
+pieces of at most ``PIECE`` ids.  Full pieces are sequences by themselves and go nowhere.  The others are dealt by
+row into blocks, whatever they hold, and in each block a Karmarkar-Karp differencing over W windows merges the two partial partitions of
 largest imbalance, heaviest windows of one against lightest of the other, until one partition is left.  W starts
 at the least number that could hold the block and rises whenever a window exceeds the capacity.
 """
@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 
 from evoshape.llm.bpe import ordinary_ids, text_blocks
 from evoshape.llm.shared import settle
+from evoshape.llm.textops import released
 
 CAPACITY = 1024
 PIECE = 256
@@ -29,49 +30,41 @@ PIECE_FIELDS = "doc_id long, start long, length long, ids_crc32 long, doc_tokens
 
 
 def differencing(sizes: np.ndarray, windows: int) -> np.ndarray:
-    """Window of each item, by Karmarkar-Karp differencing over the given number of windows."""
+    """Window of each item, by Karmarkar-Karp differencing over the given number of windows. A partial partition holds only the windows that it uses."""
     n = len(sizes)
     if n == 0 or windows <= 1:
         return np.zeros(n, np.int64)
     left, right = np.full(2 * n * 1, -1, np.int64), np.full(2 * n * 1, -1, np.int64)
     joined = n
-    heap: list = []
-    for k in range(n):
-        sums, tree = np.zeros(windows, np.int64), np.full(windows, -1, np.int64)
-        sums[0], tree[0] = sizes[k], k
-        heap.append((-int(sizes[k]), k, sums, tree, 1))
+    heap = [(-int(size), k, np.array([size], np.int64), np.array([k], np.int64)) for k, size in enumerate(sizes)]
     heapq.heapify(heap)
     tick = n
     while len(heap) > 1:
-        _, _, a, ta, na = heapq.heappop(heap)
-        _, _, b, tb, nb = heapq.heappop(heap)
-        # only the first na (nb) windows are in use, sorted by falling sum
-        if na + nb <= windows:
-            at = slice(windows - nb, windows)
-            sums, tree = a.copy(), ta.copy()
-            sums[at], tree[at] = b[:nb], tb[:nb]
+        _, _, a, ta = heapq.heappop(heap)
+        _, _, b, tb = heapq.heappop(heap)
+        # windows stand by falling sum; the heaviest of one meet the lightest of the other, unused ones first of all
+        over = len(a) + len(b) - windows
+        if over <= 0:
+            sums, tree = np.concatenate([a, b]), np.concatenate([ta, tb])
         else:
-            sums, other = a + b[::-1], tb[::-1]
-            tree = np.where(ta < 0, other, ta)
-            both = np.flatnonzero((ta >= 0) & (other >= 0))
-            ids = np.arange(joined, joined + len(both))
-            if joined + len(both) > len(left):
-                left = np.concatenate([left, np.full(len(left), -1, np.int64)])
-                right = np.concatenate([right, np.full(len(right), -1, np.int64)])
-            left[ids], right[ids] = ta[both], other[both]
-            tree[both] = ids
-            joined += len(both)
+            ids = np.arange(joined, joined + over)
+            if joined + over > len(left):
+                left = np.concatenate([left, np.full(max(len(left), over), -1, np.int64)])
+                right = np.concatenate([right, np.full(max(len(right), over), -1, np.int64)])
+            alone, met = len(a) - over, len(b) - over  # a's last windows meet b's last, in opposite orders
+            left[ids], right[ids] = ta[alone:], tb[met:][::-1]
+            joined += over
+            sums = np.concatenate([a[:alone], b[:met], a[alone:] + b[met:][::-1]])
+            tree = np.concatenate([ta[:alone], tb[:met], ids])
         order = np.argsort(-sums, kind="stable")
         sums, tree = sums[order], tree[order]
-        used = int((tree >= 0).sum())
-        # unused windows have sum 0 and stand last; keep them behind windows in use
-        low = int(sums[-1]) if used == windows else 0
-        heapq.heappush(heap, (-(int(sums[0]) - low), tick, sums, tree, used))
+        low = int(sums[-1]) if len(sums) == windows else 0
+        heapq.heappush(heap, (low - int(sums[0]), tick, sums, tree))
         tick += 1
     tree = heap[0][3]
     out = np.zeros(n, np.int64)
-    for w in range(windows):
-        todo = [int(tree[w])] if tree[w] >= 0 else []
+    for w in range(len(tree)):
+        todo = [int(tree[w])]
         while todo:
             x = todo.pop()
             if x < n:
@@ -122,7 +115,7 @@ def token_pieces(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: s
                 arrays = [pa.array(c, pa.int64()) for c in cols[:5]] + ([pa.array(cols[5], pa.binary())] if with_ids else [])
                 yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "start", "length", "ids_crc32", "doc_tokens"] + ["ids"] * with_ids)
 
-    return docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text")).mapInArrow(run, PIECE_FIELDS + ", ids binary" * with_ids)
+    return docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text")).mapInArrow(lambda b: released(run(b)), PIECE_FIELDS + ", ids binary" * with_ids)
 
 
 def pack_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
@@ -130,35 +123,36 @@ def pack_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col:
 
     A null text is an empty one: its document is the separator alone. Rows that repeat a doc_id are packed as
     separate documents with equal ids. sequence_id is unique, not gapless: the number of the block, then a number
-    in it. An empty table gives no rows.
+    in it; sequences of one full piece are numbered apart. An empty table gives no rows.
     """
     pieces = settle(token_pieces(docs, path, id_col, text_col, with_ids=with_ids))
-    loose = pieces.filter(F.col("length") < CAPACITY).count()
-    n_blocks = max(1, -(-loose // BLOCK))
+    loose = pieces.filter(F.col("length") < CAPACITY)
+    n_blocks = max(1, -(-loose.count() // BLOCK))
     names = [*pieces.columns, "sequence_id", "offset"]
 
     def run(table: pa.Table) -> pa.Table:
         block = table.column("block")[0].as_py()
         table = table.drop_columns(["block"]).sort_by([("doc_id", "ascending"), ("start", "ascending"), ("ids_crc32", "ascending")])
         size = table.column("length").to_numpy()
-        seq, off = np.zeros(len(size), np.int64), np.zeros(len(size), np.int64)
-        small = np.flatnonzero(size < CAPACITY)
-        window = pack(size[small])
-        seq[small] = window
+        window, off = pack(size), np.zeros(len(size), np.int64)
         order = np.argsort(window, kind="stable")
-        run_sum = np.cumsum(size[small][order]) - size[small][order]
-        first = np.concatenate([[True], np.diff(window[order]) > 0]) if len(order) else np.zeros(0, bool)
-        off[small[order]] = run_sum - np.maximum.accumulate(np.where(first, run_sum, 0))
-        full = np.flatnonzero(size == CAPACITY)
-        seq[full] = np.arange(len(full)) + (int(window.max()) + 1 if len(window) else 0)
-        return pa.Table.from_arrays([*table.columns, pa.array((block << 32) | seq), pa.array(off)], names=names)
+        run_sum = np.cumsum(size[order]) - size[order]
+        first = np.concatenate([[True], np.diff(window[order]) > 0])
+        off[order] = run_sum - np.maximum.accumulate(np.where(first, run_sum, 0))
+        return pa.Table.from_arrays([*table.columns, pa.array((block << 32) | window), pa.array(off)], names=names)
 
     schema = PIECE_FIELDS + ", ids binary" * with_ids + ", sequence_id long, offset long"
-    return pieces.withColumn("block", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32"), F.lit(n_blocks))).groupBy("block").applyInArrow(run, schema)
+    row = F.monotonically_increasing_id()  # of written rows
+    packed = loose.withColumn("block", F.pmod(F.xxhash64(row), F.lit(n_blocks))).groupBy("block").applyInArrow(run, schema)
+    full = pieces.filter(F.col("length") == CAPACITY).select("*", (F.lit(1 << 62) + row).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
+    return packed.unionByName(full)
 
 
 def sequences(docs: DataFrame, path: str, pad: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The packed sequences themselves: sequence_id, ids (array<int>), n_tokens. Shorter ones are padded to the capacity unless their length is a power of two."""
+    """The packed sequences themselves: sequence_id, ids (array<int>), n_tokens. Shorter ones are padded to the capacity unless their length is a power of two.
+
+    Null texts, repeated rows and empty tables are as in ``pack_documents``.
+    """
     rows = pack_documents(docs, path, id_col, text_col, with_ids=True).select("sequence_id", "offset", "ids")
 
     def run(table: pa.Table) -> pa.Table:

@@ -8,6 +8,7 @@ from collections import defaultdict
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from evoshape.llm import bpe, exact_dedup, jaccard_join, nearest, packing, pii, quality, sharding, substring_dedup, suffix_automaton, url_filter
 from evoshape.llm.textops import utf8
@@ -108,6 +109,25 @@ def test_differencing_is_even():
     assert packing.pack(np.array([1024, 1024, 1])).tolist() in ([0, 1, 2], [1, 0, 2], [2, 1, 0], [0, 2, 1], [1, 2, 0], [2, 0, 1])
 
 
+def test_differencing_is_bounded():
+    """Many equal pieces at once need no more than some words for each."""
+    import tracemalloc
+
+    tracemalloc.start()
+    w = packing.differencing(np.full(6000, 256), 1500)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert np.bincount(w).tolist() == [4] * 1500 and most < 40_000_000
+
+
+def test_packing_of_repeated_rows(spark):
+    """One document on every row: its pieces are dealt to blocks by row."""
+    d = spark.range(3000).select(F.lit(5).alias("doc_id"), F.lit("some words of one document").alias("text"))
+    rows = packing.pack_documents(d, BYTES).collect()
+    assert len(rows) == 3000 and len({r["sequence_id"] >> 32 for r in rows}) > 1
+    assert len({(r["sequence_id"], r["offset"]) for r in rows}) == 3000
+
+
 # -- 2: repeated passages --------------------------------------------------------------------------
 
 
