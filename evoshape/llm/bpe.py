@@ -22,7 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from evoshape.llm.textops import null_safe_texts
+from evoshape.llm.textops import null_safe_texts, released
 
 #: Words that a worker remembers; beyond that only those of the current batch stay. Bounds memory, never changes results.
 MEMO_WORDS = 500_000
@@ -357,7 +357,7 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
                 flat = np.concatenate(ids).astype("int32") if ids else np.zeros(0, "int32")
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(at, len(texts)), pa.ListArray.from_arrays(pa.array(off), pa.array(flat))], ["id", "ids"])
 
-    return docs.select(docs[id_col].alias("id"), docs[text_col].cast("string").alias("text")).mapInArrow(run, f"id {kind}, ids array<int>").withColumnRenamed("id", id_col)
+    return docs.select(docs[id_col].alias("id"), docs[text_col].cast("string").alias("text")).mapInArrow(lambda b: released(run(b)), f"id {kind}, ids array<int>").withColumnRenamed("id", id_col)
 
 
 def decode_ids(rows: DataFrame, path: str, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
@@ -379,7 +379,7 @@ def decode_ids(rows: DataFrame, path: str, id_col: str = "doc_id", ids_col: str
                     texts.append(raw.decode("utf-8", "replace"))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(texts, pa.string())], ["id", "text"])
 
-    return rows.select(rows[id_col].alias("id"), rows[ids_col].alias("ids")).mapInArrow(run, f"id {kind}, text string").withColumnRenamed("id", id_col)
+    return rows.select(rows[id_col].alias("id"), rows[ids_col].alias("ids")).mapInArrow(lambda b: released(run(b)), f"id {kind}, text string").withColumnRenamed("id", id_col)
 
 
 def token_digests(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -407,4 +407,4 @@ def token_digests(docs: DataFrame, path: str, id_col: str = "doc_id", text_col:
                         d.append(a[-1])
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(at, len(texts)), pa.array(n, pa.int64()), pa.array(a), pa.array(d)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text")).mapInArrow(lambda b: released(run(b)), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

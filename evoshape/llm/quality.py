@@ -16,7 +16,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from evoshape.llm.shared import settle
-from evoshape.llm.textops import Words, blocks, utf8, window_hashes
+from evoshape.llm.textops import Words, blocks, released, utf8, window_hashes
 
 STATS = (
     "log_words", "word_length", "upper", "digit", "symbol", "bang", "bar", "comma", "stop", "line", "high_bytes",
@@ -112,7 +112,7 @@ def statistics(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 yield pa.RecordBatch.from_arrays(cols + ([b.column(2).slice(i, j - i)] if carry else []), names)
 
     tail = f", row {src.schema['row'].dataType.simpleString()}" if carry else ""
-    return src.mapInArrow(run, f"doc_id long, {fields}{tail}")
+    return src.mapInArrow(lambda b: released(run(b)), f"doc_id long, {fields}{tail}")
 
 
 # -- trees, rules, lasso ---------------------------------------------------------------------------
@@ -238,12 +238,17 @@ def held_out(id_column: Column) -> Column:
     return F.crc32(id_column.cast("string").cast("binary")) % 5 == 0
 
 
-def fit(stats: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> RuleEnsemble:
-    """Fits on at most ``max_rows`` labelled rows outside the held-out fold, those with the smallest hash of their id."""
+def _chosen(labels: DataFrame, max_rows: int) -> DataFrame:
+    """(doc_id, quality) of at most ``max_rows`` labelled ids outside the held-out fold, those with the smallest hash of their id."""
     marked = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality")).filter("doc_id is not null and quality in (0, 1)")
-    chosen = marked.filter(~held_out(F.col("doc_id"))).dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
-    rows = stats.join(F.broadcast(chosen), "doc_id").select("doc_id", "quality", *STATS).toArrow()  # at most max_rows labels
-    order = np.argsort(rows.column("doc_id").to_numpy(), kind="stable")[: 2 * max_rows]
+    return marked.filter(~held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.max("quality").alias("quality")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
+
+
+def fit(stats: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> RuleEnsemble:
+    """Fits on at most ``max_rows`` labelled ids outside the held-out fold. Of rows that repeat an id, the one with the least statistics counts."""
+    rows = stats.join(F.broadcast(_chosen(labels, max_rows)), "doc_id").groupBy("doc_id").agg(F.min(F.struct(*STATS)).alias("x"), F.min("quality").alias("quality"))  # at most max_rows labels
+    rows = rows.select("doc_id", "quality", "x.*").toArrow()
+    order = np.argsort(rows.column("doc_id").to_numpy(), kind="stable")
     x = np.stack([rows.column(s).to_numpy()[order] for s in STATS], 1) if rows.num_rows else np.zeros((0, len(STATS)))
     return fit_rules(x, rows.column("quality").to_numpy()[order].astype(float))
 
@@ -257,7 +262,8 @@ def score_documents(docs: DataFrame, labels: DataFrame, threshold: float = 0.3,
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, max_rows: int = MAX_ROWS) -> DataFrame:
-    """The rows of ``docs`` with a score of at least the threshold, all columns unchanged. Statistics are made for each row anew beside its columns, so repeated ids cannot mix."""
-    model = fit(settle(statistics(docs)), labels, max_rows)
+    """The rows of ``docs`` with a score of at least the threshold, all columns unchanged. Statistics are made for each row anew beside its columns, so repeated ids cannot mix. Null and empty texts have a score like any other; an empty table gives no rows."""
+    named = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    model = fit(statistics(named.join(F.broadcast(_chosen(labels, max_rows).select("doc_id")), "doc_id", "left_semi")), labels, max_rows)
     full = statistics(docs, carry=docs.columns)
     return full.filter(model.column() >= threshold).select("row.*")

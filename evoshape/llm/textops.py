@@ -79,7 +79,7 @@ def utf8(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw, off - off[0]
 
 
-def blocks(offsets: np.ndarray, most: int = 2_000_000):
+def blocks(offsets: np.ndarray, most: int = 1_000_000):
     """Row ranges of at most some MB of text each; one longer text is a range of its own."""
     n, start = len(offsets) - 1, 0
     while start < n:
