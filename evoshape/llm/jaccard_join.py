@@ -5,16 +5,19 @@ union, so they differ in at most T = floor((a + b) / 7) shingles and b <= 4a/3 (
 
 1. Sketch.  In the size band of the larger set, every shingle falls by hash into one of C parts; a part's word is
    the XOR of its shingles' hashes.  A differing shingle changes one part, so among any T + 1 non-empty parts at
-   least one is untouched.  With one common order of parts, the first T + 1 non-empty parts of both sets hold a
-   common word: joining these prefixes loses no link.  Parts made of very common shingles alone stand last in the
-   order (any order is right; this one keeps groups small).
+   least one is untouched.  With one common order of words, the first T + 1 words of both sets hold a common one:
+   joining these prefixes loses no link.  Small sets have so many parts that each shingle is a part of its own.  A
+   set with fewer than T + 1 words has all of them in its prefix; two such sets could still miss each other, so they
+   share a word of their own.  Parts made of very common shingles alone stand last in the order (any order is
+   right; this one keeps groups small).
 2. Join.  Words travel in packed blocks, one row for each bucket and block of documents.  Copies of a set are one
    node, and within a block a word's nodes are linked to one of them before shuffling, so a word that a third of
    all rows hold sends one record a block.
 3. Filter and verify.  A parity sketch of some bits for each shingle bounds the difference of a pair from below; pairs within the bound
    are verified on their whole sets.
 4. Completion.  Where a word's nodes did not all link into one component, the pairs across components are
-   filtered and verified too: no link is lost, and no pairs are made within a component.
+   filtered and verified too: no link is lost, and no pairs are made within a component.  A word of many nodes is
+   cut into tiles, and each pair of tiles is a group of its own.
 """
 
 from __future__ import annotations
@@ -30,8 +33,9 @@ from evoshape.llm.textops import Words, blocks, mix, released, utf8, window_hash
 
 _U = np.uint64
 #: A shingle is common if, summed over the blocks that hold it twice, more than one in COMMON documents has it.
-#: There are at most COMMON times as many common shingles as a mean document has, at any input size.
 COMMON = 8000
+#: Bits of the fixed table of common shingles. A shingle that only shares a bit counts as common too: it is an order.
+COMMON_BITS = 1 << 24
 #: Shingles that are counted together; one that occurs once in as many is not seen as common.
 COUNTED = 2_000_000
 #: Records that one bucket of words should hold.
@@ -40,6 +44,8 @@ BUCKET_RECORDS = 500_000
 TABLE_BITS = 1 << 25
 #: Pairs of one set that one task verifies, on average.
 SLICE_PAIRS = 2000
+#: Nodes of a word that are compared within one group, on average.
+TILE = 512
 
 
 class Sets:
@@ -107,25 +113,25 @@ def band_of(size: np.ndarray) -> np.ndarray:
 
 
 def parts_of(band: np.ndarray) -> np.ndarray:
-    """Number of parts in a band: enough that the sets of the band fill more than their T + 1."""
-    low = 1 << (2 * band)
-    return np.where(low < 64, 1024, np.where(low < 256, 4 * low, 2 * low))
+    """Number of parts in a band: below 64 shingles one for each, above so many that sets fill more than their T + 1."""
+    low = np.int64(1) << (2 * band.astype(np.int64))
+    return np.where(low < 64, np.int64(1) << 33, np.where(low < 256, 4 * low, 2 * low))
 
 
-def prefix_words(s: Sets, common: np.ndarray, seed: int, num: int, den: int) -> tuple[np.ndarray, np.ndarray, bool]:
-    """(row, word) of the prefixes; True if some set has too few non-empty parts for its T + 1.
+def prefix_words(s: Sets, common: np.ndarray, num: int, den: int, parts=parts_of) -> tuple[np.ndarray, np.ndarray]:
+    """(row, word) of the prefixes. common: bits of the common shingles, or none.
 
     num / den is the threshold t: a link means a difference of at most (1 - t) / (1 + t) * (a + b).
     """
-    rows, words, lacking = [], [], False
+    rows, words = [], []
     largest = s.size * den // num  # of a set's partners
     own = band_of(s.size)
     high = 1 << (2 * (own + 1))  # beyond the band
     most = lambda other: ((den - num) * (s.size + other)) // (den + num)
     hot = np.zeros(len(s.value), bool)
     if len(common) and len(s.value):
-        at = np.minimum(np.searchsorted(common, s.value), len(common) - 1)
-        hot = common[at] == s.value
+        bit = (s.value & _U(COMMON_BITS - 1)).astype(np.int64)
+        hot = ((common[bit >> 5] >> (bit & 31).astype(np.uint32)) & np.uint32(1)).astype(bool)
     for step in (0, 1):
         band = own + step
         take = (s.size > 0) & ((step == 0) | (largest >= high))
@@ -134,8 +140,8 @@ def prefix_words(s: Sets, common: np.ndarray, seed: int, num: int, den: int) ->
         r, v, h = s.row[keep], s.value[keep], hot[keep]
         if not len(r):
             continue
-        salt = mix(_U(seed * 64 + 1) + band.astype(_U))
-        part = (mix(v ^ salt[r]) % parts_of(band)[r].astype(_U)).astype(np.int64)
+        salt = mix(_U(1) + band.astype(_U))
+        part = (mix(v ^ salt[r]) % parts(band)[r].astype(_U)).astype(np.int64)
         key = (r.astype(np.int64) << 33) | part
         order = np.argsort(key, kind="stable")
         key, v, h, r = key[order], v[order], h[order], r[order]
@@ -150,13 +156,13 @@ def prefix_words(s: Sets, common: np.ndarray, seed: int, num: int, den: int) ->
         r, word_key = r[order], word_key[order]
         count = np.bincount(r, minlength=len(s.size))
         rank = np.arange(len(r)) - (np.cumsum(count) - count)[r]
-        lacking |= bool((take & (count < limit + 1)).any())
         chosen = rank <= limit[r]
-        rows.append(r[chosen])
-        words.append(word_key[chosen])
+        lacking = np.flatnonzero(take & (count < limit + 1) & (count < s.size))  # with a word for each shingle, all words do
+        rows += [r[chosen], lacking]
+        words += [word_key[chosen], mix(~salt[lacking])]
     if not rows:
-        return np.zeros(0, np.int64), np.zeros(0, _U), lacking
-    return np.concatenate(rows), np.concatenate(words), lacking
+        return np.zeros(0, np.int64), np.zeros(0, _U)
+    return np.concatenate(rows), np.concatenate(words)
 
 
 def _runs(sorted_keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -217,8 +223,16 @@ def _node_pass(docs: DataFrame, k: int) -> DataFrame:
     return docs.mapInArrow(lambda b: released(run(b)), "doc_id long, node long, n long, parity binary, common binary, block_docs long")
 
 
+def _table(bits: DataFrame, size: int) -> np.ndarray:
+    """A table of ``size`` bits with those of the column ``bit`` set: a fixed size, however many rows."""
+    rows = bits.groupBy((F.col("bit") / 32).cast("long").alias("at")).agg(F.expr("bit_or(shiftleft(1L, cast(bit % 32 AS int)))").alias("bits")).toArrow()
+    out = np.zeros(size // 32, np.uint32)
+    out[rows.column("at").to_numpy()] = rows.column("bits").to_numpy().astype(np.uint32)
+    return out
+
+
 def _common_shingles(marked: DataFrame, all_docs: int) -> np.ndarray:
-    """Common shingles, sorted. Counts cover all documents; the list only sets the order of parts."""
+    """Bits of the common shingles. Counts cover all documents; the table only sets the order of parts."""
 
     def run(batches):
         for b in batches:
@@ -227,18 +241,18 @@ def _common_shingles(marked: DataFrame, all_docs: int) -> np.ndarray:
                 yield pa.RecordBatch.from_arrays([pa.array(value), pa.array(count)], ["value", "docs"])
 
     counted = marked.filter("common is not null").select("common").mapInArrow(lambda b: released(run(b)), "value long, docs long").groupBy("value").agg(F.sum("docs").alias("docs"))
-    return np.sort(counted.filter(F.col("docs") > max(16, all_docs // COMMON)).select("value").toArrow().column("value").to_numpy().view(_U))
+    return _table(counted.filter(F.col("docs") > max(16, all_docs // COMMON)).select(F.col("value").bitwiseAND(F.lit(COMMON_BITS - 1)).alias("bit")), COMMON_BITS)
 
 
-def _word_pass(docs: DataFrame, k: int, common: np.ndarray, seed: int, buckets: int, num: int, den: int) -> DataFrame:
-    """Packed records by bucket; bucket -1 holds the links made within a block, bucket -2 says that a set lacked parts."""
+def _word_pass(docs: DataFrame, k: int, common: np.ndarray, buckets: int, num: int, den: int) -> DataFrame:
+    """Packed records by bucket; bucket -1 holds the links made within a block."""
 
     def run(batches):
         for b in batches:
             raw, off = utf8(b.column(0))
             for i, j in blocks(off):
                 s = Sets(raw[off[i] : off[j]], off[i : j + 1] - off[i], k)
-                row, word, lacking = prefix_words(s, common, seed, num, den)
+                row, word = prefix_words(s, common, num, den)
                 lead_word, lead_node, w, a, m = _stars(word, s.node()[row])
                 bucket = (lead_word % _U(buckets)).astype(np.int64)
                 order = np.argsort(bucket, kind="stable")
@@ -249,21 +263,16 @@ def _word_pass(docs: DataFrame, k: int, common: np.ndarray, seed: int, buckets:
                 if len(w):
                     ids.append(-1)
                     blobs.append(np.stack([w.view(np.int64), a, m], 1).tobytes())
-                if lacking:
-                    ids.append(-2)
-                    blobs.append(b"")
                 yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(blobs, pa.binary())], ["bucket", "packed"])
 
     return docs.select("text").mapInArrow(lambda b: released(run(b)), "bucket long, packed binary")
 
 
 def _link_pass(records: DataFrame) -> DataFrame:
-    """Links (word, a, b) of the packed records, bucket by bucket. A row of zeros says that a set lacked parts."""
+    """Links (word, a, b) of the packed records, bucket by bucket."""
     names = ["word", "a", "b"]
 
     def links(bucket: int, blobs: list[bytes]):
-        if bucket == -2:
-            return pa.RecordBatch.from_arrays([pa.array([0], pa.int64())] * 3, names)
         if bucket == -1:
             x = np.frombuffer(b"".join(blobs), np.int64).reshape(-1, 3)
             return pa.RecordBatch.from_arrays([pa.array(x[:, c]) for c in range(3)], names)
@@ -288,15 +297,6 @@ def _link_pass(records: DataFrame) -> DataFrame:
     return records.repartition(spread).sortWithinPartitions("bucket").mapInArrow(lambda b: released(run(b)), "word long, a long, b long")
 
 
-def _bit_table(ids: DataFrame, column: str) -> np.ndarray:
-    """A table of TABLE_BITS bits with the hash of each id set, null as a value of its own: a fixed size, however many ids."""
-    bit = F.pmod(F.xxhash64(column), F.lit(TABLE_BITS))
-    rows = ids.select(bit.alias("bit")).groupBy((F.col("bit") / 32).cast("long").alias("at")).agg(F.expr("bit_or(shiftleft(1L, cast(bit % 32 AS int)))").alias("bits")).toArrow()
-    out = np.zeros(TABLE_BITS // 32, np.uint32)
-    out[rows.column("at").to_numpy()] = rows.column("bits").to_numpy().astype(np.uint32)
-    return out
-
-
 def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
     """The pairs (a, b) that link: parity sketches first, then the whole sets.
 
@@ -315,23 +315,19 @@ def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, num:
     close = settle(pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "pa", "pb").mapInArrow(lambda b: released(near(b)), "a long, b long"))
     wanted = close.select(F.explode(F.array("a", "b")).alias("node")).distinct()
     chosen = settle(nodes.join(wanted, "node").select("node", "doc_id"))
-    table = _bit_table(chosen, "doc_id")
+    table = _table(chosen.select(F.pmod(F.xxhash64("doc_id"), F.lit(TABLE_BITS)).alias("bit")), TABLE_BITS)  # a null id has a hash too
 
-    def thin(batches):
+    def to_sets(batches):
         for b in batches:
             bit = b.column("bit").to_numpy()
             ok = (table[bit >> 5] >> (bit & 31).astype(np.uint32)) & np.uint32(1)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], ["doc_id", "text"]).filter(pa.array(ok.astype(bool)))
-
-    def to_sets(batches):
-        for b in batches:
-            raw, off = utf8(b.column(1))
+            raw, off = utf8(b.column("text").filter(pa.array(ok.astype(bool))))
             for i, j in blocks(off):
                 s = Sets(raw[off[i] : off[j]], off[i : j + 1] - off[i], k)
                 yield pa.RecordBatch.from_arrays([pa.array(s.node()), pa.array([s.value[s.first[t] : s.first[t + 1]].tobytes() for t in range(j - i)], pa.binary())], ["node", "members"])
 
-    few = docs.select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(TABLE_BITS)).alias("bit")).mapInArrow(lambda b: released(thin(b)), "doc_id long, text string")
-    sets = settle(few.mapInArrow(lambda b: released(to_sets(b)), "node long, members binary").dropDuplicates(["node"]).join(chosen.select("node"), "node", "left_semi"))
+    every = docs.select("text", F.pmod(F.xxhash64("doc_id"), F.lit(TABLE_BITS)).alias("bit")).mapInArrow(lambda b: released(to_sets(b)), "node long, members binary")
+    sets = settle(every.dropDuplicates(["node"]).join(chosen.select("node"), "node", "left_semi"))
 
     # b's set travels once for each pair, a's once for each slice of its pairs; a popular a is dealt to several slices
     slices = close.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / F.lit(SLICE_PAIRS)).cast("int").alias("slices"))
@@ -386,17 +382,24 @@ def _across(members: DataFrame, labels: DataFrame, nodes: DataFrame, tried: Data
     if nearest:
         chosen = left.groupBy("node").agg(F.max_by("word", F.struct("nodes", "word")).alias("word"))
         left = left.join(chosen, ["node", "word"], "left_semi")
-    full = left.join(nodes.select("node", "n", "parity"), "node")
+    # a word of many nodes is cut into tiles; its groups are the pairs of tiles, and a node goes to those of its tile
+    tiles = F.ceil(F.col("nodes") / F.lit(TILE)).cast("int")
+    other = F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))
+    dealt = left.withColumn("tiles", tiles).withColumn("tile", F.pmod(F.xxhash64("node"), F.col("tiles")).cast("int")).select("*", other.alias("other"))
+    dealt = dealt.select("word", F.least("tile", "other").alias("low"), F.greatest("tile", "other").alias("high"), "tile", "node", "component")
+    full = dealt.join(nodes.select("node", "n", "parity"), "node")
 
     def pairs(batches):
         held: list = []
         name = None
 
         def made(rows):
-            node = np.array([r[1] for r in rows], np.int64)
-            comp = np.array([r[2] for r in rows], np.int64)
-            n = np.array([r[3] for r in rows], np.int64)
-            sketch = [np.frombuffer(r[4], _U) for r in rows]
+            node = np.array([r[4] for r in rows], np.int64)
+            comp = np.array([r[5] for r in rows], np.int64)
+            n = np.array([r[6] for r in rows], np.int64)
+            tile = np.array([r[3] for r in rows], np.int64)
+            one_tile = rows[0][1] == rows[0][2]
+            sketch = [np.frombuffer(r[7], _U) for r in rows]
             folded: dict[int, np.ndarray] = {}
             for i in range(len(rows) - 1):
                 # sorted by size: partners are a run
@@ -407,23 +410,24 @@ def _across(members: DataFrame, labels: DataFrame, nodes: DataFrame, tried: Data
                 if m not in folded:  # sketches grow with the size, so all partners have this length at least
                     folded = {m: np.stack([fold(x, m) if len(x) >= m else np.zeros(m, _U) for x in sketch])}
                 low = np.bitwise_count(folded[m][c] ^ sketch[i]).sum(1, dtype=np.int64)
-                ok = np.flatnonzero((comp[c] != comp[i]) & (low * (den + num) <= (den - num) * (n[c] + n[i]))) + i + 1
+                ok = np.flatnonzero((comp[c] != comp[i]) & (one_tile | (tile[c] != tile[i])) & (low * (den + num) <= (den - num) * (n[c] + n[i]))) + i + 1
                 if nearest and len(ok):
                     ok = ok[[int((low[ok - i - 1] / (n[ok] + n[i])).argmin())]]
                 if len(ok):
                     yield pa.RecordBatch.from_arrays([pa.array(np.minimum(node[i], node[ok])), pa.array(np.maximum(node[i], node[ok]))], ["a", "b"])
 
         for b in batches:
-            for r in zip(*(b.column(c).to_pylist() for c in range(5))):
-                if r[0] != name:
-                    if len({x[2] for x in held}) > 1:
+            for r in zip(*(b.column(c).to_pylist() for c in range(8))):
+                if r[:3] != name:
+                    if len({x[5] for x in held}) > 1:
                         yield from made(held)
-                    name, held = r[0], []
+                    name, held = r[:3], []
                 held.append(r)
-        if len({x[2] for x in held}) > 1:
+        if len({x[5] for x in held}) > 1:
             yield from made(held)
 
-    found = full.select("word", "node", "component", "n", "parity").repartition("word").sortWithinPartitions("word", "n", "node").mapInArrow(lambda b: released(pairs(b)), "a long, b long")
+    group = ["word", "low", "high"]
+    found = full.select(*group, "tile", "node", "component", "n", "parity").repartition(*group).sortWithinPartitions(*group, "n", "node").mapInArrow(lambda b: released(pairs(b)), "a long, b long")
     return found.distinct().join(tried, ["a", "b"], "left_anti")
 
 
@@ -443,12 +447,7 @@ def link_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     nodes = marked.filter("n > 0").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("parity").alias("parity"))
     nodes = settle(nodes)
     buckets = max(1, int(records * 0.4) // BUCKET_RECORDS + 1)
-    for seed in range(8):
-        links = settle(_link_pass(_word_pass(src, k, common, seed, buckets, num, den)))
-        if not links.filter("a = 0 AND b = 0").limit(1).count():
-            break
-    else:
-        raise RuntimeError("no seed fills the parts of every set")
+    links = settle(_link_pass(_word_pass(src, k, common, buckets, num, den)))
     pairs = settle(links.groupBy("a", "b").agg(F.count(F.lit(1)).alias("shared")))  # a < b: a word's leader is its least node
     # first each node with the leader it shares most words with, then what is still apart, then within words across components
     first = settle(pairs.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a")).select("a", "b"))
