@@ -45,8 +45,28 @@ def byte_alphabet() -> list[str]:
     return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
 
 
+# Fixed value: the split pattern of the public vocabulary with ends of words, as its file has it.
+_WORD_END_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+
+
+def family(spec: dict) -> str:
+    """``word``: lowered, split into words with an end mark, no decoder. ``byte``: bytes of the text as it is, with its decoder. Other files are refused."""
+    model, shown, cut, back = spec["model"], spec.get("normalizer"), spec.get("pre_tokenizer") or {}, spec.get("decoder")
+    if model["type"] != "BPE" or any(model.get(k) for k in ("byte_fallback", "ignore_merges", "continuing_subword_prefix", "unk_token", "dropout")):
+        raise ValueError("unsupported model")
+    if model.get("end_of_word_suffix"):
+        steps = [x["type"] for x in (shown or {}).get("normalizers", [])]
+        parts = cut.get("pretokenizers", [])
+        split = len(parts) == 2 and parts[0].get("pattern") == {"Regex": _WORD_END_SPLIT} and parts[0].get("invert") and parts[0].get("behavior") == "Removed" and parts[1]["type"] == "ByteLevel"
+        if steps == ["NFC", "Replace", "Lowercase"] and split and not parts[1]["add_prefix_space"] and not parts[1]["use_regex"] and back is None:
+            return "word"
+    elif shown is None and cut.get("type") == "ByteLevel" and not cut["add_prefix_space"] and cut["use_regex"] and (back or {}).get("type") == "ByteLevel":
+        return "byte"
+    raise ValueError("unsupported normalizer, pre-tokenizer or decoder")
+
+
 class TrieEncoder:
-    """Encodes pieces of text with a merge vocabulary read from a ``tokenizers`` JSON file."""
+    """Encodes pieces of text with a merge vocabulary read from a ``tokenizers`` JSON file of a known family."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -54,8 +74,7 @@ class TrieEncoder:
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
-        if model["type"] != "BPE" or model.get("byte_fallback") or model.get("ignore_merges") or model.get("continuing_subword_prefix"):
-            raise ValueError(f"unsupported model in {path}")
+        self.family = family(spec)
         self.suffix = model.get("end_of_word_suffix") or ""
         self.vocab: dict[str, int] = model["vocab"]
         self.token_of = {i: t for t, i in self.vocab.items()}
@@ -298,6 +317,8 @@ def _rank_encoding(path: str):
 
     with open(path, encoding="utf-8") as f:
         spec = json.load(f)
+    if family(spec) != "byte":
+        raise ValueError(f"not a byte-level vocabulary: {path}")
     back = {c: i for i, c in enumerate(byte_alphabet())}
     special = {t["content"]: t["id"] for t in spec["added_tokens"]}
     ranks = {bytes(back[c] for c in t): i for t, i in spec["model"]["vocab"].items() if t not in special}
@@ -326,6 +347,8 @@ def ordinary_ids(path: str, texts: list[str]):
 @functools.lru_cache(maxsize=2)
 def _digest_memo(path: str) -> Memo:
     e = encoder(path)
+    if e.family != "word":
+        raise ValueError(f"tokens of {path} are not joined by spaces when decoded")
     return Memo(e, lambda ids: (" ".join(map(str, ids)), " ".join([e.token_of[i] for i in ids])))
 
 
@@ -385,7 +408,9 @@ def decode_ids(rows: DataFrame, path: str, id_col: str = "doc_id", ids_col: str
 def token_digests(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: n_tokens, and SHA-256 of the decimal ids and of the decoded text. One pass, no shuffle.
 
-    Null text counts as empty (0 tokens, digests of the empty string). Duplicate ids give one row per input row.
+    For vocabularies of the ``word`` family, whose decoded text is the tokens joined by spaces; others are refused.
+    Null text counts as empty (0 tokens, digests of the empty string). Duplicate ids give one row per input row; an
+    empty table gives no rows; other columns stay behind, so none can clash.
     """
 
     def run(batches):

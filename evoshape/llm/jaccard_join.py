@@ -467,7 +467,7 @@ def link_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             tried = tried.unionByName(more)
     # names: the smallest id of each component
     named = nodes.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    names = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))
+    names = settle(named.groupBy("component").agg(F.min("doc_id").alias("component_id")))  # written, so that a large component's nodes can be split at the join
     by_node = named.select("node", "component").join(names, "component").select("node", "component_id")
     out = marked.select("doc_id", "node", "n").join(by_node.withColumnRenamed("node", "__node"), (F.col("node") == F.col("__node")) & (F.col("n") > 0), "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))

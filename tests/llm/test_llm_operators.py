@@ -67,6 +67,20 @@ def test_encode_and_decode(spark, path):
         assert all(back[k] == (x or "") for k, x in enumerate(ODD))
 
 
+def test_other_vocabularies_are_refused(tmp_path):
+    import json
+
+    for path, change in ((WORDS, {"normalizer": None}), (WORDS, {"decoder": {"type": "ByteLevel"}}), (BYTES, {"normalizer": {"type": "Lowercase"}}), (BYTES, {"pre_tokenizer": {"type": "Whitespace"}}), (BYTES, {"decoder": None})):
+        spec = json.load(open(path, encoding="utf-8"))
+        bpe.family(spec)
+        with pytest.raises(ValueError):
+            bpe.family(spec | change)
+    with pytest.raises(ValueError):
+        bpe._digest_memo(BYTES)
+    with pytest.raises(ValueError):
+        list(bpe.ordinary_ids(WORDS, ["a"]))
+
+
 def test_packing(spark):
     from tokenizers import Tokenizer
 
