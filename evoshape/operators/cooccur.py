@@ -137,23 +137,32 @@ def exported(shape_rows: DataFrame, co_queries: DataFrame, n: int, prune: str =
 
 
 def hierarchical(shape_rows: DataFrame, co_queries: DataFrame, n: int, prune: str = "border", size: float = FIELD) -> DataFrame:
-    """co_occurrences with ``level``: each pair is tested once, at the lowest node to which both shapes are told."""
+    """co_occurrences with ``level``, zx, zy: each pair is tested once, at the lowest node to which both shapes are told."""
     told = exported(shape_rows, co_queries, n, prune, size).select("query_id", "field_id", "epoch", "cluster_id", "top")
     p = candidates(shape_rows, co_queries)
     z = lambda s, c: _node(F.col(f"{s}.bbox.{c}"), F.lit(0.0), n, size)
     lo = F.least(z("l", "x0"), z("r", "x0")), F.least(z("l", "y0"), z("r", "y0"))
     hi = F.greatest(z("l", "x1"), z("r", "x1")), F.greatest(z("l", "y1"), z("r", "y1"))
     p = p.withColumn("level", lca_level(lo[0], lo[1], hi[0], hi[1]))
+    above = lambda c: F.floor(c / F.pow(F.lit(2.0), F.col("level"))).cast("int")
+    p = p.withColumn("zx", above(lo[0])).withColumn("zy", above(lo[1]))
     for s in "lr":
         key = [F.col(f"{s}.{c}").alias(f"{s}_{c}") for c in ("query_id", "epoch", "cluster_id")]
         p = p.select("*", *key).join(told.select(F.col("query_id").alias(f"{s}_query_id"), "field_id", F.col("epoch").alias(f"{s}_epoch"), F.col("cluster_id").alias(f"{s}_cluster_id"), F.col("top").alias(f"{s}_top")), [f"{s}_query_id", "field_id", f"{s}_epoch", f"{s}_cluster_id"])
-    return measured(p.filter((F.col("level") <= F.col("l_top")) & (F.col("level") <= F.col("r_top"))).select("co_id", "d", "delta", "field_id", "l", "r", "level"))
+    return measured(p.filter((F.col("level") <= F.col("l_top")) & (F.col("level") <= F.col("r_top"))).select("co_id", "d", "delta", "field_id", "l", "r", "level", "zx", "zy"))
 
 
-def transitions(co_occ: DataFrame) -> DataFrame:
-    """(co_id, field_id, l_cluster, r_cluster, epoch, change): +1 when a pair becomes valid, -1 the epoch after it was last so, for pairs of one epoch."""
-    now = co_occ.filter("dt = 0").select("co_id", "field_id", "l_cluster", "r_cluster", F.col("l_epoch").alias("epoch")).distinct()
-    w = Window.partitionBy("co_id", "field_id", "l_cluster", "r_cluster").orderBy("epoch")
+def transitions(co_occ: DataFrame, co_queries: DataFrame, lines: DataFrame) -> DataFrame:
+    """(co_id, field_id, l_line, r_line, epoch, change): +1 when a pair becomes valid, -1 the epoch after it was last so, for pairs of one epoch.
+
+    Pairs are of lifelines (``detect.lifelines``), so a cluster that goes on under another name goes on here.
+    """
+    now = co_occ.filter("dt = 0").join(F.broadcast(co_queries.select("co_id", "left_query", "right_query")), "co_id")
+    for s, q in (("l", "left_query"), ("r", "right_query")):
+        named = lines.select(F.col("query_id").alias(q), "field_id", F.col("epoch").alias(f"{s}_epoch"), F.col("cluster_id").alias(f"{s}_cluster"), F.col("line").alias(f"{s}_line"))
+        now = now.join(named, [q, "field_id", f"{s}_epoch", f"{s}_cluster"])
+    now = now.select("co_id", "field_id", "l_line", "r_line", F.col("l_epoch").alias("epoch")).distinct()
+    w = Window.partitionBy("co_id", "field_id", "l_line", "r_line").orderBy("epoch")
     on = now.withColumn("p", F.lag("epoch").over(w)).filter(F.col("p").isNull() | (F.col("p") != F.col("epoch") - 1)).drop("p").withColumn("change", F.lit(1))
     off = now.withColumn("p", F.lead("epoch").over(w)).filter(F.col("p").isNull() | (F.col("p") != F.col("epoch") + 1)).drop("p").withColumn("epoch", F.col("epoch") + 1).withColumn("change", F.lit(-1))
     return on.unionByName(off)

@@ -128,6 +128,21 @@ def lineage(membership: DataFrame) -> DataFrame:
     return linked.unionByName(died).unionByName(born)
 
 
+def lifelines(membership: DataFrame, lineage_rows: DataFrame | None = None) -> DataFrame:
+    """(query_id, field_id, epoch, cluster_id, line): clusters that continue one another have one line, named after its first cluster.
+
+    The name is (epoch, cluster) of the first one in one number: epoch * 2**40 + cluster.
+    """
+    from evoshape.operators.graph import components
+
+    name = lambda e, c: F.shiftleft(e.cast("long"), 40) + c
+    cont = (lineage(membership) if lineage_rows is None else lineage_rows).filter("event = 'continue'")
+    links = cont.select("query_id", "field_id", name(F.col("epoch"), F.col("cluster_id")).alias("a"), name(F.col("epoch") + 1, F.col("next_id")).alias("b"))
+    named = components(links, ["query_id", "field_id"]).withColumnsRenamed({"component": "line"})
+    own = membership.filter("cluster_id is not null").select(*KEY, "cluster_id").distinct().withColumn("node", name(F.col("epoch"), F.col("cluster_id")))
+    return own.join(named, ["query_id", "field_id", "node"], "left").select(*KEY, "cluster_id", F.coalesce("line", "node").alias("line"))
+
+
 def snapshot_summary(membership: DataFrame, qualified: DataFrame) -> DataFrame:
     """Counts by epoch: noise, clusters, shapes that hold and clusters too small."""
     pts = membership.groupBy(*KEY).agg(F.count_if(F.col("cluster_id").isNull()).alias("noise"), F.count(F.lit(1)).alias("hot"))

@@ -207,11 +207,14 @@ def dirty_clusters(membership: DataFrame) -> DataFrame:
     return c.join(was, ["query_id", "field_id", "epoch", "cluster_id"], "left").filter(F.col("was").isNull() | (F.col("now") != F.col("was"))).select("query_id", "field_id", "epoch", "cluster_id")
 
 
-def intervals(shape_rows: DataFrame) -> DataFrame:
-    """Shapes with validity (valid_from, valid_to): runs of epochs in which a cluster's ring stays the same are one row."""
+def intervals(shape_rows: DataFrame, by: str = "cluster_id") -> DataFrame:
+    """Shapes with validity (valid_from, valid_to): runs of epochs in which a ring stays the same are one row.
+
+    ``by``: what a shape is followed by, its ``cluster_id`` or, joined from ``detect.lifelines``, its ``line``.
+    """
     from pyspark.sql import Window
 
-    key = ["query_id", "field_id", "cluster_id"]
+    key = ["query_id", "field_id", by]
     w = Window.partitionBy(*key).orderBy("epoch")
     same = (F.lag("ring").over(w) == F.col("ring")) & (F.lag("epoch").over(w) == F.col("epoch") - 1)
     marked = shape_rows.withColumn("run", F.sum(F.when(same, 0).otherwise(1)).over(w))

@@ -20,27 +20,30 @@ def assign(points: DataFrame, n: int, size: float = FIELD) -> DataFrame:
     return points.withColumn("zx", z("x")).withColumn("zy", z("y"))
 
 
-def principals(sensors: DataFrame, n: int, size: float = FIELD) -> DataFrame:
-    """One row for each occupied zone of each field: rectangle, principal (the sensor nearest the centre, least id on ties) and parent zone."""
-    side = size / n
+def principals(sensors: DataFrame, n: int, size: float = FIELD, level: int = 0) -> DataFrame:
+    """One row for each occupied node of a level of the tree: rectangle, principal (the sensor nearest the centre, least id on ties) and parent.
+
+    Level 0 has the n x n zones; a node of the next level covers two by two of them, or what is left at the far borders.
+    """
+    side, wide = size / n, 1 << level
     s = assign(sensors, n, size)
-    dx, dy = F.col("x") - (F.col("zx") + 0.5) * F.lit(side), F.col("y") - (F.col("zy") + 0.5) * F.lit(side)
+    s = s.withColumn("zx", F.shiftright("zx", level)).withColumn("zy", F.shiftright("zy", level))
+    low = lambda c: F.col(c) * wide * F.lit(side)
+    high = lambda c: F.least((F.col(c) + 1) * wide, F.lit(n)) * F.lit(side)
+    dx, dy = F.col("x") - (low("zx") + high("zx")) / 2, F.col("y") - (low("zy") + high("zy")) / 2
     best = s.groupBy("field_id", "zx", "zy").agg(F.min_by(F.struct("sensor_id", "x", "y"), F.struct(dx * dx + dy * dy, "sensor_id")).alias("p"), F.count(F.lit(1)).alias("sensors"))
     return best.select(
-        "field_id", F.lit(0).alias("level"), "zx", "zy", (F.col("zx") * side).alias("x0"), (F.col("zy") * side).alias("y0"), ((F.col("zx") + 1) * side).alias("x1"), ((F.col("zy") + 1) * side).alias("y1"),
-        F.col("p.sensor_id").alias("principal"), F.col("p.x").alias("px"), F.col("p.y").alias("py"), F.floor(F.col("zx") / 2).cast("int").alias("p_zx"), F.floor(F.col("zy") / 2).cast("int").alias("p_zy"), "sensors",
+        "field_id", F.lit(level).alias("level"), "zx", "zy", low("zx").alias("x0"), low("zy").alias("y0"), high("zx").alias("x1"), high("zy").alias("y1"),
+        F.col("p.sensor_id").alias("principal"), F.col("p.x").alias("px"), F.col("p.y").alias("py"), F.shiftright("zx", 1).alias("p_zx"), F.shiftright("zy", 1).alias("p_zy"), "sensors",
     )
 
 
 def tree(sensors: DataFrame, n: int, size: float = FIELD) -> DataFrame:
-    """All levels: four zones have one parent, up to the root; each node's principal is the sensor nearest its centre."""
-    out, level, k = None, 0, n
-    while True:
-        rows = principals(sensors, k, size).withColumn("level", F.lit(level))
-        out = rows if out is None else out.unionByName(rows)
-        if k == 1:
-            return out
-        k, level = (k + 1) // 2, level + 1
+    """All levels: up to four nodes have one parent that covers them, up to the root."""
+    out = principals(sensors, n, size)
+    for level in range(1, (n - 1).bit_length() + 1):
+        out = out.unionByName(principals(sensors, n, size, level))
+    return out
 
 
 def sink(sensors: DataFrame, size: float = FIELD) -> DataFrame:

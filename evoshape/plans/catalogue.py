@@ -3,8 +3,6 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from contextvars import ContextVar
-from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -22,33 +20,14 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE: dict[str, str] = {}
 
 
-#: Fields of the run that is being built. SQL of field 0 has a query of the same field; all others read every field.
-FIELDS: ContextVar[list[int] | None] = ContextVar("FIELDS", default=[0])
-FIELD_0 = "c_custkey // 800 = 0"
-
-
-def _every_field(f: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
-    @wraps(f)
-    def run(spark, sf_dir):
-        before = FIELDS.set(None)
-        try:
-            return f(spark, sf_dir)
-        finally:
-            FIELDS.reset(before)
-
-    return run
-
-
 def query(sql: str | None = None, name: str | None = None):
-    """Registers a query with its SQL. Where the SQL is of field 0, ``<name>_all`` is the query over every field."""
+    """Registers a query over every field, with its SQL if there is one."""
 
     def add(f):
         n = name or f.__name__
-        QUERIES[n] = _every_field(f) if sql is None else f
+        QUERIES[n] = f
         if sql is not None:
             ORACLE[n] = sql
-            if FIELD_0 in sql:
-                QUERIES[f"{n}_all"] = _every_field(f)
         return f
 
     return add
@@ -60,33 +39,37 @@ GAMMA = {q[0]: q[1] for q in model.DEFAULT_SHAPE_QUERIES}
 
 
 def sim_sql(ids: list[int], t: int = T, p: int = P, start: int = 0) -> str:
-    """sensors, sim, queries, hits, pairs, clusters (with null for noise) of field 0."""
+    """sensors, sim, hits, flags and flips of every field."""
     asked = ", ".join(f"({i}, {GAMMA[i]}::DOUBLE)" for i in ids)
     return f"""
 sensors AS (
   SELECT c_custkey // 800 AS field_id, c_custkey AS sensor_id,
          ((c_custkey % 800 % 29) + ((c_custkey * 7919 + 13) % 1009) / 1009.0::DOUBLE) * 1000.0::DOUBLE / 29 AS x,
          ((c_custkey % 800 // 29) + ((c_custkey * 104729 + 29) % 1013) / 1013.0::DOUBLE) * 1000.0::DOUBLE / 29 AS y
-  FROM customer WHERE c_custkey // 800 = 0
+  FROM customer
+),
+whole AS (SELECT o_orderkey // 64 AS frame FROM orders GROUP BY ALL HAVING count(*) = 64),
+kf AS (SELECT o_orderkey // 64 AS frame, o_orderkey % 64 // 8 AS gx, o_orderkey % 8 AS gy, 100.0::DOUBLE * (o_totalprice - 1000.0::DOUBLE) / 499000.0::DOUBLE AS v FROM orders WHERE o_orderkey // 64 IN (FROM whole)),
+times AS (
+  SELECT field_id, range AS epoch, (range // {p} + {start} + 7 * field_id) % n AS fa, (range // {p} + {start} + 7 * field_id + 1) % n AS fb, (range % {p}) / {p}.0::DOUBLE AS w
+  FROM range({t}), (SELECT DISTINCT field_id FROM sensors), (SELECT max(frame) + 1 AS n FROM whole)
 ),
-kf AS (SELECT o_orderkey // 64 AS frame, o_orderkey % 64 // 8 AS gx, o_orderkey % 8 AS gy, 100.0::DOUBLE * (o_totalprice - 1000.0::DOUBLE) / 499000.0::DOUBLE AS v FROM orders),
-times AS (SELECT range AS epoch, range // {p} + {start} AS fa, (range % {p}) / {p}.0::DOUBLE AS w FROM range({t})),
 grid AS (
-  SELECT epoch, a.gx, a.gy, a.v * (1.0::DOUBLE - w) + b.v * w AS m
-  FROM times JOIN kf a ON a.frame = fa JOIN kf b ON b.frame = fa + 1 AND a.gx = b.gx AND a.gy = b.gy
+  SELECT field_id, epoch, a.gx, a.gy, a.v * (1.0::DOUBLE - w) + b.v * w AS m
+  FROM times JOIN kf a ON a.frame = fa JOIN kf b ON b.frame = fb AND a.gx = b.gx AND a.gy = b.gy
 ),
 spots AS (
   SELECT *, least(floor(fx), 6)::BIGINT AS i, least(floor(fy), 6)::BIGINT AS j
   FROM (SELECT *, least(greatest(x / 125.0::DOUBLE - 0.5::DOUBLE, 0.0), 7.0) AS fx, least(greatest(y / 125.0::DOUBLE - 0.5::DOUBLE, 0.0), 7.0) AS fy FROM sensors)
 ),
 sim AS (
-  SELECT field_id, g00.epoch, sensor_id, x, y,
+  SELECT spots.field_id, g00.epoch, sensor_id, x, y,
          (g00.m * (1.0::DOUBLE - (fx - i)) + g10.m * (fx - i)) * (1.0::DOUBLE - (fy - j)) + (g01.m * (1.0::DOUBLE - (fx - i)) + g11.m * (fx - i)) * (fy - j) AS value
   FROM spots
-  JOIN grid g00 ON g00.gx = i AND g00.gy = j
-  JOIN grid g10 ON g10.epoch = g00.epoch AND g10.gx = i + 1 AND g10.gy = j
-  JOIN grid g01 ON g01.epoch = g00.epoch AND g01.gx = i AND g01.gy = j + 1
-  JOIN grid g11 ON g11.epoch = g00.epoch AND g11.gx = i + 1 AND g11.gy = j + 1
+  JOIN grid g00 ON g00.field_id = spots.field_id AND g00.gx = i AND g00.gy = j
+  JOIN grid g10 ON g10.field_id = g00.field_id AND g10.epoch = g00.epoch AND g10.gx = i + 1 AND g10.gy = j
+  JOIN grid g01 ON g01.field_id = g00.field_id AND g01.epoch = g00.epoch AND g01.gx = i AND g01.gy = j + 1
+  JOIN grid g11 ON g11.field_id = g00.field_id AND g11.epoch = g00.epoch AND g11.gx = i + 1 AND g11.gy = j + 1
 ),
 asked(query_id, gamma) AS (VALUES {asked}),
 hits AS (SELECT query_id, field_id, epoch, sensor_id, x, y, value FROM sim JOIN asked ON value >= gamma),
@@ -102,7 +85,7 @@ def cluster_sql(eps: float = EPS, hits: str = "hits") -> str:
     return f"""
 pairs AS (
   SELECT a.query_id, a.field_id, a.epoch, a.sensor_id AS a, b.sensor_id AS b, (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) AS d2
-  FROM {hits} a JOIN {hits} b ON a.query_id = b.query_id AND a.epoch = b.epoch AND a.sensor_id < b.sensor_id
+  FROM {hits} a JOIN {hits} b ON a.query_id = b.query_id AND a.field_id = b.field_id AND a.epoch = b.epoch AND a.sensor_id < b.sensor_id
   WHERE (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= {e} * {e}
 ),
 ends AS (SELECT query_id, epoch, a, b FROM pairs UNION ALL SELECT query_id, epoch, b, a FROM pairs),
@@ -115,20 +98,24 @@ named AS (SELECT query_id, epoch, s, min(r) AS cluster_id FROM reach GROUP BY AL
 clusters AS (SELECT h.query_id, h.field_id, h.epoch, h.sensor_id, h.x, h.y, h.value, n.cluster_id FROM {hits} h LEFT JOIN named n ON n.query_id = h.query_id AND n.epoch = h.epoch AND n.s = h.sensor_id)"""
 
 
-HULL_SQL = """
-pts AS (SELECT query_id, field_id, epoch, cluster_id, sensor_id, x, y FROM clusters WHERE cluster_id IS NOT NULL),
+#: Coordinates as integers, in steps of 2**-50 m: the signs of areas are then exact, also for collinear sensors.
+_EXACT = "(x * 1125899906842624.0::DOUBLE)::HUGEINT AS xi, (y * 1125899906842624.0::DOUBLE)::HUGEINT AS yi"
+HULL_SQL = f"""
+pts AS (SELECT query_id, field_id, epoch, cluster_id, sensor_id, x, y, {_EXACT} FROM clusters WHERE cluster_id IS NOT NULL),
 two AS (
-  SELECT p.query_id, p.field_id, p.epoch, p.cluster_id, p.sensor_id AS s, q.sensor_id AS t, p.x AS x0, p.y AS y0, q.x AS x1, q.y AS y1
+  SELECT p.query_id, p.field_id, p.epoch, p.cluster_id, p.sensor_id AS s, q.sensor_id AS t, p.x AS x0, p.y AS y0, q.x AS x1, q.y AS y1, p.xi AS xi0, p.yi AS yi0, q.xi AS xi1, q.yi AS yi1
   FROM pts p JOIN pts q USING (query_id, epoch, cluster_id) WHERE p.sensor_id <> q.sensor_id
 ),
 rim AS (
   SELECT * FROM two WHERE NOT EXISTS (
     SELECT 1 FROM pts k WHERE k.query_id = two.query_id AND k.epoch = two.epoch AND k.cluster_id = two.cluster_id AND k.sensor_id <> s AND k.sensor_id <> t
-    AND (x1 - x0) * (k.y - y0) - (y1 - y0) * (k.x - x0) < 0)
+    AND ((xi1 - xi0) * (k.yi - yi0) - (yi1 - yi0) * (k.xi - xi0) < 0
+      OR (xi1 - xi0) * (k.yi - yi0) - (yi1 - yi0) * (k.xi - xi0) = 0 AND (k.x - x0) * (k.x - x1) + (k.y - y0) * (k.y - y1) > 0))
 ),
+-- collinear sensors: an edge joins the outermost two
 hulls AS (
   SELECT p.query_id, p.field_id, p.epoch, p.cluster_id, coalesce(any_value(r.area), 0.0) AS area, count(*) AS n_points
-  FROM pts p LEFT JOIN (SELECT query_id, epoch, cluster_id, sum(x0 * y1 - x1 * y0) / 2 AS area FROM rim GROUP BY ALL) r USING (query_id, epoch, cluster_id)
+  FROM pts p LEFT JOIN (SELECT query_id, epoch, cluster_id, abs(sum(x0 * y1 - x1 * y0)) / 2 AS area FROM rim GROUP BY ALL) r USING (query_id, epoch, cluster_id)
   GROUP BY ALL
 )"""
 
@@ -139,7 +126,7 @@ tri AS (
            CASE WHEN o > 0 THEN bx ELSE cx END AS bx, CASE WHEN o > 0 THEN by_ ELSE cy END AS by_, CASE WHEN o > 0 THEN cx ELSE bx END AS cx, CASE WHEN o > 0 THEN cy ELSE by_ END AS cy
     FROM (
       SELECT a.query_id, a.epoch, a.cluster_id, a, b.sensor_id AS j, c.sensor_id AS k, a.x AS ax, a.y AS ay, b.x AS bx, b.y AS by_, c.x AS cx, c.y AS cy,
-             (b.x - a.x) * (c.y - a.y) - (b.y - a.y) * (c.x - a.x) AS o
+             (b.xi - a.xi) * (c.yi - a.yi) - (b.yi - a.yi) * (c.xi - a.xi) AS o
       FROM pts a JOIN pts b ON a.query_id = b.query_id AND a.epoch = b.epoch AND a.cluster_id = b.cluster_id AND a.sensor_id < b.sensor_id
       JOIN pts c ON a.query_id = c.query_id AND a.epoch = c.epoch AND a.cluster_id = c.cluster_id AND b.sensor_id < c.sensor_id
     ) WHERE o <> 0
@@ -172,6 +159,41 @@ chi AS (
   FROM tri JOIN peeled USING (query_id, epoch, cluster_id) WHERE NOT list_contains(gone, tid) GROUP BY ALL
 )"""
 
+LINE_SQL = """
+links AS (
+  SELECT a.query_id, a.field_id, a.epoch, a.cluster_id, b.cluster_id AS next_id, count(*) AS shared
+  FROM clusters a JOIN clusters b ON a.query_id = b.query_id AND a.sensor_id = b.sensor_id AND b.epoch = a.epoch + 1 WHERE a.cluster_id IS NOT NULL AND b.cluster_id IS NOT NULL GROUP BY ALL
+),
+steps AS (
+  SELECT *, CASE WHEN count(*) OVER (PARTITION BY query_id, epoch, next_id) > 1 THEN 'merge' WHEN count(*) OVER (PARTITION BY query_id, epoch, cluster_id) > 1 THEN 'split' ELSE 'continue' END AS event FROM links
+),
+alive AS (SELECT DISTINCT query_id, field_id, epoch, cluster_id FROM clusters WHERE cluster_id IS NOT NULL),
+lines AS (
+  SELECT a.*, a.epoch * 1099511627776 + a.cluster_id AS line FROM alive a
+  WHERE NOT EXISTS (SELECT 1 FROM steps s WHERE s.event = 'continue' AND s.query_id = a.query_id AND s.next_id = a.cluster_id AND s.epoch = a.epoch - 1)
+  UNION ALL
+  SELECT s.query_id, s.field_id, s.epoch + 1, s.next_id, line FROM lines l JOIN steps s ON s.event = 'continue' AND s.query_id = l.query_id AND s.epoch = l.epoch AND s.cluster_id = l.cluster_id
+)"""
+
+DISC_SQL = """
+rim_point AS (SELECT DISTINCT query_id, epoch, cluster_id, s, x0 AS x, y0 AS y FROM rim),
+disc AS (
+  SELECT a.query_id, a.epoch, a.cluster_id, (a.x + b.x) / 2 AS cx, (a.y + b.y) / 2 AS cy, ((a.x - b.x) ** 2 + (a.y - b.y) ** 2) / 4 AS r2
+  FROM rim_point a JOIN rim_point b ON a.query_id = b.query_id AND a.epoch = b.epoch AND a.cluster_id = b.cluster_id AND a.s < b.s
+  UNION ALL
+  SELECT query_id, epoch, cluster_id, ux + ax, uy + ay, ux * ux + uy * uy
+  FROM (SELECT *, (cy * (bx * bx + by_ * by_) - by_ * (cx * cx + cy * cy)) / (2 * (bx * cy - by_ * cx)) AS ux, (bx * (cx * cx + cy * cy) - cx * (bx * bx + by_ * by_)) / (2 * (bx * cy - by_ * cx)) AS uy
+    FROM (SELECT a.query_id, a.epoch, a.cluster_id, a.x AS ax, a.y AS ay, b.x - a.x AS bx, b.y - a.y AS by_, c.x - a.x AS cx, c.y - a.y AS cy
+      FROM rim_point a JOIN rim_point b ON a.query_id = b.query_id AND a.epoch = b.epoch AND a.cluster_id = b.cluster_id AND a.s < b.s
+      JOIN rim_point c ON a.query_id = c.query_id AND a.epoch = c.epoch AND a.cluster_id = c.cluster_id AND b.s < c.s)
+    WHERE bx * cy - by_ * cx <> 0)
+),
+circles AS (
+  SELECT query_id, epoch, cluster_id, arg_min(cx, r2) AS cx, arg_min(cy, r2) AS cy, min(r2) AS r2 FROM disc d
+  WHERE NOT EXISTS (SELECT 1 FROM rim_point p WHERE p.query_id = d.query_id AND p.epoch = d.epoch AND p.cluster_id = d.cluster_id AND (p.x - cx) ** 2 + (p.y - cy) ** 2 > r2 * (1 + 1e-9) + 1e-9)
+  GROUP BY ALL
+)"""
+
 EVENT_SQL = """
 last_of AS (SELECT user_id AS sensor_id, date_diff('day', DATE '2024-01-01', ts::DATE) AS epoch, arg_max(value, ts) AS value FROM events GROUP BY ALL)"""
 
@@ -181,17 +203,12 @@ def with_(*parts: str, then: str) -> str:
 
 
 def _run(spark, sf_dir, ids, t=T, **k) -> W.Run:
-    return W.Run(spark, sf_dir, ids, epochs_=t, fields=FIELDS.get(), **k)
+    return W.Run(spark, sf_dir, ids, epochs_=t, **k)
 
 
 KEY = ["query_id", "field_id", "epoch"]
 
 
-def _costs(df: DataFrame, *names: str) -> DataFrame:
-    """Rows of a field each: the field is named where there are several."""
-    return df.select(*names) if FIELDS.get() == [0] else df.select("field_id", *names)
-
-
 _members = "SELECT query_id, field_id, epoch, sensor_id, cluster_id FROM clusters"
 
 
@@ -204,7 +221,7 @@ def _member(df: DataFrame) -> DataFrame:
 
 @query(with_(sim_sql([1]), then="SELECT field_id, sensor_id, x, y FROM sensors"))
 def sim_sensors(spark, sf_dir):
-    return tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get())
+    return tables.lattice_sensors(spark, sf_dir)
 
 
 @query(with_(sim_sql([1]), then="SELECT field_id, epoch, sensor_id, round(value, 6) AS value FROM sim"))
@@ -214,7 +231,7 @@ def sim_field(spark, sf_dir):
 
 @query(with_(sim_sql([1]), then="SELECT field_id, floor(x * 4 / 1000.0::DOUBLE)::INTEGER AS zx, floor(y * 4 / 1000.0::DOUBLE)::INTEGER AS zy, count(*) AS sensors, min(struct_pack(d := ((x - (floor(x * 4 / 1000.0::DOUBLE) + 0.5) * 250.0::DOUBLE) ** 2 + (y - (floor(y * 4 / 1000.0::DOUBLE) + 0.5) * 250.0::DOUBLE) ** 2), s := sensor_id)).s AS principal FROM sensors GROUP BY ALL"))
 def sim_zones(spark, sf_dir):
-    return zones.principals(tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get()), 4).select("field_id", "zx", "zy", "sensors", "principal")
+    return zones.principals(tables.lattice_sensors(spark, sf_dir), 4).select("field_id", "zx", "zy", "sensors", "principal")
 
 
 @query(with_(sim_sql([1, 2, 3, 4, 5]), then="SELECT query_id, count(*) AS n, count(DISTINCT sensor_id) AS sensors FROM hits GROUP BY ALL"))
@@ -254,7 +271,7 @@ def noise_sensors(spark, sf_dir):
     return clustering.isolated(_run(spark, sf_dir, [1]).hits, EPS).select(*KEY, "sensor_id")
 
 
-@query(with_(*_sim1, then="SELECT DISTINCT h.query_id, h.field_id, h.epoch, s.sensor_id FROM hits h JOIN sensors s ON (h.x - s.x) * (h.x - s.x) + (h.y - s.y) * (h.y - s.y) <= 60.0::DOUBLE * 60.0::DOUBLE"))
+@query(with_(*_sim1, then="SELECT DISTINCT h.query_id, h.field_id, h.epoch, s.sensor_id FROM hits h JOIN sensors s ON h.field_id = s.field_id AND (h.x - s.x) * (h.x - s.x) + (h.y - s.y) * (h.y - s.y) <= 60.0::DOUBLE * 60.0::DOUBLE"))
 def covers_policy(spark, sf_dir):
     r = _run(spark, sf_dir, [1])
     return detect.covers(r.sensors, r.hits, EPS).select(*KEY, "sensor_id")
@@ -334,7 +351,7 @@ def cluster_diameter(spark, sf_dir):
     return _run(spark, sf_dir, [1]).shapes("hull").select("query_id", "epoch", "cluster_id", F.round("diameter", 3).alias("diameter"))
 
 
-@query(with_(*_sim1, HULL_SQL, CHI_SQL, then="SELECT query_id, epoch, cluster_id, round(area, 3) AS area FROM chi"))
+@query(with_(*_sim1, HULL_SQL, CHI_SQL, then="SELECT query_id, epoch, cluster_id, round(coalesce(c.area, 0), 3) AS area FROM hulls h LEFT JOIN chi c USING (query_id, epoch, cluster_id) WHERE n_points > 2"))
 def chi_area(spark, sf_dir):
     return _run(spark, sf_dir, [1]).shapes().filter("n_points > 2").select("query_id", "epoch", "cluster_id", F.round("area", 3).alias("area"))
 
@@ -357,8 +374,14 @@ def _outline(kind: str):
     return lambda spark, sf_dir: _run(spark, sf_dir, [1]).shapes(kind).select("query_id", "epoch", "cluster_id", F.round("area", 3).alias("area"))
 
 
-for _kind in ("circle", "alpha"):
-    query(name=f"outline_{_kind}")(_outline(_kind))
+query(with_(*_sim1, HULL_SQL, DISC_SQL, then="SELECT query_id, epoch, cluster_id, round(pi() * r2, 3) AS area FROM circles"), "outline_circle")(_outline("circle"))
+_ALPHA_SQL = CHI_SQL[: CHI_SQL.index("sides AS (")].rstrip().removesuffix(",")
+query(
+    with_(*_sim1, HULL_SQL, _ALPHA_SQL,
+          "round_ AS (SELECT *, abs((bx - ax) * (cy - ay) - (by_ - ay) * (cx - ax)) / 2 AS size, sqrt(((ax - bx) ** 2 + (ay - by_) ** 2) * ((bx - cx) ** 2 + (by_ - cy) ** 2) * ((cx - ax) ** 2 + (cy - ay) ** 2)) AS sides FROM tri)",
+          then="SELECT h.query_id, h.epoch, h.cluster_id, round(coalesce(sum(size) FILTER (sides / (4 * size) <= 60), 0), 3) AS area FROM hulls h LEFT JOIN round_ r USING (query_id, epoch, cluster_id) GROUP BY ALL"),
+    "outline_alpha",
+)(_outline("alpha"))
 _rotated_sql = with_(
     *_sim1, HULL_SQL,
     "boxes AS (SELECT r.query_id, r.epoch, r.cluster_id, s, t, (max(u) - min(u)) * (max(v) - min(v)) AS area FROM (SELECT rim.query_id, rim.epoch, rim.cluster_id, s, t, ((x1 - x0) * p.x + (y1 - y0) * p.y) / sqrt((x1 - x0) ** 2 + (y1 - y0) ** 2) AS u, ((x1 - x0) * p.y - (y1 - y0) * p.x) / sqrt((x1 - x0) ** 2 + (y1 - y0) ** 2) AS v FROM rim JOIN pts p USING (query_id, epoch, cluster_id)) r GROUP BY ALL)",
@@ -367,20 +390,24 @@ _rotated_sql = with_(
 query(_rotated_sql, "outline_rotated")(_outline("rotated"))
 
 
-@query()
+@query(with_(sim_sql([7]), cluster_sql(), HULL_SQL, DISC_SQL,
+       "inside AS (SELECT c.query_id, c.epoch, c.cluster_id, any_value(h.field_id) AS field_id, any_value(r2) AS r2, count(*) AS enclosed, count(k.sensor_id) / count(*) AS coverage FROM circles c JOIN hulls h USING (query_id, epoch, cluster_id) JOIN sensors s ON s.field_id = h.field_id AND (s.x - cx) * (s.x - cx) + (s.y - cy) * (s.y - cy) <= r2 * (1 + 1e-9) LEFT JOIN hits k ON k.query_id = c.query_id AND k.epoch = c.epoch AND k.sensor_id = s.sensor_id GROUP BY c.query_id, c.epoch, c.cluster_id)",
+       then="SELECT query_id, field_id, epoch, cluster_id, enclosed, round(coverage, 6) AS coverage, pi() * r2 >= 300 AND coverage >= 0.5 AS holds FROM inside"))
 def coverage_theta(spark, sf_dir):
     r = _run(spark, sf_dir, [7])
     s = detect.coverage(detect.shapes(r.membership, r.queries, EPS), r.sensors, r.hits)
     return detect.qualify(s, r.queries).select(*KEY, "cluster_id", "enclosed", F.round("coverage", 6).alias("coverage"), "holds")
 
 
-@query()
+@query(with_(*_sim1, HULL_SQL,
+       "within_ AS (SELECT h.query_id, h.field_id, h.epoch, h.cluster_id, s.sensor_id, s.value FROM hulls h JOIN (SELECT *, " + _EXACT + " FROM sim) s ON s.field_id = h.field_id AND s.epoch = h.epoch JOIN (SELECT query_id, epoch, cluster_id, min(x0) AS bx0, max(x0) AS bx1, min(y0) AS by0, max(y0) AS by1 FROM rim GROUP BY ALL) b ON b.query_id = h.query_id AND b.epoch = h.epoch AND b.cluster_id = h.cluster_id AND s.x BETWEEN bx0 AND bx1 AND s.y BETWEEN by0 AND by1 WHERE NOT EXISTS (SELECT 1 FROM rim q WHERE q.query_id = h.query_id AND q.epoch = h.epoch AND q.cluster_id = h.cluster_id AND (xi1 - xi0) * (s.yi - yi0) - (yi1 - yi0) * (s.xi - xi0) < 0))",
+       then="SELECT query_id, field_id, epoch, cluster_id, round(avg((value >= 80)::INTEGER), 6) AS purity, bool_and(value >= 80) AS strict FROM within_ GROUP BY ALL"))
 def purity_interior(spark, sf_dir):
     r = _run(spark, sf_dir, [1])
     return detect.purity(r.shapes("hull"), r.sensors, r.readings, r.queries).select(*KEY, "cluster_id", F.round("purity", 6).alias("purity"), "strict")
 
 
-@query()
+@query(with_(*_sim1, HULL_SQL, CHI_SQL, then="SELECT c.query_id, c.field_id, c.epoch, count(*) AS hot, count(*) FILTER (c.cluster_id IS NULL) AS noise, count(DISTINCT c.cluster_id) AS clusters, count(DISTINCT c.cluster_id) FILTER (chi.area >= 300) AS shapes, count(DISTINCT c.cluster_id) - count(DISTINCT c.cluster_id) FILTER (chi.area >= 300) AS too_small FROM clusters c LEFT JOIN chi ON chi.query_id = c.query_id AND chi.epoch = c.epoch AND chi.cluster_id = c.cluster_id GROUP BY ALL"))
 def snapshot_summary(spark, sf_dir):
     r = _run(spark, sf_dir, [1])
     return detect.snapshot_summary(r.membership, r.shapes())
@@ -408,12 +435,23 @@ def tracked_clusters(spark, sf_dir):
     return _member(zones.track(r.flips, r.hits, EPS, 4, T))
 
 
-@query()
+@query(with_(sim_sql([1]),
+       "deep AS (SELECT ceil(log2(greatest(max(n), 1) / 60.0))::INTEGER AS depth FROM (SELECT count(*) AS n FROM sensors GROUP BY field_id))",
+       "kd AS (SELECT field_id, sensor_id, x, y, 1::BIGINT AS zone, 0 AS d FROM sensors UNION ALL SELECT field_id, sensor_id, x, y, zone * 2 + ntile(2) OVER (PARTITION BY field_id, zone ORDER BY CASE WHEN d % 2 = 0 THEN x ELSE y END, sensor_id) - 1, d + 1 FROM kd, deep WHERE d < depth)",
+       then="SELECT field_id, zone, count(*) AS sensors FROM kd, deep WHERE d = depth GROUP BY ALL"))
 def zones_kd(spark, sf_dir):
-    return zones.kd(tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get()), 60).groupBy("field_id", "zone").agg(F.count(F.lit(1)).alias("sensors"))
+    return zones.kd(tables.lattice_sensors(spark, sf_dir), 60).groupBy("field_id", "zone").agg(F.count(F.lit(1)).alias("sensors"))
 
 
-@query()
+_at = lambda c, k: f"least(greatest(500.0::DOUBLE + 1250.0::DOUBLE * embedding[{k}]::DOUBLE, 0.0), 1000.0) AS {c}"
+
+
+@query(with_(
+    f"spread AS (SELECT vec_id, {_at('x', 1)}, {_at('y', 2)} FROM embeddings)",
+    "celled AS (SELECT vec_id, level, least(floor(x * (1 << level) / 1000.0::DOUBLE), (1 << level) - 1)::INTEGER AS zx, least(floor(y * (1 << level) / 1000.0::DOUBLE), (1 << level) - 1)::INTEGER AS zy FROM spread, (SELECT range::INTEGER AS level FROM range(9)))",
+    "counted AS (SELECT *, count(*) OVER (PARTITION BY level, zx, zy) AS n FROM celled)",
+    "chosen AS (SELECT vec_id, coalesce(min(level) FILTER (n <= 60), 8) AS level FROM counted GROUP BY ALL)",
+    then="SELECT 0::BIGINT AS field_id, level, zx, zy, count(*) AS sensors FROM chosen JOIN celled USING (vec_id, level) GROUP BY ALL"))
 def zones_quad(spark, sf_dir):
     return zones.adaptive_quad(tables.skewed_sensors(spark, sf_dir), 60).groupBy("field_id", "level", "zx", "zy").agg(F.count(F.lit(1)).alias("sensors"))
 
@@ -447,12 +485,50 @@ _hop = lambda x, y, u, v: f"CASE WHEN ({x} - {u}) * ({x} - {u}) + ({y} - {v}) *
 PLACE_SQL = f"""
 cells AS (SELECT *, least(floor(x * 4 / 1000.0::DOUBLE), 3)::INTEGER AS zx, least(floor(y * 4 / 1000.0::DOUBLE), 3)::INTEGER AS zy FROM sensors),
 heads AS (
-  SELECT zx, zy, arg_min(x, k) AS px, arg_min(y, k) AS py FROM (
+  SELECT field_id, zx, zy, arg_min(x, k) AS px, arg_min(y, k) AS py FROM (
     SELECT *, struct_pack(d := (x - (zx + 0.5::DOUBLE) * 250.0::DOUBLE) * (x - (zx + 0.5::DOUBLE) * 250.0::DOUBLE) + (y - (zy + 0.5::DOUBLE) * 250.0::DOUBLE) * (y - (zy + 0.5::DOUBLE) * 250.0::DOUBLE), s := sensor_id) AS k FROM cells)
   GROUP BY ALL
 ),
-sink AS (SELECT x AS sx, y AS sy FROM sensors ORDER BY (x - 500) * (x - 500) + (y - 500) * (y - 500), sensor_id LIMIT 1),
-place AS (SELECT sensor_id, zx, zy, {_hop("x", "y", "sx", "sy")} AS to_sink, {_hop("x", "y", "px", "py")} AS to_principal, {_hop("px", "py", "sx", "sy")} AS principal_to_sink FROM cells JOIN heads USING (zx, zy) CROSS JOIN sink)"""
+sink AS (SELECT field_id, arg_min(x, k) AS sx, arg_min(y, k) AS sy FROM (SELECT *, struct_pack(d := (x - 500) * (x - 500) + (y - 500) * (y - 500), s := sensor_id) AS k FROM sensors) GROUP BY ALL),
+place AS (SELECT sensor_id, zx, zy, {_hop("x", "y", "sx", "sy")} AS to_sink, {_hop("x", "y", "px", "py")} AS to_principal, {_hop("px", "py", "sx", "sy")} AS principal_to_sink FROM cells JOIN heads USING (field_id, zx, zy) JOIN sink USING (field_id))"""
+
+
+_zone = lambda c: f"least(floor({c} * 4 / 1000.0::DOUBLE), 3)::INTEGER"
+_lca = lambda a, b, c, d: f"CASE greatest(xor({a}, {c}), xor({b}, {d})) WHEN 0 THEN 0 WHEN 1 THEN 1 ELSE 2 END"
+_away = lambda c, zone: f"({c} - (cells.{zone} // 2 + 0.5::DOUBLE) * 500.0::DOUBLE) * ({c} - (cells.{zone} // 2 + 0.5::DOUBLE) * 500.0::DOUBLE)"
+TREE_SQL = f"""
+heads1 AS (
+  SELECT field_id, zx, zy, arg_min(x, k) AS px, arg_min(y, k) AS py
+  FROM (SELECT field_id, x, y, cells.zx // 2 AS zx, cells.zy // 2 AS zy, struct_pack(d := {_away("x", "zx")} + {_away("y", "zy")}, s := sensor_id) AS k FROM cells) GROUP BY ALL
+),
+nodes AS (SELECT 0 AS level, * FROM heads UNION ALL SELECT 1, * FROM heads1 UNION ALL SELECT 2, field_id, 0, 0, sx, sy FROM sink),
+tree_edges AS (
+  SELECT a.field_id, a.level, a.zx, a.zy, {_hop("a.px", "a.py", "b.px", "b.py")} AS h
+  FROM nodes a JOIN nodes b ON b.field_id = a.field_id AND b.level = a.level + 1 AND b.zx = a.zx // 2 AND b.zy = a.zy // 2
+),
+climb AS (
+  SELECT a.field_id, a.zx, a.zy, a.h AS h1, a.h + b.h AS h2 FROM tree_edges a JOIN tree_edges b ON a.level = 0 AND b.level = 1 AND b.field_id = a.field_id AND b.zx = a.zx // 2 AND b.zy = a.zy // 2
+),
+node_sink AS (SELECT field_id, level, zx, zy, {_hop("px", "py", "sx", "sy")} AS h FROM nodes JOIN sink USING (field_id))"""
+TOLD_SQL = f"""
+contact AS (
+  SELECT DISTINCT p.query_id, p.field_id, p.epoch, a.zx AS ax, a.zy AS ay, b.zx AS bx, b.zy AS by_, {_lca("a.zx", "a.zy", "b.zx", "b.zy")} AS level
+  FROM pairs p JOIN place a ON a.sensor_id = p.a JOIN place b ON b.sensor_id = p.b WHERE a.zx <> b.zx OR a.zy <> b.zy
+),
+told AS (
+  SELECT query_id, field_id, epoch, zx, zy, max(level) AS level FROM (
+    SELECT query_id, field_id, epoch, ax AS zx, ay AS zy, level FROM contact UNION ALL SELECT query_id, field_id, epoch, bx, by_, level FROM contact) GROUP BY ALL
+),
+changed AS (SELECT DISTINCT query_id, field_id, epoch, zx, zy FROM flips JOIN place USING (sensor_id))"""
+OUTLINED_SQL = """
+outlined AS (
+  SELECT r.query_id, r.field_id, r.epoch, r.cluster_id, min(struct_pack(x := x0, y := y0)) AS v, min(x0) AS bx0, max(x0) AS bx1, min(y0) AS by0, max(y0) AS by1, count(*) AS corners
+  FROM rim r JOIN hulls h USING (query_id, epoch, cluster_id) WHERE h.area >= 300 GROUP BY ALL
+)"""
+_sense = lambda rows: f"SELECT 'sense' AS phase, field_id, query_id, epoch, count(*) AS n_msgs, sum(to_principal)::BIGINT AS hops FROM {rows} JOIN place USING (sensor_id) GROUP BY ALL"
+_border = lambda where="": f"SELECT 'border', t.field_id, t.query_id, t.epoch, sum(level)::BIGINT, sum(CASE level WHEN 1 THEN h1 ELSE h2 END)::BIGINT FROM told t JOIN climb USING (field_id, zx, zy) {where} GROUP BY ALL"
+_report = lambda where="": f"SELECT 'report', o.field_id, o.query_id, o.epoch, count(*), sum(h)::BIGINT FROM outlined o JOIN node_sink n ON n.level = 0 AND n.field_id = o.field_id AND n.zx = {_zone('v.x')} AND n.zy = {_zone('v.y')} {where} GROUP BY ALL"
+_here = "c.query_id = {0}.query_id AND c.field_id = {0}.field_id AND c.epoch = {0}.epoch"
 
 
 def _gain_sql(start: int, t: int, p: int = P, ids: tuple = (1, 2, 3, 4, 5)) -> str:
@@ -468,25 +544,21 @@ def toggle_ratio_gamma(spark, sf_dir):
     return cost.toggle_gain(r.flags, r.place, ["query_id"]).withColumn("ratio", F.round("ratio", 6))
 
 
-@query(" UNION ALL ".join(f"SELECT {p} AS period, * FROM ({_gain_sql(0, 96, p, (1,))})" for p in (6, 24, 96)))
+@query(" UNION ALL ".join(f"SELECT {p} AS period, * FROM ({_gain_sql(0, 96, p, (1,))})" for p in (6, 12, 24, 48, 96)))
 def toggle_ratio_period(spark, sf_dir):
-    return W.toggle_by_period(spark, sf_dir, (6, 24, 96), fields=FIELDS.get()).withColumn("ratio", F.round("ratio", 6))
+    return W.toggle_by_period(spark, sf_dir).withColumn("ratio", F.round("ratio", 6))
 
 
-@query()
-def toggle_ratio_every_period(spark, sf_dir):
-    """All periods of the workload; the SQL of ``toggle_ratio_period`` has three of them."""
-    return W.toggle_by_period(spark, sf_dir, fields=FIELDS.get()).withColumn("ratio", F.round("ratio", 6))
-
-
-@query()
+@query(
+    " UNION ALL ".join(["SELECT query_id, count(*) AS runs, avg(regular_hops) AS regular_hops, avg(toggle_hops) AS toggle_hops, round(avg(regular_hops / toggle_hops), 6) AS ratio FROM (" + " UNION ALL ".join(f"FROM ({_gain_sql(s, 96)})" for s in (0, 3, 6)) + ") GROUP BY ALL"])
+)
 def toggle_mean_of_runs(spark, sf_dir):
     return W.toggle_by_gamma(spark, sf_dir)
 
 
 @query(with_(*_sim15, then=_members))
 def repair_membership(spark, sf_dir):
-    return _member(W.repaired(spark, sf_dir, [1, 5], fields=FIELDS.get()))
+    return _member(W.repaired(spark, sf_dir, [1, 5]))
 
 
 @query(with_(*_sim1, then=_members))
@@ -497,7 +569,7 @@ def repair_chunked(spark, sf_dir):
 
 @query()
 def repair_outcomes(spark, sf_dir):
-    return W.repaired(spark, sf_dir, [1, 5], fields=FIELDS.get(), emit="log").groupBy("query_id", "op", "outcome").agg(F.count(F.lit(1)).alias("n"))
+    return W.repaired(spark, sf_dir, [1, 5], emit="log").groupBy("query_id", "op", "outcome").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query(with_(*_sim1, then="SELECT a.epoch, a.cluster_id, b.cluster_id AS next_id, count(*) AS shared FROM clusters a JOIN clusters b ON a.sensor_id = b.sensor_id AND b.epoch = a.epoch + 1 WHERE a.cluster_id IS NOT NULL AND b.cluster_id IS NOT NULL GROUP BY ALL"))
@@ -505,43 +577,51 @@ def lineage(spark, sf_dir):
     return detect.lineage(_run(spark, sf_dir, [1]).membership).filter("shared > 0").select("epoch", "cluster_id", "next_id", "shared")
 
 
-@query()
+@query(with_(*_sim1, "held AS (SELECT query_id, field_id, epoch, cluster_id, list(sensor_id ORDER BY sensor_id) AS now FROM clusters WHERE cluster_id IS NOT NULL GROUP BY ALL)", then="SELECT query_id, field_id, epoch, cluster_id FROM held h WHERE NOT EXISTS (SELECT 1 FROM held w WHERE w.query_id = h.query_id AND w.epoch = h.epoch - 1 AND w.cluster_id = h.cluster_id AND w.now = h.now)"))
 def dirty_outlines(spark, sf_dir):
     return repair.dirty_clusters(_run(spark, sf_dir, [1]).membership)
 
 
-@query()
+@query(with_(*_sim1, HULL_SQL, LINE_SQL,
+       "rings AS (SELECT h.query_id, h.field_id, h.epoch, l.line, h.area, list(struct_pack(x := x0, y := y0) ORDER BY x0, y0) AS ring FROM hulls h JOIN lines l USING (query_id, epoch, cluster_id) JOIN rim r USING (query_id, epoch, cluster_id) GROUP BY ALL)",
+       "marked AS (SELECT *, sum(CASE WHEN same THEN 0 ELSE 1 END) OVER (PARTITION BY query_id, line ORDER BY epoch) AS run FROM (SELECT *, coalesce(lag(ring) OVER w = ring AND lag(epoch) OVER w = epoch - 1, false) AS same FROM rings WINDOW w AS (PARTITION BY query_id, line ORDER BY epoch)))",
+       then="SELECT query_id, field_id, line, min(epoch) AS valid_from, max(epoch) + 1 AS valid_to, round(any_value(area), 3) AS area FROM marked GROUP BY query_id, field_id, line, run"))
 def shape_intervals(spark, sf_dir):
-    return repair.intervals(_run(spark, sf_dir, [1]).shapes("hull")).select("query_id", "field_id", "cluster_id", "valid_from", "valid_to", F.round("area", 3).alias("area"))
+    r = _run(spark, sf_dir, [1])
+    m = settle(r.membership)
+    s = detect.shapes(m, r.queries, EPS, "hull").join(detect.lifelines(m), [*KEY, "cluster_id"])
+    return repair.intervals(s, "line").select("query_id", "field_id", "line", "valid_from", "valid_to", F.round("area", 3).alias("area"))
 
 
 # -- co-occurrence ---------------------------------------------------------------------------------
 
-COOCCUR_SQL = """
-big AS (SELECT query_id, epoch, cluster_id FROM hulls WHERE area >= 300),
-edge AS (SELECT rim.* FROM rim JOIN big USING (query_id, epoch, cluster_id)),
+def co_sql(pairing: str = "a.query_id = b.query_id AND a.epoch = b.epoch AND a.cluster_id < b.cluster_id") -> str:
+    """co: distances of the outlines (hulls of 300 m2 and more) that the pairing of edges allows."""
+    return f"""
+edge AS (SELECT rim.* FROM rim JOIN (SELECT query_id, epoch, cluster_id FROM hulls WHERE area >= 300) USING (query_id, epoch, cluster_id)),
+corner AS (SELECT query_id, epoch, cluster_id, min(struct_pack(x := x0, y := y0)) AS v FROM edge GROUP BY ALL),
 near AS (
-  SELECT a.epoch, a.cluster_id AS l_cluster, b.cluster_id AS r_cluster,
+  SELECT a.field_id, a.query_id AS l_query, a.epoch AS l_epoch, a.cluster_id AS l_cluster, b.query_id AS r_query, b.epoch AS r_epoch, b.cluster_id AS r_cluster,
     min(least(
       greatest(0, (a.x0 - (b.x0 + tt * (b.x1 - b.x0))) ** 2 + (a.y0 - (b.y0 + tt * (b.y1 - b.y0))) ** 2),
       greatest(0, (b.x0 - (a.x0 + uu * (a.x1 - a.x0))) ** 2 + (b.y0 - (a.y0 + uu * (a.y1 - a.y0))) ** 2))) AS d2,
     bool_or(((b.x1 - b.x0) * (a.y0 - b.y0) - (b.y1 - b.y0) * (a.x0 - b.x0)) * ((b.x1 - b.x0) * (a.y1 - b.y0) - (b.y1 - b.y0) * (a.x1 - b.x0)) < 0
         AND ((a.x1 - a.x0) * (b.y0 - a.y0) - (a.y1 - a.y0) * (b.x0 - a.x0)) * ((a.x1 - a.x0) * (b.y1 - a.y0) - (a.y1 - a.y0) * (b.x1 - a.x0)) < 0) AS crosses
-  FROM edge a JOIN edge b ON a.query_id = b.query_id AND a.epoch = b.epoch AND a.cluster_id < b.cluster_id,
+  FROM edge a JOIN edge b ON a.field_id = b.field_id AND {pairing},
   LATERAL (SELECT least(greatest(((a.x0 - b.x0) * (b.x1 - b.x0) + (a.y0 - b.y0) * (b.y1 - b.y0)) / ((b.x1 - b.x0) ** 2 + (b.y1 - b.y0) ** 2), 0), 1) AS tt,
                   least(greatest(((b.x0 - a.x0) * (a.x1 - a.x0) + (b.y0 - a.y0) * (a.y1 - a.y0)) / ((a.x1 - a.x0) ** 2 + (a.y1 - a.y0) ** 2), 0), 1) AS uu)
   GROUP BY ALL
 ),
-nested AS (
-  SELECT DISTINCT e1.epoch, e1.cluster_id AS inner_id, p.cluster_id AS outer_id
-  FROM (SELECT DISTINCT epoch, cluster_id FROM edge) p JOIN (SELECT epoch, cluster_id, min(struct_pack(x := x0, y := y0)) AS v FROM edge GROUP BY ALL) e1 ON e1.epoch = p.epoch AND e1.cluster_id <> p.cluster_id
-  WHERE NOT EXISTS (SELECT 1 FROM edge q WHERE q.epoch = p.epoch AND q.cluster_id = p.cluster_id AND (q.x1 - q.x0) * (v.y - q.y0) - (q.y1 - q.y0) * (v.x - q.x0) < 0)
-),
 co AS (
-  SELECT n.epoch, l_cluster, r_cluster, CASE WHEN crosses OR i.inner_id IS NOT NULL OR o.inner_id IS NOT NULL THEN 0.0 ELSE sqrt(d2) END AS distance
-  FROM near n LEFT JOIN nested i ON i.epoch = n.epoch AND i.inner_id = l_cluster AND i.outer_id = r_cluster LEFT JOIN nested o ON o.epoch = n.epoch AND o.inner_id = r_cluster AND o.outer_id = l_cluster
+  SELECT n.*, CASE WHEN crosses
+    OR NOT EXISTS (SELECT 1 FROM edge q WHERE q.query_id = r_query AND q.epoch = r_epoch AND q.cluster_id = r_cluster AND (q.x1 - q.x0) * (l.v.y - q.y0) - (q.y1 - q.y0) * (l.v.x - q.x0) < 0)
+    OR NOT EXISTS (SELECT 1 FROM edge q WHERE q.query_id = l_query AND q.epoch = l_epoch AND q.cluster_id = l_cluster AND (q.x1 - q.x0) * (r.v.y - q.y0) - (q.y1 - q.y0) * (r.v.x - q.x0) < 0)
+    THEN 0.0 ELSE sqrt(d2) END AS distance
+  FROM near n JOIN corner l ON l.query_id = l_query AND l.epoch = l_epoch AND l.cluster_id = l_cluster JOIN corner r ON r.query_id = r_query AND r.epoch = r_epoch AND r.cluster_id = r_cluster
 )"""
-_CO_NOW = with_(sim_sql([5]), cluster_sql(), HULL_SQL, COOCCUR_SQL, then="SELECT co_id, epoch, l_cluster, r_cluster, round(distance, 3) AS distance FROM co, (VALUES (2, 100), (3, 200)) t(co_id, d) WHERE distance <= d")
+
+
+_CO_NOW = with_(sim_sql([5]), cluster_sql(), HULL_SQL, co_sql(), then="SELECT co_id, l_epoch AS epoch, l_cluster, r_cluster, round(distance, 3) AS distance FROM co, (VALUES (2, 100), (3, 200)) t(co_id, d) WHERE distance <= d")
 
 
 def _hulls(spark, sf_dir, t=T) -> DataFrame:
@@ -572,32 +652,56 @@ def cooccur_hierarchical_printed(spark, sf_dir):
     return _co(cooccur.hierarchical(_hulls(spark, sf_dir), model.co_queries(spark, [2, 3]), 4, "printed"))
 
 
-@query()
+@query(with_(sim_sql([5]), cluster_sql(), HULL_SQL, co_sql("abs(a.epoch - b.epoch) <= 2 AND (a.epoch < b.epoch OR (a.epoch = b.epoch AND a.cluster_id < b.cluster_id))"),
+       then="SELECT 4 AS co_id, l_epoch, l_cluster, r_epoch, r_cluster, round(distance, 3) AS distance, r_epoch - l_epoch AS dt FROM co WHERE distance <= 100"))
 def cooccur_delta(spark, sf_dir):
     return cooccur.detect(_hulls(spark, sf_dir), model.co_queries(spark, [4])).select("co_id", "l_epoch", "l_cluster", "r_epoch", "r_cluster", F.round("distance", 3).alias("distance"), "dt")
 
 
-@query()
+@query(with_(sim_sql([1, 5]), cluster_sql(), HULL_SQL, co_sql("a.query_id = 5 AND b.query_id = 1 AND a.epoch = b.epoch"), then="SELECT 5 AS co_id, l_epoch AS epoch, l_cluster, r_cluster, round(distance, 3) AS distance FROM co WHERE distance <= 150"))
 def cooccur_cross_gamma(spark, sf_dir):
     s = settle(_run(spark, sf_dir, [1, 5]).shapes("hull"))
     return _co(cooccur.detect(s, model.co_queries(spark, [5])))
 
 
 @query(with_(sim_sql([5]), cluster_sql(), HULL_SQL,
-       "corner AS (SELECT epoch, cluster_id, avg(x0) AS cx, avg(y0) AS cy FROM rim JOIN (SELECT epoch, cluster_id FROM hulls WHERE area >= 300) USING (epoch, cluster_id) GROUP BY ALL)",
-       then="SELECT 3 AS co_id, a.epoch, a.cluster_id AS l_cluster, b.cluster_id AS r_cluster, round(sqrt((a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2), 3) AS distance FROM corner a JOIN corner b ON a.epoch = b.epoch AND a.cluster_id < b.cluster_id WHERE sqrt((a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2) <= 200"))
+       "corner AS (SELECT rim.field_id, epoch, cluster_id, avg(x0) AS cx, avg(y0) AS cy FROM rim JOIN (SELECT epoch, cluster_id FROM hulls WHERE area >= 300) USING (epoch, cluster_id) GROUP BY ALL)",
+       then="SELECT 3 AS co_id, a.epoch, a.cluster_id AS l_cluster, b.cluster_id AS r_cluster, round(sqrt((a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2), 3) AS distance FROM corner a JOIN corner b ON a.field_id = b.field_id AND a.epoch = b.epoch AND a.cluster_id < b.cluster_id WHERE sqrt((a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2) <= 200"))
 def cooccur_centroid(spark, sf_dir):
     return _co(cooccur.detect(_hulls(spark, sf_dir), model.co_queries(spark, [3]), "centroid"))
 
 
-@query()
+@query(with_(sim_sql([5]), cluster_sql(), HULL_SQL,
+       "points AS (SELECT field_id, epoch, cluster_id, x0 AS x, y0 AS y FROM rim JOIN (SELECT epoch, cluster_id FROM hulls WHERE area >= 300) USING (epoch, cluster_id))",
+       "away AS (SELECT a.epoch, a.cluster_id AS i, b.cluster_id AS j, a.x, a.y, min(sqrt((a.x - b.x) ** 2 + (a.y - b.y) ** 2)) AS d FROM points a JOIN points b ON a.field_id = b.field_id AND a.epoch = b.epoch AND a.cluster_id <> b.cluster_id GROUP BY ALL)",
+       "one_way AS (SELECT epoch, i, j, max(d) AS d FROM away GROUP BY ALL)",
+       then="SELECT 3 AS co_id, a.epoch, a.i AS l_cluster, a.j AS r_cluster, round(greatest(a.d, b.d), 3) AS distance FROM one_way a JOIN one_way b ON a.epoch = b.epoch AND a.i = b.j AND a.j = b.i AND a.i < a.j WHERE greatest(a.d, b.d) <= 200"))
 def cooccur_hausdorff(spark, sf_dir):
     return _co(cooccur.detect(_hulls(spark, sf_dir), model.co_queries(spark, [3]), "hausdorff"))
 
 
-@query()
+@query(with_(sim_sql([5]), cluster_sql(), HULL_SQL, co_sql(), LINE_SQL,
+       "paired AS (SELECT DISTINCT co.field_id, a.line AS l_line, b.line AS r_line, l_epoch AS epoch FROM co JOIN lines a ON a.epoch = l_epoch AND a.cluster_id = l_cluster JOIN lines b ON b.epoch = r_epoch AND b.cluster_id = r_cluster WHERE distance <= 200)",
+       then="SELECT 3 AS co_id, field_id, l_line, r_line, epoch, 1 AS change FROM paired p WHERE NOT EXISTS (SELECT 1 FROM paired q WHERE q.l_line = p.l_line AND q.r_line = p.r_line AND q.epoch = p.epoch - 1) UNION ALL SELECT 3, field_id, l_line, r_line, epoch + 1, -1 FROM paired p WHERE NOT EXISTS (SELECT 1 FROM paired q WHERE q.l_line = p.l_line AND q.r_line = p.r_line AND q.epoch = p.epoch + 1)"))
 def cooccur_transitions(spark, sf_dir):
-    return cooccur.transitions(cooccur.detect(_hulls(spark, sf_dir), model.co_queries(spark, [3])))
+    r, q = _run(spark, sf_dir, [5]), model.co_queries(spark, [3])
+    m = settle(r.membership)
+    s = detect.qualify(detect.shapes(m, r.queries, EPS, "hull"), r.queries)
+    return cooccur.transitions(cooccur.detect(s, q), q, detect.lifelines(m))
+
+
+@query(with_(*_sim1, LINE_SQL, then="SELECT query_id, field_id, epoch, cluster_id, line FROM lines"))
+def lifelines(spark, sf_dir):
+    """Clusters that continue one another, under the name of the first."""
+    return detect.lifelines(_run(spark, sf_dir, [1]).membership)
+
+
+@query(with_(*_sim1, LINE_SQL,
+       "span AS (SELECT query_id, field_id, min(epoch) AS first, max(epoch) AS last FROM clusters GROUP BY ALL)",
+       then="SELECT query_id, field_id, epoch, cluster_id, next_id, shared, event FROM steps UNION ALL SELECT a.query_id, a.field_id, epoch, cluster_id, NULL, 0, 'died' FROM alive a JOIN span USING (query_id, field_id) WHERE epoch < last AND NOT EXISTS (SELECT 1 FROM links l WHERE l.query_id = a.query_id AND l.epoch = a.epoch AND l.cluster_id = a.cluster_id) UNION ALL SELECT a.query_id, a.field_id, epoch - 1, NULL, cluster_id, 0, 'born' FROM alive a JOIN span USING (query_id, field_id) WHERE epoch > first AND NOT EXISTS (SELECT 1 FROM links l WHERE l.query_id = a.query_id AND l.epoch = a.epoch - 1 AND l.next_id = a.cluster_id)"))
+def lineage_events(spark, sf_dir):
+    """Every event of a cluster: continue, merge, split, born, died."""
+    return detect.lineage(_run(spark, sf_dir, [1]).membership).select(*KEY, "cluster_id", "next_id", "shared", "event")
 
 
 @query()
@@ -623,56 +727,102 @@ def shape_topology(spark, sf_dir):
 # -- costs -----------------------------------------------------------------------------------------
 
 
-@query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT query_id, epoch, count(*) AS n_msgs, sum(to_sink)::BIGINT AS hops FROM hits JOIN place USING (sensor_id) GROUP BY ALL"))
+@query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT field_id, query_id, epoch, count(*) AS n_msgs, sum(to_sink)::BIGINT AS hops FROM hits JOIN place USING (sensor_id) GROUP BY ALL"))
 def hops_central(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return _costs(cost.central(r.hits, r.place), "query_id", "epoch", "n_msgs", "hops")
+    return cost.central(r.hits, r.place), "query_id", "epoch", "n_msgs".select("field_id", "hops")
 
 
-@query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT 'sense' AS phase, query_id, epoch, count(*) AS n_msgs, sum(to_principal)::BIGINT AS hops FROM hits JOIN place USING (sensor_id) GROUP BY ALL UNION ALL SELECT 'outline', query_id, epoch, count(*), sum(h)::BIGINT FROM (SELECT DISTINCT query_id, epoch, zx, zy, principal_to_sink AS h FROM hits JOIN place USING (sensor_id)) GROUP BY ALL"))
+@query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT 'sense' AS phase, field_id, query_id, epoch, count(*) AS n_msgs, sum(to_principal)::BIGINT AS hops FROM hits JOIN place USING (sensor_id) GROUP BY ALL UNION ALL SELECT 'outline', field_id, query_id, epoch, count(*), sum(h)::BIGINT FROM (SELECT DISTINCT field_id, query_id, epoch, zx, zy, principal_to_sink AS h FROM hits JOIN place USING (sensor_id)) GROUP BY ALL"))
 def hops_periodic(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return _costs(cost.periodic(r.hits, r.place), "phase", "query_id", "epoch", "n_msgs", "hops")
+    return cost.periodic(r.hits, r.place), "phase", "query_id", "epoch", "n_msgs".select("field_id", "hops")
 
 
-@query()
+@query(with_(sim_sql([1, 5]), cluster_sql(), HULL_SQL, PLACE_SQL, TREE_SQL, TOLD_SQL, OUTLINED_SQL, then=f"{_sense('hits')} UNION ALL {_border()} UNION ALL {_report()}"))
 def hops_distributed(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return _costs(cost.distributed(r.hits, r.place, EPS, 4, shape_rows=r.shapes("hull")), "phase", "query_id", "epoch", "n_msgs", "hops")
+    return cost.distributed(r.hits, r.place, EPS, 4, shape_rows=r.shapes("hull")).select("phase", "field_id", "query_id", "epoch", "n_msgs", "hops")
 
 
-@query()
+@query(with_(sim_sql([1, 5]), cluster_sql(), HULL_SQL, PLACE_SQL, TREE_SQL, TOLD_SQL, OUTLINED_SQL,
+       then=_sense("flips") + " UNION ALL " + _border(f"WHERE EXISTS (SELECT 1 FROM changed c WHERE {_here.format('t')} AND c.zx = t.zx AND c.zy = t.zy)") + " UNION ALL "
+       + _report(f"WHERE EXISTS (SELECT 1 FROM changed c WHERE {_here.format('o')} AND c.zx BETWEEN {_zone('bx0')} AND {_zone('bx1')} AND c.zy BETWEEN {_zone('by0')} AND {_zone('by1')})")))
 def hops_toggle(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return _costs(cost.distributed(r.hits, r.place, EPS, 4, flips=r.flips, shape_rows=r.shapes("hull")), "phase", "query_id", "epoch", "n_msgs", "hops")
+    return cost.distributed(r.hits, r.place, EPS, 4, flips=r.flips, shape_rows=r.shapes("hull")).select("phase", "field_id", "query_id", "epoch", "n_msgs", "hops")
 
 
-@query()
+_SCHEMES = """
+msgs AS (
+  SELECT 'central' AS scheme, field_id, query_id, epoch, sum(to_sink)::BIGINT AS hops FROM hits JOIN place USING (sensor_id) GROUP BY ALL
+  UNION ALL SELECT 'distributed', field_id, query_id, epoch, sum(to_principal)::BIGINT FROM hits JOIN place USING (sensor_id) GROUP BY ALL
+  UNION ALL SELECT 'distributed', t.field_id, t.query_id, t.epoch, sum(CASE level WHEN 1 THEN h1 ELSE h2 END)::BIGINT FROM told t JOIN climb USING (field_id, zx, zy) GROUP BY ALL
+  UNION ALL SELECT 'periodic', field_id, query_id, epoch, sum(to_principal)::BIGINT FROM hits JOIN place USING (sensor_id) GROUP BY ALL
+  UNION ALL SELECT 'periodic', field_id, query_id, epoch, sum(principal_to_sink)::BIGINT FROM (SELECT DISTINCT field_id, query_id, epoch, zx, zy, principal_to_sink FROM hits JOIN place USING (sensor_id)) GROUP BY ALL
+)"""
+
+
+@query(with_(sim_sql([1, 4, 5]), cluster_sql(), PLACE_SQL, TREE_SQL, TOLD_SQL, _SCHEMES, then="SELECT scheme, query_id, epoch, hops, sum(hops) OVER (PARTITION BY scheme, query_id ORDER BY epoch)::BIGINT AS cumulative FROM (SELECT scheme, query_id, epoch, sum(hops)::BIGINT AS hops FROM msgs GROUP BY ALL)"))
 def hops_over_time(spark, sf_dir):
     return W.hops_over_time(spark, sf_dir)
 
 
-@query()
+@query(with_(sim_sql([1, 2, 3, 4, 5]), cluster_sql(), PLACE_SQL, TREE_SQL, TOLD_SQL, _SCHEMES, then="SELECT query_id, over_hops, under_hops, over_hops / under_hops AS ratio FROM (SELECT query_id, sum(hops) FILTER (scheme = 'central')::BIGINT AS over_hops, sum(hops) FILTER (scheme = 'distributed')::BIGINT AS under_hops FROM msgs GROUP BY ALL)"))
 def hops_central_vs_distributed(spark, sf_dir):
     return W.central_against_distributed(spark, sf_dir)
 
 
-@query()
+def _near_border(level: int) -> str:
+    """SQL: the box is within 100 m of an inner border of its node of a level."""
+    wide, sides = 250 << level, []
+    for c in "xy":
+        low = f"({_zone(f'b{c}0')} // {1 << level}) * {wide}"
+        sides += [f"({low} > 0 AND b{c}0 - {low} <= 100)", f"({low} + {wide} < 1000 AND {low} + {wide} - b{c}1 <= 100)"]
+    return "(" + " OR ".join(sides) + ")"
+
+
+EXPORT_SQL = f"""
+owned AS (SELECT *, {_lca(_zone("bx0"), _zone("by0"), _zone("bx1"), _zone("by1"))} AS own FROM outlined),
+first_up AS (SELECT *, CASE WHEN own = 0 AND {_near_border(0)} THEN 1 ELSE own END AS top1 FROM owned),
+second_up AS (SELECT *, CASE WHEN top1 = 1 AND {_near_border(1)} THEN 2 ELSE top1 END AS top2 FROM first_up),
+exported AS (
+  SELECT s.*, greatest(top2, coalesce((SELECT max(h.own) FROM owned h WHERE h.own > 0 AND h.field_id = s.field_id AND h.epoch = s.epoch AND h.cluster_id <> s.cluster_id
+    AND greatest(s.bx0 - h.bx1, h.bx0 - s.bx1, 0) ** 2 + greatest(s.by0 - h.by1, h.by0 - s.by1, 0) ** 2 <= 10000), 0)) AS top
+  FROM second_up s
+),
+pair_node AS (
+  SELECT c.*, {_lca("lx", "ly", "hx", "hy")} AS level, lx, ly FROM (
+    SELECT c.field_id, l_query, l_epoch, l_cluster, r_cluster, least({_zone("a.bx0")}, {_zone("b.bx0")}) AS lx, least({_zone("a.by0")}, {_zone("b.by0")}) AS ly, greatest({_zone("a.bx1")}, {_zone("b.bx1")}) AS hx, greatest({_zone("a.by1")}, {_zone("b.by1")}) AS hy
+    FROM co c JOIN outlined a ON a.query_id = l_query AND a.epoch = l_epoch AND a.cluster_id = l_cluster JOIN outlined b ON b.query_id = r_query AND b.epoch = r_epoch AND b.cluster_id = r_cluster WHERE distance <= 100) c
+),
+fresh AS (SELECT * FROM (SELECT *, lag(l_epoch) OVER (PARTITION BY l_query, l_cluster, r_cluster ORDER BY l_epoch) AS before FROM pair_node) WHERE before IS NULL OR before < l_epoch - 1),
+msgs AS (
+  SELECT 'central' AS scheme, 'outline' AS phase, query_id, ceil(corners / 8) AS n_msgs, ceil(corners / 8) * h AS hops FROM outlined o JOIN node_sink n ON n.level = 0 AND n.field_id = o.field_id AND n.zx = {_zone("v.x")} AND n.zy = {_zone("v.y")}
+  UNION ALL
+  SELECT 'distributed', 'outline', query_id, ceil(corners / 8), ceil(corners / 8) * h
+  FROM (SELECT *, unnest(range(own, top)) AS up FROM exported) e JOIN tree_edges t ON t.field_id = e.field_id AND t.level = up AND t.zx = {_zone("bx0")} // (1 << up) AND t.zy = {_zone("by0")} // (1 << up)
+  UNION ALL
+  SELECT 'distributed', 'report', l_query, 1, h FROM fresh f JOIN node_sink n ON n.field_id = f.field_id AND n.level = f.level AND n.zx = lx // (1 << f.level) AND n.zy = ly // (1 << f.level)
+)"""
+
+
+@query(with_(sim_sql([1, 2, 3], 200), cluster_sql(), HULL_SQL, co_sql(), PLACE_SQL, TREE_SQL, OUTLINED_SQL, EXPORT_SQL, then="SELECT query_id, scheme, phase, sum(n_msgs)::BIGINT AS n_msgs, sum(hops)::BIGINT AS hops FROM msgs GROUP BY ROLLUP (query_id, scheme, phase)"))
 def hops_cooccur(spark, sf_dir):
-    return W.cooccur_costs(spark, sf_dir)
+    return W.cooccur_costs(spark, sf_dir, by=("query_id", "scheme", "phase"))
 
 
-@query()
+@query(with_(sim_sql([1]), PLACE_SQL, TREE_SQL, then="SELECT 'tree' AS scheme, 'dissemination' AS phase, c.field_id, 1 AS query_id, 0::BIGINT AS epoch, count(*) + any_value(z.n) AS n_msgs, (sum(to_principal) + any_value(z.h))::BIGINT AS hops FROM cells c JOIN place p USING (sensor_id) JOIN (SELECT field_id, count(*) AS n, sum(h) AS h FROM node_sink WHERE level = 0 GROUP BY ALL) z ON z.field_id = c.field_id GROUP BY c.field_id UNION ALL SELECT 'flood', 'dissemination', field_id, 1, 0, count(*), count(*) FROM sensors GROUP BY ALL"))
 def hops_dissemination(spark, sf_dir):
-    s = tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get())
+    s = tables.lattice_sensors(spark, sf_dir)
     q = model.shape_queries(spark, [1])
     return cost.disseminate(q, s, 4, 100.0).unionByName(cost.flood(q, s))
 
 
-@query(with_(sim_sql([1]), then="SELECT coalesce(f.epoch, h.epoch) AS epoch, coalesce(toggle_msgs, 0) AS toggle_msgs, coalesce(regular_msgs, 0) AS regular_msgs FROM (SELECT epoch, count(*) AS toggle_msgs FROM flips GROUP BY ALL) f FULL JOIN (SELECT epoch, count(*) AS regular_msgs FROM hits GROUP BY ALL) h ON f.epoch = h.epoch"))
+@query(with_(sim_sql([1]), then="SELECT coalesce(f.field_id, h.field_id) AS field_id, coalesce(f.epoch, h.epoch) AS epoch, coalesce(toggle_msgs, 0) AS toggle_msgs, coalesce(regular_msgs, 0) AS regular_msgs FROM (SELECT field_id, epoch, count(*) AS toggle_msgs FROM flips GROUP BY ALL) f FULL JOIN (SELECT field_id, epoch, count(*) AS regular_msgs FROM hits GROUP BY ALL) h ON f.field_id = h.field_id AND f.epoch = h.epoch"))
 def message_transition(spark, sf_dir):
     r = _run(spark, sf_dir, [1])
-    return _costs(cost.transition(r.flips, r.hits), "epoch", "toggle_msgs", "regular_msgs")
+    return cost.transition(r.flips, r.hits), "epoch", "toggle_msgs".select("field_id", "regular_msgs")
 
 
 @query()
@@ -749,7 +899,7 @@ def op_rollup_region(spark, sf_dir):
 
 @query(with_(sim_sql([1]), then="SELECT sensor_id, " + " + ".join(f"((floor(x * 65536 / 1000.0::DOUBLE)::BIGINT >> {b}) & 1) * {1 << (2 * b)} + ((floor(y * 65536 / 1000.0::DOUBLE)::BIGINT >> {b}) & 1) * {2 << (2 * b)}" for b in range(16)) + " AS z FROM sensors"))
 def op_zkey(spark, sf_dir):
-    return tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get()).select("sensor_id", extras.zkey(F.col("x"), F.col("y")).alias("z"))
+    return tables.lattice_sensors(spark, sf_dir).select("sensor_id", extras.zkey(F.col("x"), F.col("y")).alias("z"))
 
 
 @query(with_(*_sim1, HULL_SQL, then="SELECT epoch, cluster_id, round(area, 3) AS area FROM hulls WHERE n_points > 2"))
@@ -800,7 +950,7 @@ def op_interval_join(spark, sf_dir):
     return a.join(b, ["sensor_id", "t"]).filter(F.abs(F.col("a_epoch") - F.col("b_epoch")) <= 1).groupBy("a_epoch", "b_epoch", "sensor_id").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query(with_(sim_sql([1]), then="SELECT s.sensor_id FROM sensors s WHERE EXISTS (SELECT 1 FROM hits h WHERE (h.x - s.x) * (h.x - s.x) + (h.y - s.y) * (h.y - s.y) <= 3600.0::DOUBLE)"))
+@query(with_(sim_sql([1]), then="SELECT s.sensor_id FROM sensors s WHERE EXISTS (SELECT 1 FROM hits h WHERE h.field_id = s.field_id AND (h.x - s.x) * (h.x - s.x) + (h.y - s.y) * (h.y - s.y) <= 3600.0::DOUBLE)"))
 def op_semi_covers(spark, sf_dir):
     r = _run(spark, sf_dir, [1])
     return r.sensors.join(detect.covers(r.sensors, r.hits, EPS), "sensor_id", "left_semi").select("sensor_id")
@@ -850,10 +1000,10 @@ def op_map_cost(spark, sf_dir):
     return m.select("epoch", F.coalesce(F.try_element_at("m", F.lit(1)), F.lit(0).cast("long")).alias("n1"), F.coalesce(F.try_element_at("m", F.lit(5)), F.lit(0).cast("long")).alias("n5"))
 
 
-@query(with_(sim_sql([1]), then="SELECT a.sensor_id, b.sensor_id AS other, k FROM (SELECT a.sensor_id, b.sensor_id AS o, row_number() OVER (PARTITION BY a.sensor_id ORDER BY (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y), b.sensor_id) AS k FROM sensors a JOIN sensors b ON a.sensor_id <> b.sensor_id WHERE (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= 3600.0::DOUBLE) a JOIN sensors b ON b.sensor_id = a.o WHERE k <= 2"))
+@query(with_(sim_sql([1]), then="SELECT a.sensor_id, b.sensor_id AS other, k FROM (SELECT a.sensor_id, b.sensor_id AS o, row_number() OVER (PARTITION BY a.sensor_id ORDER BY (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y), b.sensor_id) AS k FROM sensors a JOIN sensors b ON a.field_id = b.field_id AND a.sensor_id <> b.sensor_id WHERE (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= 3600.0::DOUBLE) a JOIN sensors b ON b.sensor_id = a.o WHERE k <= 2"))
 def op_nearest_sensors(spark, sf_dir):
     """The two nearest sensors of each sensor within eps."""
-    s = tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get())
+    s = tables.lattice_sensors(spark, sf_dir)
     p = clustering.range_join(s, s, EPS, ["field_id"]).filter("l.sensor_id <> r.sensor_id")
     dx, dy = F.col("l.x") - F.col("r.x"), F.col("l.y") - F.col("r.y")
     w = Window.partitionBy("sensor_id").orderBy("d2", "other")
@@ -879,11 +1029,11 @@ def outline_accuracy(spark, sf_dir):
 @query()
 def hops_by_routing(spark, sf_dir):
     """Hop counts to the sink by model: straight, breadth-first, greedy."""
-    s = tables.lattice_sensors(spark, sf_dir, fields=FIELDS.get())
+    s = tables.lattice_sensors(spark, sf_dir)
     return cost.routing(s, 100.0).groupBy("model").agg(F.count(F.lit(1)).alias("sensors"), F.sum("hops").alias("hops"), F.count_if("stuck").alias("stuck"))
 
 
-@query()
+@query(with_(*_sim1, then="SELECT sum(n * (n - 1) / 2) AS together, 0.0 AS only_a, 0.0 AS only_b FROM (SELECT count(*) AS n FROM clusters WHERE cluster_id IS NOT NULL GROUP BY query_id, epoch, cluster_id)"))
 def clusters_agree(spark, sf_dir):
     """Pair counting of the repaired and the re-clustered memberships."""
     r = _run(spark, sf_dir, [1])

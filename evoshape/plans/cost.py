@@ -16,18 +16,38 @@ def hops(x1: Column, y1: Column, x2: Column, y2: Column, radio: float) -> Column
     return F.when(d2 == 0, F.lit(0)).otherwise(F.greatest(F.lit(1), F.ceil(F.sqrt(d2) / F.lit(radio)))).cast("bigint")
 
 
+def tree_edges(sensors: DataFrame, n: int, radio: float) -> DataFrame:
+    """(field_id, level, zx, zy, h): hops from each node's principal to its parent's."""
+    t = zones.tree(sensors, n).select("field_id", "level", "zx", "zy", "px", "py", "p_zx", "p_zy")
+    up = t.select("field_id", (F.col("level") - 1).alias("level"), F.col("zx").alias("p_zx"), F.col("zy").alias("p_zy"), F.col("px").alias("ux"), F.col("py").alias("uy"))
+    return t.join(up, ["field_id", "level", "p_zx", "p_zy"]).select("field_id", "level", "zx", "zy", hops(F.col("px"), F.col("py"), F.col("ux"), F.col("uy"), radio).alias("h"))
+
+
+def climbs(sensors: DataFrame, n: int, radio: float) -> DataFrame:
+    """(field_id, zx, zy, climb): for each zone the hops up to its ancestor of each level, by level from 0."""
+    root = (n - 1).bit_length()
+    base = zones.principals(sensors, n).select("field_id", "zx", "zy")
+    if not root:
+        return base.withColumn("climb", F.array(F.lit(0).cast("long")))
+    steps = base.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(root - 1))))
+    at = lambda c: F.floor(F.col(c) / F.pow(F.lit(2.0), F.col("level"))).cast("int")
+    edges = tree_edges(sensors, n, radio).withColumnsRenamed({"zx": "ex", "zy": "ey"})
+    got = steps.withColumn("ex", at("zx")).withColumn("ey", at("zy")).join(edges, ["field_id", "level", "ex", "ey"]).groupBy("field_id", "zx", "zy").agg(F.array_sort(F.collect_list(F.struct("level", "h"))).alias("h"))
+    total = lambda k: F.aggregate(F.slice("h", F.lit(1), k), F.lit(0).cast("long"), lambda acc, x: acc + x["h"])
+    return got.select("field_id", "zx", "zy", F.transform(F.sequence(F.lit(0), F.lit(root)), total).alias("climb"))
+
+
 def deployment(sensors: DataFrame, n: int, radio: float) -> DataFrame:
-    """Every sensor with zx, zy, its zone's principal and hop counts: to the sink, to the principal, from the principal to the sink and to its parent's principal."""
+    """Every sensor with zx, zy, its zone's principal and hop counts: to the sink, to the principal, from the principal to the sink and (``climb``) up the tree."""
     z = zones.assign(sensors, n)
-    p = zones.principals(sensors, n).select("field_id", "zx", "zy", "principal", "px", "py", "p_zx", "p_zy")
-    up = zones.principals(sensors, max(1, n // 2)).select("field_id", F.col("zx").alias("p_zx"), F.col("zy").alias("p_zy"), F.col("px").alias("ux"), F.col("py").alias("uy"))
+    p = zones.principals(sensors, n).select("field_id", "zx", "zy", "principal", "px", "py").join(climbs(sensors, n, radio), ["field_id", "zx", "zy"])
     s = zones.sink(sensors).select("field_id", F.col("x").alias("sx"), F.col("y").alias("sy"))
-    j = z.join(p, ["field_id", "zx", "zy"]).join(F.broadcast(s), "field_id").join(up, ["field_id", "p_zx", "p_zy"])
+    j = z.join(p, ["field_id", "zx", "zy"]).join(F.broadcast(s), "field_id")  # a row for each field
     c = F.col
     return j.select(
         "field_id", "sensor_id", "x", "y", "zx", "zy", "principal",
         hops(c("x"), c("y"), c("sx"), c("sy"), radio).alias("to_sink"), hops(c("x"), c("y"), c("px"), c("py"), radio).alias("to_principal"),
-        hops(c("px"), c("py"), c("sx"), c("sy"), radio).alias("principal_to_sink"), hops(c("px"), c("py"), c("ux"), c("uy"), radio).alias("principal_to_parent"),
+        hops(c("px"), c("py"), c("sx"), c("sy"), radio).alias("principal_to_sink"), F.coalesce(F.get("climb", F.lit(1)), F.lit(0)).alias("principal_to_parent"), "climb",
     )
 
 
@@ -44,7 +64,7 @@ def central(hits: DataFrame, place: DataFrame) -> DataFrame:
 
 def _zone_rows(hits: DataFrame, place: DataFrame) -> DataFrame:
     j = hits.select("query_id", "field_id", "epoch", "sensor_id").join(place, ["field_id", "sensor_id"])
-    return j.groupBy("query_id", "field_id", "epoch", "zx", "zy").agg(F.first("principal_to_sink").alias("principal_to_sink"), F.first("principal_to_parent").alias("principal_to_parent"))
+    return j.groupBy("query_id", "field_id", "epoch", "zx", "zy").agg(F.first("principal_to_sink").alias("principal_to_sink"))
 
 
 def periodic(hits: DataFrame, place: DataFrame) -> DataFrame:
@@ -54,12 +74,22 @@ def periodic(hits: DataFrame, place: DataFrame) -> DataFrame:
     return sense.unionByName(_rows(_zone_rows(hits, place), "periodic", "outline", F.count(F.lit(1)), F.sum("principal_to_sink")))
 
 
-def _merge_rows(hits: DataFrame, place: DataFrame, eps: float, n: int, scheme: str) -> DataFrame:
-    """Zones with a contact over their border tell their parent."""
+def changed_zones(flips: DataFrame, place: DataFrame) -> DataFrame:
+    """(query_id, field_id, epoch, zx, zy) of the zones with a flip."""
+    return flips.select("query_id", "field_id", "epoch", "sensor_id").join(place.select("field_id", "sensor_id", "zx", "zy"), ["field_id", "sensor_id"]).select("query_id", "field_id", "epoch", "zx", "zy").distinct()
+
+
+def _merge_rows(hits: DataFrame, place: DataFrame, eps: float, n: int, scheme: str, changed: DataFrame | None = None) -> DataFrame:
+    """Zones with a contact over their border tell their ancestors, up to the one that all zones they touch have in common; a message for each step."""
     links = clustering_contacts(hits, eps, n)
-    named = links.select("query_id", "field_id", "epoch", F.explode(F.array("za", "zb")).alias("z")).distinct().select("query_id", "field_id", "epoch", F.col("z.zx").alias("zx"), F.col("z.zy").alias("zy"))
-    up = place.select("field_id", "zx", "zy", "principal_to_parent").distinct()
-    return _rows(named.join(up, ["field_id", "zx", "zy"]), scheme, "border", F.count(F.lit(1)), F.sum("principal_to_parent"))
+    level = zones.lca_level(F.col("za.zx"), F.col("za.zy"), F.col("zb.zx"), F.col("zb.zy"))
+    sides = links.withColumn("level", level).select("query_id", "field_id", "epoch", F.explode(F.array("za", "zb")).alias("z"), "level")
+    named = sides.groupBy("query_id", "field_id", "epoch", F.col("z.zx").alias("zx"), F.col("z.zy").alias("zy")).agg(F.max("level").alias("level"))
+    if changed is not None:
+        named = named.join(changed, ["query_id", "field_id", "epoch", "zx", "zy"], "left_semi")
+    up = place.select("field_id", "zx", "zy", "climb").distinct()
+    told = named.join(up, ["field_id", "zx", "zy"]).withColumn("h", F.get("climb", F.col("level")))
+    return _rows(told, scheme, "border", F.sum("level"), F.sum("h"))
 
 
 def clustering_contacts(hits: DataFrame, eps: float, n: int) -> DataFrame:
@@ -73,29 +103,27 @@ def clustering_contacts(hits: DataFrame, eps: float, n: int) -> DataFrame:
     return p.select("query_id", "field_id", "epoch", zone("l").alias("za"), zone("r").alias("zb")).filter("za <> zb").distinct()
 
 
-def report(shape_rows: DataFrame, place: DataFrame, n: int, scheme: str) -> DataFrame:
-    """Each qualifying shape is told to the sink by the principal of the zone of its first corner."""
-    at = shape_rows.filter("holds").select("query_id", "field_id", "epoch", "cluster_id", F.col("ring")[0]["x"].alias("x"), F.col("ring")[0]["y"].alias("y"))
-    z = zones.assign(at, n).join(place.select("field_id", "zx", "zy", "principal_to_sink").distinct(), ["field_id", "zx", "zy"])
-    return _rows(z, scheme, "report", F.count(F.lit(1)), F.sum("principal_to_sink"))
+def report(shape_rows: DataFrame, place: DataFrame, n: int, scheme: str, changed: DataFrame | None = None) -> DataFrame:
+    """Each qualifying shape is told to the sink by the principal of the zone of its first corner; with ``changed``, only if a zone that its box meets has changed."""
+    at = shape_rows.filter("holds").select("query_id", "field_id", "epoch", "cluster_id", F.col("ring")[0]["x"].alias("x"), F.col("ring")[0]["y"].alias("y"), "bbox")
+    z = zones.assign(at, n)
+    if changed is not None:
+        cell = lambda c: F.least(F.greatest(F.floor(F.col(f"bbox.{c}") * n / F.lit(zones.FIELD)), F.lit(0)), F.lit(n - 1))
+        meets = F.col("cx").between(cell("x0"), cell("x1")) & F.col("cy").between(cell("y0"), cell("y1"))
+        met = z.join(changed.withColumnsRenamed({"zx": "cx", "zy": "cy"}), ["query_id", "field_id", "epoch"]).filter(meets)
+        z = z.join(met.select("query_id", "field_id", "epoch", "cluster_id").distinct(), ["query_id", "field_id", "epoch", "cluster_id"], "left_semi")
+    return _rows(z.join(place.select("field_id", "zx", "zy", "principal_to_sink").distinct(), ["field_id", "zx", "zy"]), scheme, "report", F.count(F.lit(1)), F.sum("principal_to_sink"))
 
 
 def distributed(hits: DataFrame, place: DataFrame, eps: float, n: int, flips: DataFrame | None = None, shape_rows: DataFrame | None = None) -> DataFrame:
     """Distributed scheme: sensors tell their principal (hot readings, or flips if given), zones in contact tell their
-    parent, and shapes, if given, are reported; with flips, only in epochs in which their zone's state changed."""
+    ancestors, and shapes, if given, are reported; with flips, zones and shapes speak only where a zone has changed."""
     scheme = "distributed" if flips is None else "toggle"
     said = hits if flips is None else flips
+    changed = None if flips is None else changed_zones(flips, place)
     j = said.select("query_id", "field_id", "epoch", "sensor_id").join(place, ["field_id", "sensor_id"])
-    out = _rows(j, scheme, "sense", F.count(F.lit(1)), F.sum("to_principal"))
-    border = _merge_rows(hits, place, eps, n, scheme)
-    if flips is not None:
-        border = border.join(flips.select("query_id", "field_id", "epoch").distinct(), ["query_id", "field_id", "epoch"], "left_semi").select(*ALL)
-    out = out.unionByName(border)
-    if shape_rows is not None:
-        if flips is not None:
-            shape_rows = shape_rows.join(flips.select("query_id", "field_id", "epoch").distinct(), ["query_id", "field_id", "epoch"], "left_semi")
-        out = out.unionByName(report(shape_rows, place, n, scheme))
-    return out
+    out = _rows(j, scheme, "sense", F.count(F.lit(1)), F.sum("to_principal")).unionByName(_merge_rows(hits, place, eps, n, scheme, changed))
+    return out if shape_rows is None else out.unionByName(report(shape_rows, place, n, scheme, changed))
 
 
 def sample_all(epoch_readings: DataFrame, place: DataFrame, query_id: int = 0) -> DataFrame:
@@ -128,20 +156,18 @@ def cooccur_central(shape_rows: DataFrame, place: DataFrame, n: int, vertices_pe
 
 
 def cooccur_distributed(told: DataFrame, found: DataFrame, sensors: DataFrame, place: DataFrame, n: int, radio: float, vertices_per_msg: int = 8) -> DataFrame:
-    """Outlines climb the tree as far as they are told (``told``: own, top), then each new pair is reported to the sink from its node."""
-    t = zones.tree(sensors, n).select("field_id", "level", "zx", "zy", "px", "py", "p_zx", "p_zy")
-    up = t.select("field_id", (F.col("level") - 1).alias("level"), F.col("zx").alias("p_zx"), F.col("zy").alias("p_zy"), F.col("px").alias("ux"), F.col("py").alias("uy"))
-    edge = t.join(up, ["field_id", "level", "p_zx", "p_zy"]).select("field_id", "level", "zx", "zy", hops(F.col("px"), F.col("py"), F.col("ux"), F.col("uy"), radio).alias("h"))
+    """Outlines climb the tree as far as they are told (``told``: own, top), then each new pair is reported to the sink by the principal of the node that found it."""
     s = told.select("query_id", "field_id", "epoch", F.ceil(F.size("ring") / vertices_per_msg).alias("k"), F.col("bbox.x0").alias("x"), F.col("bbox.y0").alias("y"), "own", "top").filter("top > own")
     climb = zones.assign(s, n).withColumn("level", F.explode(F.sequence(F.col("own"), F.col("top") - 1)))
     shift = F.pow(F.lit(2.0), F.col("level"))
-    climb = climb.withColumn("zx", F.floor(F.col("zx") / shift).cast("int")).withColumn("zy", F.floor(F.col("zy") / shift).cast("int")).join(edge, ["field_id", "level", "zx", "zy"])
+    climb = climb.withColumn("zx", F.floor(F.col("zx") / shift).cast("int")).withColumn("zy", F.floor(F.col("zy") / shift).cast("int")).join(tree_edges(sensors, n, radio), ["field_id", "level", "zx", "zy"])
     out = _rows(climb, "distributed", "outline", F.sum("k"), F.sum(F.col("k") * F.col("h")))
-    new = found.select("co_id", "field_id", F.col("l_epoch").alias("epoch"), "l_cluster", "r_cluster")
+    new = found.select("co_id", "field_id", F.col("l_epoch").alias("epoch"), "l_cluster", "r_cluster", "level", "zx", "zy")
     w = Window.partitionBy("co_id", "field_id", "l_cluster", "r_cluster").orderBy("epoch")
     new = new.withColumn("p", F.lag("epoch").over(w)).filter(F.col("p").isNull() | (F.col("p") < F.col("epoch") - 1))
-    far = place.groupBy("field_id").agg(F.ceil(F.avg("principal_to_sink")).cast("bigint").alias("h"))
-    told_sink = new.withColumn("query_id", F.col("co_id")).join(F.broadcast(far), "field_id")
+    sink = zones.sink(sensors).select("field_id", F.col("x").alias("sx"), F.col("y").alias("sy"))
+    far = zones.tree(sensors, n).join(F.broadcast(sink), "field_id").select("field_id", "level", "zx", "zy", hops(F.col("px"), F.col("py"), F.col("sx"), F.col("sy"), radio).alias("h"))
+    told_sink = new.withColumn("query_id", F.col("co_id")).join(far, ["field_id", "level", "zx", "zy"])
     return out.unionByName(_rows(told_sink, "distributed", "report", F.count(F.lit(1)), F.sum("h")))
 
 
@@ -165,9 +191,9 @@ def ratio(messages: DataFrame, over: str, under: str, by: list[str]) -> DataFram
     return p.select(*by, F.col(over).alias("over_hops"), F.col(under).alias("under_hops"), (F.col(over) / F.col(under)).alias("ratio"))
 
 
-def breakdown(messages: DataFrame) -> DataFrame:
-    """Rollup by scheme and phase."""
-    return messages.rollup("scheme", "phase").agg(F.sum("n_msgs").alias("n_msgs"), F.sum("hops").alias("hops"))
+def breakdown(messages: DataFrame, by: tuple[str, ...] = ("scheme", "phase")) -> DataFrame:
+    """Rollup, by scheme and phase if not said otherwise."""
+    return messages.rollup(*by).agg(F.sum("n_msgs").alias("n_msgs"), F.sum("hops").alias("hops"))
 
 
 def transition(flips: DataFrame, hits: DataFrame) -> DataFrame:

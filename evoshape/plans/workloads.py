@@ -66,7 +66,8 @@ def central_against_distributed(spark: SparkSession, sf_dir: str, n: int = GRID)
 
 
 def hops_over_time(spark: SparkSession, sf_dir: str) -> DataFrame:
-    r = Run(spark, sf_dir, [1, 5])
+    """Hops of three schemes by epoch, with running totals, for the thresholds 80, 93 and 70."""
+    r = Run(spark, sf_dir, [1, 4, 5])
     m = cost.central(r.hits, r.place).unionByName(cost.distributed(r.hits, r.place, r.eps, r.n)).unionByName(cost.periodic(r.hits, r.place))
     return cost.series(m)
 
@@ -91,17 +92,17 @@ def toggle_by_period(spark: SparkSession, sf_dir: str, periods: tuple[int, ...]
     return reduce(DataFrame.unionByName, parts)
 
 
-def cooccur_costs(spark: SparkSession, sf_dir: str, epochs_: int = 200, prune: str = "border") -> DataFrame:
-    """Co-occurrence traffic, central against distributed, without the detection of single shapes."""
+def cooccur_costs(spark: SparkSession, sf_dir: str, epochs_: int = 200, prune: str = "border", gammas: tuple[int, ...] = (1, 2, 3), boundary: str = "hull", by: tuple[str, ...] = ("scheme", "phase")) -> DataFrame:
+    """Co-occurrence traffic within each threshold (80, 85, 90), central against distributed, without the detection of single shapes."""
     from evoshape.storage import settle
 
-    r = Run(spark, sf_dir, [1, 5], epochs_=epochs_)
-    s = settle(r.shapes())
-    q = model.co_queries(spark, [1, 2, 3])
+    r = Run(spark, sf_dir, list(gammas), epochs_=epochs_)
+    s = settle(r.shapes(boundary))
+    q = model.co_queries(spark, rows=[(g, g, g, 100.0, 0) for g in gammas])
     told = cooccur.exported(s, q, r.n, prune)
     found = cooccur.hierarchical(s, q, r.n, prune)
     m = cost.cooccur_central(s, r.place, r.n).unionByName(cost.cooccur_distributed(told, found, r.sensors, r.place, r.n, RADIO))
-    return cost.breakdown(m)
+    return cost.breakdown(m, by)
 
 
 def ablations(spark: SparkSession, sf_dir: str, epochs_: int = 96) -> DataFrame:
@@ -113,7 +114,7 @@ def ablations(spark: SparkSession, sf_dir: str, epochs_: int = 96) -> DataFrame:
     q = model.co_queries(spark, [2, 3])
     key = ["co_id", "field_id", "l_epoch", "l_cluster", "r_epoch", "r_cluster"]
     exact = settle(cooccur.detect(s, q))
-    parts = [cost.misses(cooccur.hierarchical(s, q, n, p), exact, key).select(F.lit(n).alias("n"), F.lit(p).alias("prune"), "missed", "false") for n in (2, 4) for p in ("none", "printed", "border")]
+    parts = [cost.misses(cooccur.hierarchical(s, q, n, p), exact, key).select(F.lit(n).alias("n"), F.lit(p).alias("prune"), "missed", "false") for n in (2, 4, 8) for p in ("none", "printed", "border")]
     return reduce(DataFrame.unionByName, parts)
 
 

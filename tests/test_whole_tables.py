@@ -43,21 +43,24 @@ def brute_clusters(field: int, epochs: int, gamma: float, eps: float = 60.0) ->
 
 def test_every_field_is_read(spark):
     sensors = len(pd.read_parquet(f"{SF}/customer.parquet", columns=["c_custkey"]))
-    assert C.QUERIES["sim_sensors_all"](spark, SF).count() == sensors > 800
-    assert C.QUERIES["sim_field_all"](spark, SF).count() == sensors * C.T
+    assert C.QUERIES["sim_sensors"](spark, SF).count() == sensors > 800
+    assert C.QUERIES["sim_field"](spark, SF).count() == sensors * C.T
     assert sum(r["sensors"] for r in C.QUERIES["zones_kd"](spark, SF).collect()) == sensors
     assert {r["field_id"] for r in C.QUERIES["hops_distributed"](spark, SF).select("field_id").distinct().collect()} == {0, 1}
 
 
 def test_clusters_of_every_field_equal_brute_force(spark):
-    got = C.QUERIES["clusters_sim_all"](spark, SF).filter("query_id = 1").collect()
+    got = C.QUERIES["clusters_sim"](spark, SF).filter("query_id = 1").collect()
     for field in (0, 1):
         assert {(r["epoch"], r["sensor_id"], r["cluster_id"]) for r in got if r["field_id"] == field} == brute_clusters(field, C.T, 80.0) != set()
 
 
-def test_queries_of_sql_keep_its_field(spark):
-    assert {n for n, sql in C.ORACLE.items() if C.FIELD_0 in sql} == {n[:-4] for n in C.QUERIES if n.endswith("_all") and n[:-4] in C.ORACLE}
-    assert C.QUERIES["sim_sensors"](spark, SF).count() == 800
+def test_no_query_or_sql_keeps_to_one_field(spark):
+    assert not [n for n, sql in C.ORACLE.items() if "c_custkey // 800 = " in sql]
+    for name in ("clusters_sim", "hull_area", "toggle_flips"):
+        rows = C.QUERIES[name](spark, SF)
+        ids = rows.select("cluster_id" if "cluster_id" in rows.columns else "sensor_id").toPandas().iloc[:, 0].dropna()
+        assert (ids < 800).any() and (ids >= 800).any()
 
 
 @pytest.mark.parametrize(
@@ -67,7 +70,7 @@ def test_queries_of_sql_keep_its_field(spark):
         ("hops_cooccur", "cooccur_costs", {"epochs_": 200}),
         ("hierarchy_ablation", "ablations", {"epochs_": 96}),
         ("merge_ablation", "merge_ablation", {"epochs_": 48}),
-        ("toggle_ratio_every_period", "toggle_by_period", {"epochs_": 96, "periods": (6, 12, 24, 48, 96)}),
+        ("toggle_ratio_period", "toggle_by_period", {"epochs_": 96, "periods": (6, 12, 24, 48, 96)}),
     ],
 )
 def test_workloads_are_registered_whole(spark, monkeypatch, name, workload, want):
