@@ -14,7 +14,7 @@ CO_QUERIES = "co_id int, left_query int, right_query int, d double, delta bigint
 HITS = "query_id int, field_id bigint, epoch bigint, sensor_id bigint, x double, y double, value double"
 FLIPS = "query_id int, field_id bigint, epoch bigint, sensor_id bigint, x double, y double, op tinyint"
 MEMBERSHIP = "query_id int, field_id bigint, epoch bigint, sensor_id bigint, x double, y double, value double, cluster_id bigint"
-REPAIR_LOG = "query_id int, field_id bigint, epoch bigint, seq int, sensor_id bigint, op tinyint, outcome string, clusters_before int, clusters_after int"
+REPAIR_LOG = "query_id int, field_id bigint, epoch bigint, seq int, sensor_id bigint, op tinyint, outcome string, clusters_before int, clusters_after int, distance_tests bigint"
 RING = "array<struct<x:double,y:double>>"
 SHAPES = f"query_id int, field_id bigint, epoch bigint, cluster_id bigint, n_points bigint, ring {RING}, area double, perimeter double, diameter double, bbox struct<x0:double,y0:double,x1:double,y1:double>, min_value double, approx boolean"
 MESSAGES = "scheme string, phase string, field_id bigint, query_id int, epoch bigint, src bigint, dst bigint, n_msgs bigint, hops bigint"

@@ -38,6 +38,18 @@ def gap2(a: str = "l", b: str = "r") -> Column:
     return side("x") * side("x") + side("y") * side("y")
 
 
+def box_pairs(left: DataFrame, right: DataFrame, keys: list[str], d: float = 0.0, cell: float = CELL) -> DataFrame:
+    """Rows (keys, l, r) of two tables (keys, struct with ``bbox``) whose boxes are within d, each pair once: an equi-join on cells, not all pairs of a key."""
+    at = lambda c: F.floor(c / F.lit(cell)).cast("long")
+    box = lambda s, c, grow=0.0: F.col(f"{s}.bbox.{c}") + F.lit(grow)
+    a = left.withColumn("lx", at(box("l", "x0", -d))).withColumn("ly", at(box("l", "y0", -d)))
+    a = a.withColumn("cx", F.explode(F.sequence("lx", at(box("l", "x1", d))))).withColumn("cy", F.explode(F.sequence("ly", at(box("l", "y1", d)))))
+    b = right.withColumn("rx", at(box("r", "x0"))).withColumn("ry", at(box("r", "y0")))
+    b = b.withColumn("cx", F.explode(F.sequence("rx", at(box("r", "x1"))))).withColumn("cy", F.explode(F.sequence("ry", at(box("r", "y1")))))
+    p = a.join(b, [*keys, "cx", "cy"]).filter((F.col("cx") == F.greatest("lx", "rx")) & (F.col("cy") == F.greatest("ly", "ry")) & (gap2() <= d * d))
+    return p.select(*keys, "l", "r")
+
+
 def candidates(shape_rows: DataFrame, co_queries: DataFrame, cell: float = CELL) -> DataFrame:
     """Pairs (co_id, d, delta, field_id, l, r) that boxes and epochs allow, each once.
 
@@ -108,7 +120,8 @@ def exported(shape_rows: DataFrame, co_queries: DataFrame, n: int, prune: str =
     s = placed(shape_rows.filter("holds"), n, size)
     if prune == "none":
         return s.withColumn("top", F.lit(root))
-    d = F.lit(float(co_queries.agg(F.max("d")).first()[0] or 0.0))
+    most = float(co_queries.agg(F.max("d")).first()[0] or 0.0)
+    d = F.lit(most)
     out = s.withColumn("top", F.col("own"))
     side = size / n
     if prune == "border":
@@ -121,15 +134,15 @@ def exported(shape_rows: DataFrame, co_queries: DataFrame, n: int, prune: str =
                 near = near | ((low(c) > 0) & (F.col(f"bbox.{c}0") - low(c) <= d)) | ((low(c) + wide < size) & (low(c) + wide - F.col(f"bbox.{c}1") <= d))
             out = out.withColumn("top", F.when((F.col("top") == level) & near, level + 1).otherwise(F.col("top")))
         # shapes kept at a higher node tell their box downwards
-        high = out.filter("own > 0").select("query_id", "field_id", "epoch", F.col("cluster_id").alias("kept"), F.col("own").alias("kept_level"), F.struct("bbox").alias("r"))
-        near = out.select("query_id", "field_id", "epoch", "cluster_id", F.struct("bbox").alias("l")).join(high.drop("query_id"), ["field_id", "epoch"]).filter((gap2() <= d * d) & (F.col("kept") != F.col("cluster_id")))
-        up = near.groupBy("query_id", "field_id", "epoch", "cluster_id").agg(F.max("kept_level").alias("up"))
+        high = out.filter("own > 0").select("field_id", "epoch", F.struct("cluster_id", "own", "bbox").alias("r"))
+        near = box_pairs(out.select("field_id", "epoch", F.struct("query_id", "cluster_id", "bbox").alias("l")), high, ["field_id", "epoch"], most).filter("l.cluster_id <> r.cluster_id")
+        up = near.groupBy(F.col("l.query_id").alias("query_id"), "field_id", "epoch", F.col("l.cluster_id").alias("cluster_id")).agg(F.max("r.own").alias("up"))
         return out.join(up, ["query_id", "field_id", "epoch", "cluster_id"], "left").withColumn("top", F.greatest("top", F.coalesce("up", F.lit(0)))).drop("up")
     for level in range(root):
         node = [_node(F.col("bbox.x0"), F.lit(float(level)), n, size), _node(F.col("bbox.y0"), F.lit(float(level)), n, size)]
         here = out.filter(F.col("top") >= level).withColumn("nx", node[0]).withColumn("ny", node[1])
         row = here.select("field_id", "epoch", "nx", "ny", F.struct("query_id", "cluster_id", "ring", "bbox").alias("l"))
-        pair = row.join(row.withColumnRenamed("l", "r"), ["field_id", "epoch", "nx", "ny"]).filter((gap2() <= d * d) & (F.struct("l.query_id", "l.cluster_id") < F.struct("r.query_id", "r.cluster_id")))
+        pair = box_pairs(row, row.withColumnRenamed("l", "r"), ["field_id", "epoch", "nx", "ny"], most).filter(F.struct("l.query_id", "l.cluster_id") < F.struct("r.query_id", "r.cluster_id"))
         go = pair.filter(ring_distance("l.ring", "r.ring") <= d).select("field_id", "epoch", "nx", "ny").distinct().withColumn("go", F.lit(True))
         marked = out.withColumn("nx", node[0]).withColumn("ny", node[1]).join(go, ["field_id", "epoch", "nx", "ny"], "left")
         out = marked.withColumn("top", F.when((F.col("top") == level) & F.col("go"), level + 1).otherwise(F.col("top"))).drop("nx", "ny", "go")

@@ -16,9 +16,11 @@ from evoshape.operators import clustering, epochs
 CELL = 125.0
 
 
-def shapes(membership: DataFrame, queries: DataFrame, max_edge: float, boundary: str | None = None, max_points: int | None = None) -> DataFrame:
+def shapes(membership: DataFrame, queries: DataFrame, max_edge: float, boundary: str | None = None, max_points: int | None = None, lam: float | None = None) -> DataFrame:
     """One row for each cluster, qualified or not: outline, area, perimeter, diameter, box, least reading.
 
+    The limit of chi outlines is ``max_edge``, or ``lam`` between each cluster's shortest (0) and longest (1) edge.
+
     The boundary kind is the request's, or ``boundary`` for all. Requests are a short literal list. Outlines are
     exact at every size; only a caller who gives ``max_points`` has larger clusters thinned first, marked ``approx``.
     """
@@ -30,7 +32,7 @@ def shapes(membership: DataFrame, queries: DataFrame, max_edge: float, boundary:
         for (q, f, e, c), g in pdf.groupby(["query_id", "field_id", "epoch", "cluster_id"], sort=True):
             pts = list(zip(g["x"].tolist(), g["y"].tolist()))
             used = O.thin(pts, max_edge) if max_points is not None and len(pts) > max_points else pts
-            ring, a = O.by_name(used, kinds.get(q, "chi"), max_edge)
+            ring, a = O.by_name(used, kinds.get(q, "chi"), max_edge, lam)
             x, y = g["x"], g["y"]
             rows.append((q, f, e, c, len(pts), [{"x": p, "y": s} for p, s in ring], a, G.perimeter(ring), G.diameter(used), {"x0": x.min(), "y0": y.min(), "x1": x.max(), "y1": y.max()}, g["value"].min(), len(used) < len(pts)))
         return pd.DataFrame(rows, columns=names)

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from evoshape.functions import geometry as G
-from evoshape.operators.cooccur import gap2
+from evoshape.operators.cooccur import box_pairs
 
 
 @F.pandas_udf(T.StringType())
@@ -22,7 +22,7 @@ def topology(shape_rows: DataFrame) -> DataFrame:
     """Relations of all pairs of shapes of one field and epoch whose boxes meet."""
     row = F.struct("query_id", "cluster_id", "ring", "bbox")
     s = shape_rows.select("field_id", "epoch", row.alias("l"))
-    p = s.join(s.withColumnRenamed("l", "r"), ["field_id", "epoch"]).filter((F.struct("l.query_id", "l.cluster_id") < F.struct("r.query_id", "r.cluster_id")) & (gap2() == 0))
+    p = box_pairs(s, s.withColumnRenamed("l", "r"), ["field_id", "epoch"]).filter(F.struct("l.query_id", "l.cluster_id") < F.struct("r.query_id", "r.cluster_id"))
     return p.select("field_id", "epoch", F.col("l.query_id").alias("l_query"), F.col("l.cluster_id").alias("l_cluster"), F.col("r.query_id").alias("r_query"), F.col("r.cluster_id").alias("r_cluster"), relate("l.ring", "r.ring").alias("relation"))
 
 

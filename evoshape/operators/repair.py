@@ -180,7 +180,8 @@ def run(flip_rows: DataFrame, eps: float, epochs: int, min_new_neighbors: int =
                 before = len(state.members)
                 did = state.insert(r.sensor_id, r.x, r.y) if r.op > 0 else state.remove(r.sensor_id)
                 if emit == "log":
-                    out.append((q, f, e, seq, r.sensor_id, r.op, did, before, len(state.members)))
+                    out.append((q, f, e, seq, r.sensor_id, r.op, did, before, len(state.members), state.distance_tests))
+                    state.distance_tests = 0
             if emit != "log":
                 now = state.labels()
                 for s in sorted(now):
@@ -200,6 +201,22 @@ def refresh(shape_rows: DataFrame, dirty: DataFrame, outlined: DataFrame) -> Dat
     return shape_rows.join(dirty.select(*key).distinct(), key, "left_anti").unionByName(outlined.join(dirty.select(*key).distinct(), key, "left_semi"))
 
 
+def outlines(membership: DataFrame, queries: DataFrame, max_edge: float, boundary: str | None = None) -> DataFrame:
+    """Shapes of every epoch, with ``carried``: only clusters whose sensors changed are outlined, the others keep the outline of their last change."""
+    from evoshape.model import KEY
+    from evoshape.operators.detect import shapes
+    from pyspark.sql import Window
+
+    key = [*KEY, "cluster_id"]
+    fresh = shapes(membership.join(dirty_clusters(membership), key, "left_semi"), queries, max_edge, boundary)
+    rest = [c for c in fresh.columns if c not in key]
+    every = membership.filter("cluster_id is not null").groupBy(*key).agg(F.min("value").alias("least"))
+    w = Window.partitionBy("query_id", "field_id", "cluster_id").orderBy("epoch").rowsBetween(Window.unboundedPreceding, 0)
+    joined = every.join(fresh.select(*key, F.struct(*rest).alias("s")), key, "left")
+    held = joined.withColumn("carried", F.col("s").isNull()).withColumn("s", F.last("s", ignorenulls=True).over(w))
+    return held.select(*key, *[F.col("least").alias(c) if c == "min_value" else F.col(f"s.{c}").alias(c) for c in rest], "carried")
+
+
 def dirty_clusters(membership: DataFrame) -> DataFrame:
     """(query_id, field_id, epoch, cluster_id) of clusters whose set of sensors differs from that of the epoch before."""
     c = membership.filter("cluster_id is not null").groupBy("query_id", "field_id", "epoch", "cluster_id").agg(F.array_sort(F.collect_set("sensor_id")).alias("now"))

@@ -38,30 +38,48 @@ class Zones:
         self.zone, self.d = zone, d
         self.s = min(d.values(), default=0.0) / 2 if zone == "printed" else s
         self.anchor: dict = {}
+        self.far: dict = {}
+        self.known: dict = {}
         self.reanchored = 0
+        self.tests = 0
 
     def step(self, rings: dict) -> None:
         """Takes one epoch's rings by lifeline; lifelines that ended lose their anchor, shapes that left their zone get a new one."""
         for k in [k for k in self.anchor if k not in rings]:
             del self.anchor[k]
+            for pair in self.known.pop(k, ()):
+                self.far.pop(pair, None)
         self.rings = rings
         self.hulls = {k: G.hull(r) for k, r in rings.items()}
         for k, r in rings.items():
             if k not in self.anchor or not inside(r, self.anchor[k], self.s):
                 self.anchor[k] = self.hulls[k]
                 self.reanchored += 1
+                for pair in self.known.pop(k, ()):
+                    self.far.pop(pair, None)
+
+    def _anchors_apart(self, a, b) -> float:
+        """Distance of two anchors, measured once for as long as both stay."""
+        pair = (min(a, b), max(a, b))
+        if pair not in self.far:
+            self.tests += 1
+            self.far[pair] = G.ring_distance(self.anchor[a], self.anchor[b])
+            for k in pair:
+                self.known.setdefault(k, set()).add(pair)
+        return self.far[pair]
 
     def skip(self, co_id: int, a, b) -> bool:
         d = self.d[co_id]
         if self.zone == "none":
             return False
         if self.zone == "current":
+            self.tests += 1
             return G.ring_distance(self.hulls[a], self.hulls[b]) > d
-        far = G.ring_distance(self.anchor[a], self.anchor[b])
+        far = self._anchors_apart(a, b)
         return far > 2 * self.s if self.zone == "printed" else far > d + 2 * self.s
 
 
-PRUNED = "co_id int, field_id bigint, epoch bigint, l_cluster bigint, r_cluster bigint, skipped boolean, holds boolean, distance double"
+PRUNED = "co_id int, field_id bigint, epoch bigint, l_cluster bigint, r_cluster bigint, skipped boolean, holds boolean, distance double, zone_tests bigint"
 
 
 def lifelines(shape_rows: DataFrame, lineage_rows: DataFrame) -> DataFrame:
@@ -70,12 +88,13 @@ def lifelines(shape_rows: DataFrame, lineage_rows: DataFrame) -> DataFrame:
     return shape_rows.join(cont, ["query_id", "field_id", "epoch", "cluster_id"], "left")
 
 
-def prune(shape_rows: DataFrame, co_queries: DataFrame, zone: str = "anchored", s: float = 50.0) -> DataFrame:
-    """Every same-epoch pair of qualifying shapes and request: skipped or not, and whether it truly co-occurs.
+def prune(shape_rows: DataFrame, co_queries: DataFrame, zone: str = "anchored", s: float = 50.0, verify: bool = False, chunk: int = 24) -> DataFrame:
+    """Every same-epoch pair of qualifying shapes and request: skipped, or tested and then with its distance.
 
-    Expects ``prev`` (``lifelines``). A field's epochs run in turn, fields in parallel; requests are a short list.
-    The distance is measured for skipped pairs too, so that misses can be counted; ``tested`` work is the rows
-    with skipped = false.
+    Expects ``prev`` (``lifelines``). A pair that a zone lets go is not measured: its ``holds`` and ``distance`` are
+    null; ``verify`` measures it all the same, so that misses can be counted. ``zone_tests`` are the distances of
+    anchors or hulls that the zones themselves took, since the row before. Chunks of epochs of a field run in parallel,
+    each with anchors of its own; requests are a short list.
     """
     asked = [tuple(r) for r in co_queries.filter("delta = 0").select("co_id", "left_query", "right_query", "d").collect()]
 
@@ -102,14 +121,19 @@ def prune(shape_rows: DataFrame, co_queries: DataFrame, zone: str = "anchored",
                         if (lq == rq and a >= b) or (lq, a) == (rq, b):
                             continue
                         x, y = now[lq, a], now[rq, b]
-                        dist = G.ring_distance(rings[x], rings[y])
-                        out.append((co, f, e, a, b, state.skip(co, x, y), dist <= d, dist))
-        return pd.DataFrame(out, columns=[c.split()[0] for c in PRUNED.split(", ")])
+                        skipped = state.skip(co, x, y)
+                        dist = None if skipped and not verify else G.ring_distance(rings[x], rings[y])
+                        out.append((co, f, e, a, b, skipped, None if dist is None else dist <= d, dist, state.tests))
+                        state.tests = 0
+        return pd.DataFrame(out, columns=[c.split()[0] for c in PRUNED.split(", ")]).astype({"holds": "boolean", "distance": "float64"})
 
-    rows = shape_rows.filter("holds").select("query_id", "field_id", "epoch", "cluster_id", "ring", "prev")
-    return rows.groupBy("field_id").applyInPandas(run, PRUNED)
+    rows = shape_rows.filter("holds").select("query_id", "field_id", "epoch", "cluster_id", "ring", "prev", F.floor(F.col("epoch") / chunk).alias("part"))
+    return rows.groupBy("field_id", "part").applyInPandas(run, PRUNED)
 
 
 def summary(pruned: DataFrame) -> DataFrame:
-    """pairs, skipped, co-occurring and missed (skipped though co-occurring)."""
-    return pruned.groupBy("co_id").agg(F.count(F.lit(1)).alias("pairs"), F.count_if("skipped").alias("skipped"), F.count_if("holds").alias("co_occurring"), F.count_if(F.col("skipped") & F.col("holds")).alias("missed"))
+    """pairs, skipped, tested, zone_tests, co-occurring and, of verified rows, missed (skipped though co-occurring)."""
+    return pruned.groupBy("co_id").agg(
+        F.count(F.lit(1)).alias("pairs"), F.count_if("skipped").alias("skipped"), F.count_if(~F.col("skipped")).alias("tested"), F.sum("zone_tests").alias("zone_tests"),
+        F.count_if("holds").alias("co_occurring"), F.count_if(F.col("skipped") & F.col("holds")).alias("missed"),
+    )

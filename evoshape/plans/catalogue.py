@@ -119,7 +119,12 @@ hulls AS (
   GROUP BY ALL
 )"""
 
-CHI_SQL = f"""
+def chi_sql(limit: str = f"{EPS}::DOUBLE") -> str:
+    """chi: outlines by peeling the triangulation of pts; ``limit`` may use the shortest and the longest edge, ``least_`` and ``most_``."""
+    return _CHI.replace("LIMIT_", limit)
+
+
+_CHI = """
 tri AS (
   SELECT i * 1000000 + j * 1000 + k AS tid, * FROM (
     SELECT query_id, epoch, cluster_id, a.sensor_id AS i, CASE WHEN o > 0 THEN j ELSE k END AS j, CASE WHEN o > 0 THEN k ELSE j END AS k, ax, ay,
@@ -137,10 +142,12 @@ tri AS (
       + ((ax - p.x) * (ax - p.x) + (ay - p.y) * (ay - p.y)) * ((bx - p.x) * (cy - p.y) - (by_ - p.y) * (cx - p.x)) > 0)
 ),
 sides AS (
+ SELECT * EXCLUDE (least_, most_), LIMIT_ AS longest FROM (
+ SELECT *, min(sqrt(len)) OVER (PARTITION BY query_id, epoch, cluster_id) AS least_, max(sqrt(len)) OVER (PARTITION BY query_id, epoch, cluster_id) AS most_ FROM (
   SELECT query_id, epoch, cluster_id, tid, least(u, v) AS lo, greatest(u, v) AS hi, opp, len, least(p, q) AS p, greatest(p, q) AS q FROM (
     SELECT query_id, epoch, cluster_id, tid, i AS u, j AS v, k AS opp, (ax - bx) * (ax - bx) + (ay - by_) * (ay - by_) AS len, struct_pack(x := ax, y := ay) AS p, struct_pack(x := bx, y := by_) AS q FROM tri
     UNION ALL SELECT query_id, epoch, cluster_id, tid, j, k, i, (bx - cx) * (bx - cx) + (by_ - cy) * (by_ - cy), struct_pack(x := bx, y := by_), struct_pack(x := cx, y := cy) FROM tri
-    UNION ALL SELECT query_id, epoch, cluster_id, tid, k, i, j, (cx - ax) * (cx - ax) + (cy - ay) * (cy - ay), struct_pack(x := cx, y := cy), struct_pack(x := ax, y := ay) FROM tri)
+    UNION ALL SELECT query_id, epoch, cluster_id, tid, k, i, j, (cx - ax) * (cx - ax) + (cy - ay) * (cy - ay), struct_pack(x := cx, y := cy), struct_pack(x := ax, y := ay) FROM tri)))
 ),
 peel AS (
   SELECT DISTINCT query_id, epoch, cluster_id, []::BIGINT[] AS gone, 0 AS n FROM tri
@@ -148,9 +155,9 @@ peel AS (
   SELECT query_id, epoch, cluster_id, list_append(gone, tid), n + 1 FROM (
     SELECT *, row_number() OVER (PARTITION BY query_id, epoch, cluster_id ORDER BY len DESC, p, q) AS k FROM (
       SELECT *, list(CASE WHEN times_ = 1 THEN lo END) OVER (PARTITION BY query_id, epoch, cluster_id) AS los, list(CASE WHEN times_ = 1 THEN hi END) OVER (PARTITION BY query_id, epoch, cluster_id) AS his FROM (
-        SELECT p.query_id, p.epoch, p.cluster_id, gone, n, tid, lo, hi, opp, len, s.p, s.q, count(*) OVER (PARTITION BY p.query_id, p.epoch, p.cluster_id, lo, hi) AS times_
+        SELECT p.query_id, p.epoch, p.cluster_id, gone, n, tid, lo, hi, opp, len, longest, s.p, s.q, count(*) OVER (PARTITION BY p.query_id, p.epoch, p.cluster_id, lo, hi) AS times_
         FROM peel p JOIN sides s ON s.query_id = p.query_id AND s.epoch = p.epoch AND s.cluster_id = p.cluster_id WHERE NOT list_contains(gone, tid)))
-    WHERE times_ = 1 AND len > {EPS}::DOUBLE * {EPS}::DOUBLE AND NOT list_contains(los, opp) AND NOT list_contains(his, opp))
+    WHERE times_ = 1 AND sqrt(len) > longest AND NOT list_contains(los, opp) AND NOT list_contains(his, opp))
   WHERE k = 1
 ),
 peeled AS (SELECT query_id, epoch, cluster_id, arg_max(gone, n) AS gone FROM peel GROUP BY ALL),
@@ -194,6 +201,19 @@ circles AS (
   GROUP BY ALL
 )"""
 
+CHI_SQL = chi_sql()
+_hop = lambda x, y, u, v: f"CASE WHEN ({x} - {u}) * ({x} - {u}) + ({y} - {v}) * ({y} - {v}) = 0 THEN 0 ELSE greatest(1, ceil(sqrt(({x} - {u}) * ({x} - {u}) + ({y} - {v}) * ({y} - {v})) / 100.0::DOUBLE)) END::BIGINT"
+PLACE_SQL = f"""
+cells AS (SELECT *, least(floor(x * 4 / 1000.0::DOUBLE), 3)::INTEGER AS zx, least(floor(y * 4 / 1000.0::DOUBLE), 3)::INTEGER AS zy FROM sensors),
+heads AS (
+  SELECT field_id, zx, zy, arg_min(x, k) AS px, arg_min(y, k) AS py FROM (
+    SELECT *, struct_pack(d := (x - (zx + 0.5::DOUBLE) * 250.0::DOUBLE) * (x - (zx + 0.5::DOUBLE) * 250.0::DOUBLE) + (y - (zy + 0.5::DOUBLE) * 250.0::DOUBLE) * (y - (zy + 0.5::DOUBLE) * 250.0::DOUBLE), s := sensor_id) AS k FROM cells)
+  GROUP BY ALL
+),
+sink AS (SELECT field_id, arg_min(x, k) AS sx, arg_min(y, k) AS sy FROM (SELECT *, struct_pack(d := (x - 500) * (x - 500) + (y - 500) * (y - 500), s := sensor_id) AS k FROM sensors) GROUP BY ALL),
+place AS (SELECT sensor_id, zx, zy, {_hop("x", "y", "sx", "sy")} AS to_sink, {_hop("x", "y", "px", "py")} AS to_principal, {_hop("px", "py", "sx", "sy")} AS principal_to_sink FROM cells JOIN heads USING (field_id, zx, zy) JOIN sink USING (field_id))"""
+
+
 EVENT_SQL = """
 last_of AS (SELECT user_id AS sensor_id, date_diff('day', DATE '2024-01-01', ts::DATE) AS epoch, arg_max(value, ts) AS value FROM events GROUP BY ALL)"""
 
@@ -367,7 +387,18 @@ def shapes_hold(spark, sf_dir):
 @query(with_(*_sim1, HULL_SQL, then="SELECT query_id, epoch, cluster_id, round(area, 3) AS area FROM hulls"))
 def chi_lambda_one(spark, sf_dir):
     """The limit at the longest edge gives the hull."""
-    return _run(spark, sf_dir, [1]).shapes(max_edge=1e9).select("query_id", "epoch", "cluster_id", F.round("area", 3).alias("area"))
+    return _lambda(spark, sf_dir, 1.0)
+
+
+def _lambda(spark, sf_dir, lam: float) -> DataFrame:
+    r = _run(spark, sf_dir, [1])
+    return detect.shapes(r.membership, r.queries, EPS, "chi", lam=lam).select("query_id", "epoch", "cluster_id", F.round("area", 3).alias("area"))
+
+
+@query(with_(*_sim1, HULL_SQL, chi_sql("least_ + 0.3::DOUBLE * (most_ - least_)"), then="SELECT query_id, epoch, cluster_id, round(coalesce(c.area, 0), 3) AS area FROM hulls h LEFT JOIN chi c USING (query_id, epoch, cluster_id)"))
+def chi_lambda_third(spark, sf_dir):
+    """The limit between the shortest and the longest edge of each cluster, at 0.3."""
+    return _lambda(spark, sf_dir, 0.3)
 
 
 def _outline(kind: str):
@@ -422,7 +453,20 @@ def distributed_clusters_all(spark, sf_dir):
     return _member(zones.detect_distributed(r.hits, EPS, 4, r.queries, EPS, "all"))
 
 
-@query()
+_DEFICIENT = (
+    sim_sql([1, 5]), PLACE_SQL,
+    cluster_sql().replace("pairs AS (", "all_pairs AS (", 1).replace("ends AS (", "pairs AS (SELECT p.* FROM all_pairs p JOIN place a ON a.sensor_id = p.a JOIN place b ON b.sensor_id = p.b WHERE a.zx = b.zx AND a.zy = b.zy),\nends AS (", 1),
+    HULL_SQL, CHI_SQL,
+    "fine AS (SELECT query_id, epoch, cluster_id FROM chi WHERE area >= 300)",
+    "labels AS (SELECT query_id, epoch, sensor_id, coalesce(cluster_id, sensor_id) AS label FROM clusters)",
+    "bonds AS (SELECT DISTINCT p.query_id, p.epoch, a.label AS a, b.label AS b FROM all_pairs p JOIN labels a ON a.query_id = p.query_id AND a.epoch = p.epoch AND a.sensor_id = p.a JOIN labels b ON b.query_id = p.query_id AND b.epoch = p.epoch AND b.sensor_id = p.b WHERE a.label <> b.label AND NOT EXISTS (SELECT 1 FROM fine f WHERE f.query_id = p.query_id AND f.epoch = p.epoch AND f.cluster_id IN (a.label, b.label)))",
+    "both_ways AS (SELECT * FROM bonds UNION SELECT query_id, epoch, b, a FROM bonds)",
+    "joint AS (SELECT DISTINCT query_id, epoch, a AS s, a AS r FROM both_ways UNION SELECT j.query_id, j.epoch, w.b, j.r FROM joint j JOIN both_ways w ON w.query_id = j.query_id AND w.epoch = j.epoch AND w.a = j.s WHERE w.b > j.r)",
+    "whole_ AS (SELECT query_id, epoch, s, min(r) AS r FROM joint GROUP BY ALL)",
+)
+
+
+@query(with_(*_DEFICIENT, then="SELECT c.query_id, c.field_id, c.epoch, c.sensor_id, coalesce(w.r, c.cluster_id) AS cluster_id FROM clusters c LEFT JOIN whole_ w ON w.query_id = c.query_id AND w.epoch = c.epoch AND w.s = coalesce(c.cluster_id, c.sensor_id)"))
 def distributed_clusters_deficient(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
     return _member(zones.detect_distributed(r.hits, EPS, 4, r.queries, EPS, "deficient"))
@@ -481,18 +525,6 @@ def event_flips(spark, sf_dir):
     return toggle.flips(toggle.flags(r, s, model.shape_queries(spark, [1]))).select("epoch", "sensor_id", F.col("op").cast("int").alias("op"))
 
 
-_hop = lambda x, y, u, v: f"CASE WHEN ({x} - {u}) * ({x} - {u}) + ({y} - {v}) * ({y} - {v}) = 0 THEN 0 ELSE greatest(1, ceil(sqrt(({x} - {u}) * ({x} - {u}) + ({y} - {v}) * ({y} - {v})) / 100.0::DOUBLE)) END::BIGINT"
-PLACE_SQL = f"""
-cells AS (SELECT *, least(floor(x * 4 / 1000.0::DOUBLE), 3)::INTEGER AS zx, least(floor(y * 4 / 1000.0::DOUBLE), 3)::INTEGER AS zy FROM sensors),
-heads AS (
-  SELECT field_id, zx, zy, arg_min(x, k) AS px, arg_min(y, k) AS py FROM (
-    SELECT *, struct_pack(d := (x - (zx + 0.5::DOUBLE) * 250.0::DOUBLE) * (x - (zx + 0.5::DOUBLE) * 250.0::DOUBLE) + (y - (zy + 0.5::DOUBLE) * 250.0::DOUBLE) * (y - (zy + 0.5::DOUBLE) * 250.0::DOUBLE), s := sensor_id) AS k FROM cells)
-  GROUP BY ALL
-),
-sink AS (SELECT field_id, arg_min(x, k) AS sx, arg_min(y, k) AS sy FROM (SELECT *, struct_pack(d := (x - 500) * (x - 500) + (y - 500) * (y - 500), s := sensor_id) AS k FROM sensors) GROUP BY ALL),
-place AS (SELECT sensor_id, zx, zy, {_hop("x", "y", "sx", "sy")} AS to_sink, {_hop("x", "y", "px", "py")} AS to_principal, {_hop("px", "py", "sx", "sy")} AS principal_to_sink FROM cells JOIN heads USING (field_id, zx, zy) JOIN sink USING (field_id))"""
-
-
 _zone = lambda c: f"least(floor({c} * 4 / 1000.0::DOUBLE), 3)::INTEGER"
 _lca = lambda a, b, c, d: f"CASE greatest(xor({a}, {c}), xor({b}, {d})) WHEN 0 THEN 0 WHEN 1 THEN 1 ELSE 2 END"
 _away = lambda c, zone: f"({c} - (cells.{zone} // 2 + 0.5::DOUBLE) * 500.0::DOUBLE) * ({c} - (cells.{zone} // 2 + 0.5::DOUBLE) * 500.0::DOUBLE)"
@@ -1038,3 +1070,202 @@ def clusters_agree(spark, sf_dir):
     """Pair counting of the repaired and the re-clustered memberships."""
     r = _run(spark, sf_dir, [1])
     return cost.cluster_agreement(r.membership, repair.run(r.flips, EPS, T))
+
+
+# -- operators beside the main line ----------------------------------------------------------------
+
+
+@query(with_(EVENT_SQL,
+       "grid AS (SELECT sensor_id, range AS epoch FROM (SELECT DISTINCT sensor_id FROM last_of), range(30))",
+       then="SELECT g.epoch, g.sensor_id, coalesce(last_value(l.value >= 80 IGNORE NULLS) OVER (PARTITION BY g.sensor_id ORDER BY g.epoch ROWS UNBOUNDED PRECEDING), false) AS hot FROM grid g LEFT JOIN last_of l USING (sensor_id, epoch)"))
+def toggle_gaps(spark, sf_dir):
+    """Without a reading the state holds."""
+    r, sensors, _ = W.events_run(spark, sf_dir)
+    days = spark.range(30).select(F.col("id").alias("epoch"))
+    return toggle.densify(toggle.flags(r, sensors, model.shape_queries(spark, [1])), days, sensors).select("epoch", "sensor_id", "hot")
+
+
+@query(with_(sim_sql([1, 5]), then="SELECT 'event' AS mode, query_id, field_id, epoch, count(*) AS n_msgs FROM flips GROUP BY ALL UNION ALL SELECT 'regular', query_id, field_id, epoch, count(*) FROM hits GROUP BY ALL UNION ALL SELECT 'periodic', query_id, field_id, epoch, count(*) FROM flags GROUP BY ALL"))
+def messages_by_mode(spark, sf_dir):
+    """Event-driven, regular and periodic reports."""
+    flags = _run(spark, sf_dir, [1, 5]).flags
+    parts = [toggle.messages(flags, m).select(F.lit(m).alias("mode"), *KEY, "n_msgs") for m in ("event", "regular", "periodic")]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+@query(with_(sim_sql([1]), PLACE_SQL, then="SELECT field_id, epoch, count(*) AS n_msgs, sum(to_principal)::BIGINT AS hops FROM sim JOIN place USING (sensor_id) GROUP BY ALL"))
+def hops_sample_all(spark, sf_dir):
+    r = _run(spark, sf_dir, [1])
+    return baselines.sample_all(r.readings, r.place).select("field_id", "epoch", "n_msgs", "hops")
+
+
+@query(with_(sim_sql([1, 4, 5]), cluster_sql(), PLACE_SQL, TREE_SQL, TOLD_SQL, _SCHEMES, then="SELECT scheme, sum(hops)::BIGINT AS hops, round(sum(hops) * 0.5, 3) AS energy FROM msgs GROUP BY ALL"))
+def hops_total_energy(spark, sf_dir):
+    """Total hops of each scheme, and the energy that they stand for at half a unit a hop."""
+    r = _run(spark, sf_dir, [1, 4, 5])
+    m = cost.central(r.hits, r.place).unionByName(cost.distributed(r.hits, r.place, EPS, 4)).unionByName(cost.periodic(r.hits, r.place))
+    return cost.energy(cost.total_hops(m), 0.5).select("scheme", "hops", F.round("energy", 3).alias("energy"))
+
+
+@query(with_(*_sim1, then=_members))
+def baseline_recluster(spark, sf_dir):
+    """Full clustering of every epoch."""
+    return _member(baselines.recluster(_run(spark, sf_dir, [1]).hits, EPS))
+
+
+@query(with_(*_sim1, HULL_SQL, "held AS (SELECT query_id, epoch, cluster_id, list(sensor_id ORDER BY sensor_id) AS now FROM pts GROUP BY ALL)", then="SELECT h.query_id, h.epoch, h.cluster_id, h.n_points, round(h.area, 3) AS area, w.now IS NOT NULL AS carried FROM hulls h JOIN held n USING (query_id, epoch, cluster_id) LEFT JOIN held w ON w.query_id = h.query_id AND w.epoch = h.epoch - 1 AND w.cluster_id = h.cluster_id AND w.now = n.now"))
+def outlines_dirty_only(spark, sf_dir):
+    """Outlines of changed clusters only; all others are carried over."""
+    r = _run(spark, sf_dir, [1])
+    return repair.outlines(settle(r.membership), r.queries, EPS, "hull").select("query_id", "epoch", "cluster_id", "n_points", F.round("area", 3).alias("area"), "carried")
+
+
+@query()
+def repair_work(spark, sf_dir):
+    """Distance tests of repair by outcome; with the printed rule of three new neighbours and insertions first beside it."""
+    r = _run(spark, sf_dir, [1])
+    ways = {"one neighbour, removals first": {}, "three neighbours, insertions first": {"min_new_neighbors": 3, "order": "insertions"}}
+    parts = [repair.run(r.flips, EPS, T, emit="log", **options).select(F.lit(way).alias("way"), "outcome", "distance_tests") for way, options in ways.items()]
+    return parts[0].unionByName(parts[1]).groupBy("way", "outcome").agg(F.count(F.lit(1)).alias("flips"), F.sum("distance_tests").alias("distance_tests"))
+
+
+@query(with_(sim_sql([1, 5]), then="SELECT query_id, field_id, epoch, count(DISTINCT sensor_id) AS sensors FROM hits GROUP BY ALL HAVING count(DISTINCT sensor_id) >= 40"))
+def event_quorum(spark, sf_dir):
+    """Cooperative event: at least 40 sensors agree."""
+    return detect.quorum(_run(spark, sf_dir, [1, 5]).hits, 40)
+
+
+_quorums = "ea AS (SELECT field_id, epoch FROM hits WHERE query_id = 1 GROUP BY ALL HAVING count(*) >= 60), eb AS (SELECT field_id, epoch FROM hits WHERE query_id = 5 GROUP BY ALL HAVING count(*) >= 180)"
+
+
+@query(with_(sim_sql([1, 5]), _quorums, then="SELECT 'and' AS op, ea.field_id, ea.epoch AS a_epoch, eb.epoch AS b_epoch FROM ea JOIN eb ON ea.field_id = eb.field_id AND abs(ea.epoch - eb.epoch) <= 2 UNION ALL SELECT 'then', ea.field_id, ea.epoch, eb.epoch FROM ea JOIN eb ON ea.field_id = eb.field_id AND eb.epoch - ea.epoch BETWEEN 1 AND 2 UNION ALL SELECT 'or', field_id, epoch, NULL FROM (FROM ea UNION FROM eb)"))
+def event_compose(spark, sf_dir):
+    """Composite events: two quorums together, one after the other, either."""
+    h = _run(spark, sf_dir, [1, 5]).hits
+    a, b = detect.quorum(h.filter("query_id = 1"), 60), detect.quorum(h.filter("query_id = 5"), 180)
+    pairs = [extras.compose(a, b, op, 2).select(F.lit(op).alias("op"), "field_id", "a_epoch", "b_epoch") for op in ("and", "then")]
+    return pairs[0].unionByName(pairs[1]).unionByName(extras.compose(a, b, "or", 2).select(F.lit("or").alias("op"), "field_id", F.col("epoch").alias("a_epoch"), F.lit(None).cast("long").alias("b_epoch")))
+
+
+@query("SELECT r.user_id AS sensor_id, r.ts::VARCHAR AS at, r.value, p.value AS x FROM (SELECT * FROM events WHERE event_type <> 'view') r ASOF LEFT JOIN (SELECT user_id, ts, arg_max(value, event_id) AS value FROM events WHERE event_type = 'view' GROUP BY ALL) p ON r.user_id = p.user_id AND r.ts >= p.ts")
+def mobile_located(spark, sf_dir):
+    """Mobile sensors: views give positions, all other events readings."""
+    ev = tables.read(spark, sf_dir, "events").select(F.lit(0).cast("long").alias("field_id"), F.col("user_id").alias("sensor_id"), "ts", "value", "event_type", "event_id")
+    at = ev.filter("event_type = 'view'").groupBy("field_id", "sensor_id", "ts").agg(F.max_by("value", "event_id").alias("x")).withColumn("y", F.lit(0.0))
+    got = extras.locate(ev.filter("event_type <> 'view'"), at)
+    return got.select("sensor_id", F.col("ts").cast("string").alias("at"), "value", "x")
+
+
+@query(with_(sim_sql([1, 2, 3, 5]), cluster_sql(), HULL_SQL, CHI_SQL, then="SELECT h.query_id, h.epoch, h.cluster_id, round(coalesce(c.area, 0), 3) AS area FROM hulls h LEFT JOIN chi c USING (query_id, epoch, cluster_id)"))
+def contour_stack(spark, sf_dir):
+    """One outline stack for four thresholds from one clustering sweep."""
+    r = _run(spark, sf_dir, [1, 2, 3, 5])
+    return extras.contours(r.readings, r.sensors, r.queries, EPS).select("query_id", "epoch", "cluster_id", F.round("area", 3).alias("area"))
+
+
+@query("SELECT kind, area FROM (VALUES ('hull', 11.5), ('bbox', 16.0), ('chi', 7.0)) t(kind, area)")
+def outlines_of_an_l(spark, sf_dir):
+    """The L of 16 points, moved a little so that no four lie on a circle: hull and box fill the corner, chi does not."""
+    at = [(x, y) for y in (0, 1) for x in range(5)] + [(x, y) for y in (2, 3, 4) for x in (0, 1)]
+    rows = [(1, 0, 0, k, x + 1e-5 * (k * 7 % 11), y + 1e-5 * (k * 5 % 13), 90.0, 0) for k, (x, y) in enumerate(at)]
+    m = spark.createDataFrame(rows, "query_id int, field_id long, epoch long, sensor_id long, x double, y double, value double, cluster_id long")
+    q = model.shape_queries(spark, [1])
+    parts = [detect.shapes(m, q, 1.1, kind).select(F.lit(kind).alias("kind"), F.round("area", 2).cast("decimal(4,1)").alias("area")) for kind in ("hull", "bbox", "chi")]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+@query(with_(*_sim1, then="SELECT epoch, cluster_id, array_to_string(list(sensor_id ORDER BY value DESC, sensor_id), ',') AS hottest_first, count(*) AS n FROM clusters WHERE cluster_id IS NOT NULL GROUP BY ALL"))
+def op_ordered_list(spark, sf_dir):
+    """Ordered list aggregate: a cluster's sensors, hottest first."""
+    m = _run(spark, sf_dir, [1]).membership.filter("cluster_id is not null")
+    listed = F.array_sort(F.collect_list(F.struct((-F.col("value")).alias("v"), "sensor_id")))
+    return m.groupBy("epoch", "cluster_id").agg(F.array_join(F.transform(listed, lambda s: s["sensor_id"]), ",").alias("hottest_first"), F.count(F.lit(1)).alias("n"))
+
+
+@query(with_(sim_sql([1]), then="SELECT epoch, sensor_id, rank() OVER w AS place, dense_rank() OVER w AS dense, row_number() OVER v AS number, round(percent_rank() OVER w, 9) AS share, round(cume_dist() OVER w, 9) AS cumulated, round(nth_value(value, 2) OVER (PARTITION BY epoch, field_id ORDER BY value DESC, sensor_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING), 6) AS second FROM hits WINDOW w AS (PARTITION BY field_id, epoch ORDER BY floor(value)), v AS (PARTITION BY field_id, epoch ORDER BY floor(value), sensor_id)"))
+def op_ranks(spark, sf_dir):
+    """Ranking functions over readings of one field and epoch."""
+    h = _run(spark, sf_dir, [1]).hits
+    part = Window.partitionBy("field_id", "epoch")
+    w, v = part.orderBy(F.floor("value")), part.orderBy(F.floor("value"), "sensor_id")
+    whole = part.orderBy(F.desc("value"), "sensor_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return h.select("epoch", "sensor_id", F.rank().over(w).alias("place"), F.dense_rank().over(w).alias("dense"), F.row_number().over(v).alias("number"), F.round(F.percent_rank().over(w), 9).alias("share"), F.round(F.cume_dist().over(w), 9).alias("cumulated"), F.round(F.nth_value("value", 2).over(whole), 6).alias("second"))
+
+
+@query(with_(sim_sql([1]), then="SELECT epoch, sensor_id, sum(op) OVER (PARTITION BY sensor_id ORDER BY epoch)::BIGINT AS state, count(*) OVER (PARTITION BY sensor_id ORDER BY epoch RANGE BETWEEN 6 PRECEDING AND CURRENT ROW) AS lately FROM flips"))
+def op_running_state(spark, sf_dir):
+    """A running sum of flips is the state; a range frame counts the flips of the last six epochs."""
+    w = Window.partitionBy("sensor_id").orderBy("epoch")
+    f = _run(spark, sf_dir, [1]).flips
+    return f.select("epoch", "sensor_id", F.sum("op").over(w).alias("state"), F.count(F.lit(1)).over(w.rangeBetween(-6, 0)).alias("lately"))
+
+
+@query(with_(sim_sql([1]), then="SELECT sensor_id FROM hits EXCEPT ALL SELECT sensor_id FROM flips"))
+def op_multiset_difference(spark, sf_dir):
+    """Hits of a sensor beyond its flips."""
+    r = _run(spark, sf_dir, [1])
+    return r.hits.select("sensor_id").exceptAll(r.flips.select("sensor_id"))
+
+
+@query(with_(sim_sql([1]), then="SELECT f.epoch, f.sensor_id, f.op, h.value FROM flips f JOIN sim h ON h.sensor_id = f.sensor_id AND h.epoch = f.epoch").replace("f.op, h.value", "f.op, round(h.value, 6) AS value"))
+def op_join_hints(spark, sf_dir):
+    """One join by hash after a shuffle, one by merge, as hinted; half of the epochs each."""
+    r = _run(spark, sf_dir, [1])
+    f, v = r.flips.select("epoch", "sensor_id", F.col("op").cast("int").alias("op")), r.readings.select("epoch", "sensor_id", F.round("value", 6).alias("value"))
+    return f.filter("epoch % 2 = 0").join(v.hint("shuffle_hash"), ["epoch", "sensor_id"]).unionByName(f.filter("epoch % 2 = 1").join(v.hint("merge"), ["epoch", "sensor_id"]))
+
+
+@query(with_(sim_sql([1]), PLACE_SQL, then="SELECT zx, zy, field_id, sensor_id, k FROM (SELECT field_id, zx, zy, sensor_id, row_number() OVER (PARTITION BY field_id, zx, zy ORDER BY y, sensor_id) AS k FROM cells) WHERE k <= 3"))
+def op_lateral_topk(spark, sf_dir):
+    """Lateral join: the three lowest sensors of each zone, from the zone's own array."""
+    z = zones.assign(tables.lattice_sensors(spark, sf_dir), 4).groupBy("field_id", "zx", "zy").agg(F.array_sort(F.collect_list(F.struct("y", "sensor_id"))).alias("low"))  # a zone has some dozens of sensors
+    z.createOrReplaceTempView("zone_lists")
+    return spark.sql("SELECT zx, zy, field_id, t.col.sensor_id AS sensor_id, t.pos + 1 AS k FROM zone_lists, LATERAL (SELECT pos, col FROM posexplode(slice(low, 1, 3))) t")
+
+
+@query(with_(sim_sql([1]), then="SELECT true AS distinct_close, true AS quantile_close, count(DISTINCT sensor_id) AS sensors FROM hits"))
+def op_approximate(spark, sf_dir):
+    """Sketches beside exact aggregates: distinct sensors and the 0.8 quantile of readings within two hundredths."""
+    r = _run(spark, sf_dir, [1])
+    d = r.hits.agg(F.approx_count_distinct("sensor_id", 0.01).alias("about"), F.countDistinct("sensor_id").alias("sensors"))
+    q = r.readings.agg(F.percentile_approx("value", 0.8, 10_000).alias("about_q"), F.expr("percentile(value, 0.8)").alias("q"))
+    return d.crossJoin(q).select((F.abs(F.col("about") - F.col("sensors")) <= 0.02 * F.col("sensors")).alias("distinct_close"), (F.abs(F.col("about_q") - F.col("q")) <= 0.02 * F.col("q")).alias("quantile_close"), "sensors")
+
+
+_Z = " + ".join(f"((floor(x * 65536 / 1000.0::DOUBLE)::BIGINT >> {b}) & 1) * {1 << (2 * b)} + ((floor(y * 65536 / 1000.0::DOUBLE)::BIGINT >> {b}) & 1) * {2 << (2 * b)}" for b in range(16))
+
+
+@query(with_(sim_sql([1]), f"z AS (SELECT sensor_id, {_Z} AS z FROM sensors)", then="SELECT sensor_id, bit_count(z)::INTEGER AS ones, lower(to_hex(z)) AS hex, false AS overlaps FROM z"))
+def op_z_ranges(spark, sf_dir):
+    """Range partitioning by Z-order key: partitions hold ranges of keys that do not overlap; the key's bits and hexadecimal form beside."""
+    s = tables.lattice_sensors(spark, sf_dir).select("sensor_id", extras.zkey(F.col("x"), F.col("y")).alias("z")).repartitionByRange(4, "z").withColumn("part", F.spark_partition_id())
+    s = settle(s)
+    ends = s.groupBy("part").agg(F.min("z").alias("low"), F.max("z").alias("high")).withColumn("before", F.lag("high").over(Window.partitionBy(F.lit(0)).orderBy("low")))  # a row for each partition
+    bad = ends.select("part", F.coalesce(F.col("before") >= F.col("low"), F.lit(False)).alias("overlaps"))
+    return s.join(F.broadcast(bad), "part").select("sensor_id", F.bit_count("z").alias("ones"), F.lower(F.conv(F.col("z").cast("string"), 10, 16)).alias("hex"), "overlaps")
+
+
+@query("SELECT user_id AS sensor_id, count(*) AS n, coalesce(sum(CASE WHEN event_type = 'click' THEN 2 END), 0)::BIGINT AS twice_clicks FROM events WHERE event_type LIKE '%i%' GROUP BY ALL")
+def op_map_functions(spark, sf_dir):
+    """Kinds that hold an i, as a map of counts; its values doubled, its keys filtered."""
+    ev = tables.read(spark, sf_dir, "events").filter(F.col("event_type").like("%i%")).groupBy(F.col("user_id").alias("sensor_id"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    m = ev.groupBy("sensor_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"), F.sum("n").alias("n"))  # some kinds of events
+    clicks = F.map_filter(F.transform_values("m", lambda k, v: v * 2), lambda k, v: k == "click")
+    return m.select("sensor_id", "n", F.coalesce(F.try_element_at(clicks, F.lit("click")), F.lit(0).cast("long")).alias("twice_clicks"))
+
+
+@query()
+def stream_to_shapes(spark, sf_dir):
+    """The chain from a stream of readings over flips and repair to shapes and their pairs, drained over what is there."""
+    from evoshape.streaming import continuous as C
+
+    q, co = model.shape_queries(spark, [1]), model.co_queries(spark, [1])
+    _, sensors, eps = W.events_run(spark, sf_dir)
+    values = C.drain(C.epoch_values(C.event_stream(spark, sf_dir)), "chain_epochs", "complete")
+    day = F.datediff(F.to_date("start"), F.lit("2024-01-01")).cast("long")
+    readings = values.select("field_id", day.alias("epoch"), "sensor_id", "value")
+    flags = toggle.densify(toggle.flags(readings, sensors, q), spark.range(30).select(F.col("id").alias("epoch")), sensors)
+    m = settle(repair.run(toggle.flips(flags), eps, 30))
+    s = settle(detect.qualify(repair.outlines(m, q, eps, "hull"), q))
+    pairs = cooccur.detect(s, co).groupBy(F.col("l_epoch").alias("epoch")).agg(F.count(F.lit(1)).alias("pairs"))
+    return s.groupBy("epoch").agg(F.count(F.lit(1)).alias("clusters"), F.count_if("holds").alias("shapes"), F.count_if("carried").alias("carried")).join(pairs, "epoch", "left").withColumn("pairs", F.coalesce("pairs", F.lit(0)))

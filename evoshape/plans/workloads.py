@@ -127,7 +127,7 @@ def zone_ablation(spark: SparkSession, sf_dir: str, epochs_: int = 96, s: float
     shapes = settle(detect.qualify(detect.shapes(m, r.queries, r.eps), r.queries))
     rows = safezone.lifelines(shapes, detect.lineage(m))
     q = model.co_queries(spark, [2, 3])
-    return reduce(DataFrame.unionByName, [safezone.summary(safezone.prune(rows, q, z, s)).withColumn("zone", F.lit(z)) for z in ("none", "current", "anchored", "printed")])
+    return reduce(DataFrame.unionByName, [safezone.summary(safezone.prune(rows, q, z, s, verify=True)).withColumn("zone", F.lit(z)) for z in ("none", "current", "anchored", "printed")])
 
 
 def merge_ablation(spark: SparkSession, sf_dir: str, epochs_: int = 48) -> DataFrame:

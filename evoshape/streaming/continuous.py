@@ -81,18 +81,29 @@ def repaired(flip_stream: DataFrame, eps: float) -> DataFrame:
 
 
 def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Runs a stream over what is there now, into a memory table."""
+    """Runs a stream over what is there now, into Parquet in the shared folder; ``complete`` keeps the last result.
+
+    Each micro-batch overwrites its own folder, so a batch that is run again after a failure does not count twice.
+    """
     spark = stream.sparkSession
     from evoshape.storage import shared_folder
 
     import uuid
 
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{shared_folder(spark)}/stream/{uuid.uuid4().hex}").trigger(availableNow=True).start()
+    folder, last = f"{shared_folder(spark)}/stream/{name}_{uuid.uuid4().hex}", [-1]
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/out/batch={number if mode == 'append' else 0}")
+        last[0] = number
+
+    q = stream.writeStream.foreachBatch(write).outputMode(mode).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
     try:
         q.awaitTermination()
     finally:
         q.stop()
-    return spark.table(name)
+    if last[0] < 0:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).option("basePath", f"{folder}/out").parquet(f"{folder}/out").select(*stream.columns)
 
 
 def without_repeats(stream: DataFrame, late: str = "1 hour") -> DataFrame:
