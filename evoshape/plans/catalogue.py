@@ -214,6 +214,44 @@ sink AS (SELECT field_id, arg_min(x, k) AS sx, arg_min(y, k) AS sy FROM (SELECT
 place AS (SELECT sensor_id, zx, zy, {_hop("x", "y", "sx", "sy")} AS to_sink, {_hop("x", "y", "px", "py")} AS to_principal, {_hop("px", "py", "sx", "sy")} AS principal_to_sink FROM cells JOIN heads USING (field_id, zx, zy) JOIN sink USING (field_id))"""
 
 
+_zone = lambda c: f"least(floor({c} * 4 / 1000.0::DOUBLE), 3)::INTEGER"
+_lca = lambda a, b, c, d: f"CASE greatest(xor({a}, {c}), xor({b}, {d})) WHEN 0 THEN 0 WHEN 1 THEN 1 ELSE 2 END"
+_away = lambda c, zone: f"({c} - (cells.{zone} // 2 + 0.5::DOUBLE) * 500.0::DOUBLE) * ({c} - (cells.{zone} // 2 + 0.5::DOUBLE) * 500.0::DOUBLE)"
+TREE_SQL = f"""
+heads1 AS (
+  SELECT field_id, zx, zy, arg_min(x, k) AS px, arg_min(y, k) AS py
+  FROM (SELECT field_id, x, y, cells.zx // 2 AS zx, cells.zy // 2 AS zy, struct_pack(d := {_away("x", "zx")} + {_away("y", "zy")}, s := sensor_id) AS k FROM cells) GROUP BY ALL
+),
+nodes AS (SELECT 0 AS level, * FROM heads UNION ALL SELECT 1, * FROM heads1 UNION ALL SELECT 2, field_id, 0, 0, sx, sy FROM sink),
+tree_edges AS (
+  SELECT a.field_id, a.level, a.zx, a.zy, {_hop("a.px", "a.py", "b.px", "b.py")} AS h
+  FROM nodes a JOIN nodes b ON b.field_id = a.field_id AND b.level = a.level + 1 AND b.zx = a.zx // 2 AND b.zy = a.zy // 2
+),
+climb AS (
+  SELECT a.field_id, a.zx, a.zy, a.h AS h1, a.h + b.h AS h2 FROM tree_edges a JOIN tree_edges b ON a.level = 0 AND b.level = 1 AND b.field_id = a.field_id AND b.zx = a.zx // 2 AND b.zy = a.zy // 2
+),
+node_sink AS (SELECT field_id, level, zx, zy, {_hop("px", "py", "sx", "sy")} AS h FROM nodes JOIN sink USING (field_id))"""
+TOLD_SQL = f"""
+contact AS (
+  SELECT DISTINCT p.query_id, p.field_id, p.epoch, a.zx AS ax, a.zy AS ay, b.zx AS bx, b.zy AS by_, {_lca("a.zx", "a.zy", "b.zx", "b.zy")} AS level
+  FROM pairs p JOIN place a ON a.sensor_id = p.a JOIN place b ON b.sensor_id = p.b WHERE a.zx <> b.zx OR a.zy <> b.zy
+),
+told AS (
+  SELECT query_id, field_id, epoch, zx, zy, max(level) AS level FROM (
+    SELECT query_id, field_id, epoch, ax AS zx, ay AS zy, level FROM contact UNION ALL SELECT query_id, field_id, epoch, bx, by_, level FROM contact) GROUP BY ALL
+),
+changed AS (SELECT DISTINCT query_id, field_id, epoch, zx, zy FROM flips JOIN place USING (sensor_id))"""
+OUTLINED_SQL = """
+outlined AS (
+  SELECT r.query_id, r.field_id, r.epoch, r.cluster_id, min(struct_pack(x := x0, y := y0)) AS v, min(x0) AS bx0, max(x0) AS bx1, min(y0) AS by0, max(y0) AS by1, count(*) AS corners
+  FROM rim r JOIN hulls h USING (query_id, epoch, cluster_id) WHERE h.area >= 300 GROUP BY ALL
+)"""
+_sense = lambda rows: f"SELECT 'sense' AS phase, field_id, query_id, epoch, count(*) AS n_msgs, sum(to_principal)::BIGINT AS hops FROM {rows} JOIN place USING (sensor_id) GROUP BY ALL"
+_border = lambda where="": f"SELECT 'border', t.field_id, t.query_id, t.epoch, sum(level)::BIGINT, sum(CASE level WHEN 1 THEN h1 ELSE h2 END)::BIGINT FROM told t JOIN climb USING (field_id, zx, zy) {where} GROUP BY ALL"
+_report = lambda where="": f"SELECT 'report', o.field_id, o.query_id, o.epoch, count(*), sum(h)::BIGINT FROM outlined o JOIN node_sink n ON n.level = 0 AND n.field_id = o.field_id AND n.zx = {_zone('v.x')} AND n.zy = {_zone('v.y')} {where} GROUP BY ALL"
+_here = "c.query_id = {0}.query_id AND c.field_id = {0}.field_id AND c.epoch = {0}.epoch"
+
+
 EVENT_SQL = """
 last_of AS (SELECT user_id AS sensor_id, date_diff('day', DATE '2024-01-01', ts::DATE) AS epoch, arg_max(value, ts) AS value FROM events GROUP BY ALL)"""
 
@@ -525,44 +563,6 @@ def event_flips(spark, sf_dir):
     return toggle.flips(toggle.flags(r, s, model.shape_queries(spark, [1]))).select("epoch", "sensor_id", F.col("op").cast("int").alias("op"))
 
 
-_zone = lambda c: f"least(floor({c} * 4 / 1000.0::DOUBLE), 3)::INTEGER"
-_lca = lambda a, b, c, d: f"CASE greatest(xor({a}, {c}), xor({b}, {d})) WHEN 0 THEN 0 WHEN 1 THEN 1 ELSE 2 END"
-_away = lambda c, zone: f"({c} - (cells.{zone} // 2 + 0.5::DOUBLE) * 500.0::DOUBLE) * ({c} - (cells.{zone} // 2 + 0.5::DOUBLE) * 500.0::DOUBLE)"
-TREE_SQL = f"""
-heads1 AS (
-  SELECT field_id, zx, zy, arg_min(x, k) AS px, arg_min(y, k) AS py
-  FROM (SELECT field_id, x, y, cells.zx // 2 AS zx, cells.zy // 2 AS zy, struct_pack(d := {_away("x", "zx")} + {_away("y", "zy")}, s := sensor_id) AS k FROM cells) GROUP BY ALL
-),
-nodes AS (SELECT 0 AS level, * FROM heads UNION ALL SELECT 1, * FROM heads1 UNION ALL SELECT 2, field_id, 0, 0, sx, sy FROM sink),
-tree_edges AS (
-  SELECT a.field_id, a.level, a.zx, a.zy, {_hop("a.px", "a.py", "b.px", "b.py")} AS h
-  FROM nodes a JOIN nodes b ON b.field_id = a.field_id AND b.level = a.level + 1 AND b.zx = a.zx // 2 AND b.zy = a.zy // 2
-),
-climb AS (
-  SELECT a.field_id, a.zx, a.zy, a.h AS h1, a.h + b.h AS h2 FROM tree_edges a JOIN tree_edges b ON a.level = 0 AND b.level = 1 AND b.field_id = a.field_id AND b.zx = a.zx // 2 AND b.zy = a.zy // 2
-),
-node_sink AS (SELECT field_id, level, zx, zy, {_hop("px", "py", "sx", "sy")} AS h FROM nodes JOIN sink USING (field_id))"""
-TOLD_SQL = f"""
-contact AS (
-  SELECT DISTINCT p.query_id, p.field_id, p.epoch, a.zx AS ax, a.zy AS ay, b.zx AS bx, b.zy AS by_, {_lca("a.zx", "a.zy", "b.zx", "b.zy")} AS level
-  FROM pairs p JOIN place a ON a.sensor_id = p.a JOIN place b ON b.sensor_id = p.b WHERE a.zx <> b.zx OR a.zy <> b.zy
-),
-told AS (
-  SELECT query_id, field_id, epoch, zx, zy, max(level) AS level FROM (
-    SELECT query_id, field_id, epoch, ax AS zx, ay AS zy, level FROM contact UNION ALL SELECT query_id, field_id, epoch, bx, by_, level FROM contact) GROUP BY ALL
-),
-changed AS (SELECT DISTINCT query_id, field_id, epoch, zx, zy FROM flips JOIN place USING (sensor_id))"""
-OUTLINED_SQL = """
-outlined AS (
-  SELECT r.query_id, r.field_id, r.epoch, r.cluster_id, min(struct_pack(x := x0, y := y0)) AS v, min(x0) AS bx0, max(x0) AS bx1, min(y0) AS by0, max(y0) AS by1, count(*) AS corners
-  FROM rim r JOIN hulls h USING (query_id, epoch, cluster_id) WHERE h.area >= 300 GROUP BY ALL
-)"""
-_sense = lambda rows: f"SELECT 'sense' AS phase, field_id, query_id, epoch, count(*) AS n_msgs, sum(to_principal)::BIGINT AS hops FROM {rows} JOIN place USING (sensor_id) GROUP BY ALL"
-_border = lambda where="": f"SELECT 'border', t.field_id, t.query_id, t.epoch, sum(level)::BIGINT, sum(CASE level WHEN 1 THEN h1 ELSE h2 END)::BIGINT FROM told t JOIN climb USING (field_id, zx, zy) {where} GROUP BY ALL"
-_report = lambda where="": f"SELECT 'report', o.field_id, o.query_id, o.epoch, count(*), sum(h)::BIGINT FROM outlined o JOIN node_sink n ON n.level = 0 AND n.field_id = o.field_id AND n.zx = {_zone('v.x')} AND n.zy = {_zone('v.y')} {where} GROUP BY ALL"
-_here = "c.query_id = {0}.query_id AND c.field_id = {0}.field_id AND c.epoch = {0}.epoch"
-
-
 def _gain_sql(start: int, t: int, p: int = P, ids: tuple = (1, 2, 3, 4, 5)) -> str:
     return with_(
         sim_sql(list(ids), t, p, start), PLACE_SQL,
@@ -679,7 +679,17 @@ def cooccur_hierarchical(spark, sf_dir):
     return _co(cooccur.hierarchical(_hulls(spark, sf_dir), model.co_queries(spark, [2, 3]), 4, "border"))
 
 
-@query()
+def _printed_level(level: int, before: str) -> str:
+    """SQL: shapes go up from the nodes of a level in which some pair is within 200 m."""
+    at = lambda s, c: f"{_zone(f'{s}.b{c}0')} // {1 << level}"
+    near = f"SELECT DISTINCT a.field_id, a.epoch, {at('a', 'x')} AS nx, {at('a', 'y')} AS ny FROM co JOIN {before} a ON a.epoch = l_epoch AND a.cluster_id = l_cluster JOIN {before} b ON b.epoch = r_epoch AND b.cluster_id = r_cluster WHERE distance <= 200 AND a.top >= {level} AND b.top >= {level} AND {at('a', 'x')} = {at('b', 'x')} AND {at('a', 'y')} = {at('b', 'y')}"
+    return f"go{level} AS ({near}),\nup{level} AS (SELECT s.* EXCLUDE (top), CASE WHEN top = {level} AND EXISTS (SELECT 1 FROM go{level} g WHERE g.field_id = s.field_id AND g.epoch = s.epoch AND g.nx = {at('s', 'x')} AND g.ny = {at('s', 'y')}) THEN {level + 1} ELSE top END AS top FROM {before} s)"
+
+
+@query(with_(sim_sql([5]), cluster_sql(), HULL_SQL, co_sql(), OUTLINED_SQL,
+       f"base AS (SELECT *, {_lca(_zone('bx0'), _zone('by0'), _zone('bx1'), _zone('by1'))} AS top FROM outlined)", _printed_level(0, "base"), _printed_level(1, "up0"),
+       f"met AS (SELECT c.*, a.top AS ltop, b.top AS rtop, least({_zone('a.bx0')}, {_zone('b.bx0')}) AS lx, least({_zone('a.by0')}, {_zone('b.by0')}) AS ly, greatest({_zone('a.bx1')}, {_zone('b.bx1')}) AS hx, greatest({_zone('a.by1')}, {_zone('b.by1')}) AS hy FROM co c JOIN up1 a ON a.epoch = l_epoch AND a.cluster_id = l_cluster JOIN up1 b ON b.epoch = r_epoch AND b.cluster_id = r_cluster)",
+       then=f"SELECT co_id, l_epoch AS epoch, l_cluster, r_cluster, round(distance, 3) AS distance FROM met, (VALUES (2, 100), (3, 200)) t(co_id, d) WHERE distance <= d AND {_lca('lx', 'ly', 'hx', 'hy')} <= least(ltop, rtop)"))
 def cooccur_hierarchical_printed(spark, sf_dir):
     return _co(cooccur.hierarchical(_hulls(spark, sf_dir), model.co_queries(spark, [2, 3]), 4, "printed"))
 
@@ -857,7 +867,7 @@ def message_transition(spark, sf_dir):
     return cost.transition(r.flips, r.hits), "epoch", "toggle_msgs".select("field_id", "regular_msgs")
 
 
-@query()
+@query(with_(sim_sql([1, 2, 3, 5], 200), cluster_sql(), HULL_SQL, then="SELECT query_id, count(*) AS clusters, count(*) FILTER (area >= 300) AS shapes, round(sum(area), 3) AS area FROM hulls GROUP BY ALL"))
 def scale_fields(spark, sf_dir):
     return W.scale(spark, sf_dir)
 
@@ -1058,7 +1068,16 @@ def outline_accuracy(spark, sf_dir):
     return cost.raster_iou(r.shapes(), raster, cells, r.queries)
 
 
-@query()
+@query(with_(sim_sql([1]),
+       "centre AS (SELECT field_id, arg_min(sensor_id, k) AS sink, arg_min(x, k) AS sx, arg_min(y, k) AS sy FROM (SELECT *, struct_pack(d := (x - 500) * (x - 500) + (y - 500) * (y - 500), s := sensor_id) AS k FROM sensors) GROUP BY ALL)",
+       "away AS (SELECT s.*, sink, sqrt((x - sx) ** 2 + (y - sy) ** 2) AS far FROM sensors s JOIN centre USING (field_id))",
+       "disk AS (SELECT a.sensor_id AS a, b.sensor_id AS b, a.far AS fa, b.far AS fb FROM away a JOIN away b ON a.field_id = b.field_id AND a.sensor_id <> b.sensor_id AND (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= 10000)",
+       "reached AS (SELECT sink AS s, 0 AS hop FROM centre UNION SELECT d.b, hop + 1 FROM reached JOIN disk d ON d.a = s WHERE hop < 40)",
+       "bfs AS (SELECT s, min(hop) AS hop FROM reached GROUP BY ALL)",
+       "onward AS (SELECT a, arg_min(b, struct_pack(f := fb, b := b)) AS b FROM disk WHERE a NOT IN (SELECT sink FROM centre) GROUP BY a HAVING min(fb) < any_value(fa))",
+       "walk AS (SELECT sensor_id AS origin, sensor_id AS place, 0 AS hop FROM sensors UNION ALL SELECT origin, o.b, hop + 1 FROM walk JOIN onward o ON o.a = place)",
+       "ended AS (SELECT origin, max(hop) AS hop, arg_max(place, hop) AS place FROM walk GROUP BY ALL)",
+       then="SELECT 'ceil' AS model, count(*) AS sensors, sum(CASE WHEN far = 0 THEN 0 ELSE greatest(1, ceil(far / 100.0)) END)::BIGINT AS hops, 0 AS stuck FROM away UNION ALL SELECT 'bfs', count(*), sum(coalesce(hop, -1))::BIGINT, count(*) FILTER (hop IS NULL) FROM sensors LEFT JOIN bfs ON s = sensor_id UNION ALL SELECT 'greedy', count(*), sum(hop)::BIGINT, count(*) FILTER (place <> sink) FROM ended JOIN away ON sensor_id = origin"))
 def hops_by_routing(spark, sf_dir):
     """Hop counts to the sink by model: straight, breadth-first, greedy."""
     s = tables.lattice_sensors(spark, sf_dir)
@@ -1269,3 +1288,15 @@ def stream_to_shapes(spark, sf_dir):
     s = settle(detect.qualify(repair.outlines(m, q, eps, "hull"), q))
     pairs = cooccur.detect(s, co).groupBy(F.col("l_epoch").alias("epoch")).agg(F.count(F.lit(1)).alias("pairs"))
     return s.groupBy("epoch").agg(F.count(F.lit(1)).alias("clusters"), F.count_if("holds").alias("shapes"), F.count_if("carried").alias("carried")).join(pairs, "epoch", "left").withColumn("pairs", F.coalesce("pairs", F.lit(0)))
+
+
+@query("SELECT d AS day, op, count(*) AS n FROM (SELECT ts::DATE::VARCHAR AS d, CASE WHEN hot THEN 1 ELSE -1 END AS op, hot <> lag(hot, 1, false) OVER (PARTITION BY user_id ORDER BY ts) AS flip FROM (SELECT *, value >= 80 AS hot FROM events)) WHERE flip GROUP BY ALL")
+def stream_flips_by_day(spark, sf_dir):
+    """The streamed flips, counted by day."""
+    return stream_flips(spark, sf_dir).groupBy(F.to_date("ts").cast("string").alias("day"), "op").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT ts::DATE::VARCHAR AS day, user_id AS sensor_id, arg_max(value, ts) AS value FROM events GROUP BY ALL")
+def stream_windows_by_day(spark, sf_dir):
+    """The streamed daily values, by the day's name."""
+    return stream_windows(spark, sf_dir).select(F.to_date("start").cast("string").alias("day"), "sensor_id", "value")
