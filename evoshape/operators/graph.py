@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from evoshape.storage import settle
+from evoshape.storage import discard, settle
 
 
 def _summary(rows: DataFrame) -> tuple:
@@ -25,7 +25,8 @@ def components(edges: DataFrame, keys: list[str] | None = None) -> DataFrame:
         least = large.groupBy(*keys, "b").agg(F.min("a").alias("m"))
         ends = large.join(least, [*keys, "b"]).select(*keys, F.col("m").alias("lo"), F.explode(F.array("a", "b")).alias("hi"))
         small = settle(ends.filter("lo <> hi").select(*keys, F.col("lo").alias("a"), F.col("hi").alias("b")).distinct())
-        e, before, now = small, now, _summary(small)
+        e, old, before, now = small, e, now, _summary(small)
+        discard(old)
         if now == before:
             break
     member = e.groupBy(*keys, "b").agg(F.min("a").alias("component")).select(*keys, F.col("b").alias("node"), "component")
