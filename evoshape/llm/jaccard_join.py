@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from evoshape.llm.components import components
-from evoshape.llm.shared import settle
+from evoshape.llm.shared import discard, settle
 from evoshape.llm.textops import Words, blocks, mix, released, utf8, window_hashes
 
 _U = np.uint64
@@ -298,7 +298,7 @@ def _link_pass(records: DataFrame) -> DataFrame:
 
 
 def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
-    """The pairs (a, b) that link: parity sketches first, then the whole sets.
+    """The pairs (a, b) that link, written: parity sketches first, then the whole sets.
 
     Ids only thin out the documents: a text belongs to the node that is made of it, not to the one that names its id.
     """
@@ -352,7 +352,9 @@ def _verified(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, k: int, num:
             yield pa.RecordBatch.from_arrays([t.column("a"), t.column("b")], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     rows = held.unionByName(asked).repartition("a", "slice").sortWithinPartitions("a", "slice", "role")
-    return rows.mapInArrow(lambda b: released(exact(b)), "a long, b long")
+    out = settle(rows.mapInArrow(lambda b: released(exact(b)), "a long, b long"))
+    discard(close, chosen, sets)
+    return out
 
 
 def _apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -451,7 +453,7 @@ def link_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     pairs = settle(links.groupBy("a", "b").agg(F.count(F.lit(1)).alias("shared")))  # a < b: a word's leader is its least node
     # first each node with the leader it shares most words with, then what is still apart, then within words across components
     first = settle(pairs.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a")).select("a", "b"))
-    good = settle(_verified(first, nodes, src, k, num, den))
+    good = _verified(first, nodes, src, k, num, den)
     labels = settle(components(good))
     rest = settle(_apart(pairs.select("a", "b").join(first, ["a", "b"], "left_anti"), labels))
     good = settle(good.unionByName(_verified(rest, nodes, src, k, num, den)))
@@ -468,7 +470,8 @@ def link_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     # names: the smallest id of each component
     named = nodes.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
     names = settle(named.groupBy("component").agg(F.min("doc_id").alias("component_id")))  # written, so that a large component's nodes can be split at the join
-    by_node = named.select("node", "component").join(names, "component").select("node", "component_id")
+    by_node = settle(named.select("node", "component").join(names, "component").select("node", "component_id"))
+    discard(links, pairs, first, members, good, labels, names, nodes)
     out = marked.select("doc_id", "node", "n").join(by_node.withColumnRenamed("node", "__node"), (F.col("node") == F.col("__node")) & (F.col("n") > 0), "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 

@@ -236,6 +236,18 @@ def test_quality(spark):
     assert quality.score_documents(d.limit(0), labels).count() == 0
 
 
+def test_compiled_rules_equal_plain_evaluation(spark):
+    r = np.random.default_rng(30)
+    x = r.random((600, len(quality.STATS)))
+    y = ((x[:, 0] > 0.4) & (x[:, 3] < 0.7) | (x[:, 5] > 0.9)).astype(float)
+    model = quality.fit_rules(x, y)
+    rows = spark.createDataFrame([(k, *map(float, v)) for k, v in enumerate(x)], "k int, " + ", ".join(f"{s} double" for s in quality.STATS))
+    got = {q["k"]: q["score"] for q in rows.select("k", model.column().alias("score")).collect()}
+    want = [1 / (1 + np.exp(-(model.bias + sum(w for rule, w in model.rules if all((v[f] > cut) == above for f, above, cut in rule))))) for v in x]
+    assert len(model.rules) > 3 and np.allclose([got[k] for k in range(len(x))], want) and np.allclose(model.score(x), want)
+    assert np.mean((np.array(want) >= 0.5) == (y > 0)) > 0.95
+
+
 # -- 4: shards -------------------------------------------------------------------------------------
 
 
