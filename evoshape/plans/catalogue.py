@@ -772,13 +772,13 @@ def shape_topology(spark, sf_dir):
 @query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT field_id, query_id, epoch, count(*) AS n_msgs, sum(to_sink)::BIGINT AS hops FROM hits JOIN place USING (sensor_id) GROUP BY ALL"))
 def hops_central(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return cost.central(r.hits, r.place), "query_id", "epoch", "n_msgs".select("field_id", "hops")
+    return cost.central(r.hits, r.place).select("field_id", "query_id", "epoch", "n_msgs", "hops")
 
 
 @query(with_(sim_sql([1, 5]), PLACE_SQL, then="SELECT 'sense' AS phase, field_id, query_id, epoch, count(*) AS n_msgs, sum(to_principal)::BIGINT AS hops FROM hits JOIN place USING (sensor_id) GROUP BY ALL UNION ALL SELECT 'outline', field_id, query_id, epoch, count(*), sum(h)::BIGINT FROM (SELECT DISTINCT field_id, query_id, epoch, zx, zy, principal_to_sink AS h FROM hits JOIN place USING (sensor_id)) GROUP BY ALL"))
 def hops_periodic(spark, sf_dir):
     r = _run(spark, sf_dir, [1, 5])
-    return cost.periodic(r.hits, r.place), "phase", "query_id", "epoch", "n_msgs".select("field_id", "hops")
+    return cost.periodic(r.hits, r.place).select("phase", "field_id", "query_id", "epoch", "n_msgs", "hops")
 
 
 @query(with_(sim_sql([1, 5]), cluster_sql(), HULL_SQL, PLACE_SQL, TREE_SQL, TOLD_SQL, OUTLINED_SQL, then=f"{_sense('hits')} UNION ALL {_border()} UNION ALL {_report()}"))
@@ -864,7 +864,7 @@ def hops_dissemination(spark, sf_dir):
 @query(with_(sim_sql([1]), then="SELECT coalesce(f.field_id, h.field_id) AS field_id, coalesce(f.epoch, h.epoch) AS epoch, coalesce(toggle_msgs, 0) AS toggle_msgs, coalesce(regular_msgs, 0) AS regular_msgs FROM (SELECT field_id, epoch, count(*) AS toggle_msgs FROM flips GROUP BY ALL) f FULL JOIN (SELECT field_id, epoch, count(*) AS regular_msgs FROM hits GROUP BY ALL) h ON f.field_id = h.field_id AND f.epoch = h.epoch"))
 def message_transition(spark, sf_dir):
     r = _run(spark, sf_dir, [1])
-    return cost.transition(r.flips, r.hits), "epoch", "toggle_msgs".select("field_id", "regular_msgs")
+    return cost.transition(r.flips, r.hits).select("field_id", "epoch", "toggle_msgs", "regular_msgs")
 
 
 @query(with_(sim_sql([1, 2, 3, 5], 200), cluster_sql(), HULL_SQL, then="SELECT query_id, count(*) AS clusters, count(*) FILTER (area >= 300) AS shapes, round(sum(area), 3) AS area FROM hulls GROUP BY ALL"))
