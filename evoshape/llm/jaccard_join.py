@@ -45,7 +45,7 @@ TABLE_BITS = 1 << 25
 #: Pairs of one set that one task verifies, on average.
 SLICE_PAIRS = 2000
 #: Nodes of a word that are compared within one group, on average.
-TILE = 512
+TILE = 2048
 
 
 class Sets:
