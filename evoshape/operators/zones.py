@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from evoshape.model import KEY
 from evoshape.operators import clustering
 from evoshape.operators.graph import components
+from evoshape.storage import settle
 
 FIELD = 1000.0
 
@@ -87,18 +88,20 @@ def adaptive_quad(sensors: DataFrame, max_per_zone: int, max_level: int = 8, siz
 
 def local_clusters(hits: DataFrame, eps: float, n: int, size: float = FIELD) -> DataFrame:
     """membership within zones, with zx, zy and ``label`` (the local cluster, or the sensor itself if it is isolated there)."""
-    cols = "query_id int, field_id bigint, epoch bigint, zx int, zy int, sensor_id bigint, x double, y double, value double, label bigint, alone boolean"
+    cols = "query_id int, field_id bigint, epoch bigint, zx int, zy int, sensor_id bigint, x double, y double, value double"
+    names = [c.split()[0] for c in cols.split(", ")]
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        out = []
-        for _, g in pdf.sort_values(["epoch", "sensor_id"]).groupby("epoch", sort=True):
-            ids = g["sensor_id"].to_numpy()
-            got = clustering.labels(ids, g["x"].to_numpy(), g["y"].to_numpy(), eps)
-            out.append(g.assign(label=np.where(got < 0, ids, got), alone=got < 0))
-        return pd.concat(out)[[c.split()[0] for c in cols.split(", ")]]
+    def run(table: pa.Table) -> pa.Table:
+        table = table.select(names).sort_by("sensor_id")
+        ids, x, y = (table.column(c).to_numpy() for c in ("sensor_id", "x", "y"))
+        _, group = np.unique(table.column("epoch").to_numpy(), return_inverse=True)
+        got = clustering.grouped_labels(ids, x, y, group, eps)
+        return table.append_column("label", pa.array(np.where(got < 0, ids, got))).append_column("alone", pa.array(got < 0))
 
-    part = assign(hits.select(*KEY, "sensor_id", "x", "y", "value"), n, size).withColumn("part", F.floor(F.col("epoch") / clustering.EPOCHS_PER_CALL))
-    return part.groupBy("query_id", "field_id", "zx", "zy", "part").applyInPandas(run, cols)
+    # a call takes as many sensors as one over the whole field, so n * n times its epochs
+    part = F.floor(F.col("epoch") / (clustering.EPOCHS_PER_CALL * n * n))
+    typed = assign(hits, n, size).select(*[F.col(c.split()[0]).cast(c.split()[1]) for c in cols.split(", ")]).withColumn("part", part)
+    return typed.groupBy("query_id", "field_id", "zx", "zy", "part").applyInArrow(run, f"{cols}, label bigint, alone boolean")
 
 
 def contacts(local: DataFrame, eps: float, n: int, size: float = FIELD) -> DataFrame:
@@ -112,10 +115,29 @@ def contacts(local: DataFrame, eps: float, n: int, size: float = FIELD) -> DataF
     return p.select(*KEY, F.col("l.label").alias("a"), F.col("r.label").alias("b"), level.alias("level")).groupBy(*KEY, "a", "b").agg(F.min("level").alias("level"))
 
 
+def joint(links: DataFrame) -> DataFrame:
+    """(key, label, component) of the contact graphs. Each lies within one (query, field, epoch): a kernel takes some epochs of a field, rounds take graphs too large for it."""
+    e = settle(links.select(*KEY, "a", "b"))
+    largest = e.groupBy(*KEY).count().agg(F.max("count")).first()[0] or 0
+    if largest > clustering.MAX_GROUP:
+        return components(e, KEY).withColumnRenamed("node", "label")
+
+    def run(table: pa.Table) -> pa.Table:
+        epoch, a, b = (table.column(c).to_numpy() for c in ("epoch", "a", "b"))
+        epochs, at = np.unique(epoch, return_inverse=True)
+        names, node = np.unique(np.concatenate([a, b]), return_inverse=True)
+        nodes, k = np.unique(np.concatenate([at, at]) * len(names) + node, return_inverse=True)
+        least = nodes[clustering.roots(len(nodes), k[: len(a)], k[len(a) :])]
+        same = [pa.array([table.column(c)[0].as_py()] * len(nodes), t) for c, t in (("query_id", pa.int32()), ("field_id", pa.int64()))]
+        return pa.table([*same, epochs[nodes // len(names)], names[nodes % len(names)], names[least % len(names)]], [*KEY, "label", "component"])
+
+    part = e.withColumn("part", F.floor(F.col("epoch") / clustering.EPOCHS_PER_CALL))
+    return part.groupBy("query_id", "field_id", "part").applyInArrow(run, "query_id int, field_id bigint, epoch bigint, label bigint, component bigint")
+
+
 def merge_labels(local: DataFrame, links: DataFrame) -> DataFrame:
     """membership over zones: labels of linked local clusters become one, by components of the contact graph."""
-    named = components(links.select(*KEY, "a", "b"), KEY).withColumnRenamed("node", "label")
-    joined = local.join(named, [*KEY, "label"], "left")
+    joined = local.join(joint(links), [*KEY, "label"], "left")
     whole = F.coalesce("component", F.when(~F.col("alone"), F.col("label")))
     return joined.select(*KEY, "sensor_id", "x", "y", "value", whole.alias("cluster_id"))
 
@@ -125,7 +147,7 @@ def detect_distributed(hits: DataFrame, eps: float, n: int, queries: DataFrame,
     only local clusters that fail their request's area test near a border, as a pair in which both are too small."""
     from evoshape.operators.detect import qualify, shapes
 
-    local = local_clusters(hits, eps, n, size)
+    local = settle(local_clusters(hits, eps, n, size))  # contacts, outlines and the merge read it
     links = contacts(local, eps, n, size)
     if merge == "deficient":
         own = local.select(*KEY, "sensor_id", "x", "y", "value", F.when(~F.col("alone"), F.col("label")).alias("cluster_id"))

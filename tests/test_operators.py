@@ -1,5 +1,7 @@
 """Operators on small literal tables: worked examples, edge cases, variants."""
 
+import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from evoshape import model, sqlapi
@@ -80,6 +82,38 @@ def test_shape_over_borders(spark):
     assert levels == {1, 2}
 
 
+@pytest.mark.parametrize("merge", ["all"])
+def test_zones_cluster_each_hit_once(spark, merge):
+    """Contacts, outlines and merge share one pass of the local kernel."""
+    h, q = hits(spark, [(13 * k % 97 * 9.0, 29 * k % 89 * 9.0) for k in range(60)]), model.shape_queries(spark, [1])
+    read = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            read.add(len(b))
+            yield b
+
+    zones.detect_distributed(h.mapInPandas(count, model.HITS), 90.0, 4, q, 90.0, merge).collect()
+    assert read.value == 60
+
+
+def test_labels_of_many_groups_equal_single_ones():
+    r = np.random.default_rng(1)
+    for n, eps in ((0, 5.0), (1, 5.0), (40, 0.0), (150, 5.0), (150, 20.0), (150, 300.0)):
+        x, y, g, ids = np.round(r.uniform(-100, 100, n)), np.round(r.uniform(-100, 100, n), 1), r.integers(0, 4, n), np.sort(r.choice(10_000, n, replace=False))
+        got = clustering.grouped_labels(ids, x, y, g, eps)
+        for k in range(4):
+            assert clustering.labels(ids[g == k], x[g == k], y[g == k], eps).tolist() == got[g == k].tolist()
+
+
+def test_contact_graphs_too_large_for_a_kernel_go_by_rounds(spark, monkeypatch):
+    links = spark.createDataFrame([(1, 0, e, a, a + 7) for e in (0, 1, 9) for a in range(20 - e)], "query_id int, field_id long, epoch long, a long, b long")
+    small = {tuple(r) for r in zones.joint(links).collect()}
+    monkeypatch.setattr(clustering, "MAX_GROUP", 3)
+    large = {tuple(r) for r in zones.joint(links).select("query_id", "field_id", "epoch", "label", "component").collect()}
+    assert small == large and {r[4] for r in small if r[2] == 0} == set(range(7))
+
+
 def shape_rows(spark, boxes, query=1):
     """boxes: (epoch, cluster, x0, y0, x1, y1)"""
     rows = [(query, 0, e, c, 4, [(x0, y0), (x1, y0), (x1, y1), (x0, y1)], (x1 - x0) * (y1 - y0), 0.0, 0.0, (x0, y0, x1, y1), 90.0, False, True) for e, c, x0, y0, x1, y1 in boxes]
