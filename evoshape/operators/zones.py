@@ -142,6 +142,17 @@ def merge_labels(local: DataFrame, links: DataFrame) -> DataFrame:
     return joined.select(*KEY, "sensor_id", "x", "y", "value", whole.alias("cluster_id"))
 
 
+def own_clusters(local: DataFrame) -> DataFrame:
+    """membership of the local clusters as they are, unmerged."""
+    return local.select(*KEY, "sensor_id", "x", "y", "value", F.when(~F.col("alone"), F.col("label")).alias("cluster_id"))
+
+
+def deficient_links(links: DataFrame, own_shapes: DataFrame) -> DataFrame:
+    """Contacts of two local clusters that both fail their request's tests; ``own_shapes``: the qualified shapes of local clusters."""
+    fine = own_shapes.filter("holds").select(*KEY, F.col("cluster_id").alias("a"))
+    return links.join(fine, [*KEY, "a"], "left_anti").join(fine.withColumnRenamed("a", "b"), [*KEY, "b"], "left_anti")
+
+
 def detect_distributed(hits: DataFrame, eps: float, n: int, queries: DataFrame, max_edge: float, merge: str = "all", size: float = FIELD) -> DataFrame:
     """membership found zone by zone. ``all`` merges every contact and equals the global clusters; ``deficient`` merges
     only local clusters that fail their request's area test near a border, as a pair in which both are too small."""
@@ -150,9 +161,8 @@ def detect_distributed(hits: DataFrame, eps: float, n: int, queries: DataFrame,
     local = settle(local_clusters(hits, eps, n, size))  # contacts, outlines and the merge read it
     links = contacts(local, eps, n, size)
     if merge == "deficient":
-        own = local.select(*KEY, "sensor_id", "x", "y", "value", F.when(~F.col("alone"), F.col("label")).alias("cluster_id"))
-        fine = qualify(shapes(own, queries, max_edge), queries).filter("holds").select(*KEY, F.col("cluster_id").alias("a"))
-        links = links.join(fine, [*KEY, "a"], "left_anti").join(fine.withColumnRenamed("a", "b"), [*KEY, "b"], "left_anti")
+        fine = qualify(shapes(own_clusters(local), queries, max_edge), queries).select(*KEY, "cluster_id", "holds")
+        links = deficient_links(links, settle(fine))
     return merge_labels(local, links)
 
 

@@ -82,7 +82,7 @@ def test_shape_over_borders(spark):
     assert levels == {1, 2}
 
 
-@pytest.mark.parametrize("merge", ["all"])
+@pytest.mark.parametrize("merge", ["all", "deficient"])
 def test_zones_cluster_each_hit_once(spark, merge):
     """Contacts, outlines and merge share one pass of the local kernel."""
     h, q = hits(spark, [(13 * k % 97 * 9.0, 29 * k % 89 * 9.0) for k in range(60)]), model.shape_queries(spark, [1])
