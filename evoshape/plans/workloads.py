@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from evoshape import model
+from evoshape.model import KEY
 from evoshape.operators import clustering, cooccur, detect, epochs, repair, safezone, toggle, zones
 from evoshape.plans import cost
 from evoshape.sources import tables
@@ -132,14 +133,40 @@ def zone_ablation(spark: SparkSession, sf_dir: str, epochs_: int = 96, s: float
 
 def merge_ablation(spark: SparkSession, sf_dir: str, epochs_: int = 48) -> DataFrame:
     """Shapes that hold, by zone count and merge rule."""
+    from evoshape.storage import settle
+
     r = Run(spark, sf_dir, [1, 5], epochs_=epochs_)
-    parts = []
-    for n in (2, 4, 8):
-        for merge in ("all", "deficient"):
-            m = zones.detect_distributed(r.hits, r.eps, n, r.queries, r.eps, merge)
-            s = detect.qualify(detect.shapes(m, r.queries, r.eps), r.queries)
-            parts.append(s.groupBy("query_id").agg(F.count_if("holds").alias("shapes"), F.count(F.lit(1)).alias("clusters")).select(F.lit(n).alias("n"), F.lit(merge).alias("merge"), "query_id", "shapes", "clusters"))
-    return reduce(DataFrame.unionByName, parts)
+    hits, counts = settle(r.hits), (2, 4, 8)
+    local = {n: settle(zones.local_clusters(hits, r.eps, n)) for n in counts}
+    links = {n: settle(zones.contacts(local[n], r.eps, n)) for n in counts}
+    own = outlined_once({(n, "own"): zones.own_clusters(local[n]) for n in counts}, r.queries, r.eps)
+    members = {}
+    for n in counts:
+        members[n, "all"] = zones.merge_labels(local[n], links[n])
+        members[n, "deficient"] = zones.merge_labels(local[n], zones.deficient_links(links[n], own.filter(F.col("n") == n)))
+    s = outlined_once(members, r.queries, r.eps, own)
+    return s.groupBy("n", "merge", "query_id").agg(F.count_if("holds").alias("shapes"), F.count(F.lit(1)).alias("clusters"))
+
+
+def outlined_once(members: dict[tuple[int, str], DataFrame], queries: DataFrame, max_edge: float, known: DataFrame | None = None) -> DataFrame:
+    """(n, merge, key, cluster_id, ids, holds) for each cluster of some memberships, named (n, merge). The same set of sensors is outlined once, also over the memberships, and not again if ``known``, an earlier result, has it."""
+    from evoshape.storage import settle
+
+    cluster = [*KEY, "cluster_id"]
+    rows = settle(reduce(DataFrame.unionByName, [m.filter("cluster_id is not null").withColumns({"at": F.lit(k), "n": F.lit(n), "merge": F.lit(merge)}) for k, ((n, merge), m) in enumerate(members.items())]))
+    sets = settle(rows.groupBy("at", "n", "merge", *cluster).agg(F.sort_array(F.collect_list("sensor_id")).alias("ids")))
+    new = sets.groupBy(*cluster, "ids").agg(F.min("at").alias("at"))
+    if known is not None:
+        new = new.join(known, [*cluster, "ids"], "left_anti")
+    new = settle(new)
+    # sets of one least sensor differ by where they stand first
+    name = (F.col("cluster_id") * len(members) + F.col("at")).alias("cluster_id")
+    shapes = detect.qualify(detect.shapes(rows.join(new.select(*cluster, "at"), [*cluster, "at"]).select(*KEY, "sensor_id", "x", "y", "value", name), queries, max_edge), queries)
+    held = shapes.select(*KEY, F.floor(F.col("cluster_id") / len(members)).alias("cluster_id"), F.pmod("cluster_id", F.lit(len(members))).cast("int").alias("at"), "holds")
+    found = new.join(held, [*cluster, "at"]).select(*cluster, "ids", "holds")
+    if known is not None:
+        found = found.unionByName(known.select(*cluster, "ids", "holds").distinct())
+    return settle(sets.join(found, [*cluster, "ids"]).select("n", "merge", *cluster, "ids", "holds"))
 
 
 def scale(spark: SparkSession, sf_dir: str, epochs_: int = 200) -> DataFrame:

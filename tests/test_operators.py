@@ -114,6 +114,24 @@ def test_contact_graphs_too_large_for_a_kernel_go_by_rounds(spark, monkeypatch):
     assert small == large and {r[4] for r in small if r[2] == 0} == set(range(7))
 
 
+def test_merge_ablation_outlines_each_set_of_sensors_once(spark, monkeypatch):
+    """Over two memberships: one cluster in common, one that grew and kept its least sensor."""
+    from evoshape.plans import workloads as W
+
+    square = [(x, y) for x in (0, 40) for y in (0, 40)]
+    pts = square + [(500 + x, 500 + y) for x, y in square] + [(560, 500)]
+    name = F.when(F.col("sensor_id") < 4, 0).otherwise(4).cast("long")
+    one = hits(spark, pts).withColumn("cluster_id", name)
+    two = one.withColumn("cluster_id", F.when(F.col("sensor_id") < 8, name))
+    asked, q = [], model.shape_queries(spark, [1])
+    shapes = detect.shapes
+    monkeypatch.setattr(detect, "shapes", lambda m, *a: asked.append(m.count()) or shapes(m, *a))
+    low = W.outlined_once({(2, "own"): two}, q, 60.0)
+    got = W.outlined_once({(2, "all"): one, (4, "all"): two, (8, "all"): one}, q, 60.0, low)
+    assert asked == [8, 5]
+    assert sorted((r["n"], r["cluster_id"], len(r["ids"]), r["holds"]) for r in got.collect()) == [(n, c, k, True) for n, c, k in ((2, 0, 4), (2, 4, 5), (4, 0, 4), (4, 4, 4), (8, 0, 4), (8, 4, 5))]
+
+
 def shape_rows(spark, boxes, query=1):
     """boxes: (epoch, cluster, x0, y0, x1, y1)"""
     rows = [(query, 0, e, c, 4, [(x0, y0), (x1, y0), (x1, y1), (x0, y1)], (x1 - x0) * (y1 - y0), 0.0, 0.0, (x0, y0, x1, y1), 90.0, False, True) for e, c, x0, y0, x1, y1 in boxes]
