@@ -108,3 +108,16 @@ def test_streamed_windows_are_all_there(spark):
     got = {(r["sensor_id"], str(r["start"])[:10]) for r in C.QUERIES["stream_windows"](spark, SF).collect()}
     ev = pd.read_parquet(f"{SF}/events.parquet", columns=["user_id", "ts"])
     assert got == set(zip(ev["user_id"].tolist(), ev["ts"].astype(str).str[:10].tolist()))
+
+
+def test_sliding_max_rounds_seconds_as_its_sql(spark, tmp_path):
+    """Readings within half a second of a window's border, before and after 1970, and one at night before a new last slot."""
+    import duckdb
+
+    at = ["2024-01-01 05:59:59.499999", "2024-01-01 05:59:59.5", "2024-01-01 05:59:58.5", "2024-01-01 06:00:00.5", "2024-01-02 23:59:59.75", "1969-12-31 22:00:00.25", "1969-12-30 11:59:59.5", None, "2024-03-01 00:00:00.0"]
+    rows = pd.DataFrame({"event_id": range(9), "ts": pd.to_datetime(at).astype("datetime64[us]"), "user_id": 1, "event_type": "view", "value": [10.0, 20.0, 12.25, 15.5, 30.0, 40.0, 45.0, 99.0, None], "props": "{}"})
+    rows.to_parquet(tmp_path / "events.parquet")
+    c = duckdb.connect()
+    c.execute(f"create view events as from '{tmp_path}/events.parquet'")
+    want = c.sql(C.ORACLE["op_sliding_max"]).fetchall()
+    assert sorted(map(repr, want)) == sorted(repr((r["slot"], r["top"])) for r in C.QUERIES["op_sliding_max"](spark, str(tmp_path)).select("slot", "top").collect())
