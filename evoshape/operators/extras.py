@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -73,3 +75,39 @@ def contours(epoch_readings: DataFrame, sensors: DataFrame, queries: DataFrame,
     from evoshape.operators import clustering, detect
 
     return detect.qualify(detect.shapes(clustering.sweep_clusters(epoch_readings, sensors, queries, eps), queries, eps), queries)
+
+
+def exact_quantile(rows: DataFrame, column: str, p: float, bins: int = 16_384) -> float | None:
+    """The aggregate ``percentile`` of all rows, without a task that holds all values: counts by bin, then by bin of the bin that holds the wanted rank. NaN counts as greatest, nulls do not count."""
+    v = F.col(column)
+    odd = F.isnan(v) | (F.abs(v) == F.lit(math.inf))
+    s = rows.agg(F.count(v).alias("n"), F.count_if(v == F.lit(-math.inf)).alias("below"), F.count_if(~odd).alias("finite"), F.count_if(F.isnan(v)).alias("nan"), F.min(F.when(~odd, v)).alias("lo"), F.max(F.when(~odd, v)).alias("hi")).first()
+    if not s["n"]:
+        return None
+    counted: dict[tuple[float, float], list] = {}
+
+    def counts(lo: float, hi: float) -> list:
+        if (lo, hi) not in counted:
+            half = 0.5 if math.isinf(hi - lo) else 1.0
+            at = F.least(F.floor((v * half - lo * half) / (hi * half - lo * half) * bins), F.lit(bins - 1))
+            by = rows.filter((v >= lo) & (v <= hi)).groupBy(at.alias("bin")).agg(F.count(F.lit(1)).alias("n"), F.min(v).alias("lo"), F.max(v).alias("hi"))
+            counted[lo, hi] = sorted(tuple(r) for r in by.collect())  # a row for each bin at most
+        return counted[lo, hi]
+
+    def ranked(k: int) -> float:
+        if k < s["below"]:
+            return -math.inf
+        if k >= s["below"] + s["finite"]:
+            return math.nan if k >= s["n"] - s["nan"] else math.inf
+        k, n, lo, hi = k - s["below"], s["finite"], s["lo"], s["hi"]
+        while lo != hi and 0 < k < n - 1:
+            for _, n, lo_, hi_ in counts(lo, hi):
+                if k < n:
+                    break
+                k -= n
+            lo, hi = lo_, hi_
+        return lo if k == 0 else hi
+
+    at = (s["n"] - 1) * p
+    low, high = ranked(math.floor(at)), ranked(math.ceil(at))
+    return low if low == high or at == math.floor(at) else (math.ceil(at) - at) * low + (at - math.floor(at)) * high

@@ -207,3 +207,18 @@ def test_logs_and_sinks(spark, tmp_path):
     for kind in ("json", "orc", "csv"):
         (log.write.option("header", True).csv if kind == "csv" else log.write.format(kind).save)(f"file://{tmp_path}/{kind}")
         assert sinks.read_log(spark, f"file://{tmp_path}/{kind}", kind).first()["value"] == 3.5
+
+
+@pytest.mark.parametrize("values", [[], [None], [3.0], [1.0, 2.0], [5.0] * 50 + [7.0] * 3, [k * k % 101 / 7 for k in range(400)], [1e-300, 1.0, 1e300, -1e300, 1.7e308, -1.7e308] * 5 + [0.1], [float("inf"), 1.0, float("nan"), -float("inf"), 2.0, None]])
+def test_exact_quantile_is_the_aggregate(spark, values):
+    """No aggregate holds all values: counts by bin alone."""
+    rows = spark.createDataFrame([(v,) for v in values], "value double")
+    for p in (0.0, 0.2, 0.5, 0.8, 0.93, 1.0):
+        assert repr(extras.exact_quantile(rows, "value", p, bins=8)) == repr(rows.agg(F.expr(f"percentile(value, {p}D)")).first()[0])
+
+
+def test_no_query_has_one_task_hold_all_values(spark):
+    """``percentile`` keeps every distinct value in one buffer."""
+    from evoshape.plans import catalogue as C
+
+    assert " percentile(" not in C.QUERIES["op_approximate"](spark, "/root/testdata/sf0.01")._jdf.queryExecution().analyzed().toString().replace("[", " ").replace(",", " ")
