@@ -121,3 +121,16 @@ def test_sliding_max_rounds_seconds_as_its_sql(spark, tmp_path):
     c.execute(f"create view events as from '{tmp_path}/events.parquet'")
     want = c.sql(C.ORACLE["op_sliding_max"]).fetchall()
     assert sorted(map(repr, want)) == sorted(repr((r["slot"], r["top"])) for r in C.QUERIES["op_sliding_max"](spark, str(tmp_path)).select("slot", "top").collect())
+
+
+def test_each_l_of_the_lattice_is_outlined(spark):
+    """From ``customer``: hull and box fill the corner of every L, chi does not."""
+    rows = C.QUERIES["outlines_of_an_l"](spark, SF).toPandas()
+    key = pd.read_parquet(f"{SF}/customer.parquet", columns=["c_custkey"])["c_custkey"]
+    at = key % 800
+    l = key[(at % 29 % 5 < 2) | (at // 29 % 5 < 2)]
+    size = l.groupby([l // 800, l % 800 % 29 // 5, l % 800 // 29 // 5]).size()
+    area = rows.pivot(index=["field_id", "cluster_id"], columns="kind", values="area") / (1000 / 29) ** 2
+    assert len(area) == (size == 16).sum() > 25 and set(rows["field_id"]) == {0, 1}
+    for kind, want in (("hull", 11.5), ("bbox", 16.0), ("chi", 7.0)):
+        assert (area[kind] - want).abs().max() < 0.6
